@@ -7,21 +7,21 @@ difference cover: for any two positions i and j some shift d < PERIOD puts both
 i + d and j + d on the cover, so two equal windows always share an anchor at one
 offset. An anchor that occurs once therefore rules out every window that
 could use it, and only windows around repeated anchors are extended, that is
-hashed in full (128 bits) and compared.
+hashed in full and compared.
 
 Plan
-  1. documents -> anchors; shuffle by anchor, sorted; a streaming pass marks those
-     that are equal to a neighbour. Copies inside one chunk of text are settled
-     before the shuffle and leave one record, so a hot passage does not
+  1. documents -> anchors, dealt by ranges ("buckets") of the hash; a task goes through its buckets
+     one by one and marks anchors that meet an equal one. Copies inside one chunk of text are
+     settled before the shuffle and leave one record, so a hot passage does not
      follow its number of copies.
-  2. documents joined with their repeated anchors -> full windows; shuffle by window
-     hash sorted by (doc_id, start); a streaming pass passes on every window but the first.
+  2. documents joined with their repeated anchors -> full windows (96 bits), dealt the same way; every
+     window but the first of its bucket's equals is passed on.
   3. documents joined with their later windows -> removal, or the text without them.
 Whole copies of an earlier text need no window: all their words go if there is a window
 at all. They are found by SHA-256 of the text in step 1 and skip step 2.
 
-No task holds a group: the passes look at a row and the one before. Shuffles go
-through Spark's own sort, which spills.
+A task holds one bucket: 1 / (``FINE`` * shuffle partitions) of the records. Records travel as byte
+planes, a few hundred to a row, at about half the bytes of one row each.
 
 Defined results: a null text has no words. Rows without doc_id are left as they are. Rows
 that repeat a doc_id count as the same document: identical ones all get the same result.
@@ -38,16 +38,79 @@ import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, SparkSession
 
 from anglestream.llm import kernel
-from anglestream.llm.shared import documents, partitions
+from anglestream.llm.shared import documents, packed_rows, partitions, unpacked
 
 WINDOW = 20
 #: Perfect difference set: each non-zero residue modulo 13 is a difference of two of these.
 PERIOD, COVER = 13, (0, 1, 3, 9)
 
-ROWS = "k long, doc long, at long"
+#: buckets of the key space for each shuffle partition; a task holds one bucket at a time
+FINE = 4
+ROWS = "bucket long, records binary"
+ANCHOR_BYTES, WINDOW_BYTES = (6,), (8, 4)
+
+
+def _encode(columns: list[tuple[np.ndarray, int]]) -> bytes:
+    """Columns of integers as byte planes, the lowest first: planes of zeros cost nothing after the shuffle's own compression."""
+    n = len(columns[0][0])
+    planes = [np.ascontiguousarray(x.astype("<i8", copy=False)).view(np.uint8).reshape(n, 8)[:, :width].T.tobytes() for x, width in columns]
+    return n.to_bytes(8, "little") + b"".join(planes)
+
+
+def _decode(blobs: list[bytes], widths: tuple[int, ...]) -> list[np.ndarray]:
+    parts: list[list[np.ndarray]] = [[] for _ in widths]
+    for blob in blobs:
+        n, at = int.from_bytes(blob[:8], "little"), 8
+        for part, width in zip(parts, widths, strict=True):
+            wide = np.zeros((n, 8), np.uint8)
+            wide[:, :width] = np.frombuffer(blob, np.uint8, n * width, at).reshape(width, n).T
+            part.append(wide.view("<i8").reshape(n))
+            at += n * width
+    return [np.concatenate(x) for x in parts]
+
+
+def _records(buckets: int, keys: list[np.ndarray], widths: tuple[int, ...], doc: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
+    """One row for each bucket of the first key: its records (keys, document, place)."""
+    bucket = (((keys[0] >> kernel.U(32)) * kernel.U(buckets)) >> kernel.U(32)).astype(np.int64)
+    order = np.lexsort((at, doc, bucket))
+    bucket, doc, at = bucket[order], doc[order], at[order]
+    keys = [kernel.signed(x[order]) for x in keys]
+    cuts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(bucket) else np.empty(0, int)
+    ends = np.append(cuts[1:], len(bucket))
+    step = doc.copy()
+    step[1:] -= doc[:-1]
+    step[cuts] = doc[cuts]
+    blobs = [_encode([*((x[i:j], w) for x, w in zip(keys, widths, strict=True)), (step[i:j], 8), (at[i:j], 8)]) for i, j in zip(cuts, ends, strict=True)]
+    return pa.RecordBatch.from_arrays([pa.array(bucket[cuts]), pa.array(blobs, pa.binary())], ["bucket", "records"])
+
+
+def _by_bucket(batches: Iterator[pa.RecordBatch], widths: tuple[int, ...]) -> Iterator[list[np.ndarray]]:
+    """The records of one bucket after the other, of rows sorted by bucket."""
+    now, blobs = None, []
+
+    def done():
+        columns = [_decode([x], (*widths, 8, 8)) for x in blobs]
+        for c in columns:
+            c[-2] = np.cumsum(c[-2])
+        return [np.concatenate(x) for x in zip(*columns, strict=True)]
+
+    for batch in batches:
+        for bucket, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            if bucket != now and blobs:
+                yield done()
+                blobs = []
+            now = bucket
+            blobs.append(blob)
+    if blobs:
+        yield done()
+
+
+def _own_key(doc: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Keys that spread settled records over all buckets."""
+    return kernel.mix(doc.astype(kernel.U) * kernel.U(kernel.BASE) + at.astype(kernel.U))
 
 
-def _anchor_rows(window: int):
+def _anchor_rows(window: int, buckets: int):
     run = window - PERIOD + 1
     on_cover = np.isin(np.arange(PERIOD), COVER)
 
@@ -56,56 +119,42 @@ def _anchor_rows(window: int):
             docs = batch.column("doc").to_numpy(zero_copy_only=False)
             for chunk in kernel.chunks(batch.column("text")):
                 start, h = chunk.ngrams(chunk.word_hashes(), run)
-                if not len(start):
-                    continue
                 row = chunk.word_rows()[start]
                 at = start - chunk.words[row]
                 use = on_cover[at % PERIOD]
-                yield _settle(h[use], docs[chunk.row + row[use]], at[use])
+                if use.any():
+                    yield _settle(h[use], docs[chunk.row + row[use]], at[use], buckets)
 
     return rows
 
 
-def _settle(h: np.ndarray, doc: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
-    """Records (key, document, place * 2 + known): known ones are repeated inside the chunk already; a hash leaves one record that others can meet."""
+def _settle(h: np.ndarray, doc: np.ndarray, at: np.ndarray, buckets: int) -> pa.RecordBatch:
+    """Records with place * 2 + known: known ones are repeated inside the chunk already; of each hash one is left that others can meet."""
     order = np.argsort(h, kind="stable")
     same = h[order][1:] == h[order][:-1]
-    known = np.zeros(len(h), bool)
+    known, first = np.zeros(len(h), bool), np.zeros(len(h), bool)
     known[order[1:][same]] = True
-    first = np.zeros(len(h), bool)
     first[order[:-1][same]] = True
-    key = h.copy()
-    key[known] = kernel.mix(doc[known].astype(kernel.U) * kernel.U(kernel.BASE) + at[known].astype(kernel.U))
-    # the one that stays must come out as repeated whatever it meets: it is sent twice
-    again = first & ~known
-    key, doc, at, known = (np.concatenate([x, y]) for x, y in ((key, key[again]), (doc, doc[again]), (at, at[again]), (known, np.zeros(again.sum(), bool))))
-    return pa.RecordBatch.from_arrays([pa.array(kernel.signed(key)), pa.array(doc), pa.array(at * 2 + known)], ["k", "doc", "at"])
+    # the one that is left must come out as repeated whatever it meets: it is sent twice
+    again = np.flatnonzero(first & ~known)
+    key = np.where(known, _own_key(doc, at), h)
+    key, doc, at, known = (np.concatenate([x, x[again]]) for x in (key, doc, at, known))
+    # the bucket tells the upper bits, 48 more tell the rest: an anchor only has to rule out
+    return _records(buckets, [key], ANCHOR_BYTES, doc, at * 2 + known)
 
 
 def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of records sorted by key: those known as repeated, and those whose key a neighbour has."""
-    held: tuple[np.ndarray, ...] | None = None
-    before: int | None = None
-
-    def pick(k, doc, at, before, after):
-        equal = k[1:] == k[:-1]
-        use = at % 2 == 1
-        use[1:] |= equal
-        use[:-1] |= equal
-        use[0] |= before is not None and k[0] == before
-        use[-1] |= after is not None and k[-1] == after
-        return pack(doc[use], at[use] // 2)
-
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        now = tuple(batch.column(i).to_numpy() for i in range(3))
-        if held is not None:
-            yield pick(*held, before, now[0][0])
-            before = held[0][-1]
-        held = now
-    if held is not None:
-        yield pick(*held, before, None)
+    """Of each bucket: the records known as repeated, and those whose key another has."""
+    for key, doc, at in _by_bucket(batches, ANCHOR_BYTES):
+        known = at % 2 == 1
+        order = np.argsort(key, kind="stable")
+        open_ = order[~known[order]]
+        same = key[open_[1:]] == key[open_[:-1]]
+        use = known.copy()
+        use[open_[1:][same]] = True
+        use[open_[:-1][same]] = True
+        if use.any():
+            yield pack(doc[use], at[use] // 2)
 
 
 def pack(doc: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
@@ -127,12 +176,12 @@ def _places(blobs) -> np.ndarray:
     return np.unique(np.frombuffer(b"".join(b for b in blobs if b), np.int32)) if blobs else np.empty(0, np.int32)
 
 
-def _window_rows(window: int):
+def _window_rows(window: int, buckets: int):
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             docs = batch.column("doc").to_numpy(zero_copy_only=False)
             blobs = batch.column("blobs").to_pylist()
-            for chunk in kernel.chunks(batch.column("text")):
+            for chunk in kernel.chunks(unpacked(batch.column("z"))):
                 start, h1 = chunk.ngrams(chunk.word_hashes(0), window, 0)
                 if not len(start):
                     continue
@@ -146,40 +195,37 @@ def _window_rows(window: int):
                     np.add.at(cover, np.maximum(p - PERIOD + 1, lo), 1)
                     np.add.at(cover, p + 1, -1)
                 use = np.cumsum(cover)[start] > 0
-                start, h1, h2 = start[use], h1[use], h2[use]
+                start, h1, h2 = start[use], h1[use], h2[use] & kernel.U(0xFFFFFFFF)
                 row = chunk.word_rows()[start]
                 doc, at = docs[chunk.row + row], start - chunk.words[row]
-                order = np.lexsort((at, doc, h2, h1))
-                h1, h2, doc, at = h1[order], h2[order], doc[order], at[order]
-                later = np.zeros(len(h1), bool)
-                later[1:] = (h1[1:] == h1[:-1]) & (h2[1:] == h2[:-1])
-                # a repeated row of one document is not later than itself
-                head = np.maximum.accumulate(np.where(later, 0, np.arange(len(h1))))
-                later &= (doc != doc[head]) | (at != at[head])
-                h1[later] = kernel.mix(doc[later].astype(kernel.U) * kernel.U(kernel.BASE) + at[later].astype(kernel.U))
-                yield pa.RecordBatch.from_arrays([pa.array(kernel.signed(h1)), pa.array(kernel.signed(h2)), pa.array(doc), pa.array(at * 2 + later)], ["k", "k2", "doc", "at"])
+                later = _after_first(h1, h2, doc, at)
+                key = np.where(later, _own_key(doc, at), h1)
+                yield _records(buckets, [key, np.where(later, kernel.U(0), h2)], WINDOW_BYTES, doc, at * 2 + later)
 
     return rows
 
 
+def _after_first(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Flags of the windows that have an equal one with a smaller (document, place)."""
+    order = np.lexsort((at, doc, h2, h1))
+    a, b, d, p = h1[order], h2[order], doc[order], at[order]
+    same = np.zeros(len(a), bool)
+    same[1:] = (a[1:] == a[:-1]) & (b[1:] == b[:-1])
+    head = np.maximum.accumulate(np.where(same, 0, np.arange(len(a))))
+    out = np.zeros(len(a), bool)
+    # a repeated row of one document is not later than itself
+    out[order] = same & ((d != d[head]) | (p != p[head]))
+    return out
+
+
 def _later(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of records sorted by (key, document, place): all that are known as later, and all but the first of a key."""
-    first: tuple | None = None
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        k, k2, doc, at = (batch.column(i).to_numpy() for i in range(4))
-        known, place = at % 2 == 1, at // 2
-        new = np.ones(len(k), bool)
-        new[1:] = (k[1:] != k[:-1]) | (k2[1:] != k2[:-1])
-        if first is not None and (k[0], k2[0]) == first[:2]:
-            new[0] = False
-        head = np.maximum.accumulate(np.where(new, np.arange(len(k)), -1))
-        at_head = head < 0
-        h_doc, h_place = np.where(at_head, first[2] if first else 0, doc[head]), np.where(at_head, first[3] if first else 0, place[head])
-        use = known | (~new & ((doc != h_doc) | (place != h_place)))
-        first = (k[-1], k2[-1], h_doc[-1], h_place[-1])
-        yield pack(doc[use], place[use])
+    """Of each bucket: the windows known as later, and all but the first of a key."""
+    for h1, h2, doc, at in _by_bucket(batches, WINDOW_BYTES):
+        use = at % 2 == 1
+        open_ = np.flatnonzero(~use)
+        use[open_] = _after_first(h1[open_], h2[open_], doc[open_], at[open_])
+        if use.any():
+            yield pack(doc[use], at[use] // 2)
 
 
 def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -191,11 +237,11 @@ def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     by_text = texts.select("doc", F.unhex(F.sha2("text", 256)).alias("h"))
     firsts = by_text.groupBy("h").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
     copies = by_text.join(firsts, "h").where("doc > first").select("doc").distinct()
-    anchors = texts.mapInArrow(_anchor_rows(window), ROWS).repartition(n, "k").sortWithinPartitions("k")
+    anchors = texts.mapInArrow(_anchor_rows(window, FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
     repeated = anchors.mapInArrow(_repeated, "doc long, places binary").groupBy("doc").agg(F.collect_list("places").alias("blobs"))
     repeated = repeated.join(copies, "doc", "left_anti")
-    windows = texts.join(repeated, "doc").mapInArrow(_window_rows(window), "k long, k2 long, doc long, at long")
-    windows = windows.repartition(n, "k").sortWithinPartitions("k", "k2", "doc", "at")
+    windows = texts.mapInArrow(packed_rows, "doc long, z binary").join(repeated, "doc").mapInArrow(_window_rows(window, FINE * n), ROWS)
+    windows = windows.repartition(n, "bucket").sortWithinPartitions("bucket")
     found = windows.mapInArrow(_later, "doc long, places binary").select("doc", F.lit(False).alias("whole"), "places")
     found = found.unionByName(copies.select("doc", F.lit(True).alias("whole"), F.lit(None).cast("binary").alias("places")))
     return found.groupBy("doc").agg(F.max("whole").alias("whole"), F.collect_list("places").alias("blobs"))
@@ -214,9 +260,10 @@ def _gone(chunk: kernel.Chunk, i: int, whole: bool, blobs, window: int) -> np.nd
     return np.cumsum(cover[:n]) > 0
 
 
-def _with_removals(docs: DataFrame, window: int) -> DataFrame:
+def _with_removals(rows: DataFrame, docs: DataFrame, window: int) -> DataFrame:
+    """The rows with _whole and _blobs of what is found in docs."""
     found = later_windows(docs, window).withColumnRenamed("doc", "_doc").withColumnRenamed("whole", "_whole").withColumnRenamed("blobs", "_blobs")
-    return docs.join(found, docs["doc_id"].cast("long") == found["_doc"], "left").drop("_doc")
+    return rows.join(found, rows["doc_id"].cast("long") == found["_doc"], "left").drop("_doc")
 
 
 def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -226,7 +273,7 @@ def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         for batch in batches:
             whole, blobs = batch.column("_whole").to_pylist(), batch.column("_blobs").to_pylist()
             words, removed, sha = [], [], []
-            for chunk in kernel.chunks(batch.column("text")):
+            for chunk in kernel.chunks(unpacked(batch.column("z"))):
                 for i in range(chunk.n):
                     gone = _gone(chunk, i, bool(whole[chunk.row + i]), blobs[chunk.row + i], window)
                     words.append(len(gone))
@@ -234,7 +281,8 @@ def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                     sha.append(hashlib.sha256(kernel.take_words(chunk, i, ~gone)).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(words, pa.int64()), pa.array(removed, pa.int64()), pa.array(sha, pa.string())], ["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-    return _with_removals(docs.select("doc_id", "text"), window).mapInArrow(rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    packed = docs.select(F.col("doc_id").cast("long").alias("doc"), "text").mapInArrow(packed_rows, "doc long, z binary")
+    return _with_removals(packed.withColumnRenamed("doc", "doc_id"), docs, window).mapInArrow(rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -262,7 +310,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
     import pyarrow.compute  # noqa: F401  registers pa.compute
 
-    return _with_removals(docs, window).mapInArrow(rows, kinds)
+    return _with_removals(docs, docs, window).mapInArrow(rows, kinds)
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
