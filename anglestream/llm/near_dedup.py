@@ -9,15 +9,18 @@ Plan
   2. Signatures of ``HASHES`` minima of the representatives; ``BANDS`` bands of ``BAND_ROWS``
      values. A pair at the threshold misses every band with probability (1 - 0.75**4)**BANDS,
      about 2e-7 at the defaults.
-  3. In each band bucket its members are held against its smallest one (a star, never all
-     pairs). Links join members into components. Only where a bucket still
-     holds several components are the remaining pairs between different components
-     formed. So a bucket of near copies costs as many pairs as it has members, and no link
-     that could join two components goes untested.
-  4. Candidates are compared signature batch by batch: with m of n minima equal, the
+  3. Only documents that share a bucket go on. Of their sets it is counted how many elements
+     occur in another such document. No pair can have more in common than
+     that, which rules out, exactly, all documents whose own words make up too much, whatever
+     passage they share, and all pairs for which the bound is too low.
+  4. A document is held against one other first: the smallest member of the most of its buckets
+     (a star, never all pairs). Links join documents into components. Only where a bucket still
+     holds several components are the possible pairs between different components formed. So a
+     bucket of near copies costs as many pairs as it has members, and no link that could join two components goes untested.
+  5. Candidates are compared signature batch by batch: with m of n minima equal, the
      similarity has a Beta(m + 1, n - m + 1) posterior under a flat prior, and a pair
      is pruned as soon as the posterior probability of reaching the threshold is under ``MISS``.
-  5. Survivors are verified on their full sets.
+  6. Survivors are verified on their full sets.
 
 Equal 64-bit shingle hashes count as equal shingles. Sets are distinct sorted hashes; memory of a task is that of the documents of one Arrow batch.
 
@@ -34,10 +37,10 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 
 from anglestream.llm import kernel
-from anglestream.llm.shared import documents, persist_checkpoint
+from anglestream.llm.shared import documents, packed_rows, partitions, persist_checkpoint, unpacked
 from anglestream.plans.components import components
 
 SHINGLE = 5
@@ -152,9 +155,41 @@ def _survivors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for chunk in kernel.chunks(batch.column("text"), lower=True):
+        for chunk in kernel.chunks(unpacked(batch.column("z")), lower=True):
             h, cuts = shingle_sets(chunk)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(chunk.row, chunk.n), pa.array([h[cuts[i] : cuts[i + 1]].tobytes() for i in range(chunk.n)], pa.binary())], ["doc", "set"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc").slice(chunk.row, chunk.n), pa.array(np.diff(cuts)), pa.array([h[cuts[i] : cuts[i + 1]].tobytes() for i in range(chunk.n)], pa.binary())], ["doc", "size", "set"])
+
+
+def _elements(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for doc, blob in zip(batch.column("doc").to_pylist(), batch.column("set").to_pylist(), strict=True):
+            h = np.frombuffer(blob, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(np.full(len(h), doc, np.int64))], ["h", "doc"])
+
+
+def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows sorted by hash: per document, how many have an equal neighbour, that is occur in another document too."""
+    held: pa.RecordBatch | None = None
+    before = None
+
+    def count(batch, after):
+        h, doc = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+        use = np.zeros(len(h), bool)
+        use[1:] = h[1:] == h[:-1]
+        use[:-1] |= use[1:]
+        use[0] |= before is not None and before == h[0]
+        use[-1] |= after is not None and after == h[-1]
+        ids, n = np.unique(doc[use], return_counts=True)
+        return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(n, pa.int64())], ["doc", "met"])
+
+    for batch in batches:
+        if batch.num_rows:
+            if held is not None:
+                yield count(held, batch.column(0)[0].as_py())
+                before = held.column(0)[held.num_rows - 1].as_py()
+            held = batch
+    if held is not None:
+        yield count(held, None)
 
 
 def _confirmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -169,53 +204,63 @@ def _confirmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield batch.select(["a", "b"]).filter(pa.array(use, pa.bool_()))
 
 
-def _verify(pairs: DataFrame, profiles: DataFrame, texts: DataFrame) -> DataFrame:
+def _verify(pairs: DataFrame, reps: DataFrame, sets: DataFrame) -> DataFrame:
     """Of distinct pairs (a, b): those that are linked."""
-    side = lambda c: profiles.select(F.col("doc_id").alias(c), F.col("size").alias(f"size_{c}"), F.col("sig").alias(f"sig_{c}"))
-    left = persist_checkpoint(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "size_a", "size_b", "sig_a", "sig_b").mapInArrow(_survivors, "a long, b long"))
-    wanted = left.select(F.col("a").alias("doc")).unionByName(left.select(F.col("b").alias("doc"))).distinct()
-    sets = texts.join(wanted, texts["doc_id"] == wanted["doc"]).select("doc_id", "text").dropDuplicates(["doc_id"]).mapInArrow(_sets, "doc long, set binary")
+    side = lambda c: reps.select(F.col("doc_id").alias(c), F.col("size").alias(f"size_{c}"), F.col("sig").alias(f"sig_{c}"))
+    left = persist_checkpoint(pairs.join(side("b"), "b").join(side("a"), "a").select("a", "b", "size_a", "size_b", "sig_a", "sig_b").mapInArrow(_survivors, "a long, b long"))
     s = lambda c: sets.select(F.col("doc").alias(c), F.col("set").alias(f"set_{c}"))
-    return persist_checkpoint(left.join(s("a"), "a").join(s("b"), "b").select("a", "b", "set_a", "set_b").mapInArrow(_confirmed, "a long, b long"))
+    return persist_checkpoint(left.join(s("b"), "b").join(s("a"), "a").select("a", "b", "set_a", "set_b").mapInArrow(_confirmed, "a long, b long"))
 
 
 def near_components(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id) of each distinct doc_id that is not null."""
+    n = partitions(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    schema = "doc_id long, size long, f1 long, f2 long, sig binary"
-    profiles = persist_checkpoint(texts.mapInArrow(_profile, schema))
+    profiles = persist_checkpoint(texts.mapInArrow(_profile, "doc_id long, size long, f1 long, f2 long, sig binary"))
     full = profiles.where("size > 0")
     by_set = full.groupBy("f1", "f2", "size").agg(F.min("doc_id").alias("rep"))
     member = full.select("doc_id", "f1", "f2", "size").join(by_set, ["f1", "f2", "size"]).select("doc_id", "rep")
     copies = member.where("doc_id <> rep").select(F.col("doc_id").alias("src"), F.col("rep").alias("dst"))
-    reps = full.join(by_set.select(F.col("rep").alias("doc_id")).distinct(), "doc_id").select("doc_id", "size", "sig").dropDuplicates(["doc_id"])
+    firsts = by_set.select(F.col("rep").alias("doc_id")).distinct()
+    reps = full.select("doc_id", "size", "sig").join(firsts, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     banded = reps.select("doc_id", "sig").mapInArrow(_bands, "bucket long, doc long")
-    heads = banded.groupBy("bucket").agg(F.min("doc").alias("a"), F.max("doc").alias("z")).where("a < z").select("bucket", "a")
-    shared = persist_checkpoint(banded.join(heads, "bucket").select("bucket", "a", "doc"))
-    links = _verify(shared.where("a < doc").select("a", F.col("doc").alias("b")).distinct(), profiles, texts)
-    rest = _across(shared, links)
-    links = links.unionByName(_verify(rest, profiles, texts))
-    edges = links.select(F.col("b").alias("src"), F.col("a").alias("dst")).unionByName(copies)
-    found = components(edges)
+    crowd = Window.partitionBy("bucket")
+    shared = persist_checkpoint(banded.withColumn("n", F.count("*").over(crowd)).where("n > 1").select("bucket", "doc"))
+    wanted = shared.select("doc").distinct()
+    packed = texts.select(F.col("doc_id").alias("doc"), "text").mapInArrow(packed_rows, "doc long, z binary")
+    sets = persist_checkpoint(packed.join(wanted, "doc", "left_semi").dropDuplicates(["doc"]).mapInArrow(_sets, "doc long, size long, set binary"))
+    elements = sets.select("doc", "set").mapInArrow(_elements, "h long, doc long").repartition(n, "h").sortWithinPartitions("h")
+    met = elements.mapInArrow(_met, "doc long, met long").groupBy("doc").agg(F.sum("met").alias("met"))
+    live = met.join(sets.select("doc", "size"), "doc").where(100 * F.col("met") >= PERCENT * F.col("size"))
+    live = shared.join(live, "doc").select("bucket", "doc", "size", "met")
+    live = persist_checkpoint(live.withColumn("head", F.min(F.struct("doc", "size", "met")).over(crowd)))
+    head = live.where("doc > head.doc").where(_possible("size", "met", "head.size", "head.met"))
+    best = head.groupBy(F.col("doc").alias("b"), F.col("head.doc").alias("a")).count().groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a"))
+    links = _verify(best.select("a", "b"), reps, sets)
+    links = links.unionByName(_verify(_across(live, links), reps, sets))
+    found = components(links.select(F.col("b").alias("src"), F.col("a").alias("dst")).unionByName(copies))
     ids = profiles.groupBy("doc_id").agg(F.max("size").alias("n_shingles"))
     return ids.join(found, ids["doc_id"] == found["node"], "left").select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
 
 
-def _across(shared: DataFrame, links: DataFrame) -> DataFrame:
-    """Pairs of a bucket in different components of what is linked so far, but for those already tested.
+def _possible(size, met, other_size, other_met):
+    """No more than the elements that a set has in common with anything can be in common with another set."""
+    common = F.least(F.col(met), F.col(other_met))
+    return 100 * common >= PERCENT * (F.col(size) + F.col(other_size) - common)
+
+
+def _across(live: DataFrame, links: DataFrame) -> DataFrame:
+    """Possible pairs of a bucket that lie in different components of what is linked so far.
 
     Buckets are cut down to their components first; members are only paired across components."""
     found = components(links.select(F.col("b").alias("src"), F.col("a").alias("dst")))
-    labelled = shared.join(found, shared["doc"] == found["node"], "left").select("bucket", "a", "doc", F.coalesce("root", "doc").alias("part"))
-    open_ = labelled.groupBy("bucket").agg(F.min("part").alias("least"), F.max("part").alias("most")).where("least < most").select("bucket")
-    kept = persist_checkpoint(labelled.join(open_, "bucket"))
-    parts = kept.select("bucket", "part").distinct()
-    other = parts.select("bucket", F.col("part").alias("other"))
-    crossed = parts.join(other, "bucket").where("part < other")
-    left = kept.select("bucket", "part", F.col("doc").alias("x"), F.col("a").alias("head"))
-    right = kept.select("bucket", F.col("part").alias("other"), F.col("doc").alias("y"))
-    pairs = crossed.join(left, ["bucket", "part"]).join(right, ["bucket", "other"]).where("x <> head and y <> head")
-    return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    labelled = live.join(found, live["doc"] == found["node"], "left").select("bucket", "doc", "size", "met", F.coalesce("root", "doc").alias("part"))
+    crowd = Window.partitionBy("bucket")
+    kept = labelled.withColumn("least", F.min("part").over(crowd)).withColumn("most", F.max("part").over(crowd)).where("least < most").drop("least", "most")
+    kept = persist_checkpoint(kept)
+    x, y = (kept.select("bucket", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "size", "met", "part"))) for s in "xy")
+    pairs = x.join(y, "bucket").where("part_x < part_y").where(_possible("size_x", "met_x", "size_y", "met_y"))
+    return pairs.select(F.least("doc_x", "doc_y").alias("a"), F.greatest("doc_x", "doc_y").alias("b")).distinct()
 
 
 def result(docs: DataFrame) -> DataFrame:
