@@ -165,10 +165,8 @@ def pack(doc: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
     new[1:] = (doc[1:] != doc[:-1]) | (at[1:] != at[:-1])
     doc, at = doc[new], at[new].astype(np.int32)
     cuts = np.flatnonzero(np.concatenate([[True], doc[1:] != doc[:-1]])) if len(doc) else np.empty(0, int)
-    ends = np.concatenate([cuts[1:], [len(doc)]])
     offsets = pa.array(np.concatenate([cuts, [len(doc)]]) * 4 if len(doc) else [0], pa.int32())
     blob = pa.Array.from_buffers(pa.binary(), len(cuts), [None, offsets.buffers()[1], pa.py_buffer(at.tobytes())])
-    del ends
     return pa.RecordBatch.from_arrays([pa.array(doc[cuts], pa.int64()), blob], ["doc", "places"])
 
 
