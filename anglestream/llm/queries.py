@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from anglestream.llm import bpe_trie, chat_format, importance_resampling, line_dedup, near_dedup, packing, quality_rules, substring_dedup, toxicity
+from anglestream.llm import bpe_trie, chat_format, image_copies, importance_resampling, line_dedup, near_dedup, packing, quality_rules, substring_dedup, toxicity
 
 QUERIES = {
+    "op1_image_copies": image_copies.op1,
     "op2_chat_format": chat_format.op2,
     "op3_bpe_trie": bpe_trie.op3,
     "op4_substring_dedup": substring_dedup.op4,
