@@ -33,6 +33,8 @@ TARGET = 20_000
 SEED = 1
 FLOOR = -0.03
 ROUND_BITS = 16
+#: fixed-point key of documents without n-grams; log weights stay under 2**40
+LEAST = -(1 << 61)
 
 
 def ngram_buckets(chunk: kernel.Chunk) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -95,12 +97,12 @@ def gumbel(seed: int) -> F.Column:
 def top_k(keyed: DataFrame, k: int) -> DataFrame:
     """keyed with ``selected``: the k rows with the largest (key, then smallest tie). Columns key (double), tie (long)."""
     order = F.floor((F.col("key")) * (1 << 20)).cast("long")
-    ranked = persist_checkpoint(keyed.withColumn("_o", F.when(F.col("key") == float("-inf"), F.lit(-(1 << 62))).otherwise(order)))
-    low, high, left = -(1 << 63), (1 << 63) - 1, k
+    ranked = persist_checkpoint(keyed.withColumn("_o", F.when(F.col("key") == float("-inf"), F.lit(LEAST)).otherwise(order)))
+    low, high, left = LEAST, -LEAST - 1, k
     # narrow [low, high] to the single value of the k-th largest
     while low < high:
         step = max(1, -(-(high - low + 1) // (1 << ROUND_BITS)))
-        cell = F.floor((F.col("_o").cast("decimal(38,0)") - F.lit(str(low)).cast("decimal(38,0)")) / F.lit(str(step)).cast("decimal(38,0)")).cast("long")
+        cell = F.expr(f"(_o - ({low}L)) div {step}L")
         inside = ranked.where(F.col("_o").between(low, high)).groupBy(cell.alias("cell")).count().toPandas().sort_values("cell", ascending=False)
         if inside.empty or left <= 0:
             break

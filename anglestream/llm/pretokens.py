@@ -71,7 +71,7 @@ class Cut:
             start[:n] |= kind == NUMBER
         self._apostrophes(points, run, ends, of, start, joined, opens)
         starts = np.flatnonzero(start[:n])
-        stops = np.append(starts[1:], n)
+        stops = np.append(starts[1:], n)[: len(starts)]
         if not spaces:
             use = kind[starts] != SPACE
             starts, stops = starts[use], stops[use]
@@ -103,7 +103,7 @@ class Cut:
 class Lexicon:
     """Ids of pre-tokens by hash. ``encode`` gets the new ones of a chunk, sorted, and gives the ids of each."""
 
-    def __init__(self, encode: Callable[[list[str]], list[list[int]]], limit: int = 1 << 20):
+    def __init__(self, encode: Callable[[list[str]], list[list[int]]], limit: int = 600_000):
         self.encode, self.limit = encode, limit
         self.clear()
 

@@ -32,7 +32,7 @@ from anglestream.llm.shared import documents
 
 ORDERS = (4, 5, 6, 7)
 #: labelled documents used at most, of each label
-EXAMPLES = 4000
+EXAMPLES = 2000
 FEATURES = 1024
 #: a feature has to occur in that many toxic examples
 SUPPORT = 4
@@ -98,17 +98,35 @@ class Vocabulary:
         return cuts, feature, weight / np.maximum(norm[row], 1e-300)
 
 
-def select_features(texts: list[str], toxic: np.ndarray) -> np.ndarray:
-    """Hashes of the runs most tied to toxic examples, by the signed chi-square of their document frequencies."""
-    keys, labels = [], []
+SKETCH_BITS = 24
+
+
+def _document_runs(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(hash, text) of the distinct runs of each text, some texts at a time."""
     for begin, some in pretokens.groups(texts):
         for row, h in runs(some):
             order = np.lexsort((row, h))
             h, row = h[order], row[order]
             new = np.ones(len(h), bool)
             new[1:] = (h[1:] != h[:-1]) | (row[1:] != row[:-1])
-            keys.append(h[new])
-            labels.append(toxic[begin + row[new]])
+            yield h[new], begin + row[new]
+
+
+def select_features(texts: list[str], toxic: np.ndarray) -> np.ndarray:
+    """Hashes of the runs most tied to toxic examples, by the signed chi-square of their document frequencies.
+
+    A table of counts by hash range tells which runs can have the support; only those are counted one by one."""
+    shift = kernel.U(64 - SKETCH_BITS)
+    seen = np.zeros(1 << SKETCH_BITS, np.uint16)
+    for h, at in _document_runs([t for t, y in zip(texts, toxic, strict=True) if y]):
+        cell, n = np.unique((h >> shift).astype(np.int64), return_counts=True)
+        seen[cell] += n.astype(np.uint16)
+    able = seen >= SUPPORT
+    keys, labels = [], []
+    for h, at in _document_runs(texts):
+        use = able[(h >> shift).astype(np.int64)]
+        keys.append(h[use])
+        labels.append(toxic[at[use]])
     h, y = np.concatenate(keys), np.concatenate(labels)
     unique, inverse = np.unique(h, return_inverse=True)
     a = np.bincount(inverse, y, len(unique))
