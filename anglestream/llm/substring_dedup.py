@@ -80,7 +80,7 @@ def _records(buckets: int, keys: list[np.ndarray], widths: tuple[int, ...], doc:
     step = doc.copy()
     step[1:] -= doc[:-1]
     step[cuts] = doc[cuts]
-    blobs = [_encode([*((x[i:j], w) for x, w in zip(keys, widths, strict=True)), (step[i:j], 8), (at[i:j], 8)]) for i, j in zip(cuts, ends, strict=True)]
+    blobs = [_encode([*((x[i:j], w) for x, w in zip(keys, widths, strict=False)), (step[i:j], 8), (at[i:j], 8)]) for i, j in zip(cuts, ends, strict=True)]
     return pa.RecordBatch.from_arrays([pa.array(bucket[cuts]), pa.array(blobs, pa.binary())], ["bucket", "records"])
 
 
@@ -143,18 +143,48 @@ def _settle(h: np.ndarray, doc: np.ndarray, at: np.ndarray, buckets: int) -> pa.
     return _records(buckets, [key], ANCHOR_BYTES, doc, at * 2 + known)
 
 
-def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+class _ByDocument:
+    """Collects places and deals them by document: few rows for each task, however many documents they are of."""
+
+    def __init__(self, buckets: int, limit: int = 1 << 19):
+        self.buckets, self.limit, self.parts, self.size = buckets, limit, [], 0
+
+    def add(self, doc: np.ndarray, at: np.ndarray) -> Iterator[pa.RecordBatch]:
+        self.parts.append((doc, at))
+        self.size += len(doc)
+        if self.size >= self.limit:
+            yield from self.flush()
+
+    def flush(self) -> Iterator[pa.RecordBatch]:
+        if self.size:
+            doc, at = (np.concatenate(x) for x in zip(*self.parts, strict=True))
+            yield _records(self.buckets, [kernel.mix(doc.astype(kernel.U))], (), doc, at)
+        self.parts, self.size = [], 0
+
+
+def _places_by_document(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """All places of each document of a bucket."""
+    for doc, at in _by_bucket(batches, ()):
+        yield pack(doc, at)
+
+
+def _repeated(buckets: int):
     """Of each bucket: the records known as repeated, and those whose key another has."""
-    for key, doc, at in _by_bucket(batches, ANCHOR_BYTES):
-        known = at % 2 == 1
-        order = np.argsort(key, kind="stable")
-        open_ = order[~known[order]]
-        same = key[open_[1:]] == key[open_[:-1]]
-        use = known.copy()
-        use[open_[1:][same]] = True
-        use[open_[:-1][same]] = True
-        if use.any():
-            yield pack(doc[use], at[use] // 2)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = _ByDocument(buckets)
+        for key, doc, at in _by_bucket(batches, ANCHOR_BYTES):
+            known = at % 2 == 1
+            order = np.argsort(key, kind="stable")
+            open_ = order[~known[order]]
+            same = key[open_[1:]] == key[open_[:-1]]
+            use = known.copy()
+            use[open_[1:][same]] = True
+            use[open_[:-1][same]] = True
+            yield from out.add(doc[use], at[use] // 2)
+        yield from out.flush()
+
+    return rows
 
 
 def pack(doc: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
@@ -216,14 +246,19 @@ def _after_first(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray, at: np.ndarray
     return out
 
 
-def _later(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _later(buckets: int):
     """Of each bucket: the windows known as later, and all but the first of a key."""
-    for h1, h2, doc, at in _by_bucket(batches, WINDOW_BYTES):
-        use = at % 2 == 1
-        open_ = np.flatnonzero(~use)
-        use[open_] = _after_first(h1[open_], h2[open_], doc[open_], at[open_])
-        if use.any():
-            yield pack(doc[use], at[use] // 2)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = _ByDocument(buckets)
+        for h1, h2, doc, at in _by_bucket(batches, WINDOW_BYTES):
+            use = at % 2 == 1
+            open_ = np.flatnonzero(~use)
+            use[open_] = _after_first(h1[open_], h2[open_], doc[open_], at[open_])
+            yield from out.add(doc[use], at[use] // 2)
+        yield from out.flush()
+
+    return rows
 
 
 def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -236,11 +271,13 @@ def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     firsts = by_text.groupBy("h").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
     copies = by_text.join(firsts, "h").where("doc > first").select("doc").distinct()
     anchors = texts.mapInArrow(_anchor_rows(window, FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
-    repeated = anchors.mapInArrow(_repeated, "doc long, places binary").groupBy("doc").agg(F.collect_list("places").alias("blobs"))
+    repeated = anchors.mapInArrow(_repeated(FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
+    repeated = repeated.mapInArrow(_places_by_document, "doc long, places binary").select("doc", F.array("places").alias("blobs"))
     repeated = repeated.join(copies, "doc", "left_anti")
     windows = texts.mapInArrow(packed_rows, "doc long, z binary").join(repeated, "doc").mapInArrow(_window_rows(window, FINE * n), ROWS)
     windows = windows.repartition(n, "bucket").sortWithinPartitions("bucket")
-    found = windows.mapInArrow(_later, "doc long, places binary").select("doc", F.lit(False).alias("whole"), "places")
+    found = windows.mapInArrow(_later(FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(_places_by_document, "doc long, places binary")
+    found = found.select("doc", F.lit(False).alias("whole"), "places")
     found = found.unionByName(copies.select("doc", F.lit(True).alias("whole"), F.lit(None).cast("binary").alias("places")))
     return found.groupBy("doc").agg(F.max("whole").alias("whole"), F.collect_list("places").alias("blobs"))
 
