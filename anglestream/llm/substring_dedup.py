@@ -271,12 +271,12 @@ def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     firsts = by_text.groupBy("h").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
     copies = by_text.join(firsts, "h").where("doc > first").select("doc").distinct()
     anchors = texts.mapInArrow(_anchor_rows(window, FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
-    repeated = anchors.mapInArrow(_repeated(FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
+    repeated = anchors.mapInArrow(_repeated(n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
     repeated = repeated.mapInArrow(_places_by_document, "doc long, places binary").select("doc", F.array("places").alias("blobs"))
     repeated = repeated.join(copies, "doc", "left_anti")
     windows = texts.mapInArrow(packed_rows, "doc long, z binary").join(repeated, "doc").mapInArrow(_window_rows(window, FINE * n), ROWS)
     windows = windows.repartition(n, "bucket").sortWithinPartitions("bucket")
-    found = windows.mapInArrow(_later(FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(_places_by_document, "doc long, places binary")
+    found = windows.mapInArrow(_later(n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket").mapInArrow(_places_by_document, "doc long, places binary")
     found = found.select("doc", F.lit(False).alias("whole"), "places")
     found = found.unionByName(copies.select("doc", F.lit(True).alias("whole"), F.lit(None).cast("binary").alias("places")))
     return found.groupBy("doc").agg(F.max("whole").alias("whole"), F.collect_list("places").alias("blobs"))
