@@ -28,7 +28,7 @@ import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, SparkSession
 
 from anglestream.llm import kernel, pretokens
-from anglestream.llm.shared import documents
+from anglestream.llm.shared import documents, partitions, persist_checkpoint
 
 ORDERS = (4, 5, 6, 7)
 #: labelled documents used at most, of each label
@@ -90,15 +90,18 @@ class Vocabulary:
         return key // width, key % width, n
 
     def vectors(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        return self.weighed(*self.counts(texts), len(texts))
+
+    def weighed(self, row: np.ndarray, feature: np.ndarray, n: np.ndarray, rows: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(cuts, feature, weight): unit TF-IDF vectors with damped counts."""
-        row, feature, n = self.counts(texts)
         weight = (1 + np.log(n)) * self.idf[feature]
-        norm = np.sqrt(np.bincount(row, weight**2, len(texts)))
-        cuts = np.searchsorted(row, np.arange(len(texts) + 1))
+        norm = np.sqrt(np.bincount(row, weight**2, rows))
+        cuts = np.searchsorted(row, np.arange(rows + 1))
         return cuts, feature, weight / np.maximum(norm[row], 1e-300)
 
 
-SKETCH_BITS = 24
+#: cells of the table that tells which runs can have the support; it goes to the executors
+SKETCH_BITS = 22
 
 
 def _document_runs(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -112,32 +115,43 @@ def _document_runs(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
             yield h[new], begin + row[new]
 
 
-def select_features(texts: list[str], toxic: np.ndarray) -> np.ndarray:
+def select_features(chosen: DataFrame, pos: int, neg: int) -> np.ndarray:
     """Hashes of the runs most tied to toxic examples, by the signed chi-square of their document frequencies.
 
-    A table of counts by hash range tells which runs can have the support; only those are counted one by one."""
+    Examples (text, toxic) are counted where they lie. A table of counts by hash range tells which runs can have
+    the support; only those are counted one by one, and ``FEATURES`` hashes come to the driver."""
     shift = kernel.U(64 - SKETCH_BITS)
-    seen = np.zeros(1 << SKETCH_BITS, np.uint16)
-    for h, at in _document_runs([t for t, y in zip(texts, toxic, strict=True) if y]):
-        cell, n = np.unique((h >> shift).astype(np.int64), return_counts=True)
-        seen[cell] += n.astype(np.uint16)
-    able = seen >= SUPPORT
-    keys, labels = [], []
-    for h, at in _document_runs(texts):
-        use = able[(h >> shift).astype(np.int64)]
-        keys.append(h[use])
-        labels.append(toxic[at[use]])
-    h, y = np.concatenate(keys), np.concatenate(labels)
-    unique, inverse = np.unique(h, return_inverse=True)
-    a = np.bincount(inverse, y, len(unique))
-    b = np.bincount(inverse, ~y, len(unique))
-    pos, neg = toxic.sum(), (~toxic).sum()
-    rate_a, rate_b = a / pos, b / neg
-    pooled = (a + b) / (pos + neg)
-    z = (rate_a - rate_b) / np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / pos + 1 / neg))
-    ok = np.flatnonzero((a >= SUPPORT) & (z >= ERRORS) & (rate_a >= TIMES * rate_b))
-    best = ok[np.lexsort((unique[ok], -z[ok]))][:FEATURES]
-    return np.sort(unique[best])
+
+    def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = np.zeros(1 << SKETCH_BITS, np.int32)
+        for batch in batches:
+            for h, _ in _document_runs(lowered(batch)):
+                cell, n = np.unique((h >> shift).astype(np.int32), return_counts=True)
+                seen[cell] += n.astype(np.int32)
+        some = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(seen[some])], ["cell", "n"])
+
+    found = chosen.where("toxic = 1").select("text").mapInArrow(cells, "cell int, n int").groupBy("cell").agg(F.sum("n").alias("n"))
+    able = np.zeros(1 << SKETCH_BITS, bool)
+    able[found.where(F.col("n") >= SUPPORT).select("cell").toPandas()["cell"].to_numpy(np.int64)] = True
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            toxic = batch.column("toxic").to_numpy() == 1
+            for h, at in _document_runs(lowered(batch)):
+                use = able[(h >> shift).astype(np.int64)]
+                h, y = h[use], toxic[at[use]]
+                # runs are sorted by hash already
+                first = np.flatnonzero(np.append(True, h[1:] != h[:-1])) if len(h) else np.empty(0, np.int64)
+                n, a = np.diff(np.append(first, len(h))), np.add.reduceat(y.astype(np.int64), first) if len(h) else np.empty(0, np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(kernel.signed(h[first])), pa.array(a), pa.array(n - a)], ["h", "a", "b"])
+
+    runs_of = chosen.select("text", "toxic").mapInArrow(count, "h long, a long, b long").groupBy("h").agg(F.sum("a").alias("a"), F.sum("b").alias("b")).where(F.col("a") >= SUPPORT)
+    pooled = (F.col("a") + F.col("b")) / F.lit(float(pos + neg))
+    error = F.sqrt(F.greatest(pooled * (1 - pooled), F.lit(1e-12)) * (1 / pos + 1 / neg))
+    rates = runs_of.withColumn("rate_a", F.col("a") / F.lit(float(pos))).withColumn("rate_b", F.col("b") / F.lit(float(neg))).withColumn("z", (F.col("rate_a") - F.col("rate_b")) / error)
+    best = rates.where((F.col("z") >= ERRORS) & (F.col("rate_a") >= TIMES * F.col("rate_b"))).orderBy(F.desc("z"), "h").select("h").limit(FEATURES)
+    return np.sort(best.toPandas()["h"].to_numpy(np.int64).view(kernel.U))
 
 
 class BlockMaxIndex:
@@ -216,8 +230,8 @@ def _logistic(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return w
 
 
-def examples(docs: DataFrame, labels: DataFrame) -> tuple[list[str], np.ndarray, np.ndarray, float]:
-    """(texts, toxic, doc_ids) of the bounded sample, and the share of toxic labels among all that may be learnt from."""
+def examples(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame | None, float]:
+    """(id, text, toxic) of the bounded sample, cut off from its lineage, and the share of toxic labels among all that may be learnt from."""
     known = labels.where("toxic is not null and doc_id is not null").where(~held_out()).select("doc_id", "toxic").distinct()
     counts = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
     chosen = []
@@ -226,20 +240,41 @@ def examples(docs: DataFrame, labels: DataFrame) -> tuple[list[str], np.ndarray,
     total = counts.get(0, 0) + counts.get(1, 0)
     prior = counts.get(1, 0) / total if total else 0.0
     if not chosen:
-        return [], np.zeros(0, bool), np.zeros(0, np.int64), prior
+        return None, prior
     picked = docs.sparkSession.createDataFrame([(int(r["doc_id"]), int(r["toxic"])) for r in chosen], "id long, toxic int")
-    rows = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(picked), "id").dropDuplicates(["id"]).orderBy("id").collect()
-    return [(r["text"] or "").lower() for r in rows], np.array([r["toxic"] == 1 for r in rows]), np.array([r["id"] for r in rows]), prior
+    rows = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(picked), "id").dropDuplicates(["id"])
+    return persist_checkpoint(rows.repartition(partitions(docs.sparkSession), "id")), prior
+
+
+def _example_counts(chosen: DataFrame, plain: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(ids, toxic, row, feature, count) of the examples by id: no text, at most ``FEATURES`` counts of each."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for begin, some in pretokens.groups(lowered(batch)):
+                row, feature, n = plain.counts(some)
+                cuts = pa.array(np.searchsorted(row, np.arange(len(some) + 1)).astype(np.int32))
+                lists = [pa.ListArray.from_arrays(cuts, pa.array(x.astype(np.int32))) for x in (feature, n)]
+                yield pa.RecordBatch.from_arrays([batch.column("id").slice(begin, len(some)), batch.column("toxic").slice(begin, len(some)), *lists], ["id", "toxic", "feature", "n"])
+
+    found = chosen.mapInArrow(rows, "id long, toxic int, feature array<int>, n array<int>").toArrow().sort_by("id")
+    row = np.repeat(np.arange(found.num_rows), [len(x) for x in found["feature"].to_pylist()])
+    feature, n = (found[x].combine_chunks().flatten().to_numpy().astype(np.int64) for x in ("feature", "n"))
+    return found["id"].to_numpy(), found["toxic"].to_numpy() == 1, row, feature, n
 
 
 def fit(docs: DataFrame, labels: DataFrame) -> Model:
-    texts, toxic, ids, prior = examples(docs, labels)
-    empty = Vocabulary(np.empty(0, kernel.U), np.empty(0))
-    if not toxic.any() or toxic.all():
-        return Model(empty, None, prior, np.zeros(3))
-    hashes = select_features(texts, toxic)
+    chosen, prior = examples(docs, labels)
+    nothing = Model(Vocabulary(np.empty(0, kernel.U), np.empty(0)), None, prior, np.zeros(3))
+    if chosen is None:
+        return nothing
+    counts = {r["toxic"]: r["count"] for r in chosen.groupBy("toxic").count().collect()}
+    pos, neg = counts.get(1, 0), counts.get(0, 0)
+    if not pos or not neg:
+        return nothing
+    hashes = select_features(chosen, pos, neg)
     if not len(hashes):
-        return Model(empty, None, prior, np.zeros(3))
+        return nothing
     plain = Vocabulary(hashes, np.ones(len(hashes)))
 
     def frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -253,11 +288,12 @@ def fit(docs: DataFrame, labels: DataFrame) -> Model:
     found = docs.select("text").mapInArrow(frequencies, "feature long, n long").groupBy("feature").agg(F.sum("n").alias("n")).toPandas().set_index("feature")["n"]
     n, df = int(found[-1]), found.drop(-1).sort_index().to_numpy()
     vocabulary = Vocabulary(hashes, np.log((1 + n) / (1 + df)) + 1)
-    index = BlockMaxIndex(*vocabulary.vectors(texts), toxic.astype(np.int64), ids, len(hashes))
+    ids, toxic, *counted = _example_counts(chosen, plain)
+    cuts, feature, weight = vocabulary.weighed(*counted, len(ids))
+    index = BlockMaxIndex(cuts, feature, weight, toxic.astype(np.int64), ids, len(hashes))
     model = Model(vocabulary, index, prior, np.zeros(3))
-    cuts, feature, weight = vocabulary.vectors(texts)
     at = {int(x): k for k, x in enumerate(index.ids)}
-    votes = [model.features(*index.nearest(feature[cuts[i] : cuts[i + 1]], weight[cuts[i] : cuts[i + 1]], NEAREST, at[int(ids[i])])) if cuts[i + 1] > cuts[i] else (1.0, 0.0, 0.0) for i in range(len(texts))]
+    votes = [model.features(*index.nearest(feature[cuts[i] : cuts[i + 1]], weight[cuts[i] : cuts[i + 1]], NEAREST, at[int(ids[i])])) if cuts[i + 1] > cuts[i] else (1.0, 0.0, 0.0) for i in range(len(ids))]
     model.curve = _logistic(np.array(votes), toxic.astype(float))
     return model
 
