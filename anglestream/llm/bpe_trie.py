@@ -172,7 +172,7 @@ def encode_texts(texts: list[str], path: str) -> Iterator[tuple[np.ndarray, str]
         known = lexicon.look_up(cut)
         ids, size = lexicon.expand(known)
         at = np.concatenate([[0], np.cumsum(size)])
-        spelled = {int(k): " ".join(names[i] for i in lexicon.words[int(k)]) for k in np.unique(known)}
+        spelled = {int(k): " ".join(names[i] for i in lexicon.word(int(k))) for k in np.unique(known)}
         parts: list[tuple[list, list]] = [([], []) for _ in some]
         for s, i in enumerate(owner):
             lo, hi = cut.first[s], cut.first[s + 1]

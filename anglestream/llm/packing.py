@@ -1,11 +1,11 @@
 """Packing of documents into token sequences by a grouping genetic algorithm.
 
 Documents become token ids (their last id closes them) and, where longer than a sequence, pieces; a piece is an
-item to put in a bin of ``CAPACITY`` tokens. Items are dealt at random into blocks of about
+item to put in a bin of ``CAPACITY`` tokens. A piece as long as a bin is a sequence of its own. The other items are dealt at random into blocks of about
 ``BLOCK`` items. Each block starts from best-fit decreasing; a block that has not
-reached its lower bound, ceil(tokens / capacity) bins, is evolved on several islands:
+reached its lower bound of bins is evolved on several islands:
 
-* a chromosome is a list of bins (groups), its fitness the mean squared fill;
+* a chromosome is a list of bins (groups), fewer are fitter, then the larger sum of squared fills;
 * crossover injects whole well-filled bins of one parent into the other, removes the bins that now hold
   duplicates, and puts the displaced items back by best fit, longest first;
 * mutation empties some of the worst-filled bins and puts their items back;
@@ -37,7 +37,7 @@ from anglestream.llm.shared import documents, persist_checkpoint
 CAPACITY = 1024
 CLOSING = 2
 BLOCK = 4096
-ISLANDS, EPOCHS, GENERATIONS, POPULATION = 3, 2, 12, 6
+ISLANDS, EPOCHS, GENERATIONS, POPULATION, STALE = 3, 2, 24, 6, 8
 
 _lexicons: dict[str, tuple] = {}
 
@@ -110,12 +110,14 @@ class Bins:
     def __init__(self, lengths: list[int], capacity: int):
         self.lengths, self.capacity = lengths, capacity
         self.bins: list[list[int]] = []
+        self.fills: list[int] = []
         self.mask = 0
         self.by_room: dict[int, list[int]] = {}
 
     def add_bin(self, items: list[int], fill: int) -> None:
         self._offer(self.capacity - fill, len(self.bins))
         self.bins.append(items)
+        self.fills.append(fill)
 
     def _offer(self, room: int, k: int) -> None:
         if room:
@@ -134,72 +136,104 @@ class Bins:
                 if not stack:
                     self.mask &= ~(1 << room)
                 self.bins[k].append(i)
+                self.fills[k] += n
                 self._offer(room - n, k)
             else:
                 self.add_bin([i], n)
 
 
+def least_bins(lengths: list[int], capacity: int) -> int:
+    """Lower bound on the bins: for each k up to half the capacity, items over half of it lie alone, and those under k are left out.
+
+    Items longer than capacity - k take no other counted item; of the rest, what does not fit beside the items over half needs further bins."""
+    if not lengths:
+        return 0
+    number = np.bincount(np.asarray(lengths, np.int64), minlength=capacity + 1)
+    total = number * np.arange(capacity + 1)
+    up_to = lambda x: np.concatenate([[0], np.cumsum(x)])  # noqa: E731  sums of lengths under an index
+    n, s = up_to(number), up_to(total)
+    k = np.arange(capacity // 2 + 1)
+    half = capacity // 2 + 1
+    middle, middle_sum = n[capacity - k + 1] - n[half], s[capacity - k + 1] - s[half]
+    middle, middle_sum = np.maximum(middle, 0), np.maximum(middle_sum, 0)
+    over = s[half] - s[k] - (middle * capacity - middle_sum)
+    return int((n[-1] - n[half] + np.maximum(0, -(-over // capacity))).max())
+
+
 class Genetic:
-    """The population of one island."""
+    """The population of one island. A solution is a list of bins: (fill, items)."""
 
     def __init__(self, lengths: list[int], capacity: int, seed: int):
         self.lengths, self.capacity, self.random = lengths, capacity, random.Random(seed)
-        self.bound = -(-sum(lengths) // capacity)
+        self.bound = least_bins(lengths, capacity)
 
-    def fill(self, items: list[int]) -> int:
-        return sum(self.lengths[i] for i in items)
+    def bins(self, groups: list[list[int]]) -> list[tuple[int, list[int]]]:
+        return [(sum(self.lengths[i] for i in b), b) for b in groups]
 
-    def fitness(self, solution: list[list[int]]) -> float:
-        return sum((self.fill(b) / self.capacity) ** 2 for b in solution) / max(1, len(solution))
+    def rank(self, solution: list) -> tuple[int, int]:
+        """Fewer bins first; of equally many, more uneven fills, which leave more room in one place."""
+        return len(solution), -sum(fill * fill for fill, _ in solution)
 
-    def first(self) -> list[list[int]]:
-        out = Bins(self.lengths, self.capacity)
-        out.best_fit(list(range(len(self.lengths))))
-        return out.bins
+    def first(self) -> list[tuple[int, list[int]]]:
+        return self.rebuild([], range(len(self.lengths)))
 
-    def rebuild(self, kept: list[list[int]], loose: list[int]) -> list[list[int]]:
+    def rebuild(self, kept: list, loose) -> list[tuple[int, list[int]]]:
+        """Full bins stay as they are; loose items go to the others by best fit."""
+        full = [b for b in kept if b[0] == self.capacity]
         out = Bins(self.lengths, self.capacity)
-        for b in kept:
-            out.add_bin(list(b), self.fill(b))
+        for fill, items in kept:
+            if fill < self.capacity:
+                out.add_bin(list(items), fill)
         out.best_fit(loose)
-        return out.bins
+        return full + list(zip(out.fills, out.bins, strict=True))
 
-    def cross(self, one: list[list[int]], other: list[list[int]]) -> list[list[int]]:
+    def cross(self, one: list, other: list) -> list:
         """Some of the best-filled bins of one go into the other as they are."""
-        ranked = sorted(one, key=self.fill, reverse=True)
+        ranked = sorted(one, key=lambda b: b[0], reverse=True)
         share = self.random.uniform(0.1, 0.5)
         injected = [b for b in ranked[: max(1, len(ranked) // 2)] if self.random.random() < share]
-        taken = {i for b in injected for i in b}
-        clean = [b for b in other if taken.isdisjoint(b)]
-        loose = [i for b in other if not taken.isdisjoint(b) for i in b if i not in taken]
+        taken = {i for _, b in injected for i in b}
+        clean, loose = [], []
+        for bin_ in other:
+            if taken.isdisjoint(bin_[1]):
+                clean.append(bin_)
+            else:
+                loose += [i for i in bin_[1] if i not in taken]
         return self.rebuild(injected + clean, loose)
 
-    def mutate(self, solution: list[list[int]]) -> list[list[int]]:
+    def mutate(self, solution: list) -> list:
         """The worst-filled bins and as many at random are emptied."""
-        order = sorted(range(len(solution)), key=lambda k: self.fill(solution[k]))
+        order = sorted(range(len(solution)), key=lambda k: solution[k][0])
         n = max(2, len(order) // 50)
         gone = {*order[:n], *self.random.sample(order, min(n, len(order)))}
-        return self.rebuild([b for k, b in enumerate(solution) if k not in gone], [i for k in sorted(gone) for i in solution[k]])
+        return self.rebuild([b for k, b in enumerate(solution) if k not in gone], [i for k in sorted(gone) for i in solution[k][1]])
 
-    def evolve(self, elites: list[list[list[int]]], generations: int, size: int) -> list[list[int]]:
-        """The best solution after some generations that start from the elites and mutants of them."""
-        people = list(elites)
+    def evolve(self, elites: list[list], generations: int, size: int) -> list:
+        """The best solution that starts from the elites and mutants of them, after some generations or ``STALE`` of them without a better one."""
+        people = [(self.rank(x), x) for x in elites]
+        add = lambda x: people.append((self.rank(x), x))
         while len(people) < size:
-            people.append(self.mutate(self.random.choice(elites)))
-        rank = lambda x: (len(x), -self.fitness(x))
-        people.sort(key=rank)
+            add(self.mutate(self.random.choice(elites)))
+        order = lambda x: x[0]
+        people.sort(key=order)
+        stale = 0
         for _ in range(generations):
-            if len(people[0]) <= self.bound:
+            if people[0][0][0] <= self.bound or stale >= STALE:
                 break
-            a, b = self.random.sample(people, 2) if len(people) > 1 else (people[0], people[0])
-            people += [self.cross(a, b), self.cross(b, a), self.mutate(people[0])]
-            people = sorted(people, key=rank)[:size]
-        return people[0]
-
-
-def _bin_numbers(solution: list[list[int]], n: int) -> list[int]:
+            before = people[0][0]
+            a, b = (x for _, x in (self.random.sample(people, 2) if len(people) > 1 else people * 2))
+            add(self.cross(a, b))
+            add(self.cross(b, a))
+            add(self.mutate(people[0][1]))
+            people.sort(key=order)
+            del people[size:]
+            stale = 0 if people[0][0] < before else stale + 1
+        return people[0][1]
+
+
+def _bin_numbers(solution: list[tuple[int, list[int]]], n: int) -> list[int]:
     out = [0] * n
-    for k, b in enumerate(solution):
+    for k, (_, b) in enumerate(solution):
         for i in b:
             out[i] = k
     return out
@@ -236,7 +270,8 @@ def _solve_blocks(items: DataFrame, capacity: int) -> DataFrame:
             for frame in batches:
                 for x in frame.itertuples(index=False):
                     lengths = [int(v) for v in x.length]
-                    best = Genetic(lengths, capacity, hash((int(x.block), int(x.island), epoch))).evolve([_as_bins([int(v) for v in e]) for e in x.elites], GENERATIONS, POPULATION)
+                    found = Genetic(lengths, capacity, hash((int(x.block), int(x.island), epoch)))
+                    best = found.evolve([found.bins(_as_bins([int(v) for v in e])) for e in x.elites], GENERATIONS, POPULATION)
                     yield pd.DataFrame({"block": [x.block], "row": [x.row], "length": [lengths], "bin": [_bin_numbers(best, len(lengths))], "bins": [len(best)], "bound": [x.bound]})
 
         if epoch == 0:
@@ -254,6 +289,7 @@ def _solve_blocks(items: DataFrame, capacity: int) -> DataFrame:
 def pack(found: DataFrame, capacity: int = CAPACITY, block: int = BLOCK) -> DataFrame:
     """Of pieces: the same rows with sequence_id and offset."""
     rows = persist_checkpoint(found.withColumn("row", F.monotonically_increasing_id()))
+    alone, rows = rows.where(F.col("length") >= capacity), rows.where(F.col("length") < capacity)
     total = rows.count()
     items = rows.select("row", F.col("length").cast("int").alias("length"))
     placed, level = None, 0
@@ -278,7 +314,8 @@ def pack(found: DataFrame, capacity: int = CAPACITY, block: int = BLOCK) -> Data
 
     at = Window.partitionBy("sequence_id").orderBy("row").rowsBetween(Window.unboundedPreceding, -1)
     placed = placed.withColumn("offset", F.coalesce(F.sum("length").over(at), F.lit(0)).cast("long")).select("row", "sequence_id", "offset")
-    return rows.join(placed, "row").drop("row")
+    alone = alone.withColumn("sequence_id", -1 - F.col("row")).withColumn("offset", F.lit(0).cast("long"))
+    return rows.join(placed, "row").unionByName(alone).drop("row")
 
 
 def packed(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY) -> DataFrame:

@@ -10,6 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 from functools import cache
+from itertools import chain
 
 import numpy as np
 
@@ -108,31 +109,37 @@ class Lexicon:
         self.clear()
 
     def clear(self) -> None:
-        self.index: dict[int, int] = {}
+        self.hashes = np.empty(0, np.uint64)
+        self.slots = np.empty(0, np.int64)
         self.ids = np.empty(0, np.uint32)
         self.at = np.zeros(1, np.int64)
-        self.words: list[list[int]] = []
 
     def look_up(self, cut: Cut) -> np.ndarray:
         """Index of each pre-token among the known ones."""
         unique, place, inverse = np.unique(cut.hashes, return_index=True, return_inverse=True)
-        if len(self.index) + len(unique) > self.limit:
+        if len(self.hashes) + len(unique) > self.limit:
             self.clear()
-        got = np.fromiter((self.index.get(h, -1) for h in unique.tolist()), np.int64, len(unique))
-        missing = np.flatnonzero(got < 0)
+        place_of = np.searchsorted(self.hashes, unique)
+        known = np.append(self.hashes, np.uint64(0))[place_of] == unique
+        known &= place_of < len(self.hashes)
+        got = np.where(known, np.append(self.slots, -1)[place_of], -1)
+        missing = np.flatnonzero(~known)
         if len(missing):
             texts = [cut.joined[i:j] for i, j in zip(cut.starts[place[missing]].tolist(), cut.ends[place[missing]].tolist(), strict=True)]
             order = sorted(range(len(texts)), key=texts.__getitem__)
             found = self.encode([texts[i] for i in order])
             base = len(self.at) - 1
             got[missing[order]] = base + np.arange(len(order))
-            for k, i in enumerate(order):
-                self.index[int(unique[missing[i]])] = base + k
-            self.ids = np.concatenate([self.ids, np.fromiter((x for ids in found for x in ids), np.uint32)])
-            self.at = np.concatenate([self.at, self.at[-1] + np.cumsum([len(x) for x in found])])
-            self.words += found
+            self.hashes = np.insert(self.hashes, place_of[missing], unique[missing])
+            self.slots = np.insert(self.slots, place_of[missing], got[missing])
+            size = np.fromiter(map(len, found), np.int64, len(found))
+            self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(found), np.uint32, int(size.sum()))])
+            self.at = np.concatenate([self.at, self.at[-1] + np.cumsum(size)])
         return got[inverse]
 
+    def word(self, k: int) -> list[int]:
+        return self.ids[self.at[k] : self.at[k + 1]].tolist()
+
     def expand(self, known: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids in a row, and the number of each pre-token."""
         size = self.at[known + 1] - self.at[known]

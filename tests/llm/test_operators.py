@@ -192,7 +192,7 @@ def test_genetic_beats_its_start():
     island = packing.Genetic(lengths, 1024, 1)
     first = island.first()
     best = island.evolve([first], 20, 6)
-    assert sorted(i for b in best for i in b) == list(range(120)) and all(island.fill(b) <= 1024 for b in best)
+    assert sorted(i for _, b in best for i in b) == list(range(120)) and all(fill == sum(lengths[i] for i in b) <= 1024 for fill, b in best)
     assert len(best) <= len(first)
 
 
