@@ -15,8 +15,8 @@ Plan
      passage they share, and all pairs for which the bound is too low.
   4. A document is held against one other first: the smallest member of the most of its buckets
      (a star, never all pairs). Links join documents into components. Only where a bucket still
-     holds several components are the possible pairs between different components formed. So a
-     bucket of near copies costs as many pairs as it has members, and no link that could join two components goes untested.
+     holds several components are the possible pairs between different components formed, of those
+     whose bitmaps do not rule a link out. So a bucket of near copies costs as many pairs as it has members, and no link that could join two components goes untested.
   5. Candidates are compared signature batch by batch: with m of n minima equal, the
      similarity has a Beta(m + 1, n - m + 1) posterior under a flat prior, and a pair
      is pruned as soon as the posterior probability of reaching the threshold is under ``MISS``.
@@ -50,6 +50,9 @@ HASHES = BANDS * BAND_ROWS
 BATCH = 16
 #: probability, given the minima seen, of pruning a pair that reaches the threshold
 MISS = 1e-6
+#: longs of a set's bitmap, which has 2 ** WORD_BITS bits
+WORD_BITS = 11
+WORDS = 2**WORD_BITS // 64
 
 _rng = np.random.Generator(np.random.PCG64(20240229))
 _MULTIPLY = (_rng.integers(0, 1 << 32, HASHES, dtype=np.uint64) | np.uint64(1)).astype(np.uint32)
@@ -153,11 +156,21 @@ def _survivors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield batch.select(["a", "b"]).take(pa.array(left))
 
 
+def bitmaps(h: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """(rows, WORDS) longs: per set, a bit for each value of its hashes' top bits.
+
+    A bit that differs between two sets needs an element that only one of them has, so no more bits differ than elements."""
+    out = np.zeros((len(cuts) - 1, WORDS * 64), np.uint8)
+    out[np.repeat(np.arange(len(cuts) - 1), np.diff(cuts)), (h >> kernel.U(64 - WORD_BITS)).astype(np.int64)] = 1
+    return np.packbits(out, axis=1).view(np.int64)
+
+
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for chunk in kernel.chunks(unpacked(batch.column("z")), lower=True):
             h, cuts = shingle_sets(chunk)
-            yield pa.RecordBatch.from_arrays([batch.column("doc").slice(chunk.row, chunk.n), pa.array(np.diff(cuts)), pa.array([h[cuts[i] : cuts[i + 1]].tobytes() for i in range(chunk.n)], pa.binary())], ["doc", "size", "set"])
+            bits = pa.FixedSizeListArray.from_arrays(pa.array(bitmaps(h, cuts).reshape(-1)), WORDS).cast(pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column("doc").slice(chunk.row, chunk.n), pa.array(np.diff(cuts)), pa.array([h[cuts[i] : cuts[i + 1]].tobytes() for i in range(chunk.n)], pa.binary()), bits], ["doc", "size", "set", "bits"])
 
 
 def _elements(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,7 +241,7 @@ def near_components(docs: DataFrame) -> DataFrame:
     shared = persist_checkpoint(banded.withColumn("n", F.count("*").over(crowd)).where("n > 1").select("bucket", "doc"))
     wanted = shared.select("doc").distinct()
     packed = texts.select(F.col("doc_id").alias("doc"), "text").mapInArrow(packed_rows, "doc long, z binary")
-    sets = persist_checkpoint(packed.join(wanted, "doc", "left_semi").dropDuplicates(["doc"]).mapInArrow(_sets, "doc long, size long, set binary"))
+    sets = persist_checkpoint(packed.join(wanted, "doc", "left_semi").dropDuplicates(["doc"]).mapInArrow(_sets, "doc long, size long, set binary, bits array<long>"))
     elements = sets.select("doc", "set").mapInArrow(_elements, "h long, doc long").repartition(n, "h").sortWithinPartitions("h")
     met = elements.mapInArrow(_met, "doc long, met long").groupBy("doc").agg(F.sum("met").alias("met"))
     live = met.join(sets.select("doc", "size"), "doc").where(100 * F.col("met") >= PERCENT * F.col("size"))
@@ -237,7 +250,7 @@ def near_components(docs: DataFrame) -> DataFrame:
     head = live.where("doc > head.doc").where(_possible("size", "met", "head.size", "head.met"))
     best = head.groupBy(F.col("doc").alias("b"), F.col("head.doc").alias("a")).count().groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a"))
     links = _verify(best.select("a", "b"), reps, sets)
-    links = links.unionByName(_verify(_across(live, links), reps, sets))
+    links = links.unionByName(_verify(_across(live, links, sets), reps, sets))
     found = components(links.select(F.col("b").alias("src"), F.col("a").alias("dst")).unionByName(copies))
     ids = profiles.groupBy("doc_id").agg(F.max("size").alias("n_shingles"))
     return ids.join(found, ids["doc_id"] == found["node"], "left").select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
@@ -249,17 +262,22 @@ def _possible(size, met, other_size, other_met):
     return 100 * common >= PERCENT * (F.col(size) + F.col(other_size) - common)
 
 
-def _across(live: DataFrame, links: DataFrame) -> DataFrame:
+def _across(live: DataFrame, links: DataFrame, sets: DataFrame) -> DataFrame:
     """Possible pairs of a bucket that lie in different components of what is linked so far.
 
-    Buckets are cut down to their components first; members are only paired across components."""
+    Buckets are cut down to their components first; members are only paired across components, and only
+    if their bitmaps differ in no more bits than the sets of a link can differ in elements: 100 - PERCENT of the union,
+    which is (100 - PERCENT) / (100 + PERCENT) of the sum of the sizes. No link is lost."""
     found = components(links.select(F.col("b").alias("src"), F.col("a").alias("dst")))
     labelled = live.join(found, live["doc"] == found["node"], "left").select("bucket", "doc", "size", "met", F.coalesce("root", "doc").alias("part"))
     crowd = Window.partitionBy("bucket")
     kept = labelled.withColumn("least", F.min("part").over(crowd)).withColumn("most", F.max("part").over(crowd)).where("least < most").drop("least", "most")
-    kept = persist_checkpoint(kept)
-    x, y = (kept.select("bucket", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "size", "met", "part"))) for s in "xy")
-    pairs = x.join(y, "bucket").where("part_x < part_y").where(_possible("size_x", "met_x", "size_y", "met_y"))
+    kept = persist_checkpoint(kept.join(sets.select("doc", "bits"), "doc"))
+    x, y = (kept.select("bucket", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "size", "met", "part", "bits"))) for s in "xy")
+    # not unrolled: the join's generated method would be too long for the JVM to compile
+    differ = F.aggregate(F.zip_with("bits_x", "bits_y", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda s, n: s + n)
+    near = (100 + PERCENT) * differ <= (100 - PERCENT) * (F.col("size_x") + F.col("size_y"))
+    pairs = x.join(y, "bucket").where((F.col("part_x") < F.col("part_y")) & _possible("size_x", "met_x", "size_y", "met_y") & near)
     return pairs.select(F.least("doc_x", "doc_y").alias("a"), F.greatest("doc_x", "doc_y").alias("b")).distinct()
 
 

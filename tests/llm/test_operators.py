@@ -110,6 +110,16 @@ def test_near_duplicates(docs):
     assert near_dedup.keep_one(docs).columns == docs.columns
 
 
+def test_bitmaps_never_differ_in_more_bits_than_sets_in_elements():
+    rng = np.random.default_rng(5)
+    sets = [np.unique(rng.integers(0, 1 << 64, n, dtype=np.uint64)) for n in (0, 1, 40, 400, 5000)]
+    sets += [np.unique(np.concatenate([x[len(x) // 5 :], sets[2]])) for x in sets]
+    bits = near_dedup.bitmaps(np.concatenate(sets), np.cumsum([0, *map(len, sets)]))
+    for x, p in zip(sets, bits, strict=True):
+        for y, q in zip(sets, bits, strict=True):
+            assert np.bitwise_count(p ^ q).sum() <= len(np.setxor1d(x, y))
+
+
 def test_sequential_bounds():
     least = near_dedup.least_equal(0.75)
     assert (np.diff(least) >= 0).all() and least[0] < 12 and least[-1] < 0.75 * near_dedup.HASHES
