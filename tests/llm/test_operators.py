@@ -117,7 +117,7 @@ def test_bitmaps_never_differ_in_more_bits_than_sets_in_elements():
     bits = near_dedup.bitmaps(np.concatenate(sets), np.cumsum([0, *map(len, sets)]))
     for x, p in zip(sets, bits, strict=True):
         for y, q in zip(sets, bits, strict=True):
-            assert np.bitwise_count(p ^ q).sum() <= len(np.setxor1d(x, y))
+            assert np.bitwise_count((p ^ q).view(np.uint64)).sum() <= len(np.setxor1d(x, y))
 
 
 def test_sequential_bounds():
