@@ -3,10 +3,12 @@
 Corners are found on several scales, a disc of pixels around each gives its direction (the centroid of intensity), and
 ``TESTS`` comparisons of pixel pairs, turned by that direction, give a binary descriptor. Descriptors are cut into
 ``TABLES`` parts: two at a Hamming distance under ``TABLES`` agree in at least one part, so candidates come from
-joins on (table, part). In such a bucket an image is held against the bucket's first image and against the one before
-it, never against all, and equal images (by SHA-256 of the pixels) are one class first: a group of copies costs as many pairs
-as it has members. Pairs that share ``SHARED`` parts are verified: mutually nearest descriptors vote for a similarity
-transform (turn, scale, shift), and ``INLIERS`` of them must agree on one.
+joins on (table, part). Equal images (by SHA-256 of the pixels) are one class first. Then in each bucket an image is held
+against the bucket's first image and against the one before it, which links most of a group of copies at as many pairs as it has
+members; after that every two images of a bucket that are still in different components meet, in blocks of ``BLOCK`` members.
+All pairs that share ``SHARED`` parts are thus verified, but those that the first step has already put into one class: mutually
+nearest descriptors vote for a similarity transform (turn, scale, shift), and ``INLIERS`` of them must agree on one. n_links
+counts the verified links and the equal copies of an image.
 
 The given tables hold no images. The query draws one from each row of ``embeddings``: its values are the coefficients of
 low-frequency cosine waves, whose sum is cut at zero into black and white.
@@ -32,6 +34,8 @@ CORNERS, SCALES = 16, (1.0, 0.7)
 RADIUS, TESTS, TABLES = 9, 256, 8
 SHARED, MATCH, INLIERS, TOLERANCE = 3, 48, 6, 3.0
 SIDE = 64
+#: Members of a bucket that meet in one task, and images of a group in verification.
+BLOCK, GROUP = 256, 2048
 
 
 @cache
@@ -135,11 +139,101 @@ def _parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.full(len(key), image))], ["part", "id"])
 
 
-def _agree(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        sides = [[(np.frombuffer(p, "<f4").reshape(-1, 4), np.frombuffer(b, np.uint8).reshape(-1, TESTS // 8)) for p, b in zip(batch.column(f"places_{s}").to_pylist(), batch.column(f"bits_{s}").to_pylist(), strict=True)] for s in "ab"]
-        use = pa.array([consensus(x, y) >= INLIERS for x, y in zip(*sides, strict=True)], pa.bool_())
-        yield batch.select(["a", "b"]).filter(use)
+def agreeing(places: list, bits: list, one: np.ndarray, other: np.ndarray) -> np.ndarray:
+    """``consensus`` of many pairs of numbers of images; pairs of about as many descriptors are held against each other in one step."""
+    size = np.array([len(b) for b in bits])
+    padded = -(-size // 8) * 8
+    most = np.zeros(len(one), np.int64)
+    small = (padded[one] <= 64) & (padded[other] <= 64)
+    for i in np.flatnonzero(~small):
+        most[i] = consensus((places[one[i]], bits[one[i]]), (places[other[i]], bits[other[i]]))
+    for n, m in np.unique(np.stack([padded[one[small]], padded[other[small]]], 1), axis=0):
+        if not n or not m:
+            continue
+        rows = np.flatnonzero(small & (padded[one] == n) & (padded[other] == m))
+        sides = []
+        for side, k in ((one, n), (other, m)):
+            used, at = np.unique(side[rows], return_inverse=True)
+            words, spots = np.zeros((len(used), k, TESTS // 64), np.uint64), np.zeros((len(used), k, 4))
+            for j, u in enumerate(used):
+                words[j, : size[u]], spots[j, : size[u]] = np.ascontiguousarray(bits[u]).view("<u8"), places[u]
+            sides.append((words, spots, at))
+        (wa, pa_, ia), (wb, pb, ib) = sides
+        step = max(1, (1 << 19) // int(n * m))
+        for lo in range(0, len(rows), step):
+            x, y, r = ia[lo : lo + step], ib[lo : lo + step], rows[lo : lo + step]
+            distance = np.zeros((len(r), n, m), np.int16)
+            for k in range(TESTS // 64):
+                distance += np.bitwise_count(wa[x, :, None, k] ^ wb[y, None, :, k])
+            distance[np.arange(n)[None] >= size[one[r]][:, None]] = TESTS + 1
+            distance.transpose(0, 2, 1)[np.arange(m)[None] >= size[other[r]][:, None]] = TESTS + 1
+            to, back = distance.argmin(2), distance.argmin(1)
+            good = (np.take_along_axis(back, to, 1) == np.arange(n)) & (np.take_along_axis(distance, to[:, :, None], 2)[:, :, 0] <= MATCH)
+            live = np.flatnonzero(good.sum(1) >= INLIERS)
+            if not len(live):
+                continue
+            p, q = pa_[x[live]], np.take_along_axis(pb[y[live]], to[live][:, :, None], 1)
+            most[r[live]] = _votes(p, q, good[live])
+    return most
+
+
+def _votes(p: np.ndarray, q: np.ndarray, good: np.ndarray) -> np.ndarray:
+    """Most matches (p, q: pairs x matches x place) that agree on the transform of one of them."""
+    zoom = p[..., 3] / np.where(q[..., 3] > 0, q[..., 3], 1)
+    c, s = zoom * np.cos(q[..., 2] - p[..., 2]), zoom * np.sin(q[..., 2] - p[..., 2])
+    dx, dy = p[:, None, :, 0] - p[:, :, None, 0], p[:, None, :, 1] - p[:, :, None, 1]
+    x = c[:, :, None] * dx - s[:, :, None] * dy + q[:, :, None, 0] - q[:, None, :, 0]
+    y = s[:, :, None] * dx + c[:, :, None] * dy + q[:, :, None, 1] - q[:, None, :, 1]
+    agree = (np.hypot(x, y) <= TOLERANCE) & good[:, None] & good[:, :, None]
+    return agree.sum(2).max(1)
+
+
+def _agree(key: tuple, pairs: pa.Table, images: pa.Table) -> pa.Table:
+    if not pairs.num_rows:
+        return pairs.select(["a", "b"])
+    ids = images.column("id").to_numpy()
+    order = np.argsort(ids)
+    find = lambda c: order[np.searchsorted(ids, pairs.column(c).to_numpy(), sorter=order)]
+    places = [np.frombuffer(p, "<f4").reshape(-1, 4).astype(float) for p in images.column("places").to_pylist()]
+    bits = [np.frombuffer(b, np.uint8).reshape(-1, TESTS // 8) for b in images.column("bits").to_pylist()]
+    return pairs.select(["a", "b"]).filter(pa.array(agreeing(places, bits, find("a"), find("b")) >= INLIERS))
+
+
+def _verified(pairs: DataFrame, described: DataFrame) -> DataFrame:
+    """The pairs (a, b) of which INLIERS descriptors agree. Images go once to each cell of two groups in which they have pairs, not once a pair."""
+    groups = max(1, -(-described.count() // GROUP))
+    group = lambda c: F.pmod(F.xxhash64(c), F.lit(groups))
+    celled = persist_checkpoint(pairs.select("a", "b", (group("a") * groups + group("b")).alias("cell")))
+    needed = celled.select(F.col("cell").alias("to"), F.explode(F.array("a", "b")).alias("id")).distinct()
+    images = needed.join(described, "id").select("to", "id", "places", "bits")
+    return persist_checkpoint(celled.groupBy("cell").cogroup(images.groupBy("to")).applyInArrow(_agree, "a long, b long"))
+
+
+def _star(parts: DataFrame) -> DataFrame:
+    """Pairs of the members of a bucket with its first and with the one before, that meet SHARED times."""
+    bucket = Window.partitionBy("part").orderBy("id")
+    met = parts.withColumn("head", F.first("id").over(bucket)).withColumn("before", F.lag("id").over(bucket)).where("before is not null")
+    pairs = met.select(F.explode(F.array_distinct(F.array("head", "before"))).alias("a"), F.col("id").alias("b"))
+    return pairs.groupBy("a", "b").count().where(F.col("count") >= SHARED).select("a", "b")
+
+
+def _across(parts: DataFrame, linked: DataFrame) -> DataFrame:
+    """All pairs that share SHARED parts and lie in different components of what is linked so far.
+
+    Buckets within one component are left out. The members of the others are cut into blocks, and a member goes to the
+    cell of its own and each other block, so that a task holds two blocks of a hot bucket and every two members meet once."""
+    found = components(linked.select(F.col("src"), F.col("dst")))
+    labelled = parts.join(found, F.col("id") == F.col("node"), "left").select("part", "id", F.coalesce("root", "id").alias("root"))
+    crowd = Window.partitionBy("part")
+    kept = labelled.withColumn("least", F.min("root").over(crowd)).withColumn("most", F.max("root").over(crowd)).withColumn("size", F.count("*").over(crowd)).where("least < most")
+    kept = kept.withColumn("block", F.floor((F.row_number().over(crowd.orderBy("id")) - 1) / BLOCK).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.floor((F.col("size") - 1) / BLOCK).cast("int"))).alias("other")
+    celled = kept.select("part", "id", "root", "block", other).select("part", "id", "root", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
+    celled = persist_checkpoint(celled)
+    x, y = (celled.select("part", "lo", "hi", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "root", "block"))) for s in "xy")
+    meet = (F.col("id_x") < F.col("id_y")) & (F.col("root_x") != F.col("root_y")) & ((F.col("lo") == F.col("hi")) | (F.col("block_x") != F.col("block_y")))
+    pairs = x.join(y, ["part", "lo", "hi"]).where(meet).groupBy(F.col("id_x").alias("a"), F.col("id_y").alias("b")).count()
+    return pairs.where(F.col("count") >= SHARED).select("a", "b")
 
 
 def copies(images: DataFrame) -> DataFrame:
@@ -149,13 +243,10 @@ def copies(images: DataFrame) -> DataFrame:
     first = hashed.groupBy("h").agg(F.min("id").alias("rep"))
     same = hashed.join(first, "h").where("id <> rep").select(F.col("id").alias("src"), F.col("rep").alias("dst"))
     described = persist_checkpoint(rows.join(first.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(_described, "id long, places binary, bits binary"))
-    bucket = Window.partitionBy("part").orderBy("id")
-    parts = described.mapInArrow(_parts, "part long, id long").withColumn("head", F.first("id").over(bucket)).withColumn("before", F.lag("id").over(bucket)).where("before is not null")
-    pairs = parts.select(F.explode(F.array_distinct(F.array("head", "before"))).alias("a"), F.col("id").alias("b"))
-    pairs = pairs.groupBy("a", "b").count().where(F.col("count") >= SHARED).select("a", "b")
-    side = lambda s: described.select(F.col("id").alias(s), F.col("places").alias(f"places_{s}"), F.col("bits").alias(f"bits_{s}"))
-    linked = persist_checkpoint(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "places_a", "bits_a", "places_b", "bits_b").mapInArrow(_agree, "a long, b long"))
-    edges = persist_checkpoint(linked.select(F.col("b").alias("src"), F.col("a").alias("dst")).unionByName(same))
+    parts = persist_checkpoint(described.mapInArrow(_parts, "part long, id long"))
+    as_edges = lambda pairs: pairs.select(F.col("b").alias("src"), F.col("a").alias("dst"))
+    near = as_edges(_verified(_star(parts), described))
+    edges = persist_checkpoint(near.unionByName(as_edges(_verified(_across(parts, near), described))).unionByName(same))
     found = components(edges)
     links = edges.select(F.col("src").alias("id")).unionByName(edges.select(F.col("dst").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
     return hashed.select("id").join(found, F.col("id") == F.col("node"), "left").join(links, "id", "left").select(F.col("id").alias("image_id"), F.coalesce("root", "id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))

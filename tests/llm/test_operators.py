@@ -261,6 +261,31 @@ def test_images(spark):
     assert got == {0: 0, 1: 1, 2: 2, 3: 3, 4: 4, 5: 5, 6: 0, 7: 1, 8: 2, 20: 20, 21: 21}
 
 
+def test_image_pairs_meet_in_shared_buckets(spark):
+    """A copy whose bucket also holds unrelated images, and blocks: the exact path finds all pairs with SHARED parts."""
+    common = [(part, image) for part in range(3) for image in (1, 2, 3, 4)]
+    parts = spark.createDataFrame(common, "part long, id long")
+    assert (2, 4) not in {tuple(r) for r in image_copies._star(parts).collect()}
+    none = spark.createDataFrame([], "src long, dst long")
+    assert {tuple(r) for r in image_copies._across(parts, none).collect()} == {(a, b) for a in range(1, 5) for b in range(a + 1, 5)}
+    linked = spark.createDataFrame([(2, 1)], "src long, dst long")
+    assert {tuple(r) for r in image_copies._across(parts, linked).collect()} == {(1, 3), (1, 4), (2, 3), (2, 4), (3, 4)}
+    n = image_copies.BLOCK * 2 + 3
+    crowd = spark.range(n).selectExpr("id", "explode(array(7L, 8L, 9L)) as part").select("part", "id")
+    assert image_copies._across(crowd, none).count() == n * (n - 1) // 2
+
+
+def test_agreement_of_many_pairs_equals_each():
+    rng = np.random.default_rng(11)
+    images = [image_copies.drawn(rng.normal(0, 0.2, 64)) for _ in range(8)]
+    images += [x[3:61, 2:60] for x in images[:4]] + [np.zeros((64, 64), np.uint8)]
+    described = [image_copies.describe(x) for x in images]
+    one, other = np.triu_indices(len(images), 1)
+    got = image_copies.agreeing([p for p, _ in described], [b for _, b in described], one, other)
+    assert got.tolist() == [image_copies.consensus(described[i], described[j]) for i, j in zip(one, other, strict=True)]
+    assert (got >= image_copies.INLIERS).sum() == 4
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], T._parse_datatype_string(SCHEMA))
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
