@@ -1,6 +1,7 @@
 """Copies among images by local descriptors, also cropped, shifted, brightened or drawn over.
 
-Corners are found on several scales, a disc of pixels around each gives its direction (the centroid of intensity), and
+Corners are found on each level of a pyramid, down to the size of a patch. One is kept if fewer than ``PEERS`` stronger ones lie within
+``SPREAD`` pixels: their number grows with the area, a crop keeps those away from its edges and an overlay only displaces those next to it. A disc of pixels around each gives its direction (the centroid of intensity), and
 ``TESTS`` comparisons of pixel pairs, turned by that direction, give a binary descriptor. Descriptors are cut into
 ``TABLES`` parts: two at a Hamming distance under ``TABLES`` agree in at least one part, so candidates come from
 joins on (table, part). Equal images (by SHA-256 of the pixels) are one class first. Then in each bucket an image is held
@@ -30,7 +31,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from anglestream.llm.shared import persist_checkpoint
 from anglestream.plans.components import components
 
-CORNERS, SCALES = 16, (1.0, 0.7)
+#: The first two levels of the pyramid; each further one halves the one two before it.
+SCALES, PEERS, SPREAD = (1.0, 0.7), 3, 16
 RADIUS, TESTS, TABLES = 9, 256, 8
 SHARED, MATCH, INLIERS, TOLERANCE = 3, 48, 6, 3.0
 SIDE = 64
@@ -70,14 +72,37 @@ def _resized(image: np.ndarray, scale: float) -> np.ndarray:
     return image[y0][:, x0] * (1 - fy) * (1 - fx) + image[y1][:, x0] * fy * (1 - fx) + image[y0][:, x1] * (1 - fy) * fx + image[y1][:, x1] * fy * fx
 
 
+def _levels(image: np.ndarray) -> Iterator[tuple[float, np.ndarray]]:
+    """(scale, image) down to the smallest that holds a patch."""
+    held = [(scale, _resized(image.astype(float), scale)) for scale in SCALES]
+    while held and min(held[0][1].shape) >= 2 * RADIUS + 3:
+        scale, level = held.pop(0)
+        yield scale, level
+        held.append((scale / 2, _resized(level, 0.5)))
+
+
+def _kept(y: np.ndarray, x: np.ndarray, strength: np.ndarray) -> np.ndarray:
+    """Numbers of the corners with fewer than PEERS stronger ones within SPREAD pixels and not far weaker than the strongest there; strongest first."""
+    order = np.lexsort((x, y))
+    y, x, strength = y[order], x[order], strength[order]
+    use = np.zeros(len(y), bool)
+    for lo in range(0, len(y), 256):
+        hi = min(lo + 256, len(y))
+        first, last = np.searchsorted(y, y[lo] - SPREAD), np.searchsorted(y, y[hi - 1] + SPREAD, side="right")
+        near = (y[lo:hi, None] - y[None, first:last]) ** 2 + (x[lo:hi, None] - x[None, first:last]) ** 2 <= SPREAD * SPREAD
+        stronger = near & (strength[None, first:last] > strength[lo:hi, None])
+        most = np.where(near, strength[None, first:last], 0).max(1)
+        use[lo:hi] = (stronger.sum(1) < PEERS) & (strength[lo:hi] > 1e-3 * most)
+    use = np.flatnonzero(use)
+    return order[use[np.lexsort((x[use], y[use], -strength[use]))]]
+
+
 def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(places: x, y, direction, scale; descriptors of TESTS / 8 bytes) of a grey image, strongest corners first."""
+    """(places: x, y, direction, scale; descriptors of TESTS / 8 bytes) of a grey image, level by level, strongest corners first."""
     places, bits = [np.empty((0, 4))], [np.empty((0, TESTS // 8), np.uint8)]
-    for scale in SCALES:
-        a = _box(_resized(image.astype(float), scale), 1)
+    for scale, level in _levels(image):
+        a = _box(level, 1)
         h, w = a.shape
-        if min(h, w) < 2 * RADIUS + 3:
-            continue
         gy, gx = np.gradient(a)
         xx, yy, xy = _box(gx * gx, 2), _box(gy * gy, 2), _box(gx * gy, 2)
         response = xx * yy - xy * xy - 0.05 * (xx + yy) ** 2
@@ -86,8 +111,8 @@ def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         for dy in range(-2, 3):
             for dx in range(-2, 3):
                 peak = np.maximum(peak, response[RADIUS + dy : h - RADIUS + dy, RADIUS + dx : w - RADIUS + dx])
-        y, x = np.nonzero((core == peak) & (core > max(1.0, 1e-3 * float(core.max()))))
-        best = np.lexsort((x, y, -core[y, x]))[: CORNERS // len(SCALES)]
+        y, x = np.nonzero((core == peak) & (core > 1.0))
+        best = _kept(y, x, core[y, x])
         if not len(best):
             continue
         y, x = y[best] + RADIUS, x[best] + RADIUS
@@ -100,7 +125,7 @@ def describe(image: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         px = np.clip(np.rint(x[:, None, None] + t[..., 0] * c - t[..., 1] * s).astype(int), 0, w - 1)
         v = _box(a, 1)[py, px]
         bits.append(np.packbits(v[..., 0] < v[..., 1], axis=1))
-        places.append(np.stack([x / scale, y / scale, turn, np.full(len(x), scale)], 1))
+        places.append(np.stack([(x + 0.5) / scale - 0.5, (y + 0.5) / scale - 0.5, turn, np.full(len(x), scale)], 1))
     return np.concatenate(places), np.concatenate(bits)
 
 
@@ -109,17 +134,29 @@ def consensus(one: tuple, other: tuple) -> int:
     (pa_, da), (pb, db) = one, other
     if not len(da) or not len(db):
         return 0
-    distance = np.bitwise_count(da[:, None] ^ db[None]).sum(2)
-    to = distance.argmin(1)
-    i = np.flatnonzero((distance.argmin(0)[to] == np.arange(len(da))) & (distance[np.arange(len(da)), to] <= MATCH))
+    to, back, least, best = np.zeros(len(da), int), np.zeros(len(db), int), np.zeros(len(da), int), np.full(len(db), TESTS + 1)
+    wa, wb = (np.ascontiguousarray(d).view("<u8") for d in (da, db))
+    for lo in range(0, len(da), 256):
+        distance = np.zeros((len(wa[lo : lo + 256]), len(db)), np.int16)
+        for k in range(TESTS // 64):
+            distance += np.bitwise_count(wa[lo : lo + 256, None, k] ^ wb[None, :, k])
+        to[lo : lo + 256], least[lo : lo + 256] = distance.argmin(1), distance.min(1)
+        nearer = distance.min(0) < best
+        back[nearer], best[nearer] = lo + distance.argmin(0)[nearer], distance.min(0)[nearer]
+    i = np.flatnonzero((back[to] == np.arange(len(da))) & (least <= MATCH))
     if len(i) < INLIERS:
         return 0
     p, q = pa_[i], pb[to[i]]
-    turn, zoom = q[:, 2] - p[:, 2], p[:, 3] / q[:, 3]
-    c, s = zoom * np.cos(turn), zoom * np.sin(turn)
-    x = c[:, None] * (p[None, :, 0] - p[:, None, 0]) - s[:, None] * (p[None, :, 1] - p[:, None, 1]) + q[:, None, 0]
-    y = s[:, None] * (p[None, :, 0] - p[:, None, 0]) + c[:, None] * (p[None, :, 1] - p[:, None, 1]) + q[:, None, 1]
-    return int((np.hypot(x - q[None, :, 0], y - q[None, :, 1]) <= TOLERANCE).sum(1).max())
+    return max(_agreed(p, q, np.arange(lo, min(lo + 256, len(i)))) for lo in range(0, len(i), 256))
+
+
+def _agreed(p: np.ndarray, q: np.ndarray, by: np.ndarray) -> int:
+    """Most matches that agree on the transform of one of the matches numbered ``by``."""
+    turn, zoom = q[by, 2] - p[by, 2], p[by, 3] / q[by, 3]
+    c, s = (zoom * np.cos(turn))[:, None], (zoom * np.sin(turn))[:, None]
+    x = c * (p[None, :, 0] - p[by, None, 0]) - s * (p[None, :, 1] - p[by, None, 1]) + q[by, None, 0]
+    y = s * (p[None, :, 0] - p[by, None, 0]) + c * (p[None, :, 1] - p[by, None, 1]) + q[by, None, 1]
+    return int((np.hypot(x - q[None, :, 0], y - q[None, :, 1]) <= TOLERANCE * np.maximum(zoom, 1)[:, None]).sum(1).max())
 
 
 def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,7 +221,7 @@ def _votes(p: np.ndarray, q: np.ndarray, good: np.ndarray) -> np.ndarray:
     dx, dy = p[:, None, :, 0] - p[:, :, None, 0], p[:, None, :, 1] - p[:, :, None, 1]
     x = c[:, :, None] * dx - s[:, :, None] * dy + q[:, :, None, 0] - q[:, None, :, 0]
     y = s[:, :, None] * dx + c[:, :, None] * dy + q[:, :, None, 1] - q[:, None, :, 1]
-    agree = (np.hypot(x, y) <= TOLERANCE) & good[:, None] & good[:, :, None]
+    agree = (np.hypot(x, y) <= TOLERANCE * np.maximum(zoom, 1)[:, :, None]) & good[:, None] & good[:, :, None]
     return agree.sum(2).max(1)
 
 

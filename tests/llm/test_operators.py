@@ -286,6 +286,21 @@ def test_agreement_of_many_pairs_equals_each():
     assert (got >= image_copies.INLIERS).sum() == 4
 
 
+def test_crops_half_sizes_and_overlays_of_larger_images():
+    def texture(seed):
+        return np.clip(128 + 60 * image_copies._resized(np.random.default_rng(seed).normal(0, 1, (32, 32)), 8.0), 0, 255).astype(np.uint8)
+
+    originals = [image_copies.describe(texture(s)) for s in range(4)]
+    for s in range(4):
+        image = texture(s)
+        over = image.copy()
+        over[90:150, 100:170] = np.where(np.add.outer(np.arange(60) // 10, np.arange(70) // 10) % 2, 255, 0)
+        half = image.reshape(128, 2, 128, 2).mean((1, 3)).round().astype(np.uint8)
+        for edited in (image[30:211, 40:221], image[60:188, 50:178], half, over):
+            found = image_copies.describe(edited)
+            assert [image_copies.consensus(o, found) >= image_copies.INLIERS for o in originals] == [k == s for k in range(4)]
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], T._parse_datatype_string(SCHEMA))
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
