@@ -67,13 +67,14 @@ def assign_shards(rows: DataFrame, pivots: int) -> DataFrame:
     return rows.mapInPandas(route, T.StructType([*rows.schema.fields, T.StructField("shard", T.LongType())]))
 
 
-def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_rounds: int = 200) -> DataFrame:
+def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_rounds: int | None = None) -> DataFrame:
     """Rounds of DataFrame operations over one snapshot.
 
     A round holds pending vectors against the references. Of each cluster the reference with the most hits admits a prefix of
     them: sorted by angle a, row i enters iff a_i + max(reach, a_(i-1)) <= theta, which keeps newcomers compatible with each other
     too. Reaches grow, the newcomer with the largest slack is promoted where no reference contains its cone.
     Pending vectors that come first among their pending compatible neighbours and hit nothing open clusters.
+    A round places at least one vector, and rounds go on until none is pending; a bound on them that is hit is an error.
     """
     entries = cut_lineage(entries.where("x <> 0").select(F.col("vec_id").cast("long").alias("vec_id"), "dim_id", "x"))
     vectors = V.norms(entries)
@@ -84,9 +85,11 @@ def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_r
     placed = spark.createDataFrame([], "vec_id long, cluster_id long, via string, angle double")
     refs = spark.createDataFrame([], "ref long, cluster_id long, reach double")
     pending = cut_lineage(vectors.select("vec_id", "ord"))
-    for _ in range(max_rounds):
-        if pending.isEmpty():
-            break
+    rounds, left = 0, pending.count()
+    while left:
+        if rounds == max_rounds:
+            raise RuntimeError(f"{left} vectors are not placed after {rounds} rounds")
+        rounds += 1
         hits = near.join(refs.withColumnRenamed("ref", "a"), "a").where((F.col("angle") <= theta - F.col("reach") - G.EPS) & (F.col("reach") <= theta))
         hits = hits.join(pending.withColumnRenamed("vec_id", "b"), "b")
         # a vector goes with its nearest covering reference; a cluster uses one reference
@@ -113,5 +116,8 @@ def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_r
         promoted = cand.join(inside, "ref", "left_anti").select("ref", "cluster_id", (F.col("reach") + G.EPS).alias("reach"))
         refs = cut_lineage(refs_now.unionByName(promoted).unionByName(opened.select(F.col("vec_id").alias("ref"), "cluster_id", F.lit(0.0).alias("reach"))))
         pending = cut_lineage(pending.join(placed.select("vec_id"), "vec_id", "left_anti"))
+        before_round, left = left, pending.count()
+        if left == before_round:
+            raise RuntimeError(f"round {rounds} placed none of {left} vectors")
     out = placed.select(F.lit(0).cast("long").alias("shard"), F.lit(0).cast("long").alias("window_id"), "vec_id", "cluster_id", "via", "angle")
     return out.select("*", *(F.lit(None).cast("long").alias(c) for c in schema.COUNTERS))

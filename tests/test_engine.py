@@ -8,6 +8,7 @@ import pytest
 
 from anglestream.functions import geometry as G
 from anglestream.operators import cone, deltas, quality, vectors
+from anglestream.plans import engine
 from anglestream.plans.components import components
 from anglestream.plans.kernel import METHODS, State
 
@@ -135,3 +136,10 @@ def test_components(spark):
     got = {r.node: r.root for r in components(spark.createDataFrame(edges, "src long, dst long")).collect()}
     assert got == {**dict.fromkeys(range(21), 0), 100: 100, 101: 100}
     assert components(spark.createDataFrame([], "src long, dst long")).count() == 0
+
+
+def test_bulk_places_every_vector_of_a_chain_or_fails(spark):
+    e = spark.createDataFrame([(i, str(i + k), 1.0) for i in range(9) for k in range(6)], "vec_id long, dim_id string, x double")
+    with pytest.raises(RuntimeError):
+        engine.bulk(e, THETA, max_rounds=2)
+    assert sorted(r.vec_id for r in engine.bulk(e, THETA).collect()) == list(range(9))
