@@ -44,6 +44,11 @@ def forum_next(spark: SparkSession, d: str) -> DataFrame:
     return windows.snapshot(events(spark, d), start="2024-01-02", end="2024-01-05")
 
 
+def forum_windows(spark: SparkSession, d: str) -> DataFrame:
+    """User by event type in windows of three days that slide by one, over the whole table."""
+    return windows.sliding(events(spark, d), "3 days", "1 day")
+
+
 def arrival(spark: SparkSession, d: str) -> DataFrame:
     """Order of insertion: first event, then id. One window's ids are ranked in one task: for serial mode only."""
     first = events(spark, d).where("ts < timestamp_ntz '2024-01-04'").groupBy("vec_id").agg(F.min("ts").alias("t"))
@@ -268,9 +273,8 @@ for _name, _method, _mode, _options in (
 
 @query("multi_ref_windows")
 def multi_ref_windows(spark, d):
-    """Clusters over a week of sliding windows with carried state: removals, changes and inserts only."""
-    entries = windows.sliding(events(spark, d), "3 days", "1 day").where("window_id <= unix_timestamp(timestamp '2024-01-09 00:00:00')")
-    return engine.cluster(entries, THETA, "multi_ref").select("window_id", "vec_id", "cluster_id", "via", "angle")
+    """Clusters over all sliding windows with carried state: removals, changes and inserts only."""
+    return engine.cluster(forum_windows(spark, d), THETA, "multi_ref").select("window_id", "vec_id", "cluster_id", "via", "angle")
 
 
 for _name, _f in (("angular_grid", baselines.angular_grid), ("micro_cluster", baselines.micro_cluster), ("linked_subclusters", baselines.linked_subclusters), ("hierarchical", baselines.hierarchical_spherical)):

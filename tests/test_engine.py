@@ -143,3 +143,13 @@ def test_bulk_places_every_vector_of_a_chain_or_fails(spark):
     with pytest.raises(RuntimeError):
         engine.bulk(e, THETA, max_rounds=2)
     assert sorted(r.vec_id for r in engine.bulk(e, THETA).collect()) == list(range(9))
+
+
+def test_window_queries_go_over_the_whole_table(spark, tmp_path):
+    from anglestream import workloads
+
+    rows = [(i, f"2024-01-{1 + i // 4:02d} 0{i % 4}:00:00", i % 3, "abc"[(i // 2) % 3], 1.0, "{}") for i in range(64)]
+    events = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.to_timestamp_ntz("ts"))
+    events.write.parquet(str(tmp_path / "events.parquet"))
+    ends = {1704067200 + 86400 * k for k in range(1, 19)}
+    assert {r.window_id for r in workloads.multi_ref_windows(spark, str(tmp_path)).collect()} == ends
