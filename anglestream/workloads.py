@@ -277,6 +277,25 @@ def multi_ref_windows(spark, d):
     return engine.cluster(forum_windows(spark, d), THETA, "multi_ref").select("window_id", "vec_id", "cluster_id", "via", "angle")
 
 
+def window_verdicts(entries: DataFrame, found: DataFrame, theta: float) -> DataFrame:
+    """``verdict`` of each window; vectors, dimensions and clusters of different windows have nothing in common."""
+    own = lambda c: F.concat_ws(":", F.col("window_id"), F.col(c)).alias(c)
+    bad = quality.violations(entries.select(own("vec_id"), own("dim_id"), "x"), found.select(own("vec_id"), own("cluster_id")), theta)
+    bad = bad.groupBy(F.substring_index("cluster_id", ":", 1).cast("long").alias("window_id")).agg(F.sum("pairs_over").alias("violating_pairs"))
+    n = found.groupBy("window_id").agg(F.count_distinct("vec_id").alias("assigned"), (F.count("*") - F.count_distinct("vec_id")).alias("twice"))
+    vectors_ = entries.groupBy("window_id").agg(F.count_distinct("vec_id").alias("vectors"))
+    return vectors_.join(n, "window_id", "left").join(bad, "window_id", "left").select("window_id", "vectors", "assigned", "twice", "violating_pairs")
+
+
+WINDOW_VERDICT_SQL = """
+WITH w AS (SELECT user_id, ts, unnest(generate_series(0, 2)) AS k FROM events)
+SELECT CAST(epoch(date_trunc('day', ts) + INTERVAL 1 DAY + k * INTERVAL 1 DAY) AS BIGINT) AS window_id, count(DISTINCT user_id) AS vectors, count(DISTINCT user_id) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs FROM w GROUP BY 1"""
+
+for _method in ("refreshed_ref", "optimal_ref", "multi_ref_expire"):
+    QUERIES[f"{_method}_windows"] = lambda spark, d, m=_method: window_verdicts(forum_windows(spark, d), engine.cluster(forum_windows(spark, d), THETA, m), THETA)
+    ORACLE_SQL[f"{_method}_windows"] = WINDOW_VERDICT_SQL
+
+
 for _name, _f in (("angular_grid", baselines.angular_grid), ("micro_cluster", baselines.micro_cluster), ("linked_subclusters", baselines.linked_subclusters), ("hierarchical", baselines.hierarchical_spherical)):
     QUERIES[f"{_name}_cluster"] = lambda spark, d, f=_f: verdict(forum(spark, d), f(forum(spark, d), THETA, order=arrival(spark, d)), THETA)
     ORACLE_SQL[f"{_name}_cluster"] = VERDICT_SQL

@@ -153,3 +153,21 @@ def test_window_queries_go_over_the_whole_table(spark, tmp_path):
     events.write.parquet(str(tmp_path / "events.parquet"))
     ends = {1704067200 + 86400 * k for k in range(1, 19)}
     assert {r.window_id for r in workloads.multi_ref_windows(spark, str(tmp_path)).collect()} == ends
+    for method in ("refreshed_ref", "optimal_ref", "multi_ref_expire"):
+        got = workloads.QUERIES[f"{method}_windows"](spark, str(tmp_path)).collect()
+        assert {r.window_id for r in got} == ends
+        assert all(r.vectors == r.assigned and r.twice == r.violating_pairs == 0 for r in got)
+
+
+def test_slides_change_references_and_verdicts_see_windows(spark):
+    from anglestream import workloads
+
+    x = cone_vectors(40, 6, 4)
+    rows = [(w, i, str(k), float(v)) for w in range(3) for i in range(8 * w, 8 * w + 24) for k, v in enumerate(x[i])]
+    entries = spark.createDataFrame(rows, "window_id long, vec_id long, dim_id string, x double")
+    run = lambda m: engine.cluster(entries, THETA, m)
+    work = lambda m: {r[0] for r in run(m).where("window_id = 2").select("member_comparisons").collect()}
+    assert work("refreshed_ref") != work("fixed_ref") and work("optimal_ref") != work("fixed_ref")
+    assert {r[0] for r in run("multi_ref_expire").where("window_id = 2").select("refs").collect()} != {r[0] for r in run("multi_ref").where("window_id = 2").select("refs").collect()}
+    one = run("refreshed_ref").withColumn("cluster_id", F.lit(0).cast("long"))
+    assert all(r.violating_pairs > 0 for r in workloads.window_verdicts(entries, one, math.radians(5)).collect())
