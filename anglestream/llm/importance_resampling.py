@@ -7,13 +7,14 @@ the k largest is sampling k documents without replacement in proportion to their
 
 The k-th largest key is found by narrowing ranges: keys are taken in fixed point, and each
 round counts 65,536 ranges over all rows with a combined aggregate. No sort, no single task, and an exact
-cut; ties are settled by doc_id. Noise comes from a hash of doc_id and seed, so a lost task redraws the same.
+cut; equal keys are settled by a hash of doc_id, and rows that are equal in that too by their place in the checkpointed table, each
+narrowed the same way. Noise comes from a hash of doc_id and seed, so a lost task redraws the same.
 
 k is a share of the rows. Its default is one minus the share of mixture that the ratio does not favour: the share
 of documents whose mean log ratio per n-gram is at least ``FLOOR``, so that nothing target-like has to go.
 
-Defined results: a null or empty text has log weight minus infinity when some n-gram-bearing text exists and is taken last; rows that
-repeat a doc_id have the same noise and are ordered by their place.
+Defined results: a null or empty text has log weight minus infinity and is taken last; a null doc_id draws the noise of the hash seed; rows that
+repeat a doc_id have the same noise, and those with the same text too are taken by their place; exactly k rows are selected, whatever repeats.
 """
 
 from __future__ import annotations
@@ -31,6 +32,8 @@ from anglestream.llm.shared import documents, persist_checkpoint
 
 TARGET = 20_000
 SEED = 1
+#: mean log ratio per n-gram from which a document counts as target-like: raw text as a whole lies at minus the divergence of the two
+#: models, so a little under 0 where most of it is good. On sf0.1 it takes all trusted documents and 3 % of the untrusted.
 FLOOR = -0.03
 ROUND_BITS = 16
 #: fixed-point key of documents without n-grams; log weights stay under 2**40
@@ -94,33 +97,40 @@ def gumbel(seed: int) -> F.Column:
     return -F.log(-F.log(u))
 
 
-def top_k(keyed: DataFrame, k: int) -> DataFrame:
-    """keyed with ``selected``: the k rows with the largest (key, then smallest tie). Columns key (double), tie (long)."""
-    order = F.floor((F.col("key")) * (1 << 20)).cast("long")
-    ranked = persist_checkpoint(keyed.withColumn("_o", F.when(F.col("key") == float("-inf"), F.lit(LEAST)).otherwise(order)))
-    low, high, left = LEAST, -LEAST - 1, k
-    # narrow [low, high] to the single value of the k-th largest
+def _narrowed(rows: DataFrame, column: str, left: int, low: int, high: int, largest: bool) -> tuple[int, int]:
+    """(value, how many of the rows that have it are still wanted) of the ``left``-th largest or smallest of a long column between low and high.
+
+    A round counts 2 ** ``ROUND_BITS`` ranges of what is left; the sums are combined before the shuffle."""
     while low < high:
         step = max(1, -(-(high - low + 1) // (1 << ROUND_BITS)))
-        cell = F.expr(f"(_o - ({low}L)) div {step}L")
-        inside = ranked.where(F.col("_o").between(low, high)).groupBy(cell.alias("cell")).count().toPandas().sort_values("cell", ascending=False)
-        if inside.empty or left <= 0:
-            break
-        total = inside["count"].cumsum().to_numpy()
-        at = min(int(np.searchsorted(total, left)), len(total) - 1)
+        # the difference can need 65 bits
+        cell = F.expr(f"cast((cast({column} as decimal(38,0)) - ({low})) div {step} as long)")
+        found = rows.where(F.col(column).between(low, high)).groupBy(cell.alias("cell")).count().toPandas().sort_values("cell", ascending=not largest)
+        total = found["count"].cumsum().to_numpy()
+        at = int(np.searchsorted(total, left))
         left -= int(total[at - 1]) if at else 0
-        cell_no = int(inside["cell"].iloc[at])
-        low, high = low + cell_no * step, min(high, low + cell_no * step + step - 1)
-    if k <= 0:
-        return ranked.drop("_o").withColumn("selected", F.lit(False))
-    # among equal keys the smallest ties win; they are narrowed by a window over the equal ones only
-    from pyspark.sql import Window
+        begin = low + int(found["cell"].iloc[at]) * step
+        low, high = begin, min(high, begin + step - 1)
+    return low, left
+
 
-    equal = ranked.where(F.col("_o") == low).select("tie").groupBy("tie").count()
-    place = equal.withColumn("upto", F.sum("count").over(Window.orderBy("tie")))
-    last = place.where(F.col("upto") <= left).agg(F.max("tie")).first()[0]
-    wins = (F.col("_o") > low) | ((F.col("_o") == low) & F.coalesce(F.col("tie") <= F.lit(last), F.lit(False)))
-    return ranked.withColumn("selected", wins).drop("_o")
+def top_k(keyed: DataFrame, k: int) -> DataFrame:
+    """keyed with ``selected``: the k rows with the largest key, then the smallest tie, then the first place; exactly k, or all rows if there are fewer.
+
+    Columns key (double) and tie (long). Places number the rows of the checkpoint, so rows that are equal in all else are told apart."""
+    order = F.floor((F.col("key")) * (1 << 20)).cast("long")
+    ranked = keyed.withColumn("_o", F.when(F.col("key") == float("-inf"), F.lit(LEAST)).otherwise(order)).withColumn("_place", F.monotonically_increasing_id())
+    ranked = persist_checkpoint(ranked)
+    inner = ("_o", "_place")
+    if k <= 0 or k >= ranked.count():
+        return ranked.drop(*inner).withColumn("selected", F.lit(k > 0))
+    o, left = _narrowed(ranked, "_o", k, LEAST, -LEAST - 1, True)
+    equal = ranked.where(F.col("_o") == o)
+    tie, left = _narrowed(equal, "tie", left, -(1 << 63), (1 << 63) - 1, False)
+    place, _ = _narrowed(equal.where(F.col("tie") == tie), "_place", left, 0, (1 << 63) - 1, False)
+    same = F.col("_o") == o
+    wins = (F.col("_o") > o) | (same & (F.col("tie") < tie)) | (same & (F.col("tie") == tie) & (F.col("_place") <= place))
+    return ranked.withColumn("selected", wins).drop(*inner)
 
 
 def resample(docs: DataFrame, labels: DataFrame, share: float | None = None, seed: int = SEED) -> DataFrame:
@@ -130,7 +140,7 @@ def resample(docs: DataFrame, labels: DataFrame, share: float | None = None, see
     if share is None:
         good = found.where((F.col("n_grams") > 0) & (F.col("log_weight") >= FLOOR * F.col("n_grams"))).count()
         share = good / rows if rows else 0.0
-    keyed = found.withColumn("key", F.col("log_weight") + gumbel(seed)).withColumn("tie", F.xxhash64("doc_id"))
+    keyed = found.withColumn("key", F.col("log_weight") + gumbel(seed)).withColumn("tie", F.xxhash64(F.lit("tie"), "doc_id"))
     return top_k(keyed, round(share * rows)).drop("tie")
 
 
