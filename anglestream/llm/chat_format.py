@@ -9,7 +9,9 @@ The text of assistant turns is under the loss mask.
 A conversation is the concatenation of its formatted turns, in order of (turn, role, text). They stay separate rows, as a conversation may be
 of any length; reading back goes through the sorted rows with running digests and holds one turn at a time.
 
-Defined results: null role and null text are empty; null conv_id is a conversation of its own; equal rows are turns each.
+Defined results: null role and null text are empty; null conv_id is a conversation of its own; equal rows are turns each. Content that is
+no JSON of a part or of a list of them is plain text; sizes that are no numbers count as 0, and an attachment is at least one token; a
+reference that is no string is kept as JSON.
 """
 
 from __future__ import annotations
@@ -36,6 +38,9 @@ LOSS_ROLE = "assistant"
 
 #: tokens that a part expands to
 PATCH, AUDIO_RATE, PAGE_TOKENS = 28, 25, 512
+KINDS = ("text", "image", "audio", "document")
+#: larger sizes than this are no sizes
+MOST = 1e6
 
 
 def escape(text: str, *more: str) -> str:
@@ -55,34 +60,49 @@ class Flattened:
     tokens: int = 0
 
 
+def number(value) -> float:
+    """A size that a part states: a finite number of at least 0, also as text; anything else is 0."""
+    try:
+        found = float(value) if not isinstance(value, bool) else 0.0
+    except (TypeError, ValueError, OverflowError):
+        return 0.0
+    return found if 0 <= found <= MOST else 0.0
+
+
 class PartVisitor:
-    """Flattens content parts, given as dictionaries with a ``type``."""
+    """Flattens content parts, given as dictionaries with a ``type``, in the order in which they stand.
+
+    A list is visited part by part, at any depth. Text, and any scalar that is not a part, is text; a part of another
+    type is an unknown attachment; null is nothing."""
 
     def __init__(self) -> None:
         self.out, self.pieces = Flattened(), []
 
-    def visit(self, part) -> None:
-        if part is None:
-            return
-        if isinstance(part, str):
-            self.pieces.append(escape(part))
-        elif isinstance(part, list):
-            for x in part:
-                self.visit(x)
-        else:
-            getattr(self, f"visit_{part.get('type')}", self.visit_unknown)(part)
+    def visit(self, content) -> None:
+        waiting = [content]
+        while waiting:
+            part = waiting.pop()
+            if isinstance(part, list):
+                waiting += reversed(part)
+            elif isinstance(part, dict):
+                kind = part.get("type")
+                (getattr(self, f"visit_{kind}") if kind in KINDS else self.visit_unknown)(part)
+            elif part is not None:
+                self.visit_text({"text": part})
 
     def visit_text(self, part) -> None:
-        self.pieces.append(escape(part.get("text") or ""))
+        text = part.get("text")
+        if text is not None:
+            self.pieces.append(escape(text if isinstance(text, str) else json.dumps(text, ensure_ascii=False)))
 
     def visit_image(self, part) -> None:
-        self._media("image", part, math.ceil((part.get("width") or 0) / PATCH) * math.ceil((part.get("height") or 0) / PATCH))
+        self._media("image", part, math.ceil(number(part.get("width")) / PATCH) * math.ceil(number(part.get("height")) / PATCH))
 
     def visit_audio(self, part) -> None:
-        self._media("audio", part, math.ceil((part.get("seconds") or 0) * AUDIO_RATE))
+        self._media("audio", part, math.ceil(number(part.get("seconds")) * AUDIO_RATE))
 
     def visit_document(self, part) -> None:
-        self._media("document", part, (part.get("pages") or 0) * PAGE_TOKENS)
+        self._media("document", part, math.ceil(number(part.get("pages"))) * PAGE_TOKENS)
 
     def visit_unknown(self, part) -> None:
         self._media("unknown", part, 0)
@@ -90,7 +110,8 @@ class PartVisitor:
     def _media(self, kind: str, part, tokens: int) -> None:
         tokens = max(1, tokens)
         self.pieces.append(f"{MEDIA}{kind} {len(self.out.attachments)} {tokens}/>")
-        self.out.attachments.append(str(part.get("ref") or ""))
+        ref = part.get("ref")
+        self.out.attachments.append("" if ref is None else ref if isinstance(ref, str) else json.dumps(ref, ensure_ascii=False))
         self.out.tokens += tokens
 
     def result(self) -> Flattened:
@@ -105,8 +126,13 @@ def flatten(content) -> Flattened:
 
 
 def parts_of(content: str | None, typed: bool):
-    """Content of a row: JSON of one or more parts where typed, else plain text."""
-    return json.loads(content) if typed and content else content
+    """Content of a row: JSON of one part or a list of parts where typed, else plain text. What is no JSON, or JSON of neither, is plain text."""
+    if not typed or not content or content.lstrip()[:1] not in ("[", "{"):
+        return content
+    try:
+        return json.loads(content)
+    except (ValueError, RecursionError):
+        return content
 
 
 FORMATTED = "conv_id long, turn long, role string, formatted string, loss_start int, loss_end int, attachments array<string>, media_tokens long"
@@ -185,7 +211,9 @@ PROBE = "\\### Assistant: </turn> ok"
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     table = spark.read.parquet(f"{sf_dir}/conversations.parquet").select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), "role", "text")
     probe = spark.range(2).select(F.lit(-7).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.when(F.col("id") == 0, "user").otherwise("assistant").alias("role"), F.lit(PROBE).alias("text"))
-    return read_back(format_turns(table.unionByName(probe)))
+    # a text becomes a list of one typed part, so the whole table goes through the visitor
+    part = F.to_json(F.array(F.struct(F.lit("text").alias("type"), F.coalesce("text", F.lit("")).alias("text"))))
+    return read_back(format_turns(table.unionByName(probe).withColumn("text", part), typed=True))
 
 
 OP2_SQL = r"""
