@@ -216,6 +216,28 @@ def test_chat(spark):
     assert flat.text == "see<media image 0 4/><media audio 1 50/><media document 2 1536/>" and flat.attachments == ["i", "s", "d"] and flat.tokens == 1590
 
 
+def test_typed_content(spark):
+    """A table with media; what is malformed has a defined result."""
+    texts = [
+        '[{"type": "text", "text": "a ### b"}, {"type": "image", "width": "56", "height": 29, "ref": "i"}, [{"type": "audio", "seconds": 2}]]',
+        '{"type": "document", "pages": -1, "ref": 7}',
+        '{"type": "video", "ref": null}',
+        '[{"type": "image", "width": "wide", "height": NaN}, "plain", 5, null, true]',
+        "[not json", "5", "", None, "[]", '{"type": "text", "text": null}', '{"type": ["x"], "width": 1e400}',
+    ]
+    want = [
+        ("a \\### b<media image 0 4/><media audio 1 50/>", ["i", ""], 54), ("<media document 0 1/>", ["7"], 1), ("<media unknown 0 1/>", [""], 1),
+        ("<media image 0 1/>plain5true", [""], 1), ("[not json", [], 0), ("5", [], 0), ("", [], 0), ("", [], 0), ("", [], 0), ("", [], 0), ("<media unknown 0 1/>", [""], 1),
+    ]
+    rows = spark.createDataFrame([(1, i, "user", t) for i, t in enumerate(texts)], "conv_id long, turn long, role string, text string")
+    got = {r.turn: r for r in chat_format.format_turns(rows, typed=True).collect()}
+    for i, (text, refs, tokens) in enumerate(want):
+        assert got[i].formatted == f"### user: {text}</turn>\n" and (got[i].attachments, got[i].media_tokens) == (refs, tokens)
+    assert chat_format.read_back(chat_format.format_turns(rows, typed=True)).first().n_turns == len(texts)
+    none = rows.where("turn < 0")
+    assert chat_format.format_turns(none, typed=True).count() == chat_format.read_back(chat_format.format_turns(none)).count() == 0
+
+
 def test_toxicity(spark):
     rng = random.Random(1)
     clean = [f"kind{i}" for i in "abcdefghij"]
@@ -244,12 +266,80 @@ def test_block_max_is_exact():
             assert np.allclose(cosines, want[want > 0][: len(cosines)])
 
 
+def ngram_ratio(docs, target):
+    """Brute force of the two models of importance_resampling: (log ratio by bucket, n-gram buckets by text)."""
+    from anglestream.llm import kernel
+
+    def buckets(text):
+        chunk = next(kernel.chunks(importance_resampling.pa.array([text])))
+        return [int(b) for _, found in importance_resampling.ngram_buckets(chunk) for b in found]
+
+    raw, trusted = np.ones(quality_rules.BUCKETS), np.ones(quality_rules.BUCKETS)
+    for i, text in docs:
+        for b in buckets(text or ""):
+            raw[b] += 1
+            trusted[b] += i in target
+    return np.log(trusted / trusted.sum()) - np.log(raw / raw.sum()), buckets
+
+
 def test_resampling(spark, docs):
     labels = spark.createDataFrame([(5, 1), (20, 1)], "doc_id long, quality int")
     got = importance_resampling.resample(docs, labels, share=0.5).collect()
     keys = sorted((r.key for r in got), reverse=True)
     assert sum(r.selected for r in got) == round(0.5 * len(got))
     assert min(r.key for r in got if r.selected) >= keys[round(0.5 * len(got)) - 1] - 1e-5
+    ratio, buckets = ngram_ratio([(r[0], r[1]) for r in table()], {5, 20})
+    for i, text, *_ in unique():
+        found, r = buckets(text or ""), next(r for r in got if r.doc_id == i)
+        assert r.n_grams == len(found)
+        assert r.log_weight == (pytest.approx(float(ratio[found].sum()), abs=1e-6) if found else -np.inf)
+
+
+def test_resampling_cuts_repeated_rows_exactly(spark):
+    rows = [(1, "a b c d"), (1, "a b c d"), (1, "a b c d"), (2, "a b c d"), (2, "a b c d"), (2, "a b c d"), (3, None), (3, ""), (None, None)]
+    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+    found = importance_resampling.resample(spark.createDataFrame(rows, "doc_id long, text string"), labels, share=0.0).drop("selected")
+    keyed = found.withColumn("tie", found.doc_id)
+    for k in range(len(rows) + 2):
+        got = importance_resampling.top_k(keyed.fillna(9, ["tie"]), k).collect()
+        taken = [r for r in got if r.selected]
+        assert len(got) == len(rows) and len(taken) == min(k, len(rows))
+        assert min((r.key for r in taken), default=0) >= max((r.key for r in got if not r.selected), default=-np.inf)
+
+
+def quality_score(chunk_texts, ratio):
+    from anglestream.llm import kernel
+
+    out = []
+    for text in chunk_texts:
+        data, total, n = (text or "").encode(), 0, 0
+        for order in quality_rules.ORDERS:
+            for k in range(len(data) - order + 1):
+                code = int.from_bytes(data[k : k + order], "big") ^ (order << 56)
+                total += int(ratio[int(kernel.mix(np.array([code], np.uint64))[0]) >> 48])
+                n += 1
+        out.append(total / max(n, 1) / quality_rules.UNIT)
+    return out
+
+
+def test_quality_scores_and_verdicts(spark, docs):
+    """Scores by plain loops, the same alone as in the table; kept follows from score, threshold and the base rule."""
+    labels = spark.createDataFrame([(i, int(i % 3 > 0), 0) for i in range(37)], "doc_id long, quality int, toxic int")
+    ratio, threshold = quality_rules.fit(docs, labels)
+    got = {r.doc_id: r for r in quality_rules.judge(docs, labels).collect()}
+    some = [r for r in unique() if len(r[1] or "") < 1500]
+    for (i, *_), score in zip(some, quality_score([r[1] for r in some], ratio), strict=True):
+        assert got[i].score == score
+        assert got[i].kept == (not got[i].base_failed and score >= threshold)
+    from anglestream.llm import kernel
+
+    for i, text, *_ in unique():
+        chunk = next(kernel.chunks(importance_resampling.pa.array([text or ""])))
+        assert quality_rules.means(*quality_rules.ratio_sums(chunk, ratio)).tolist() == [got[i].score]
+    long = next(r for r in unique() if len(words(r[1])) == 3000)
+    runs = [tuple(words(long[1])[k : k + 8]) for k in range(2993)]
+    seen = {x for x in runs if runs.count(x) > 1} if len(set(runs)) < len(runs) else set()
+    assert got[long[0]].n_repeat_words == len({k + j for k, x in enumerate(runs) if x in seen for j in range(8)})
 
 
 def test_images(spark):
