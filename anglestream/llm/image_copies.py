@@ -1,21 +1,30 @@
-"""Copies among images by local descriptors, also cropped, shifted, brightened or drawn over.
+"""Copies among images by local descriptors, also cropped, turned, shifted, brightened or drawn over.
 
 Corners are found on each level of a pyramid, down to the size of a patch. One is kept if fewer than ``PEERS`` stronger ones lie within
-``SPREAD`` pixels: their number grows with the area, a crop keeps those away from its edges and an overlay only displaces those next to it. A disc of pixels around each gives its direction (the centroid of intensity), and
-``TESTS`` comparisons of pixel pairs, turned by that direction, give a binary descriptor. Descriptors are cut into
-``TABLES`` parts: two at a Hamming distance under ``TABLES`` agree in at least one part, so candidates come from
-joins on (table, part). Equal images (by SHA-256 of the pixels) are one class first. Then in each bucket an image is held
-against the bucket's first image and against the one before it, which links most of a group of copies at as many pairs as it has
-members; after that every two images of a bucket that are still in different components meet, in blocks of ``BLOCK`` members.
-All pairs that share ``SHARED`` parts are thus verified, but those that the first step has already put into one class: mutually
-nearest descriptors vote for a similarity transform (turn, scale, shift), and ``INLIERS`` of them must agree on one. n_links
-counts the verified links and the equal copies of an image.
+``SPREAD`` pixels: their number grows with the area, a crop keeps those away from its edges and an overlay only displaces those next to it.
+A disc of pixels around each gives its direction (the centroid of intensity), and ``TESTS`` comparisons of pixel pairs, turned by that
+direction, give a binary descriptor.
+
+Candidates come from Hamming tables: a descriptor is cut into ``TABLES`` words, of which two descriptors at a small distance share some. One word alone
+is shared by very many unrelated corners, so a key holds the words of two neighbouring corners (each corner with its ``NEAR`` nearest
+of the level) in the same table, with how they lie to each other in steps that no turn, shift or scale changes. Two images meet where they share a
+key; images that share one are compared, there is no count to reach and no limit on partners.
+
+1. Equal images (by SHA-256 of the pixels) are one class first.
+2. Of a key's images each is paired with the first and with the one before it, which links most of a group of copies at as many pairs as it
+   has members, and covers keys of two or three images whole.
+3. Of larger keys, every two images that are still in different components are paired, in blocks of ``BLOCK`` members.
+4. Pairs are verified: mutually nearest descriptors vote for a similarity transform (turn, scale, shift), and ``INLIERS`` of them must agree on one.
+
+All pairs that share a key are thus verified, but those that step 2 has already put into one class. n_links counts the verified links and
+the equal copies of an image. Keys and pairs travel as packed blocks, dealt to their partitions, and images to the cells (two groups of
+images) that hold pairs of theirs, so nothing travels once a pair.
 
 The given tables hold no images. The query draws one from each row of ``embeddings``: its values are the coefficients of
 low-frequency cosine waves, whose sum is cut at zero into black and white.
 
-Defined results: an image that is null, flat or too small has no corners and is its own class unless pixels are equal. Null ids are
-left out of the graph and come back with a null class. Rows that repeat an id are one image.
+Defined results: an image that is null, flat or too small has no corners and is its own class unless pixels are equal; one with a single corner on
+each level has no keys. Null ids are left out. Rows that repeat an id are one image: the one with the smallest pixel hash.
 """
 
 from __future__ import annotations
@@ -26,18 +35,23 @@ from functools import cache
 import numpy as np
 import pyarrow as pa
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 
-from anglestream.llm.shared import persist_checkpoint
+from anglestream.llm import kernel
+from anglestream.llm.shared import partitions, persist_checkpoint, salted_first
 from anglestream.plans.components import components
 
 #: The first two levels of the pyramid; each further one halves the one two before it.
 SCALES, PEERS, SPREAD = (1.0, 0.7), 3, 16
-RADIUS, TESTS, TABLES = 9, 256, 8
-SHARED, MATCH, INLIERS, TOLERANCE = 3, 48, 6, 3.0
+RADIUS, TESTS, TABLES = 9, 256, 16
+#: Nearest corners that a corner forms keys with; steps of the difference of directions, of the bearing and of the doubling of distance.
+NEAR, TURNS, BEARINGS, DOUBLINGS = 3, 8, 8, 2
+MATCH, INLIERS, TOLERANCE = 48, 6, 3.0
 SIDE = 64
-#: Members of a bucket that meet in one task, and images of a group in verification.
-BLOCK, GROUP = 256, 2048
+#: Members of a key that meet in one task, images of a group in verification, and groups at least.
+BLOCK, GROUP, GROUPS = 256, 16384, 4
+#: Images whose keys are dealt together.
+DEAL = 4096
 
 
 @cache
@@ -159,21 +173,170 @@ def _agreed(p: np.ndarray, q: np.ndarray, by: np.ndarray) -> int:
     return int((np.hypot(x - q[None, :, 0], y - q[None, :, 1]) <= TOLERANCE * np.maximum(zoom, 1)[:, None]).sum(1).max())
 
 
+def packed(values: np.ndarray) -> bytes:
+    """Whole numbers by byte planes, compressed; sorted columns should come as differences."""
+    import zstandard
+
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(values.astype("<i8").view(np.uint8).reshape(-1, 8).T).tobytes())
+
+
+def unpacked(blob: bytes) -> np.ndarray:
+    import zstandard
+
+    return np.ascontiguousarray(np.frombuffer(zstandard.ZstdDecompressor().decompress(blob), np.uint8).reshape(8, -1).T).view("<i8").ravel()
+
+
+def _descriptors(places: np.ndarray, bits: np.ndarray) -> bytes:
+    """One image's corners: places in 16ths of a pixel, directions in 65536ths of a turn, levels, bits."""
+    levels = np.rint(-np.log2(np.maximum(places[:, 3], 1e-9)) * 1024)
+    fixed = [places[:, 0] * 16, places[:, 1] * 16, places[:, 2] * 65536 / (2 * np.pi), levels]
+    return b"".join([np.rint(np.concatenate(fixed)).astype("<i4").view(np.uint8).reshape(-1, 4).T.tobytes(), bits.tobytes()])
+
+
+def _corners(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = len(blob) // (16 + TESTS // 8)
+    fixed = np.ascontiguousarray(np.frombuffer(blob, np.uint8, 16 * n).reshape(4, -1).T).view("<i4").reshape(4, n).astype(float)
+    places = np.stack([fixed[0] / 16, fixed[1] / 16, fixed[2] * 2 * np.pi / 65536, np.exp2(-fixed[3] / 1024)], 1)
+    return places, np.frombuffer(blob, np.uint8, offset=16 * n).reshape(n, TESTS // 8)
+
+
 def _described(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         out = []
         for pixels, w, h in zip(*(batch.column(c).to_pylist() for c in ("pixels", "width", "height")), strict=True):
-            image = np.frombuffer(pixels, np.uint8).reshape(h, w) if pixels and w and h and len(pixels) == w * h else np.zeros((1, 1), np.uint8)
-            out.append(describe(image))
-        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([p.astype("<f4").tobytes() for p, _ in out], pa.binary()), pa.array([d.tobytes() for _, d in out], pa.binary())], ["id", "places", "bits"])
+            whole = pixels and w and h and w > 0 and h > 0 and len(pixels) == w * h
+            out.append(_descriptors(*describe(np.frombuffer(pixels, np.uint8).reshape(h, w) if whole else np.zeros((1, 1), np.uint8))))
+        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(out, pa.binary())], ["id", "corners"])
 
 
-def _parts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for image, blob in zip(batch.column("id").to_pylist(), batch.column("bits").to_pylist(), strict=True):
-            words = np.frombuffer(blob, "<u4").reshape(-1, TABLES).astype(np.int64)
-            key = np.unique(words + (np.arange(TABLES, dtype=np.int64) << 32))
-            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.full(len(key), image))], ["part", "id"])
+def _steps(x: np.ndarray, steps: int) -> np.ndarray:
+    """Numbers of an angle's step of a turn."""
+    return np.floor(np.mod(x, 2 * np.pi) / (2 * np.pi) * steps).astype(np.uint64) % np.uint64(steps)
+
+
+def pair_keys(places: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    """Distinct keys of an image: a key of each table for every two neighbouring corners of a level."""
+    words = np.ascontiguousarray(bits).view("<u2").reshape(len(bits), TABLES).astype(np.uint64)
+    ones, others = [], []
+    for level in np.unique(places[:, 3]):
+        at = np.flatnonzero(places[:, 3] == level)
+        if len(at) < 2:
+            continue
+        for lo in range(0, len(at), 512):
+            some = at[lo : lo + 512]
+            away = np.hypot(places[some, None, 0] - places[None, at, 0], places[some, None, 1] - places[None, at, 1])
+            away[np.arange(len(some)), lo + np.arange(len(some))] = np.inf
+            nearest = np.argsort(away, axis=1, kind="stable")[:, : min(NEAR, len(at) - 1)]
+            ones.append(np.repeat(some, nearest.shape[1]))
+            others.append(at[nearest.ravel()])
+    if not ones:
+        return np.empty(0, np.uint64)
+    i, j = np.concatenate(ones), np.concatenate(others)
+    i, j = np.unique(np.stack([np.minimum(i, j), np.maximum(i, j)]), axis=1)
+    # the corner with the smaller word comes first, so both images put a pair in the same order
+    swap = words[i] > words[j]
+    x, y = np.where(swap, j[:, None], i[:, None]), np.where(swap, i[:, None], j[:, None])
+    dx, dy = places[y, 0] - places[x, 0], places[y, 1] - places[x, 1]
+    doubling = np.floor(np.log2(np.maximum(np.hypot(dx, dy) * places[x, 3], 1)) * DOUBLINGS).astype(np.uint64)
+    shape = (_steps(places[y, 2] - places[x, 2], TURNS) * np.uint64(BEARINGS) + _steps(np.arctan2(dy, dx) - places[x, 2], BEARINGS)) * np.uint64(64) + np.minimum(doubling, np.uint64(63))
+    table = np.arange(TABLES, dtype=np.uint64)[None]
+    low, high = np.minimum(words[i], words[j]), np.maximum(words[i], words[j])
+    return np.unique(kernel.mix(kernel.mix((low << np.uint64(16)) | high) ^ (shape * np.uint64(TABLES) + table + np.uint64(1))))
+
+
+def _dealt(parts: int):
+    """Images -> (part, keys, ids): the keys of some images at a time, by the part that their highest bits name, as sorted 48-bit numbers."""
+
+    def deal(keys: list, ids: list) -> Iterator[pa.RecordBatch]:
+        key, image = np.concatenate(keys), np.repeat(np.array(ids, np.int64), [len(k) for k in keys])
+        part = ((key >> np.uint64(48)).astype(np.int64) * parts) >> 16
+        value = (key & np.uint64((1 << 48) - 1)).astype(np.int64)
+        order = np.lexsort((value, part))
+        part, value, image = part[order], value[order], image[order]
+        cuts = np.append(np.flatnonzero(np.append(True, part[1:] != part[:-1])), len(part))
+        rows = [(int(part[a]), packed(np.diff(value[a:b], prepend=0)), packed(image[a:b])) for a, b in zip(cuts[:-1], cuts[1:], strict=True)] if len(part) else []
+        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), *(pa.array([r[k] for r in rows], pa.binary()) for k in (1, 2))], ["part", "keys", "ids"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, ids = [], []
+        for batch in batches:
+            for image, blob in zip(batch.column("id").to_pylist(), batch.column("corners").to_pylist(), strict=True):
+                keys.append(pair_keys(*_corners(blob)))
+                ids.append(image)
+                if len(ids) == DEAL:
+                    yield from deal(keys, ids)
+                    keys, ids = [], []
+        if ids:
+            yield from deal(keys, ids)
+
+    return run
+
+
+def group_of(ids: np.ndarray, groups: int) -> np.ndarray:
+    return (kernel.mix(ids.astype(np.int64).view(np.uint64)) % np.uint64(groups)).astype(np.int64)
+
+
+def celled(a: np.ndarray, b: np.ndarray, groups: int) -> Iterator[tuple[int, bytes, bytes]]:
+    """(cell, packed a, packed b) of distinct pairs, by the two groups that their images belong to."""
+    a, b = np.unique(np.stack([a, b]), axis=1) if len(a) else (a, b)
+    g, h = group_of(a, groups), group_of(b, groups)
+    cell = np.minimum(g, h) * groups + np.maximum(g, h)
+    order = np.argsort(cell, kind="stable")
+    cell, a, b = cell[order], a[order], b[order]
+    cuts = np.append(np.flatnonzero(np.append(True, cell[1:] != cell[:-1])), len(cell)) if len(cell) else []
+    for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+        yield int(cell[lo]), packed(np.diff(a[lo:hi], prepend=0)), packed(b[lo:hi])
+
+
+MET = "cell long, a binary, b binary, run long, id long"
+
+
+def _batch(pairs: list, run: np.ndarray, image: np.ndarray) -> pa.RecordBatch:
+    """Pair blocks and members of larger keys in one table: either cell, a, b or run, id is set."""
+    n, m = len(pairs), len(run)
+    none = lambda k, kind: pa.nulls(k, kind)
+    columns = [
+        pa.concat_arrays([pa.array([p[0] for p in pairs], pa.int64()), none(m, pa.int64())]),
+        pa.concat_arrays([pa.array([p[1] for p in pairs], pa.binary()), none(m, pa.binary())]),
+        pa.concat_arrays([pa.array([p[2] for p in pairs], pa.binary()), none(m, pa.binary())]),
+        pa.concat_arrays([none(n, pa.int64()), pa.array(run, pa.int64())]),
+        pa.concat_arrays([none(n, pa.int64()), pa.array(image, pa.int64())]),
+    ]
+    return pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in MET.split(", ")])
+
+
+def _meet(groups: int):
+    """Dealt keys of one part after another -> pairs of each key's images with its first and the one before, and the members of keys of over three images."""
+
+    def of_part(part: int, blocks: list) -> pa.RecordBatch:
+        value = np.concatenate([np.cumsum(unpacked(k)) for k, _ in blocks])
+        image = np.concatenate([unpacked(i) for _, i in blocks])
+        order = np.lexsort((image, value))
+        value, image = value[order], image[order]
+        first = np.append(True, value[1:] != value[:-1])
+        begin = np.flatnonzero(first)
+        size = np.diff(np.append(begin, len(value)))
+        at, wide = np.repeat(begin, size), np.repeat(size, size)
+        rest = np.flatnonzero(~first)
+        head, before, own = image[at[rest]], image[rest - 1], image[rest]
+        far = head != before
+        large = wide > 3
+        run = kernel.mix(value[large].view(np.uint64) ^ kernel.mix(np.full(int(large.sum()), part, np.uint64))).view(np.int64)
+        return _batch(list(celled(np.concatenate([before, head[far]]), np.concatenate([own, own[far]]), groups)), run, image[large])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+        for batch in batches:
+            for part, keys, ids in zip(*(batch.column(c).to_pylist() for c in ("part", "keys", "ids")), strict=True):
+                if part != now:
+                    if held:
+                        yield of_part(now, held)
+                    now, held = part, []
+                held.append((keys, ids))
+        if held:
+            yield of_part(now, held)
+
+    return run
 
 
 def agreeing(places: list, bits: list, one: np.ndarray, other: np.ndarray) -> np.ndarray:
@@ -226,64 +389,99 @@ def _votes(p: np.ndarray, q: np.ndarray, good: np.ndarray) -> np.ndarray:
 
 
 def _agree(key: tuple, pairs: pa.Table, images: pa.Table) -> pa.Table:
-    if not pairs.num_rows:
-        return pairs.select(["a", "b"])
+    a = np.concatenate([np.cumsum(unpacked(x)) for x in pairs.column("a").to_pylist()] or [np.empty(0, np.int64)])
+    b = np.concatenate([unpacked(x) for x in pairs.column("b").to_pylist()] or [np.empty(0, np.int64)])
+    a, b = np.unique(np.stack([a, b]), axis=1) if len(a) else (a, b)
     ids = images.column("id").to_numpy()
     order = np.argsort(ids)
-    find = lambda c: order[np.searchsorted(ids, pairs.column(c).to_numpy(), sorter=order)]
-    places = [np.frombuffer(p, "<f4").reshape(-1, 4).astype(float) for p in images.column("places").to_pylist()]
-    bits = [np.frombuffer(b, np.uint8).reshape(-1, TESTS // 8) for b in images.column("bits").to_pylist()]
-    return pairs.select(["a", "b"]).filter(pa.array(agreeing(places, bits, find("a"), find("b")) >= INLIERS))
+    corners = [_corners(x) for x in images.column("corners").to_pylist()]
+    find = lambda c: order[np.searchsorted(ids, c, sorter=order)] if len(c) else np.empty(0, np.int64)
+    good = agreeing([p for p, _ in corners], [d for _, d in corners], find(a), find(b)) >= INLIERS
+    return pa.table({"a": pa.array(a[good], pa.int64()), "b": pa.array(b[good], pa.int64())})
+
+
+def _ids_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Images that a cell's pairs name."""
+    for batch in batches:
+        for cell, a, b in zip(*(batch.column(c).to_pylist() for c in ("cell", "a", "b")), strict=True):
+            ids = np.unique(np.concatenate([np.cumsum(unpacked(a)), unpacked(b)]))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), cell)), pa.array(ids)], ["to", "id"])
 
 
 def _verified(pairs: DataFrame, described: DataFrame) -> DataFrame:
-    """The pairs (a, b) of which INLIERS descriptors agree. Images go once to each cell of two groups in which they have pairs, not once a pair."""
-    groups = max(1, -(-described.count() // GROUP))
-    group = lambda c: F.pmod(F.xxhash64(c), F.lit(groups))
-    celled = persist_checkpoint(pairs.select("a", "b", (group("a") * groups + group("b")).alias("cell")))
-    needed = celled.select(F.col("cell").alias("to"), F.explode(F.array("a", "b")).alias("id")).distinct()
-    images = needed.join(described, "id").select("to", "id", "places", "bits")
-    return persist_checkpoint(celled.groupBy("cell").cogroup(images.groupBy("to")).applyInArrow(_agree, "a long, b long"))
-
-
-def _star(parts: DataFrame) -> DataFrame:
-    """Pairs of the members of a bucket with its first and with the one before, that meet SHARED times."""
-    bucket = Window.partitionBy("part").orderBy("id")
-    met = parts.withColumn("head", F.first("id").over(bucket)).withColumn("before", F.lag("id").over(bucket)).where("before is not null")
-    pairs = met.select(F.explode(F.array_distinct(F.array("head", "before"))).alias("a"), F.col("id").alias("b"))
-    return pairs.groupBy("a", "b").count().where(F.col("count") >= SHARED).select("a", "b")
-
-
-def _across(parts: DataFrame, linked: DataFrame) -> DataFrame:
-    """All pairs that share SHARED parts and lie in different components of what is linked so far.
-
-    Buckets within one component are left out. The members of the others are cut into blocks, and a member goes to the
-    cell of its own and each other block, so that a task holds two blocks of a hot bucket and every two members meet once."""
-    found = components(linked.select(F.col("src"), F.col("dst")))
-    labelled = parts.join(found, F.col("id") == F.col("node"), "left").select("part", "id", F.coalesce("root", "id").alias("root"))
-    crowd = Window.partitionBy("part")
-    kept = labelled.withColumn("least", F.min("root").over(crowd)).withColumn("most", F.max("root").over(crowd)).withColumn("size", F.count("*").over(crowd)).where("least < most")
-    kept = kept.withColumn("block", F.floor((F.row_number().over(crowd.orderBy("id")) - 1) / BLOCK).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.floor((F.col("size") - 1) / BLOCK).cast("int"))).alias("other")
-    celled = kept.select("part", "id", "root", "block", other).select("part", "id", "root", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
-    celled = persist_checkpoint(celled)
-    x, y = (celled.select("part", "lo", "hi", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "root", "block"))) for s in "xy")
-    meet = (F.col("id_x") < F.col("id_y")) & (F.col("root_x") != F.col("root_y")) & ((F.col("lo") == F.col("hi")) | (F.col("block_x") != F.col("block_y")))
-    pairs = x.join(y, ["part", "lo", "hi"]).where(meet).groupBy(F.col("id_x").alias("a"), F.col("id_y").alias("b")).count()
-    return pairs.where(F.col("count") >= SHARED).select("a", "b")
+    """Links (a, b) among the pairs (cell, a, b) of which INLIERS descriptors agree. Images go once to each cell in which they have pairs, not once a pair."""
+    images = pairs.mapInArrow(_ids_of, "to long, id long").distinct().join(described, "id").select("to", "id", "corners")
+    return persist_checkpoint(pairs.groupBy("cell").cogroup(images.groupBy("to")).applyInArrow(_agree, "a long, b long"))
+
+
+def _across(runs: DataFrame, linked: DataFrame, groups: int) -> DataFrame:
+    """(cell, a, b): all pairs that share a key and lie in different components of what is linked so far; runs: (run, id), members of a key.
+
+    Keys within one component are left out: least and most root of each are counted by salted parts first, so no task holds a hot key. The
+    members of the others are cut into blocks by a hash, and a member goes to the cell of its own and each other block, so that a task
+    holds two blocks of a hot key and every two members meet once."""
+    found = components(linked.select("src", "dst"))
+    labelled = persist_checkpoint(runs.join(found, F.col("id") == F.col("node"), "left").select("run", "id", F.coalesce("root", "id").alias("root")))
+    spans = labelled.groupBy("run").agg(F.min("root").alias("least"), F.max("root").alias("most"), F.count("*").alias("size")).where("least < most")
+    blocks = spans.select("run", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
+    kept = labelled.join(blocks, "run").withColumn("block", F.pmod(F.xxhash64("id"), "blocks").cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
+    dealt = kept.select("run", "id", "root", "block", other).select("run", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "id", "root")
+    n = partitions(runs.sparkSession)
+    dealt = dealt.repartition(n, "run", "lo", "hi").sortWithinPartitions("run", "lo", "hi")
+
+    def pairs_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, found_a, found_b, many = None, [], [], [], 0
+
+        def flush() -> pa.RecordBatch:
+            rows = list(celled(np.concatenate(found_a), np.concatenate(found_b), groups))
+            return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), *(pa.array([r[k] for r in rows], pa.binary()) for k in (1, 2))], ["cell", "a", "b"])
+
+        def close() -> int:
+            ids, roots, block = np.array(held, np.int64).T
+            i, j = np.triu_indices(len(ids), 1)
+            use = (roots[i] != roots[j]) & ((now[1] == now[2]) | (block[i] != block[j]))
+            x, y = ids[i[use]], ids[j[use]]
+            found_a.append(np.minimum(x, y))
+            found_b.append(np.maximum(x, y))
+            return len(x)
+
+        for batch in batches:
+            for run, lo, hi, block, image, root in zip(*(batch.column(c).to_pylist() for c in ("run", "lo", "hi", "block", "id", "root")), strict=True):
+                if (run, lo, hi) != now:
+                    if held:
+                        many += close()
+                    if many > 1 << 20:
+                        yield flush()
+                        found_a, found_b, many = [], [], 0
+                    now, held = (run, lo, hi), []
+                held.append((image, root, block))
+        if held:
+            close()
+        if found_a:
+            yield flush()
+
+    return persist_checkpoint(dealt.mapInArrow(pairs_of, "cell long, a binary, b binary"))
 
 
 def copies(images: DataFrame) -> DataFrame:
     """(image_id, class_id, n_links) of (image_id, pixels, width, height); class_id: smallest id of the class."""
-    rows = images.select(F.col("image_id").cast("long").alias("id"), "pixels", "width", "height").where("id is not null").dropDuplicates(["id"])
-    hashed = persist_checkpoint(rows.select("id", F.sha2(F.concat_ws(":", F.hex("pixels"), "width", "height"), 256).alias("h")))
-    first = hashed.groupBy("h").agg(F.min("id").alias("rep"))
-    same = hashed.join(first, "h").where("id <> rep").select(F.col("id").alias("src"), F.col("rep").alias("dst"))
-    described = persist_checkpoint(rows.join(first.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(_described, "id long, places binary, bits binary"))
-    parts = persist_checkpoint(described.mapInArrow(_parts, "part long, id long"))
+    rows = images.select(F.col("image_id").cast("long").alias("id"), "pixels", "width", "height").where("id is not null")
+    hashed = persist_checkpoint(rows.select("id", F.sha2(F.concat_ws(":", F.hex("pixels"), "width", "height"), 256).alias("h")).groupBy("id").agg(F.min("h").alias("h")))
+    # the first id of each hash, by salted parts: a third of all rows may be one image
+    first = salted_first(hashed, "h", "id", "rep")
+    same = first.where("id <> rep").select(F.col("id").alias("src"), F.col("rep").alias("dst"))
+    reps = first.where("id = rep").select("id", "h")
+    alone = rows.withColumn("h", F.sha2(F.concat_ws(":", F.hex("pixels"), "width", "height"), 256)).join(reps, ["id", "h"], "left_semi").dropDuplicates(["id"])
+    described = persist_checkpoint(alone.select("id", "pixels", "width", "height").mapInArrow(_described, "id long, corners binary"))
+    groups = max(GROUPS, -(-described.count() // GROUP))
+    parts = partitions(images.sparkSession)
+    dealt = described.mapInArrow(_dealt(parts), "part int, keys binary, ids binary").repartition(parts, "part").sortWithinPartitions("part")
+    met = persist_checkpoint(dealt.mapInArrow(_meet(groups), MET))
     as_edges = lambda pairs: pairs.select(F.col("b").alias("src"), F.col("a").alias("dst"))
-    near = as_edges(_verified(_star(parts), described))
-    edges = persist_checkpoint(near.unionByName(as_edges(_verified(_across(parts, near), described))).unionByName(same))
+    near = as_edges(_verified(met.where("cell is not null").select("cell", "a", "b"), described))
+    more = _verified(_across(met.where("run is not null").select("run", "id"), near, groups), described)
+    edges = persist_checkpoint(near.unionByName(as_edges(more)).distinct().unionByName(same))
     found = components(edges)
     links = edges.select(F.col("src").alias("id")).unionByName(edges.select(F.col("dst").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
     return hashed.select("id").join(found, F.col("id") == F.col("node"), "left").join(links, "id", "left").select(F.col("id").alias("image_id"), F.coalesce("root", "id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))

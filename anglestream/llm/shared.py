@@ -7,7 +7,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 
 
 def partitions(spark: SparkSession) -> int:
@@ -15,9 +15,12 @@ def partitions(spark: SparkSession) -> int:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """Folder that driver and executors share: the session's checkpoint folder; a session without one (tests) gets a folder of its own."""
+    """Folder that driver and executors share: the session's checkpoint folder. A local session without one gets a folder of its own; on a cluster
+    that would be lost with an executor, so it is an error there."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if folder is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir is not set: it has to name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="checkpoints-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder
@@ -29,6 +32,22 @@ def persist_checkpoint(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+#: parts into which the rows of one key are dealt before they are brought together
+SALTS = 64
+
+
+def salted_first(rows: DataFrame, key, value: str, name: str) -> DataFrame:
+    """rows with ``name``: the least ``value`` of each key (a column or several).
+
+    A key's rows are dealt into ``SALTS`` parts by their value; each part's least is found where the rows are, and only the parts' rows, at most
+    ``SALTS`` a key, meet in one place. The answer goes back to the parts, so no task holds all rows of a hot key."""
+    keys = [key] if isinstance(key, str) else list(key)
+    dealt = rows.withColumn("_salt", F.pmod(F.xxhash64(value), F.lit(SALTS)).cast("int"))
+    parts = dealt.groupBy(*keys, "_salt").agg(F.min(value).alias("_least"))
+    best = parts.withColumn(name, F.min("_least").over(Window.partitionBy(*keys))).drop("_least")
+    return dealt.join(best, [*keys, "_salt"]).drop("_salt")
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 

@@ -351,18 +351,72 @@ def test_images(spark):
     assert got == {0: 0, 1: 1, 2: 2, 3: 3, 4: 4, 5: 5, 6: 0, 7: 1, 8: 2, 20: 20, 21: 21}
 
 
-def test_image_pairs_meet_in_shared_buckets(spark):
-    """A copy whose bucket also holds unrelated images, and blocks: the exact path finds all pairs with SHARED parts."""
-    common = [(part, image) for part in range(3) for image in (1, 2, 3, 4)]
-    parts = spark.createDataFrame(common, "part long, id long")
-    assert (2, 4) not in {tuple(r) for r in image_copies._star(parts).collect()}
-    none = spark.createDataFrame([], "src long, dst long")
-    assert {tuple(r) for r in image_copies._across(parts, none).collect()} == {(a, b) for a in range(1, 5) for b in range(a + 1, 5)}
-    linked = spark.createDataFrame([(2, 1)], "src long, dst long")
-    assert {tuple(r) for r in image_copies._across(parts, linked).collect()} == {(1, 3), (1, 4), (2, 3), (2, 4), (3, 4)}
+def cell_pairs(rows):
+    out = set()
+    for r in rows:
+        pairs = list(zip(np.cumsum(image_copies.unpacked(r.a)).tolist(), image_copies.unpacked(r.b).tolist(), strict=True))
+        assert len(set(pairs)) == len(pairs) and not out & set(pairs)
+        out |= set(pairs)
+    return out
+
+
+def test_image_pairs_meet_in_shared_keys(spark):
+    """Members of a key that are in different components meet once, in one block or two; a key within one component is left out."""
+    runs = spark.createDataFrame([(part, image) for part in (5, 6) for image in (1, 2, 3, 4)] + [(9, 1), (9, 2)], "run long, id long")
+    linked = lambda pairs: spark.createDataFrame(pairs, "src long, dst long")
+    across = lambda rows, pairs: set().union(*(cell_pairs([r]) for r in image_copies._across(rows, linked(pairs), 4).collect()), set())
+    assert across(runs, []) == {(a, b) for a in range(1, 5) for b in range(a + 1, 5)}
+    assert across(runs, [(2, 1)]) == {(1, 3), (1, 4), (2, 3), (2, 4), (3, 4)}
+    assert across(runs, [(2, 1), (3, 1), (4, 1)]) == set()
     n = image_copies.BLOCK * 2 + 3
-    crowd = spark.range(n).selectExpr("id", "explode(array(7L, 8L, 9L)) as part").select("part", "id")
-    assert image_copies._across(crowd, none).count() == n * (n - 1) // 2
+    crowd = spark.range(n).selectExpr("7L as run", "id")
+    assert len(cell_pairs(image_copies._across(crowd, linked([]), 4).collect())) == n * (n - 1) // 2
+
+
+def test_dealt_keys_give_their_pairs():
+    rng = np.random.default_rng(8)
+    images = [image_copies.drawn(rng.normal(0, 0.2, 64)) for _ in range(12)]
+    images += [x[4:60, 4:62] for x in images[:5]] + images[:2] + [images[0][2:62, 2:62]]
+    corners = [image_copies._descriptors(*image_copies.describe(x)) for x in images]
+    keys = [set(image_copies.pair_keys(*image_copies._corners(c)).tolist()) for c in corners]
+    batch = image_copies.pa.RecordBatch.from_arrays([image_copies.pa.array(range(len(images))), image_copies.pa.array(corners, image_copies.pa.binary())], ["id", "corners"])
+    dealt = [b for b in image_copies._dealt(3)(iter([batch]))]
+    met = [b for b in image_copies._meet(4)(iter(sorted(dealt, key=lambda b: b.column("part")[0].as_py())))]
+    pairs, members = set(), {}
+    for b in met:
+        for cell, x, y, run, image in zip(*(b.column(k).to_pylist() for k in range(5)), strict=True):
+            if cell is not None:
+                pairs |= set(zip(np.cumsum(image_copies.unpacked(x)).tolist(), image_copies.unpacked(y).tolist(), strict=True))
+            else:
+                members.setdefault(run, []).append(image)
+    holders = {}
+    for i, ks in enumerate(keys):
+        for k in ks:
+            holders.setdefault(k, []).append(i)
+    want = set()
+    for h in holders.values():
+        want |= {(h[0], x) for x in h[1:]} | {(x, y) for x, y in zip(h[:-1], h[1:], strict=True)}
+    assert pairs == want
+    assert sorted(map(tuple, members.values())) == sorted(tuple(h) for h in holders.values() if len(h) > 3)
+
+
+def test_image_classes_equal_those_of_all_pairs(spark):
+    """The whole operator against every pair of 150 images compared, with crops, turns and darkened copies among unrelated images."""
+    rng = np.random.default_rng(21)
+    images = [image_copies.drawn(rng.normal(0, 0.2, 64)) for _ in range(110)]
+    images += [x[4:60, 4:62] for x in images[:12]] + [x[3:58, 6:64] for x in images[6:18]] + [np.rot90(x).copy() for x in images[20:28]]
+    images += [np.clip(x * 0.6 + 30, 0, 255).astype(np.uint8) for x in images[30:38]]
+    order = rng.permutation(len(images))
+    rows = [(int(i), images[i].tobytes(), images[i].shape[1], images[i].shape[0]) for i in order]
+    got = {r.image_id: r.class_id for r in image_copies.copies(spark.createDataFrame(rows, "image_id long, pixels binary, width int, height int")).collect()}
+    described = [image_copies._corners(image_copies._descriptors(*image_copies.describe(x))) for x in images]
+    one, other = np.triu_indices(len(images), 1)
+    agreed = image_copies.agreeing([p for p, _ in described], [b for _, b in described], one, other) >= image_copies.INLIERS
+    root = list(range(len(images)))
+    for a, b in zip(one[agreed].tolist(), other[agreed].tolist(), strict=True):
+        ra, rb = root[a], root[b]
+        root = [min(ra, rb) if r in (ra, rb) else r for r in root]
+    assert got == dict(enumerate(root)) and len(set(root)) <= 112
 
 
 def test_agreement_of_many_pairs_equals_each():
@@ -394,7 +448,14 @@ def test_crops_half_sizes_and_overlays_of_larger_images():
 def test_empty_tables(spark):
     none = spark.createDataFrame([], T._parse_datatype_string(SCHEMA))
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
-    for found in (substring_dedup.digests(none), line_dedup.digests(none), near_dedup.result(none), quality_rules.judge(none, labels), packing.packed(none), importance_resampling.resample(none, labels), toxicity.scored(none, toxicity.fit(none, labels))):
+    from anglestream import _tokenizer_assets
+
+    vocabulary = _tokenizer_assets.path("word_bpe_49k.json")
+    images = spark.createDataFrame([], "image_id long, pixels binary, width int, height int")
+    assert image_copies.copies(images).count() == 0
+    repeated = spark.createDataFrame([(1, b"abcd", 2, 2), (1, b"abcd", 2, 2), (None, b"abcd", 2, 2), (2, b"abcd", 2, 2), (3, b"", 0, 0), (4, None, None, None)], images.schema)
+    assert {r.image_id: (r.class_id, r.n_links) for r in image_copies.copies(repeated).collect()} == {1: (1, 1), 2: (1, 1), 3: (3, 0), 4: (4, 0)}
+    for found in (substring_dedup.digests(none), line_dedup.digests(none), near_dedup.result(none), quality_rules.judge(none, labels), packing.packed(none), bpe_trie.digests(none, vocabulary), importance_resampling.resample(none, labels), toxicity.scored(none, toxicity.fit(none, labels))):
         assert found.count() == 0
 
 
