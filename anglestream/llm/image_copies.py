@@ -45,11 +45,11 @@ from anglestream.plans.components import components
 SCALES, PEERS, SPREAD = (1.0, 0.7), 3, 16
 RADIUS, TESTS, TABLES = 9, 256, 16
 #: Nearest corners that a corner forms keys with; steps of the difference of directions, of the bearing and of the doubling of distance.
-NEAR, TURNS, BEARINGS, DOUBLINGS = 3, 8, 8, 2
+NEAR, TURNS, BEARINGS, DOUBLINGS = 3, 16, 16, 2
 MATCH, INLIERS, TOLERANCE = 48, 6, 3.0
 SIDE = 64
 #: Members of a key that meet in one task, images of a group in verification, and groups at least.
-BLOCK, GROUP, GROUPS = 256, 16384, 4
+BLOCK, GROUP, GROUPS = 256, 16384, 5
 #: Images whose keys are dealt together.
 DEAL = 4096
 
