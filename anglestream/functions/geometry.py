@@ -63,10 +63,10 @@ def lower_bound(alpha, gamma, ring_, sector_, tau1: int, tau2: int, span: float
     g_lo, g_hi = sector_ * F.lit(w2), (sector_ + 1) * F.lit(w2)
     phi = F.greatest(F.lit(0.0), g_lo - gamma, gamma - g_hi)
     by_ring = F.greatest(F.lit(0.0), lo - alpha, alpha - hi)
-    # for fixed phi the cosine in b is a sinusoid with its top at atan2(sin a cos phi, cos a)
+    # for fixed phi the cosine in b is a sinusoid with its top at atan2(sin a cos phi, cos a); outside of the ring an edge is nearest
     top = F.atan2(F.sin(alpha) * F.cos(phi), F.cos(alpha))
-    b = F.least(F.greatest(top, lo), hi)
-    return F.greatest(by_ring, angle_from_polar(alpha, b, phi) - ROUNDING)
+    edge = F.least(angle_from_polar(alpha, lo, phi), angle_from_polar(alpha, hi, phi))
+    return F.greatest(by_ring, F.when((top >= lo) & (top <= hi), angle_from_polar(alpha, top, phi)).otherwise(edge) - ROUNDING)
 
 
 def upper_bound(alpha, gamma, ring_, sector_, tau1: int, tau2: int, span: float = math.pi / 2) -> Column:
@@ -82,7 +82,7 @@ def upper_bound(alpha, gamma, ring_, sector_, tau1: int, tau2: int, span: float
 
 
 def np_angle_from_polar(alpha, beta, phi):
-    return np.arccos(np.clip(np.cos(alpha) * np.cos(beta) + np.sin(alpha) * np.sin(beta) * np.cos(phi), -1, 1))
+    return np.arccos(np.minimum(np.maximum(np.cos(alpha) * np.cos(beta) + np.sin(alpha) * np.sin(beta) * np.cos(phi), -1.0), 1.0))
 
 
 def np_lower(alpha, gamma, ring_, sector_, tau1, tau2, span):
@@ -90,7 +90,8 @@ def np_lower(alpha, gamma, ring_, sector_, tau1, tau2, span):
     lo, hi, g_lo, g_hi = ring_ * w1, (ring_ + 1) * w1, sector_ * w2, (sector_ + 1) * w2
     phi = np.maximum(0, np.maximum(g_lo - gamma, gamma - g_hi))
     top = np.arctan2(np.sin(alpha) * np.cos(phi), np.cos(alpha))
-    return np.maximum(np.maximum(0, np.maximum(lo - alpha, alpha - hi)), np_angle_from_polar(alpha, np.minimum(np.maximum(top, lo), hi), phi) - ROUNDING)
+    edge = np.minimum(np_angle_from_polar(alpha, lo, phi), np_angle_from_polar(alpha, hi, phi))
+    return np.maximum(np.maximum(0, np.maximum(lo - alpha, alpha - hi)), np.where((top >= lo) & (top <= hi), np_angle_from_polar(alpha, top, phi), edge) - ROUNDING)
 
 
 def np_upper(alpha, gamma, ring_, sector_, tau1, tau2, span):
@@ -114,12 +115,38 @@ def recommend_tau(vectors: int, per_bucket: int = 100) -> int:
     return max(1, round(vectors / per_bucket))
 
 
+def recommended_tau(vectors, per_bucket: int = 100) -> Column:
+    """The same as a column."""
+    return F.greatest(F.lit(1), F.round(vectors / per_bucket)).cast("long")
+
+
+#: angle from (alpha, beta, phi), and the bounds over a cell, in SQL; lo, hi: ring, g_lo, g_hi: sector
+_POLAR = "acos(least(1D, greatest(-1D, cos({a}) * cos({b}) + sin({a}) * sin({b}) * cos({f}))))"
+
+
+def _bound_sql(upper: bool) -> str:
+    lo, hi, g_lo, g_hi = "(r * span / tau1)", "((r + 1) * span / tau1)", "(s * pi() / tau2)", "((s + 1) * pi() / tau2)"
+    if upper:
+        phi = f"(CASE WHEN gamma + {g_lo} <= pi() AND gamma + {g_hi} >= pi() THEN pi() WHEN gamma + {g_hi} < pi() THEN gamma + {g_hi} ELSE 2 * pi() - gamma - {g_lo} END)"
+    else:
+        phi = f"greatest(0D, {g_lo} - gamma, gamma - {g_hi})"
+    at = lambda b: _POLAR.format(a="alpha", b=b, f=phi)
+    turn = f"atan2(sin(alpha) * cos({phi}), cos(alpha))"
+    if upper:
+        opposite = f"(CASE WHEN {turn} > 0 THEN {turn} - pi() ELSE {turn} + pi() END)"
+        return f"least(pi(), CASE WHEN {opposite} BETWEEN {lo} AND {hi} THEN {at(opposite)} ELSE greatest({at(lo)}, {at(hi)}) END + {ROUNDING!r}D)"
+    return f"greatest(0D, {lo} - alpha, alpha - {hi}, CASE WHEN {turn} BETWEEN {lo} AND {hi} THEN {at(turn)} ELSE least({at(lo)}, {at(hi)}) END - {ROUNDING!r}D)"
+
+
 def register_all(spark: SparkSession) -> None:
     """SQL functions of the formulas, as SQL expressions (no Python at run time)."""
-    for name, arguments, body in (
-        ("cos_angle", "dot DOUBLE, a2 DOUBLE, b2 DOUBLE", "dot / sqrt(a2 * b2)"),
-        ("slack_of", "reach DOUBLE, theta DOUBLE", "CASE WHEN reach <= theta THEN theta - reach ELSE 0 END"),
-        ("ring_of", "a DOUBLE, tau INT", "CAST(least(floor(a / (pi() / 2 / tau)), tau - 1) AS INT)"),
-        ("sector_of", "g DOUBLE, tau INT", "CAST(least(floor(g / (pi() / tau)), tau - 1) AS INT)"),
+    cell = "alpha DOUBLE, gamma DOUBLE, r INT, s INT, tau1 INT, tau2 INT, span DOUBLE"
+    for name, arguments, kind, body in (
+        ("cos_angle", "dot DOUBLE, a2 DOUBLE, b2 DOUBLE", "DOUBLE", "dot / sqrt(a2 * b2)"),
+        ("slack_of", "reach DOUBLE, theta DOUBLE", "DOUBLE", "CASE WHEN reach <= theta THEN theta - reach ELSE 0 END"),
+        ("ring_of", "a DOUBLE, tau INT", "INT", "CAST(least(floor(a / (pi() / 2 / tau)), tau - 1) AS INT)"),
+        ("sector_of", "g DOUBLE, tau INT", "INT", "CAST(least(floor(g / (pi() / tau)), tau - 1) AS INT)"),
+        ("lower_bound_of", cell, "DOUBLE", _bound_sql(False)),
+        ("upper_bound_of", cell, "DOUBLE", _bound_sql(True)),
     ):
-        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({arguments}) RETURNS {'INT' if name in ('ring_of', 'sector_of') else 'DOUBLE'} RETURN {body}")
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({arguments}) RETURNS {kind} RETURN {body}")

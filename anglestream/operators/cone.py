@@ -2,33 +2,43 @@
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pandas as pd
 import pyspark.sql.functions as F
 from pyspark.sql import DataFrame
 
 from anglestream.operators import vectors as V
+from anglestream.operators.quality import CLUSTER, _members
 
 
 def best_member_reference(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    """(cluster_id, ref_id, radius): the member whose largest angle to the others is least; ties to the smaller id."""
-    a = assignment.select("vec_id", "cluster_id")
-    pairs = V.pair_angles(entries).select("a", "b", "angle")
-    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "angle"))
-    same = both.join(a.select(F.col("vec_id").alias("a"), "cluster_id"), "a").join(a.select(F.col("vec_id").alias("b"), F.col("cluster_id").alias("cb")), "b").where("cluster_id = cb")
-    far = same.groupBy("cluster_id", F.col("a").alias("vec_id")).agg(F.max("angle").alias("far"))
-    every = a.join(far, ["vec_id", "cluster_id"], "left").withColumn("far", F.coalesce("far", F.lit(0.0)))
-    return every.groupBy("cluster_id").agg(F.min_by(F.struct("vec_id", "far"), F.struct(F.round("far", 9), "vec_id")).alias("m")).select("cluster_id", F.col("m.vec_id").alias("ref_id"), F.col("m.far").alias("radius"))
-
-
-def enclosing_apex(unit: np.ndarray, rounds: int = 2000, exact_dims: int = 4) -> tuple[np.ndarray, float]:
-    """(apex, aperture) of unit rows. In few dimensions by growing support sets in random order, else by moving
-    towards the farthest row with shrinking steps, which comes within any factor of the optimum."""
+    """(cluster_id, ref_id, radius): the member whose largest angle to the others is least; ties to the smaller id. Pairs are formed inside clusters only;
+    a member that shares no dimension with some other is at a right angle to it."""
+    members = _members(entries, assignment)
+    pairs = V.pair_angles(members, CLUSTER).select(*CLUSTER, "a", "b", "angle")
+    both = pairs.unionByName(pairs.select(*CLUSTER, F.col("b").alias("a"), F.col("a").alias("b"), "angle"))
+    far = both.groupBy(*CLUSTER, F.col("a").alias("vec_id")).agg(F.max("angle").alias("far"), F.count("*").alias("met"))
+    ids = members.select(*CLUSTER, "vec_id").distinct()
+    n = ids.groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    every = ids.join(n, list(CLUSTER)).join(far, [*CLUSTER, "vec_id"], "left")
+    apart = F.when(F.coalesce("met", F.lit(0)) < F.col("n") - 1, F.lit(math.pi / 2)).otherwise(F.lit(0.0))
+    every = every.withColumn("far", F.greatest(apart, F.coalesce("far", F.lit(0.0))))
+    return every.groupBy(*CLUSTER).agg(F.min_by(F.struct("vec_id", "far"), F.struct(F.round("far", 9), "vec_id")).alias("m")).select("cluster_id", F.col("m.vec_id").alias("ref_id"), F.col("m.far").alias("radius"))
+
+
+def enclosing_apex(unit: np.ndarray, rounds: int = 2000, exact_dims: int = 4, seed: int = 1, tol: float = 1e-12) -> tuple[np.ndarray, float]:
+    """(apex, aperture) of unit rows: the narrowest cone that holds them, if they lie in an open half-space.
+
+    The cone of unit rows is that of the smallest ball around them: its centre gives the apex. In few dimensions it is exact, by support sets that grow in
+    random order; else by moving towards the farthest row with shrinking steps, which comes within any factor of the optimum."""
     unit = np.unique(unit.round(12), axis=0)
     unit = unit / np.linalg.norm(unit, axis=1)[:, None]
-    if unit.shape[1] <= exact_dims and len(unit) > 1:
-        order = np.random.default_rng(1).permutation(len(unit))
-        apex = _grown(unit[order], np.empty((0, unit.shape[1])))
+    if unit.shape[1] <= exact_dims:
+        centre = _ball(unit[np.random.default_rng(seed).permutation(len(unit))], tol)
+        norm = np.linalg.norm(centre)
+        apex = centre / norm if norm > tol else unit[0]
     else:
         apex = unit.mean(0)
         apex /= np.linalg.norm(apex) or 1.0
@@ -43,43 +53,41 @@ def enclosing_apex(unit: np.ndarray, rounds: int = 2000, exact_dims: int = 4) ->
     return apex, float(np.arccos(np.clip((unit @ apex).min(), -1, 1)))
 
 
-def _through(support: np.ndarray) -> np.ndarray:
-    """Apex at equal angles to all support rows, inside their span."""
-    apex = np.linalg.pinv(support) @ np.ones(len(support))
-    return apex / np.linalg.norm(apex)
-
+def _around(support: np.ndarray) -> tuple[np.ndarray, float]:
+    """Centre and squared radius of the smallest ball with all support rows on its boundary: the centre is in their affine hull."""
+    if not len(support):
+        return np.zeros(0), -1.0
+    rest = support[1:] - support[0]
+    if not len(rest):
+        return support[0], 0.0
+    move = np.linalg.lstsq(rest, (rest * rest).sum(1) / 2, rcond=None)[0]
+    return support[0] + move, float(move @ move)
 
-def _grown(rows: np.ndarray, support: np.ndarray) -> np.ndarray:
-    """Incremental: a row outside the cone of those before it lies on the boundary of theirs together, so it joins the support."""
-    apex = _through(support) if len(support) else rows[0]
-    for i, row in enumerate(rows):
-        edge = support[0] @ apex if len(support) else (rows[:i] @ apex).min(initial=1.0)
-        if row @ apex < edge - 1e-12:
-            grown = np.vstack([support, row])
-            apex = _grown(rows[:i], grown) if len(grown) < rows.shape[1] else _through(grown)
-    return apex if len(support) or len(rows) < 2 else _polish(rows, apex)
 
+def _ball(rows: np.ndarray, tol: float) -> np.ndarray:
+    """Centre of the smallest ball around rows. A row outside the ball of those before it is on the boundary of theirs together, so it joins the
+    support and the rows before are gone through again; a support has at most one row more than there are dimensions."""
+    limit = rows.shape[1] + 1
 
-def _polish(rows: np.ndarray, apex: np.ndarray) -> np.ndarray:
-    """The exact cone has a support of at most d rows: the best among the rows farthest from the apex found so far."""
-    from itertools import combinations
+    def grow(upto: int, support: list[int]) -> tuple[np.ndarray, float]:
+        centre, r2 = _around(rows[support])
+        if len(support) == limit:
+            return centre, r2
+        for i in range(upto):
+            if r2 < 0 or float(((rows[i] - centre) ** 2).sum()) > r2 + tol:
+                if i not in support:
+                    centre, r2 = grow(i, [*support, i])
+        return centre, r2
 
-    near = rows[np.argsort(rows @ apex)[: rows.shape[1] + 5]]
-    best, cos = apex, (rows @ apex).min()
-    for size in range(2, rows.shape[1] + 1):
-        for pick in combinations(range(len(near)), size):
-            a = _through(near[list(pick)])
-            if (c := (rows @ a).min()) > cos:
-                best, cos = a, c
-    return best
+    return grow(len(rows), [])[0]
 
 
-def enclosing_cone(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    """(cluster_id, n, aperture); a group is one cluster of a snapshot."""
+def enclosing_cone(entries: DataFrame, assignment: DataFrame, seed: int = 1, rounds: int = 2000, exact_dims: int = 4) -> DataFrame:
+    """(cluster_id, n, aperture). A group is one cluster of a snapshot, in one task: for clusters whose dense rows fit there."""
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         table = frame.pivot_table(index="vec_id", columns="dim_id", values="x", fill_value=0.0).to_numpy()
         table = table / np.linalg.norm(table, axis=1)[:, None]
-        return pd.DataFrame({"cluster_id": [int(key[0])], "n": [len(table)], "aperture": [enclosing_apex(table)[1]]})
+        return pd.DataFrame({"cluster_id": [int(key[0])], "n": [len(table)], "aperture": [enclosing_apex(table, rounds, exact_dims, seed)[1]]})
 
     return entries.join(assignment.select("vec_id", "cluster_id"), "vec_id").groupBy("cluster_id").applyInPandas(run, "cluster_id long, n long, aperture double")

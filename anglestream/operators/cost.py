@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import math
 import time
 from contextlib import contextmanager
 
 import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, SparkSession
 
+from anglestream import schema
 from anglestream.functions import geometry as G
-from anglestream.operators import search
+from anglestream.operators import regions, search
 
 
 class Timer:
@@ -39,27 +41,31 @@ def speedup(runs: DataFrame, base: str) -> DataFrame:
 
 
 def counters(result: DataFrame) -> DataFrame:
-    """Summed counters of a clustering, with hit and fallback rates."""
-    from anglestream import schema
-
+    """Summed counters of a clustering, with all comparisons, their number per insert, and hit and fallback rates."""
     last = result.groupBy("shard").agg(*(F.max(c).alias(c) for c in schema.COUNTERS)).agg(*(F.sum(c).alias(c) for c in schema.COUNTERS))
+    comparisons = F.col("ref_comparisons") + F.col("member_comparisons") + F.col("anchor_comparisons")
     inserts = F.col("hits") + F.col("fallbacks") + F.col("new_clusters")
-    return last.withColumn("hit_rate", F.try_divide("hits", inserts)).withColumn("fallback_rate", F.try_divide("fallbacks", inserts))
+    return last.withColumns({"comparisons": comparisons, "per_insert": F.try_divide(comparisons, inserts), "hit_rate": F.try_divide("hits", inserts), "fallback_rate": F.try_divide("fallbacks", inserts)})
 
 
-def coverage(refs: DataFrame, inside: DataFrame, vectors: int) -> DataFrame:
-    """Total slack and share of vectors in some safe region."""
-    return refs.agg(F.count("*").alias("refs"), F.sum("slack").alias("total_slack")).crossJoin(inside.agg((F.count_distinct("vec_id") / max(1, vectors)).alias("covered")))
+def coverage(refs: DataFrame, entries: DataFrame) -> DataFrame:
+    """refs, clusters, total_slack, covered: share of the vectors that lie in some safe region; refs: (ref_id, cluster_id, slack)."""
+    inside = regions.hits(entries, refs).agg(F.count_distinct("vec_id").alias("inside"))
+    n = entries.agg(F.count_distinct("vec_id").alias("vectors"))
+    total = refs.agg(F.count("*").alias("refs"), F.count_distinct("cluster_id").alias("clusters"), F.sum("slack").alias("total_slack"))
+    return total.crossJoin(inside).crossJoin(n).select("refs", "clusters", "total_slack", F.try_divide("inside", "vectors").alias("covered"))
 
 
-def bound_audit(entries: DataFrame, indexed: DataFrame, tau: int) -> DataFrame:
-    """Pairs whose cell bounds contradict the exact angle (must be 0), over all pairs of a small snapshot."""
+def bound_audit(entries: DataFrame, indexed: DataFrame, tau: int, mode: str = "sound", span: float = math.pi / 2, theta: float = math.pi / 2) -> DataFrame:
+    """Pairs whose cell bounds contradict the exact angle (0 for the sound ones), over all pairs: for a snapshot small enough for that."""
     v = indexed.select(F.col("vec_id").alias("a"), "alpha", "gamma")
     c = indexed.select(F.col("vec_id").alias("b"), F.col("ring").alias("r"), F.col("sector").alias("s"), F.col("flat").alias("flat_b"))
     pairs = v.crossJoin(c).where("a <> b")
     exact = search.exact_angles(pairs.select("a", "b"), entries)
     both = pairs.join(exact, ["a", "b"])
-    low, high = (f(F.col("alpha"), F.col("gamma"), F.col("r"), F.col("s"), tau, tau) for f in (G.lower_bound, G.upper_bound))
+    low, high = (f(F.col("alpha"), F.col("gamma"), F.col("r"), F.col("s"), tau, tau, span) for f in (G.lower_bound, G.upper_bound))
+    if mode == "printed":
+        low, high = F.lit(0.0), search.printed_upper(tau, theta, span)
     return both.agg(F.count("*").alias("pairs"), F.count_if(~F.col("flat_b") & (low > F.col("angle") + 1e-7)).alias("lower_violations"), F.count_if(~F.col("flat_b") & (high < F.col("angle") - 1e-7)).alias("upper_violations"))
 
 
@@ -68,6 +74,10 @@ def space(entries: DataFrame, indexed: DataFrame, tau: int) -> DataFrame:
 
 
 def overhead(parallel: DataFrame, serial: DataFrame) -> DataFrame:
-    """Clusters of a parallel run over those of the serial one."""
-    n = lambda df, c: df.agg(F.count_distinct("shard", "cluster_id").alias(c))
-    return n(parallel, "parallel").crossJoin(n(serial, "serial")).withColumn("ratio", F.try_divide("parallel", "serial"))
+    """Clusters, comparisons and the slowest shard's time of a parallel run next to those of the serial one."""
+
+    def one(df: DataFrame, name: str) -> DataFrame:
+        shards = df.groupBy("shard").agg(F.max("ms").alias("ms"), F.max(F.col("ref_comparisons") + F.col("member_comparisons") + F.col("anchor_comparisons")).alias("c"))
+        return df.agg(F.count_distinct("shard", "cluster_id").alias(f"{name}_clusters")).crossJoin(shards.agg(F.count("*").alias(f"{name}_shards"), F.sum("c").alias(f"{name}_comparisons"), F.max("ms").alias(f"{name}_slowest_ms")))
+
+    return one(parallel, "parallel").crossJoin(one(serial, "serial")).withColumn("ratio", F.try_divide("parallel_clusters", "serial_clusters"))

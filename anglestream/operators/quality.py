@@ -2,65 +2,110 @@
 
 from __future__ import annotations
 
+import math
+
 import pyspark.sql.functions as F
 from pyspark.sql import DataFrame
 
 from anglestream.operators import vectors as V
 
 
-def violations(entries: DataFrame, assignment: DataFrame, theta: float) -> DataFrame:
-    """(cluster_id, n, pairs_over): pairs of members over theta; compatible pairs are counted, the others follow."""
-    a = assignment.select("vec_id", "cluster_id")
-    pairs = V.compatible_pairs(entries, theta + 1e-9)
-    same = pairs.join(a.select(F.col("vec_id").alias("a"), F.col("cluster_id").alias("ca")), "a").join(a.select(F.col("vec_id").alias("b"), F.col("cluster_id").alias("cb")), "b").where("ca = cb")
-    good = same.groupBy(F.col("ca").alias("cluster_id")).agg(F.count("*").alias("good"))
-    sizes = a.groupBy("cluster_id").agg(F.count("*").alias("n"))
-    return sizes.join(good, "cluster_id", "left").select("cluster_id", "n", (F.col("n") * (F.col("n") - 1) / 2 - F.coalesce("good", F.lit(0))).cast("long").alias("pairs_over"))
+def _scoped(df: DataFrame) -> DataFrame:
+    """With a window_id, whatever it had."""
+    return df if "window_id" in df.columns else df.withColumn("window_id", F.lit(0).cast("long"))
 
 
-def diameter(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    a = assignment.select("vec_id", "cluster_id")
-    pairs = V.pair_angles(entries).join(a.select(F.col("vec_id").alias("a"), F.col("cluster_id").alias("ca")), "a").join(a.select(F.col("vec_id").alias("b"), F.col("cluster_id").alias("cb")), "b").where("ca = cb")
-    return pairs.groupBy(F.col("ca").alias("cluster_id")).agg(F.max("angle").alias("diameter"))
+def _members(entries: DataFrame, assignment: DataFrame) -> DataFrame:
+    """(window_id, cluster_id, vec_id, dim_id, x) of the assigned vectors."""
+    a = _scoped(assignment).select("window_id", "vec_id", "cluster_id")
+    return _scoped(entries).select("window_id", "vec_id", "dim_id", "x").join(a, ["window_id", "vec_id"]).select("window_id", "cluster_id", "vec_id", "dim_id", "x")
+
+
+CLUSTER = ("window_id", "cluster_id")
+
+
+def _unscoped(df: DataFrame, *given: DataFrame) -> DataFrame:
+    return df if all("window_id" in g.columns for g in given) else df.drop("window_id")
 
 
-def certificate(refs: DataFrame, theta: float) -> DataFrame:
-    """Clusters proven valid without pairs: some reference has a reach of at most theta / 2."""
-    return refs.where(F.col("reach") <= theta / 2).select("cluster_id").distinct()
+def certificate(members: DataFrame, theta: float) -> DataFrame:
+    """(window_id, cluster_id) of clusters proven valid without pairs: all members are within theta / 2 of their mean direction."""
+    u = V.unit(members)
+    sums = u.groupBy(*CLUSTER, "dim_id").agg(F.sum("x").alias("s"))
+    length = sums.groupBy(*CLUSTER).agg(F.sqrt(F.sum(F.col("s") * F.col("s"))).alias("length"))
+    to_mean = u.join(sums, [*CLUSTER, "dim_id"]).groupBy(*CLUSTER, "vec_id").agg(F.sum(F.col("x") * F.col("s")).alias("dot"))
+    least = to_mean.groupBy(*CLUSTER).agg(F.min("dot").alias("least")).join(length, list(CLUSTER))
+    return least.where(F.col("least") >= F.lit(math.cos(theta / 2)) * F.col("length")).select(*CLUSTER)
+
+
+def violations(entries: DataFrame, assignment: DataFrame, theta: float) -> DataFrame:
+    """(window_id if given, cluster_id, n, pairs_over): pairs of members over theta.
+
+    Only clusters without a certificate are compared, and only inside themselves: compatible pairs are counted, the others follow."""
+    members = _members(entries, assignment)
+    sizes = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    proven = certificate(members, theta)
+    good = V.compatible_pairs(members.join(proven, list(CLUSTER), "left_anti"), theta + 1e-9, CLUSTER).groupBy(*CLUSTER).agg(F.count("*").alias("good"))
+    found = sizes.join(proven.withColumn("proven", F.lit(True)), list(CLUSTER), "left").join(good, list(CLUSTER), "left")
+    over = F.when(F.col("proven"), F.lit(0)).otherwise(F.col("n") * (F.col("n") - 1) / 2 - F.coalesce("good", F.lit(0))).cast("long")
+    return _unscoped(found.select(*CLUSTER, "n", over.alias("pairs_over")), entries, assignment)
+
+
+def diameter(entries: DataFrame, assignment: DataFrame) -> DataFrame:
+    """(window_id if given, cluster_id, diameter): largest angle of two members; a right angle where some pair has no common dimension, 0 for a cluster of one."""
+    members = _members(entries, assignment)
+    sizes = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    pairs = V.pair_angles(members, CLUSTER).groupBy(*CLUSTER).agg(F.max("angle").alias("far"), F.count("*").alias("met"))
+    found = sizes.join(pairs, list(CLUSTER), "left")
+    met = F.coalesce("met", F.lit(0))
+    apart = F.when(met < F.col("n") * (F.col("n") - 1) / 2, F.lit(math.pi / 2)).otherwise(F.lit(0.0))
+    return _unscoped(found.select(*CLUSTER, F.greatest(apart, F.coalesce("far", F.lit(0.0))).alias("diameter")), entries, assignment)
 
 
 def cluster_sums(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    return V.unit(entries).join(assignment.select("vec_id", "cluster_id"), "vec_id").groupBy("cluster_id", "dim_id").agg(F.sum("x").alias("s"))
+    found = V.unit(_members(entries, assignment)).groupBy(*CLUSTER, "dim_id").agg(F.sum("x").alias("s"))
+    return _unscoped(found, entries, assignment)
 
 
 def scores(entries: DataFrame, assignment: DataFrame, form: str = "pairs") -> DataFrame:
-    """One row: silhouette, intra_sim, inter_sim (cosine), clusters, vectors. From sums of unit vectors, no pairs are formed."""
-    u = V.unit(entries).join(assignment.select("vec_id", "cluster_id"), "vec_id")
-    sums = u.groupBy("cluster_id", "dim_id").agg(F.sum("x").alias("s"))
-    n = assignment.groupBy("cluster_id").agg(F.count("*").alias("n"))
-    length = sums.groupBy("cluster_id").agg(F.sum(F.col("s") * F.col("s")).alias("len2")).join(n, "cluster_id")
-    intra = length.where("n > 1").agg(F.avg((F.col("len2") - F.col("n")) / (F.col("n") * (F.col("n") - 1))).alias("intra_sim"))
+    """A row for each window (one row if none is given): silhouette, intra_sim, inter_sim (cosine), clusters, vectors. From sums of unit vectors, no pairs are formed.
+
+    inter_sim: mean cosine of pairs of different clusters, or of the clusters' mean directions (form centroids)."""
+    if form not in ("pairs", "centroids"):
+        raise ValueError("form is pairs or centroids")
+    w = "window_id"
+    sums = V.unit(_members(entries, assignment)).groupBy(*CLUSTER, "dim_id").agg(F.sum("x").alias("s"))
+    n = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    length = sums.groupBy(*CLUSTER).agg(F.sum(F.col("s") * F.col("s")).alias("len2")).join(n, list(CLUSTER))
+    intra = length.groupBy(w).agg(F.avg(F.when(F.col("n") > 1, (F.col("len2") - F.col("n")) / (F.col("n") * (F.col("n") - 1)))).alias("intra_sim"), F.count("*").alias("clusters"))
     if form == "pairs":
-        whole = sums.groupBy("dim_id").agg(F.sum("s").alias("s")).agg(F.sum(F.col("s") * F.col("s")).alias("all2"))
-        parts = length.agg(F.sum("len2").alias("own2"), F.sum("n").alias("total"), F.sum(F.col("n") * F.col("n")).alias("sq"))
-        inter = whole.crossJoin(parts).select((F.try_divide(F.col("all2") - F.col("own2"), F.col("total") * F.col("total") - F.col("sq"))).alias("inter_sim"))
+        whole = sums.groupBy(w, "dim_id").agg(F.sum("s").alias("s")).groupBy(w).agg(F.sum(F.col("s") * F.col("s")).alias("all2"))
+        parts = length.groupBy(w).agg(F.sum("len2").alias("own2"), F.sum("n").alias("total"), F.sum(F.col("n") * F.col("n")).alias("sq"))
+        inter = whole.join(parts, w).select(w, (F.try_divide(F.col("all2") - F.col("own2"), F.col("total") * F.col("total") - F.col("sq"))).alias("inter_sim"))
     else:
-        unit_sums = sums.join(length, "cluster_id").select("cluster_id", "dim_id", (F.col("s") / F.sqrt("len2")).alias("s"))
-        whole = unit_sums.groupBy("dim_id").agg(F.sum("s").alias("s")).agg(F.sum(F.col("s") * F.col("s")).alias("all2"))
-        inter = whole.crossJoin(length.agg(F.count("*").alias("k"))).select(F.try_divide(F.col("all2") - F.col("k"), F.col("k") * (F.col("k") - 1)).alias("inter_sim"))
-    return silhouette(entries, assignment).agg(F.avg("silhouette").alias("silhouette"), F.count("*").alias("vectors")).crossJoin(intra).crossJoin(inter).crossJoin(n.agg(F.count("*").alias("clusters")))
+        unit_sums = sums.join(length, list(CLUSTER)).select(*CLUSTER, "dim_id", (F.col("s") / F.sqrt("len2")).alias("s"))
+        whole = unit_sums.groupBy(w, "dim_id").agg(F.sum("s").alias("s")).groupBy(w).agg(F.sum(F.col("s") * F.col("s")).alias("all2"))
+        inter = whole.join(length.groupBy(w).agg(F.count("*").alias("k")), w).select(w, F.try_divide(F.col("all2") - F.col("k"), F.col("k") * (F.col("k") - 1)).alias("inter_sim"))
+    shape = silhouette(_scoped(entries), _scoped(assignment)).groupBy(w).agg(F.avg("silhouette").alias("silhouette"), F.count("*").alias("vectors"))
+    return _unscoped(shape.join(intra, w).join(inter, w).select(w, "silhouette", "intra_sim", "inter_sim", "clusters", "vectors"), entries, assignment)
 
 
 def silhouette(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    """(vec_id, silhouette) in cosine distance; 0 for a cluster of one. A cluster without a common dimension is at distance 1."""
-    u = V.unit(entries).join(assignment.select("vec_id", F.col("cluster_id").alias("own")), "vec_id")
-    sums = cluster_sums(entries, assignment)
-    n = assignment.groupBy("cluster_id").agg(F.count("*").alias("n"))
-    dot = u.join(sums, "dim_id").groupBy("vec_id", "own", "cluster_id").agg(F.sum(F.col("x") * F.col("s")).alias("dot")).join(n, "cluster_id")
-    to_own = dot.where("own = cluster_id").select("vec_id", F.col("n").alias("size"), F.when(F.col("n") > 1, 1 - (F.col("dot") - 1) / (F.col("n") - 1)).alias("a"))
-    to_other = dot.where("own <> cluster_id").groupBy("vec_id").agg(F.min(1 - F.col("dot") / F.col("n")).alias("b"))
-    both = to_own.join(to_other, "vec_id", "left").withColumn("b", F.coalesce("b", F.lit(1.0)))
-    return both.select("vec_id", F.when(F.col("size") == 1, F.lit(0.0)).otherwise((F.col("b") - F.col("a")) / F.greatest("a", "b", F.lit(1e-300))).alias("silhouette"))
+    """(window_id if given, vec_id, silhouette) in cosine distance; 0 for a cluster of one. A cluster without a common dimension is at distance 1; so is
+    the next cluster if there is only one."""
+    w = "window_id"
+    members = _members(entries, assignment)
+    u = V.unit(members).withColumnRenamed("cluster_id", "own")
+    sums = V.unit(members).groupBy(*CLUSTER, "dim_id").agg(F.sum("x").alias("s"))
+    n = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    dot = u.join(sums, [w, "dim_id"]).groupBy(w, "vec_id", "own", "cluster_id").agg(F.sum(F.col("x") * F.col("s")).alias("dot")).join(n, list(CLUSTER))
+    away = dot.groupBy(w, "vec_id").agg(
+        F.max(F.when(F.col("own") == F.col("cluster_id"), F.col("n"))).alias("size"),
+        F.max(F.when((F.col("own") == F.col("cluster_id")) & (F.col("n") > 1), 1 - (F.col("dot") - 1) / (F.col("n") - 1))).alias("a"),
+        F.coalesce(F.min(F.when(F.col("own") != F.col("cluster_id"), 1 - F.col("dot") / F.col("n"))), F.lit(1.0)).alias("b"),
+    )
+    found = away.select(w, "vec_id", F.when(F.col("size") == 1, F.lit(0.0)).otherwise((F.col("b") - F.col("a")) / F.greatest("a", "b", F.lit(1e-300))).alias("silhouette"))
+    return _unscoped(found, entries, assignment)
 
 
 def agreement(left: DataFrame, right: DataFrame) -> DataFrame:
@@ -75,16 +120,54 @@ def agreement(left: DataFrame, right: DataFrame) -> DataFrame:
 
 
 def features(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    """(cluster_id, n, density): density is the mean cosine of pairs, 1 for a cluster of one."""
-    sums = cluster_sums(entries, assignment).groupBy("cluster_id").agg(F.sum(F.col("s") * F.col("s")).alias("len2"))
-    n = assignment.groupBy("cluster_id").agg(F.count("*").alias("n"))
-    return n.join(sums, "cluster_id").select("cluster_id", "n", F.when(F.col("n") > 1, (F.col("len2") - F.col("n")) / (F.col("n") * (F.col("n") - 1))).otherwise(F.lit(1.0)).alias("density"))
+    """(window_id if given, cluster_id, n, density): density is the mean cosine of pairs, 1 for a cluster of one."""
+    sums = V.unit(_members(entries, assignment)).groupBy(*CLUSTER, "dim_id").agg(F.sum("x").alias("s")).groupBy(*CLUSTER).agg(F.sum(F.col("s") * F.col("s")).alias("len2"))
+    n = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    density = F.when(F.col("n") > 1, (F.col("len2") - F.col("n")) / (F.col("n") * (F.col("n") - 1))).otherwise(F.lit(1.0))
+    return _unscoped(n.join(sums, list(CLUSTER)).select(*CLUSTER, "n", density.alias("density")), entries, assignment)
 
 
 def migration(prev: DataFrame, cur: DataFrame) -> DataFrame:
-    """(cluster_id, matched, moved_in): each current cluster with the earlier one it shares most with; moved_in: share of its old members from elsewhere."""
-    t = cur.select("vec_id", "cluster_id").join(prev.select("vec_id", F.col("cluster_id").alias("old")), "vec_id").groupBy("cluster_id", "old").agg(F.count("*").alias("n"))
-    return t.groupBy("cluster_id").agg(F.max_by("old", F.struct("n", -F.col("old"))).alias("matched"), (1 - F.max("n") / F.sum("n")).alias("moved_in"))
+    """(window_id if given, cluster_id, matched, moved_in): each current cluster with the earlier one it shares most with (of equal ones the smallest);
+    moved_in: share of its old members from elsewhere."""
+    p, c = _scoped(prev), _scoped(cur)
+    t = c.select("window_id", "vec_id", "cluster_id").join(p.select("window_id", "vec_id", F.col("cluster_id").alias("old")), ["window_id", "vec_id"]).groupBy(*CLUSTER, "old").agg(F.count("*").alias("n"))
+    return _unscoped(t.groupBy(*CLUSTER).agg(F.max_by("old", F.struct("n", -F.col("old"))).alias("matched"), (1 - F.max("n") / F.sum("n")).alias("moved_in")), prev, cur)
+
+
+def changes(history: DataFrame) -> DataFrame:
+    """(window_id, vec_id, old_cluster, new_cluster): vectors whose cluster differs from that of their last window before; history: (window_id, vec_id, cluster_id)."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("vec_id").orderBy("window_id")
+    before = history.select("window_id", "vec_id", F.lag("cluster_id").over(w).alias("old_cluster"), F.col("cluster_id").alias("new_cluster"), F.row_number().over(w).alias("at"))
+    return before.where("at > 1 and old_cluster <> new_cluster").drop("at")
+
+
+def ranked(assignment: DataFrame) -> DataFrame:
+    """(window_id, cluster_id, n, place, dense, share_below, tile, cumulated): clusters of a window by size, in all the ranking functions."""
+    from pyspark.sql import Window
+
+    n = _scoped(assignment).groupBy(*CLUSTER).agg(F.count("*").alias("n"))
+    w = Window.partitionBy("window_id").orderBy(F.desc("n"))
+    return n.select(*CLUSTER, "n", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("dense"), F.percent_rank().over(w).alias("share_below"), F.ntile(4).over(Window.partitionBy("window_id").orderBy(F.desc("n"), "cluster_id")).alias("tile"), F.cume_dist().over(w).alias("cumulated"))
+
+
+def stayed(history: DataFrame, step: int) -> tuple[DataFrame, DataFrame]:
+    """((window_id, vec_id) live in a window and the one before, those that were live before only), as set operations."""
+    now = history.select("window_id", "vec_id").distinct()
+    earlier = now.withColumn("window_id", F.col("window_id") + step)
+    return now.intersect(earlier), earlier.exceptAll(now)
+
+
+def matrix(table: DataFrame, methods: list[str], metric: str) -> DataFrame:
+    """One row per window, one column per method, of long rows (method, window_id, metric...)."""
+    return table.groupBy("window_id").pivot("method", methods).agg(F.first(metric))
+
+
+def long_form(table: DataFrame, metrics: list[str]) -> DataFrame:
+    """(method, window_id, metric, value) of a wide table of scores."""
+    return table.select("method", "window_id", *(F.col(m).cast("double").alias(m) for m in metrics)).unpivot(["method", "window_id"], metrics, "metric", "value")
 
 
 def recommend(entries: DataFrame, assignment: DataFrame, k: int = 3) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 
 from anglestream.functions import geometry as G
 from anglestream.operators import search
+from anglestream.operators import vectors as V
 
 
 def reach_table(entries: DataFrame, refs: DataFrame, assignment: DataFrame, theta: float) -> DataFrame:
@@ -26,10 +27,13 @@ def update_reach(refs: DataFrame, admitted: DataFrame, entries: DataFrame) -> Da
 
 
 def hits(entries: DataFrame, refs: DataFrame) -> DataFrame:
-    """(vec_id, ref_id, angle) of vectors inside the safe region of a reference; refs: ref_id, slack."""
-    pairs = entries.select(F.col("vec_id").alias("a")).distinct().crossJoin(F.broadcast(refs.select(F.col("ref_id").alias("b"))))
-    found = search.exact_angles(pairs, entries).select(F.col("a").alias("vec_id"), F.col("b").alias("ref_id"), "angle")
-    return found.join(refs, "ref_id").where(G.covers(F.col("angle"), F.col("slack")))
+    """(vec_id, ref_id, angle) of vectors inside the safe region of a reference; refs: ref_id, slack (under a right angle).
+
+    By the inverted index, so only pairs with a common dimension are formed; others are at a right angle, which no slack covers."""
+    own = entries.join(refs.select(F.col("ref_id").alias("vec_id")).distinct(), "vec_id", "left_semi")
+    found = V.with_norms(V.dots(entries, own), entries, own).withColumnsRenamed({"a": "vec_id", "b": "ref_id"}).join(refs.select("ref_id", "slack"), "ref_id")
+    angle = G.angle(F.col("dot"), F.col("na"), F.col("nb"))
+    return found.select("vec_id", "ref_id", angle.alias("angle"), "slack").where(G.covers(F.col("angle"), F.col("slack")))
 
 
 def promotion(entries: DataFrame, candidates: DataFrame, refs: DataFrame) -> DataFrame:
@@ -42,6 +46,13 @@ def promotion(entries: DataFrame, candidates: DataFrame, refs: DataFrame) -> Dat
     return by.select("vec_id", "n_inside", "overlap", ((F.col("n_inside") == 0) & (F.col("overlap") <= F.col("slack_new"))).alias("promoted"))
 
 
-def acceptance_model(refs: DataFrame) -> DataFrame:
-    """Modelled probability 2 * slack / pi that a reference accepts, averaged."""
-    return refs.agg(F.count("*").alias("refs"), F.avg(F.least(F.lit(1.0), 2 * F.col("slack") / math.pi)).alias("modelled"))
+def acceptance_model(refs: DataFrame, entries: DataFrame | None = None, assignment: DataFrame | None = None) -> DataFrame:
+    """refs, and the modelled probability 2 * slack / pi that a reference accepts, averaged. With entries and an assignment also the measured one: the
+    share of (reference, vector) pairs, over all vectors that are not the reference itself, in which it does."""
+    out = refs.agg(F.count("*").alias("refs"), F.avg(F.least(F.lit(1.0), 2 * F.col("slack") / math.pi)).alias("modelled"))
+    if entries is None:
+        return out
+    n = entries.agg(F.count_distinct("vec_id").alias("vectors"))
+    inside = hits(entries, refs).where("vec_id <> ref_id").agg(F.count("*").alias("accepted"))
+    # three rows of one line each
+    return out.crossJoin(n).crossJoin(inside).select("refs", "modelled", F.try_divide(F.col("accepted"), F.col("refs") * (F.col("vectors") - 1)).alias("measured"))

@@ -19,32 +19,54 @@ def unpack(vectors: DataFrame) -> DataFrame:
     return vectors.select("vec_id", F.explode("feats").alias("f")).select("vec_id", "f.dim_id", "f.x")
 
 
+def _ids(entries: DataFrame) -> list[str]:
+    """What names a vector: vec_id, next to the columns that tell scopes (windows, clusters) apart."""
+    return [c for c in entries.columns if c not in ("dim_id", "x")]
+
+
 def norms(entries: DataFrame) -> DataFrame:
-    return entries.groupBy("vec_id").agg(F.sum(F.col("x") * F.col("x")).alias("norm2"))
+    return entries.groupBy(*_ids(entries)).agg(F.sum(F.col("x") * F.col("x")).alias("norm2"))
 
 
 def unit(entries: DataFrame) -> DataFrame:
-    return entries.join(norms(entries), "vec_id").withColumn("x", F.col("x") / F.sqrt("norm2")).drop("norm2")
+    n = F.sqrt(F.sum(F.col("x") * F.col("x")).over(Window.partitionBy(*_ids(entries))))
+    return entries.withColumn("x", F.col("x") / n)
 
 
-def dots(left: DataFrame, right: DataFrame) -> DataFrame:
-    """(a, b, dot) of all pairs that share a dimension; left and right: (vec_id, dim_id, x)."""
-    a = left.select(F.col("vec_id").alias("a"), "dim_id", F.col("x").alias("xa"))
-    b = right.select(F.col("vec_id").alias("b"), "dim_id", F.col("x").alias("xb"))
-    return a.join(b, "dim_id").groupBy("a", "b").agg(F.sum(F.col("xa") * F.col("xb")).alias("dot"))
+#: entries of a dimension (in a scope) that meet in one task
+HOT = 20_000
 
 
-def pair_angles(entries: DataFrame) -> DataFrame:
-    """(a, b, angle) for a < b; pairs without a common dimension are at a right angle and left out."""
-    n = norms(entries)
-    found = dots(entries, entries).where("a < b")
-    found = found.join(n.select(F.col("vec_id").alias("a"), F.col("norm2").alias("na")), "a").join(n.select(F.col("vec_id").alias("b"), F.col("norm2").alias("nb")), "b")
-    return found.select("a", "b", "dot", "na", "nb", G.angle(F.col("dot"), F.col("na"), F.col("nb")).alias("angle"))
+def dots(left: DataFrame, right: DataFrame, scope: tuple = (), less: bool = False) -> DataFrame:
+    """(*scope, a, b, dot) of all pairs of a scope that share a dimension; left and right: (*scope, vec_id, dim_id, x). less: pairs a < b only.
+
+    A dimension with more than ``HOT`` entries on the left is dealt into as many parts, and its right entries go to each of them."""
+    keys = [*scope, "dim_id"]
+    a = left.select(*keys, F.col("vec_id").alias("a"), F.col("x").alias("xa"))
+    b = right.select(*keys, F.col("vec_id").alias("b"), F.col("x").alias("xb"))
+    # dimensions that are hot are few: their entries over HOT is a bound on their number
+    hot = a.groupBy(*keys).agg(F.ceil(F.count("*") / HOT).cast("int").alias("parts")).where("parts > 1")
+    a = a.join(hot, keys, "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("a"), "parts"), F.lit(0)).cast("int")).drop("parts")
+    b = b.join(hot, keys, "left").withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1))).drop("parts")
+    met = a.join(b, [*keys, "part"])
+    return (met.where("a < b") if less else met).groupBy(*scope, "a", "b").agg(F.sum(F.col("xa") * F.col("xb")).alias("dot"))
+
 
+def with_norms(pairs: DataFrame, left: DataFrame, right: DataFrame, scope: tuple = ()) -> DataFrame:
+    """Pairs with na, nb, the squared norms of their vectors."""
+    na, nb = norms(left.select(*scope, "vec_id", "x")), norms(right.select(*scope, "vec_id", "x"))
+    return pairs.join(na.withColumnsRenamed({"vec_id": "a", "norm2": "na"}), [*scope, "a"]).join(nb.withColumnsRenamed({"vec_id": "b", "norm2": "nb"}), [*scope, "b"])
 
-def compatible_pairs(entries: DataFrame, theta: float) -> DataFrame:
-    """Pairs a < b within theta, by the inverted index."""
-    return pair_angles(entries).where(G.within(F.col("dot"), F.col("na"), F.col("nb"), theta)).select("a", "b")
+
+def pair_angles(entries: DataFrame, scope: tuple = ()) -> DataFrame:
+    """(*scope, a, b, dot, na, nb, angle) for a < b of one scope; pairs without a common dimension are at a right angle and left out."""
+    found = with_norms(dots(entries, entries, scope, less=True), entries, entries, scope)
+    return found.select(*scope, "a", "b", "dot", "na", "nb", G.angle(F.col("dot"), F.col("na"), F.col("nb")).alias("angle"))
+
+
+def compatible_pairs(entries: DataFrame, theta: float, scope: tuple = ()) -> DataFrame:
+    """Pairs a < b of one scope within theta, by the inverted index."""
+    return pair_angles(entries, scope).where(G.within(F.col("dot"), F.col("na"), F.col("nb"), theta)).select(*scope, "a", "b")
 
 
 def compatible_pairs_prefix(entries: DataFrame, theta: float) -> DataFrame:
@@ -76,6 +98,13 @@ def index(entries: DataFrame, base: DataFrame, direction: DataFrame, tau1: int,
     return out.withColumn("gamma", gamma).select("vec_id", "alpha", "gamma", "flat", G.ring(F.col("alpha"), tau1, span).alias("ring"), G.sector(F.col("gamma"), tau2).alias("sector"))
 
 
+def sample(entries: DataFrame, vectors: int) -> DataFrame:
+    """Entries of about so many vectors: those whose hash is small enough, so any partitioning gives the same ones. For pivots and checks."""
+    n = entries.agg(F.approx_count_distinct("vec_id")).first()[0]
+    share = min(1.0, vectors / max(1, n))
+    return entries.where(F.pmod(F.xxhash64(F.lit("sample"), "vec_id"), F.lit(1 << 30)) < int(share * (1 << 30)))
+
+
 def anchors(entries: DataFrame, first: int, second: int) -> tuple[DataFrame, DataFrame]:
     """Base (unit vector ``first``) and direction (what of ``second`` is at a right angle to it, as a unit vector)."""
     u = unit(entries.where(F.col("vec_id").isin(first, second)))

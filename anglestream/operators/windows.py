@@ -15,11 +15,21 @@ def snapshot(events: DataFrame, start: str | None = None, end: str | None = None
     return events.groupBy("vec_id", "dim_id").agg(F.sum("weight").alias("x"))
 
 
-def sliding(events: DataFrame, size: str, slide: str) -> DataFrame:
-    """(window_id, vec_id, dim_id, x); window_id: epoch seconds of the window's end. Panes of one slide are counted first."""
-    pane = events.groupBy(F.window("ts", slide).alias("p"), "vec_id", "dim_id").agg(F.sum("weight").alias("x")).withColumn("ts", F.col("p.start"))
-    windowed = pane.groupBy(F.window("ts", size, slide).alias("w"), "vec_id", "dim_id").agg(F.sum("x").alias("x"))
-    return windowed.select(F.unix_micros(F.col("w.end").cast("timestamp")).cast("long").alias("window_id"), "vec_id", "dim_id", "x").withColumn("window_id", (F.col("window_id") / 1000000).cast("long"))
+def _end() -> F.Column:
+    return F.unix_seconds(F.col("w.end").cast("timestamp")).alias("window_id")
+
+
+def sliding(events: DataFrame, size: str, slide: str, start: str = "0 seconds") -> DataFrame:
+    """(window_id, vec_id, dim_id, x); window_id: epoch seconds of the window's end; start: offset of the grid. Panes of one slide are counted first."""
+    pane = events.groupBy(F.window("ts", slide, slide, start).alias("p"), "vec_id", "dim_id").agg(F.sum("weight").alias("x")).withColumn("ts", F.col("p.start"))
+    windowed = pane.groupBy(F.window("ts", size, slide, start).alias("w"), "vec_id", "dim_id").agg(F.sum("x").alias("x"))
+    return windowed.select(_end(), "vec_id", "dim_id", "x")
+
+
+def arrival(events: DataFrame, size: str, slide: str, start: str = "0 seconds") -> DataFrame:
+    """(window_id, vec_id, ord): order of insertion in each window, by the microsecond of the first event there; no ranks, so nothing is sorted."""
+    first = events.groupBy(F.window("ts", size, slide, start).alias("w"), "vec_id").agg(F.min(F.unix_micros(F.col("ts").cast("timestamp"))).alias("ord"))
+    return first.select(_end(), "vec_id", "ord")
 
 
 def count_windows(entries: DataFrame, size: int) -> DataFrame:

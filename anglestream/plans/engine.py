@@ -3,68 +3,141 @@
 from __future__ import annotations
 
 import math
+import time
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, Window
+from pyspark.sql import types as T
 
 from anglestream import schema
 from anglestream.functions import geometry as G
 from anglestream.operators import vectors as V
+from anglestream.plans import rivals
 from anglestream.plans.components import cut_lineage
-from anglestream.plans.kernel import State
 
-OUT = "shard long, window_id long, vec_id long, cluster_id long, via string, angle double, " + ", ".join(f"{c} long" for c in schema.COUNTERS)
+#: vectors of a shard, pivots at most, how much larger than wanted a shard may be, rings by which a crowded shard is parted
+SHARD, PIVOTS, CROWD, RINGS = 20_000, 4096, 4, 60
+OUT = "shard long, window_id long, vec_id long, cluster_id long, via string, angle double, ms double, " + ", ".join(f"{c} long" for c in schema.COUNTERS)
+REFERENCES = "shard long, window_id long, vec_id long, cluster_id long, reach double, slack double, live boolean"
+REFERENCE_KINDS = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.bool_()]
+KINDS = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.float64(), pa.float64(), *[pa.int64()] * len(schema.COUNTERS)]
 
 
 def packed(entries: DataFrame, order: DataFrame | None = None) -> DataFrame:
-    """(window_id, vec_id, dims, xs, ord); order: (vec_id, ord), else vec_id itself."""
+    """(window_id, vec_id, dims, xs, ord); order: (vec_id, ord) or (window_id, vec_id, ord), else vec_id itself."""
     if "window_id" not in entries.columns:
         entries = entries.withColumn("window_id", F.lit(0).cast("long"))
-    rows = entries.where("x <> 0").groupBy("window_id", "vec_id").agg(F.sort_array(F.collect_list(F.struct(F.col("dim_id").cast("string").alias("d"), F.col("x").cast("double").alias("x")))).alias("f"))
-    rows = rows.select("window_id", F.col("vec_id").cast("long").alias("vec_id"), F.col("f.d").alias("dims"), F.col("f.x").alias("xs"))
+    own = [c for c in ("shard",) if c in entries.columns]
+    rows = entries.where("x <> 0").groupBy(*own, "window_id", "vec_id").agg(F.sort_array(F.collect_list(F.struct(F.col("dim_id").cast("string").alias("d"), F.col("x").cast("double").alias("x")))).alias("f"))
+    rows = rows.select(*own, "window_id", F.col("vec_id").cast("long").alias("vec_id"), F.col("f.d").alias("dims"), F.col("f.x").alias("xs"))
     if order is None:
         return rows.withColumn("ord", F.col("vec_id"))
-    return rows.join(order.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("ord").cast("long").alias("ord")), "vec_id")
+    keys = [c for c in ("window_id", "vec_id") if c in order.columns]
+    return rows.join(order.select(*(F.col(c).cast("long").alias(c) for c in (*keys, "ord"))), keys)
 
 
-def cluster(entries: DataFrame, theta: float, method: str = "multi_ref", mode: str = "serial", order: DataFrame | None = None, pivots: int = 8, **options) -> DataFrame:
-    """(shard, window_id, vec_id, cluster_id, via, angle, counters...): clusters are numbered inside a shard.
+def cluster(entries: DataFrame, theta: float, method: str = "multi_ref", mode: str = "serial", order: DataFrame | None = None, shard_size: int = SHARD, order_seed: int | None = None, emit: str = "assignment", **options) -> DataFrame:
+    """(shard, window_id, vec_id, cluster_id, via, angle, ms, counters...): clusters are numbered inside a shard.
 
-    Counters are those of the shard up to the window. serial holds one shard in one task: use it at
-    test size; sharded bounds a task by its shard; bulk has no Python state at all (one window, multi_ref only)."""
+    Counters and ms (time of the shard's slides alone) are those of the shard up to the window. serial holds one shard in one task: use it at
+    test size; sharded bounds a task by its shard, of which it holds one window and the state at a time; bulk has no Python state at all (one
+    window, multi_ref only). order_seed: vectors come in the order of a hash instead. emit references: the references after each window instead, as
+    (shard, window_id, vec_id, cluster_id, reach, slack, live)."""
     if mode == "bulk":
         return bulk(entries, theta, order)
     rows = packed(entries, order)
-    rows = assign_shards(rows, pivots) if mode == "sharded" else rows.withColumn("shard", F.lit(0).cast("long"))
-
-    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
-        state, out = State(theta, method, **options), []
-        for window, part in frame.groupby("window_id", sort=True):
-            found = state.slide({int(v): (int(o), list(d), list(x)) for v, o, d, x in zip(part.vec_id, part.ord, part.dims, part["xs"], strict=True)})
-            out += [(int(key[0]), int(window), *r, *state.counters.values()) for r in found]
-        return pd.DataFrame(out, columns=[c.split()[0] for c in OUT.split(", ")])
-
-    return rows.groupBy("shard").applyInPandas(run, OUT)
-
-
-def assign_shards(rows: DataFrame, pivots: int) -> DataFrame:
-    """Each vector to its nearest pivot. Pivots: as many vectors with the smallest hashes (a bounded sample, sent to the tasks). A vector that
-    changes may change its shard; the shards' clusters stay apart, so all pairs in a cluster stay compatible."""
-    chosen = rows.orderBy(F.xxhash64("vec_id"), "window_id").limit(pivots).collect()
-    tables = [(dict(zip(r["dims"], r["xs"], strict=True)), math.sqrt(sum(x * x for x in r["xs"]))) for r in chosen]
-
-    def route(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in batches:
-            frame["shard"] = [int(np.argmax([sum(t.get(d, 0.0) * x for d, x in zip(ds, xs, strict=True)) / n for t, n in tables])) for ds, xs in zip(frame.dims, frame["xs"], strict=True)]
-            frame["shard"] = frame["shard"].astype("int64")
-            yield frame
-
-    from pyspark.sql import types as T
-
-    return rows.mapInPandas(route, T.StructType([*rows.schema.fields, T.StructField("shard", T.LongType())]))
+    if order_seed is not None:
+        rows = rows.withColumn("ord", F.xxhash64(F.lit(order_seed), "vec_id"))
+    if mode not in ("serial", "sharded", "windows", "given"):
+        raise ValueError("mode is serial, sharded, windows, given or bulk")
+    if mode == "given":
+        pass
+    elif mode == "sharded":
+        rows = assign_shards(rows, shard_size)
+    else:
+        rows = rows.withColumn("shard", F.col("window_id") if mode == "windows" else F.lit(0).cast("long"))
+    n = 1 if mode == "serial" else int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = rows.select("shard", "window_id", "ord", "vec_id", "dims", "xs").repartition(n, "shard").sortWithinPartitions("shard", "window_id", "ord", "vec_id")
+    if emit not in ("assignment", "references"):
+        raise ValueError("emit is assignment or references")
+    out_schema, kinds = (OUT, KINDS) if emit == "assignment" else (REFERENCES, REFERENCE_KINDS)
+    names = [c.split()[0] for c in out_schema.split(", ")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, window = None, None, {}
+
+        def slid() -> pa.RecordBatch:
+            begin = time.perf_counter()
+            found = held[0].slide(window)
+            held[1] += (time.perf_counter() - begin) * 1000
+            held[0].counters["refs"] = len(getattr(held[0], "refs", ()))
+            if emit == "assignment":
+                out = [(*now, *r, held[1], *held[0].counters.values()) for r in found]
+            else:
+                refs = held[0].refs
+                out = [(*now, refs.vector[k], int(refs.cluster[k]), float(refs.reach[k]), max(0.0, theta - float(refs.reach[k])), bool(refs.live[k])) for k in refs.numbers().tolist()]
+            columns = list(zip(*out, strict=True)) if out else [()] * len(names)
+            return pa.RecordBatch.from_arrays([pa.array(list(c), kind) for c, kind in zip(columns, kinds, strict=True)], names)
+
+        for batch in batches:
+            for shard, w, o, v, d, x in zip(*(batch.column(c).to_pylist() for c in ("shard", "window_id", "ord", "vec_id", "dims", "xs")), strict=True):
+                if (shard, w) != now:
+                    if window:
+                        yield slid()
+                    if now is None or shard != now[0]:
+                        held = [rivals.state(theta, method, **options), 0.0]
+                    now, window = (shard, w), {}
+                window[v] = (o, d, x)
+        if window:
+            yield slid()
+
+    return rows.mapInArrow(run, out_schema)
+
+
+def assign_shards(rows: DataFrame, shard_size: int = SHARD) -> DataFrame:
+    """Each vector to its nearest pivot: as many pivots as keep a shard near ``shard_size`` vectors, at most ``PIVOTS`` (a table that is sent to
+    the tasks). Pivots are the vectors with the smallest hashes. Where a pivot draws more than ``CROWD`` times the size, its vectors are
+    parted by rings around it, and rings that are still too many by a hash. A vector that changes may change its shard; the shards' clusters stay apart,
+    so all pairs in a cluster stay compatible."""
+    n = rows.agg(F.approx_count_distinct("vec_id")).first()[0]
+    if not n:
+        return rows.withColumn("shard", F.lit(0).cast("long"))
+    chosen = rows.groupBy("vec_id").agg(F.min_by(F.struct("dims", "xs"), "window_id").alias("f")).orderBy(F.xxhash64("vec_id")).select("f.*").limit(min(PIVOTS, math.ceil(n / shard_size))).collect()
+    column: dict = {}
+    for r in chosen:
+        for d in r["dims"]:
+            column.setdefault(d, len(column))
+    table = np.zeros((len(chosen), len(column)), np.float32)
+    for k, r in enumerate(chosen):
+        norm = math.sqrt(sum(x * x for x in r["xs"]))
+        for d, x in zip(r["dims"], r["xs"], strict=True):
+            table[k, column[d]] = x / norm
+
+    def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            best, ring = [], []
+            for ds, xs in zip(batch.column("dims").to_pylist(), batch.column("xs").to_pylist(), strict=True):
+                use = [(column[d], x) for d, x in zip(ds, xs, strict=True) if d in column]
+                cos = table[:, [c for c, _ in use]] @ np.array([x for _, x in use]) / math.sqrt(sum(x * x for x in xs)) if use else np.zeros(len(table))
+                k = int(np.argmax(cos))
+                best.append(k)
+                ring.append(int(math.acos(max(-1.0, min(1.0, float(cos[k])))) * RINGS / math.pi))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(best, pa.int64()), pa.array(ring, pa.int64())], [*batch.schema.names, "pivot", "ring"])
+
+    routed = cut_lineage(rows.mapInArrow(route, T.StructType([*rows.schema.fields, T.StructField("pivot", T.LongType()), T.StructField("ring", T.LongType())])))
+    sizes = routed.groupBy("pivot", "ring").agg(F.approx_count_distinct("vec_id").alias("n")).collect()
+    whole = {r["pivot"]: r["n"] for r in routed.groupBy("pivot").agg(F.approx_count_distinct("vec_id").alias("n")).collect()}
+    #: (pivot, ring) -> parts; pivots that are not too large are not parted
+    parts = {(r["pivot"], r["ring"]): max(1, math.ceil(r["n"] / (CROWD * shard_size))) for r in sizes if whole[r["pivot"]] > CROWD * shard_size}
+    if not parts:
+        return routed.withColumn("shard", F.col("pivot")).drop("pivot", "ring")
+    known = rows.sparkSession.createDataFrame([(*k, v) for k, v in parts.items()], "pivot long, ring long, parts long")
+    parted = routed.join(F.broadcast(known), ["pivot", "ring"], "left")
+    own = F.xxhash64("pivot", "ring", F.pmod(F.xxhash64("vec_id"), "parts"))
+    return parted.withColumn("shard", F.coalesce(own, F.col("pivot"))).drop("pivot", "ring", "parts")
 
 
 def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_rounds: int | None = None) -> DataFrame:
@@ -119,5 +192,5 @@ def bulk(entries: DataFrame, theta: float, order: DataFrame | None = None, max_r
         before_round, left = left, pending.count()
         if left == before_round:
             raise RuntimeError(f"round {rounds} placed none of {left} vectors")
-    out = placed.select(F.lit(0).cast("long").alias("shard"), F.lit(0).cast("long").alias("window_id"), "vec_id", "cluster_id", "via", "angle")
+    out = placed.select(F.lit(0).cast("long").alias("shard"), F.lit(0).cast("long").alias("window_id"), "vec_id", "cluster_id", "via", "angle", F.lit(None).cast("double").alias("ms"))
     return out.select("*", *(F.lit(None).cast("long").alias(c) for c in schema.COUNTERS))

@@ -1,8 +1,20 @@
 """Serial insertion into clusters whose members are pairwise within an angle: reference semantics and kernel of a shard.
 
-Vectors live in one sparse matrix (unit rows). A cluster keeps members and references; a reference keeps its own
-row, which outlives the vector, and its reach: the largest angle to a member. A vector within
-theta - reach of a reference is within theta of every member.
+A cluster keeps members and references; a reference keeps its own row, which outlives the vector, and its reach: the largest
+angle to a member. A vector within theta - reach of a reference is within theta of every member.
+
+A vector goes to the first cluster, by its nearest reference, whose members are all within theta; a reference that covers it saves comparing
+them. Two searches are cut short by rings and sectors:
+
+* References are opened from the cell with the lowest bound on. A cluster with a reference that lies, or whose whole cell lies, over theta away
+  is barred and its other references are left alone; a cluster is tried as soon as no unopened cell can hold a nearer reference.
+* For the largest angle to a cluster's members, cells are opened from the highest bound on until none can hold a larger one.
+
+References are placed by the first vector of the shard, members by the first reference of their cluster (``anchor="hybrid"``), or both by
+the former (``"global"``). Angles between the references of a cluster are kept: a reference whose reach cannot grow by the triangle
+inequality, or by its cell, is not compared with a newcomer. A promotion is often refused before the largest angle is known: a reference that
+covers the newcomer (angle a < slack s) refuses it for every slack under s + a, as its cone then either holds the newcomer's or
+overlaps it by more than the newcomer's own slack. None of this changes a cluster, a reach or a promotion.
 """
 
 from __future__ import annotations
@@ -14,249 +26,545 @@ import numpy as np
 
 from anglestream import schema
 from anglestream.functions import geometry as G
+from anglestream.plans.rows import Rows
 
 METHODS = ("exhaustive", "fixed_ref", "refreshed_ref", "optimal_ref", "multi_ref", "multi_ref_expire")
+CHOICES = {"choice": ("first", "nearest", "largest"), "admit": ("nearest", "any_cover"), "fallback": ("all", "nearest_only"), "anchor": ("hybrid", "global"), "bounds": ("sound", "none", None)}
+#: clusters of up to this many members are compared without their cells
+SMALL = 8
+
+
+class Anchor:
+    """Base row and a second row that is not parallel to it; angles to the base, and of projections to the second's, come from two dots."""
+
+    def __init__(self, rows: Rows, base: int):
+        self.rows, self.base, self.second, self.between = rows, rows.hold(base), None, 0.0
+
+    def polar(self, row: int) -> tuple[float, float]:
+        """(alpha, gamma); gamma is 0 for a row parallel to the base."""
+        c = float(self.rows.cosines(row, np.array([self.base]))[0])
+        alpha = math.acos(c)
+        s = math.sqrt(max(0.0, 1 - c * c))
+        if s < 1e-9:
+            return alpha, 0.0
+        if self.second is None:
+            self.second, self.between = self.rows.hold(row), c
+            return alpha, 0.0
+        d = float(self.rows.cosines(row, np.array([self.second]))[0])
+        g = (d - self.between * c) / (s * math.sqrt(1 - self.between * self.between))
+        return alpha, math.acos(max(-1.0, min(1.0, g)))
+
+    def close(self) -> None:
+        self.rows.drop(self.base)
+        if self.second is not None:
+            self.rows.drop(self.second)
+
+
+class Cells:
+    """Rows by (ring, sector)."""
+
+    def __init__(self):
+        self.held: dict[tuple, list[int]] = {}
+        self._keys: np.ndarray | None = None
 
+    def put(self, cell: tuple, row: int) -> None:
+        if cell not in self.held:
+            self.held[cell] = []
+            self._keys = None
+        self.held[cell].append(row)
 
-class Matrix:
-    """Growing CSR matrix of unit rows over local dimension numbers."""
+    def take(self, cell: tuple, row: int) -> None:
+        own = self.held[cell]
+        own.remove(row)
+        if not own:
+            del self.held[cell]
+            self._keys = None
+
+    def keys(self) -> np.ndarray:
+        if self._keys is None:
+            self._keys = np.array(list(self.held), np.int64).reshape(-1, 2)
+        return self._keys
+
+
+class References:
+    """Table of references in columns; a number is a place, used again once the reference is let go."""
+
+    COLUMNS = {"row": np.int64, "cluster": np.int64, "ring": np.int64, "sector": np.int64, "reach": float, "live": bool, "born": np.int64}
 
     def __init__(self):
-        self.dims: dict = {}
-        self.rows: list[tuple[np.ndarray, np.ndarray]] = []
-        self.buffer = np.zeros(64)
-
-    def add(self, names, values) -> int:
-        cols = np.array([self.dims.setdefault(d, len(self.dims)) for d in names], np.int64)
-        if len(self.dims) > len(self.buffer):
-            self.buffer = np.zeros(2 * len(self.dims))
-        x = np.asarray(values, float)
-        self.rows.append((cols, x / math.sqrt(float((x * x).sum()))))
-        return len(self.rows) - 1
-
-    def angles(self, row: int, others) -> np.ndarray:
-        cols, x = self.rows[row]
-        self.buffer[cols] = x
-        out = np.array([self.buffer[c] @ y for c, y in (self.rows[o] for o in others)])
-        self.buffer[cols] = 0
-        return np.where(out > 1 - 1e-15, 0.0, np.arccos(np.clip(out, -1, 1)))
+        for name, kind in self.COLUMNS.items():
+            setattr(self, name, np.zeros(16, kind))
+        self.vector: dict[int, object] = {}
+        self.free: list[int] = []
+        self.count, self.births = 0, 0
+
+    def add(self, row: int, cluster: int, cell: tuple, reach: float, vector) -> int:
+        k = self.free.pop() if self.free else self.count
+        if k == self.count:
+            self.count += 1
+            if k >= len(self.row):
+                for name in self.COLUMNS:
+                    have = getattr(self, name)
+                    setattr(self, name, np.concatenate([have, np.zeros_like(have)]))
+        self.row[k], self.cluster[k], self.reach[k], self.live[k] = row, cluster, reach, True
+        self.ring[k], self.sector[k] = cell
+        self.born[k], self.births = self.births, self.births + 1
+        self.vector[k] = vector
+        return k
+
+    def drop(self, k: int) -> None:
+        del self.vector[k]
+        self.free.append(k)
+
+    def numbers(self) -> np.ndarray:
+        return np.fromiter(self.vector, np.int64, len(self.vector))
+
+    def __len__(self) -> int:
+        return len(self.vector)
 
 
 @dataclass
-class Reference:
-    row: int
-    cluster: int
-    reach: float
-    vector: object
-    live: bool = True
-    cell: tuple = (0, 0)
+class Cluster:
+    members: dict = field(default_factory=dict)  # vector -> row
+    cell_of: dict = field(default_factory=dict)  # row -> cell
+    cells: Cells = field(default_factory=Cells)
+    refs: list = field(default_factory=list)  # numbers of references
+    between: np.ndarray = field(default_factory=lambda: np.zeros((0, 0)))  # angles between them
+    anchor: Anchor | None = None
 
 
 @dataclass
 class State:
-    """One shard."""
+    """One shard.
+
+    admit: the nearest reference decides (nearest), or any that covers the vector (any_cover: the one with most slack left). choice: which fitting
+    cluster the exhaustive method takes. fallback: all clusters by their nearest reference, or only the nearest one's. refresh: reaches shrink
+    at slides. keep_empty: references outlive the last member. bounds None: sound for the methods with several references, none for the others.
+    early: comparing a cluster's members stops at the first that is too far away; None: as the methods are described, so for those with several
+    references only. It changes how many comparisons are counted, not a cluster."""
 
     theta: float
     method: str = "multi_ref"
     tau: tuple = (50, 50)
     span: float = math.pi / 2
-    bounds: str = "sound"  # sound or none
-    admit: str = "nearest"  # nearest or any_cover
-    choice: str = "nearest"  # fallback order: nearest, first or largest
-    matrix: Matrix = field(default_factory=Matrix)
-    members: dict = field(default_factory=dict)  # cluster -> {vector: row}
-    of: dict = field(default_factory=dict)  # vector -> (cluster, row)
-    refs: list = field(default_factory=list)
+    bounds: str | None = None
+    admit: str = "nearest"
+    choice: str = "first"
+    fallback: str = "all"
+    anchor: str = "hybrid"
+    refresh: bool = False
+    keep_empty: bool = False
+    early: bool | None = None
+    rows: Rows = field(default_factory=Rows)
+    clusters: dict = field(default_factory=dict)
+    of: dict = field(default_factory=dict)  # vector -> cluster
+    refs: References = field(default_factory=References)
+    ref_of: dict = field(default_factory=dict)  # vector -> number of its live reference
     counters: dict = field(default_factory=lambda: dict.fromkeys(schema.COUNTERS, 0))
-    base: tuple | None = None
-    direction: np.ndarray | None = None
-    clusters: int = 0
+    base: Anchor | None = None
+    opened: int = 0
+    changed: set = field(default_factory=set)
+    kept: dict = field(default_factory=dict)
 
     def __post_init__(self):
         if self.method not in METHODS:
             raise ValueError(f"method is one of {METHODS}")
+        for option, values in CHOICES.items():
+            if getattr(self, option) not in values:
+                raise ValueError(f"{option} is one of {values}")
+        if self.method == "exhaustive":
+            self.bounds = "none"
+        elif self.bounds is None:
+            self.bounds = "sound" if self.method.startswith("multi_ref") else "none"
+        if self.early is None:
+            self.early = self.method.startswith("multi_ref")
+
+    # ---- cells
+    def _cell(self, alpha: float, gamma: float) -> tuple[int, int]:
+        return min(int(alpha / (self.span / self.tau[0])), self.tau[0] - 1), min(int(gamma / (math.pi / self.tau[1])), self.tau[1] - 1)
+
+    def _polar(self, row: int) -> tuple[float, float]:
+        if self.bounds == "none":
+            return 0.0, 0.0
+        if self.base is None:
+            self.base = Anchor(self.rows, row)
+        self.counters["anchor_comparisons"] += 2
+        return self.base.polar(row)
+
+    def _own_polar(self, row: int, cluster: Cluster, polar) -> tuple[float, float]:
+        """Place of a row by its cluster's anchor."""
+        if self.bounds == "none" or self.anchor == "global":
+            return polar
+        if cluster.anchor is None:
+            cluster.anchor = Anchor(self.rows, row)
+        self.counters["anchor_comparisons"] += 2
+        return cluster.anchor.polar(row)
 
     # ---- expiry
     def remove(self, vector) -> None:
-        if vector not in self.of:
+        """Takes a vector out of its cluster: no angle is computed, and no other member is looked at."""
+        number = self.of.pop(vector, None)
+        if number is None:
             return
-        cluster, _ = self.of.pop(vector)
-        del self.members[cluster][vector]
-        if self.method == "multi_ref_expire":
-            self.refs = [r for r in self.refs if r.vector != vector]
-        for r in self.refs:
-            if r.vector == vector:
-                r.live = False
-        if not self.members[cluster]:
-            del self.members[cluster]
-            self.refs = [r for r in self.refs if r.cluster != cluster]
-
-    # ---- the two tables
-    def polar(self, row: int) -> tuple[float, float]:
-        """Angle to the base reference, and of the projection to the base direction."""
-        if self.base is None:
-            self.base = self.matrix.rows[row]
-        alpha = float(self._to_base(row))
-        if math.sin(alpha) < 1e-9:
-            return alpha, 0.0
-        cols, x = self.matrix.rows[row]
-        if self.direction is None:
-            rest = {int(c): float(v) for c, v in zip(cols, x, strict=True)}
-            for c, v in zip(*self.base, strict=True):
-                rest[int(c)] = rest.get(int(c), 0.0) - math.cos(alpha) * float(v)
-            norm = math.sqrt(sum(v * v for v in rest.values()))
-            self.direction = {c: v / norm for c, v in rest.items()}
-        dot = sum(self.direction.get(int(c), 0.0) * float(v) for c, v in zip(cols, x, strict=True))
-        return alpha, math.acos(max(-1.0, min(1.0, dot / math.sin(alpha))))
-
-    def _to_base(self, row: int) -> float:
-        base = dict(zip(self.base[0].tolist(), self.base[1].tolist(), strict=True))
-        dot = sum(base.get(int(c), 0.0) * float(v) for c, v in zip(*self.matrix.rows[row], strict=True))
-        return 0.0 if dot > 1 - 1e-15 else math.acos(max(-1.0, dot))
-
-    def cell(self, alpha: float, gamma: float) -> tuple[int, int]:
-        return min(int(alpha / (self.span / self.tau[0])), self.tau[0] - 1), min(int(gamma / (math.pi / self.tau[1])), self.tau[1] - 1)
+        cluster = self.clusters[number]
+        row = cluster.members.pop(vector)
+        cluster.cells.take(cluster.cell_of.pop(row), row)
+        self.changed.add(number)
+        ref = self.ref_of.pop(vector, None)
+        if ref is not None:
+            if self.method == "multi_ref_expire" and (len(cluster.refs) > 1 or not cluster.members):
+                self._forget(ref)
+            elif self.method == "multi_ref_expire":
+                self._forget(ref)
+                self._succeed(number)
+            else:
+                self.refs.live[ref] = False
+        self.rows.drop(row)
+        if not cluster.members:
+            if self.keep_empty and cluster.refs:
+                self.refs.reach[cluster.refs] = 0.0
+            else:
+                self._close(number)
 
-    def ref_angles(self, row: int, polar) -> dict[int, float]:
-        """Exact angles to references, nearest cells first; with bounds, only of those that can still be nearest."""
-        if not self.refs:
-            return {}
-        if self.bounds == "none":
-            self.counters["ref_comparisons"] += len(self.refs)
-            return dict(enumerate(self.matrix.angles(row, [r.row for r in self.refs]).tolist()))
-        cells: dict[tuple, list[int]] = {}
-        for i, r in enumerate(self.refs):
-            cells.setdefault(r.cell, []).append(i)
-        keys = np.array(list(cells))
-        low = G.np_lower(polar[0], polar[1], keys[:, 0], keys[:, 1], *self.tau, self.span)
-        out: dict[int, float] = {}
-        least = math.inf
-        for k in np.argsort(low, kind="stable"):
-            if low[k] > least:
-                break
-            own = cells[tuple(keys[k])]
-            angles = self.matrix.angles(row, [self.refs[i].row for i in own])
-            out |= dict(zip(own, angles.tolist(), strict=True))
-            least = min(least, float(angles.min()))
-            self.counters["cells_visited"] += 1
-        self.counters["cells_skipped"] += len(cells) - len({self.refs[i].cell for i in out})
-        self.counters["ref_comparisons"] += len(out)
-        return out
-
-    def max_angle(self, row: int, cluster: int, stop: float = math.inf) -> float:
-        """Largest angle to the members; gives up (inf) once over ``stop``."""
-        rows = list(self.members[cluster].values())
-        most = 0.0
-        for k in range(0, len(rows), 64):
-            part = rows[k : k + 64]
-            self.counters["member_comparisons"] += len(part)
-            most = max(most, float(self.matrix.angles(row, part).max()))
-            if most > stop:
+    def _succeed(self, number: int) -> None:
+        """The oldest member becomes the reference of a cluster that has none left, which would be out of reach otherwise."""
+        cluster = self.clusters[number]
+        vector, row = next(iter(cluster.members.items()))
+        rows = np.fromiter(cluster.members.values(), np.int64)
+        self.counters["member_comparisons"] += len(rows) - 1
+        self._refer(vector, row, number, float(self.rows.angles(row, rows).max()) + G.EPS, self._polar(row))
+
+    def _close(self, number: int) -> None:
+        cluster = self.clusters.pop(number)
+        for r in list(cluster.refs):
+            self._forget(r, cluster)
+        if cluster.anchor is not None:
+            cluster.anchor.close()
+        self.changed.discard(number)
+
+    def _refer(self, vector, row: int, number: int, reach: float, polar, to=()) -> None:
+        """A new reference; to: its angles to those that the cluster has."""
+        cluster = self.clusters[number]
+        ref = self.refs.add(self.rows.hold(row), number, self._cell(*polar), reach, vector)
+        self.ref_of[vector] = ref
+        n = len(cluster.refs)
+        if n >= len(cluster.between):
+            wider = np.zeros((2 * n + 2, 2 * n + 2))
+            wider[:n, :n] = cluster.between[:n, :n]
+            cluster.between = wider
+        cluster.between[n, :n] = cluster.between[:n, n] = to
+        cluster.between[n, n] = 0.0
+        cluster.refs.append(ref)
+
+    def _forget(self, ref: int, cluster: Cluster | None = None) -> None:
+        cluster = cluster or self.clusters[int(self.refs.cluster[ref])]
+        at = cluster.refs.index(ref)
+        cluster.refs.pop(at)
+        cluster.between = np.delete(np.delete(cluster.between, at, 0), at, 1)
+        vector = self.refs.vector[ref]
+        if self.ref_of.get(vector) == ref:
+            del self.ref_of[vector]
+        self.rows.drop(int(self.refs.row[ref]))
+        self.refs.drop(ref)
+
+    # ---- searches
+    def _max_angle(self, row: int, number: int, polar=None, stop: float = math.inf, refused=None) -> float:
+        """Largest angle to the members; infinity once over ``stop``; -1 once ``refused(largest so far)``."""
+        cluster = self.clusters[number]
+        if not cluster.members:
+            return 0.0
+        if self.bounds == "none" or len(cluster.members) <= SMALL:
+            rows = np.fromiter(cluster.members.values(), np.int64, len(cluster.members))
+            most = 0.0
+            for lo in range(0, len(rows), 64):
+                angles = self.rows.angles(row, rows[lo : lo + 64])
+                over = np.flatnonzero(angles > stop)
+                if len(over):
+                    self.counters["member_comparisons"] += int(over[0]) + 1 if self.early else len(rows) - lo
+                    return math.inf
+                self.counters["member_comparisons"] += len(angles)
+                most = max(most, float(angles.max()))
+            return most
+        own = self._own_polar(row, cluster, polar)
+        keys = cluster.cells.keys()
+        high = G.np_upper(own[0], own[1], keys[:, 0], keys[:, 1], *self.tau, self.span)
+        order = np.argsort(-high, kind="stable")
+        most, k, want = 0.0, 0, 4
+        while k < len(order) and high[order[k]] > most:
+            rows: list[int] = []
+            begin = k
+            while k < len(order) and (not rows or (len(rows) < want and high[order[k]] > most)):
+                rows += cluster.cells.held[tuple(keys[order[k]].tolist())]
+                k += 1
+            want = min(64, 2 * want)
+            self.counters["cells_visited"] += k - begin
+            angles = self.rows.angles(row, rows)
+            over = np.flatnonzero(angles > stop)
+            self.counters["member_comparisons"] += int(over[0]) + 1 if len(over) else len(angles)
+            if len(over):
+                self.counters["cells_skipped"] += len(order) - k
                 return math.inf
+            most = max(most, float(angles.max()))
+            if refused is not None and refused(most):
+                self.counters["cells_skipped"] += len(order) - k
+                return -1.0
+        self.counters["cells_skipped"] += len(order) - k
         return most
 
     # ---- insertion
     def insert(self, vector, names, values) -> tuple[int, str, float]:
         """(cluster, via, angle to what admitted it)."""
-        row = self.matrix.add(names, values)
-        if self.method == "exhaustive":
-            fits = []
-            for cluster in self.members:
-                most = self.max_angle(row, cluster, self.theta)
-                if most <= self.theta:
-                    fits.append((cluster, most))
-                    if self.choice == "first" or self.choice == "nearest":
-                        break
-            if not fits:
-                return self._open(vector, row)
-            cluster, most = max(fits, key=lambda f: len(self.members[f[0]])) if self.choice == "largest" else fits[0]
-            self._join(vector, row, cluster)
-            return cluster, "fallback", most
-        polar = self.polar(row) if self.bounds != "none" else (0.0, 0.0)
-        angles = self.ref_angles(row, polar)
-        if angles:
-            usable = {i: a for i, a in angles.items() if self.refs[i].reach <= self.theta}
-            order = sorted(usable, key=lambda i: (usable[i], i)) if self.admit == "nearest" else sorted(usable, key=lambda i: (usable[i] - (self.theta - self.refs[i].reach), i))
-            if order and usable[order[0]] <= self.theta - self.refs[order[0]].reach - G.EPS:
-                self.counters["hits"] += 1
-                return self._admit(vector, row, self.refs[order[0]].cluster, "reference", usable[order[0]], polar)
-        if self.refs:
-            rest = [i for i in range(len(self.refs)) if i not in angles]
-            if rest:
-                self.counters["ref_comparisons"] += len(rest)
-                angles |= dict(zip(rest, self.matrix.angles(row, [self.refs[i].row for i in rest]).tolist(), strict=True))
-            nearest: dict[int, float] = {}
-            barred = set()
-            for i, a in angles.items():
-                r = self.refs[i]
-                nearest[r.cluster] = min(a, nearest.get(r.cluster, math.inf))
-                if a > self.theta + (0 if r.live else r.reach):
-                    barred.add(r.cluster)
-            for cluster in sorted(nearest, key=lambda c: (nearest[c], c)):
-                if cluster not in barred and self.max_angle(row, cluster, self.theta) <= self.theta:
-                    self.counters["fallbacks"] += 1
-                    return self._admit(vector, row, cluster, "fallback", nearest[cluster], polar)
-        return self._open(vector, row, polar)
-
-    def _join(self, vector, row: int, cluster: int) -> None:
-        self.members[cluster][vector] = row
-        self.of[vector] = (cluster, row)
-
-    def _open(self, vector, row: int, polar=(0.0, 0.0)) -> tuple[int, str, float]:
-        cluster, self.clusters = self.clusters, self.clusters + 1
-        self.members[cluster] = {}
-        self._join(vector, row, cluster)
+        row = self.rows.add(names, values)
+        return self._first_fit(vector, row) if self.method == "exhaustive" else self._by_references(vector, row)
+
+    def _first_fit(self, vector, row: int) -> tuple[int, str, float]:
+        fits = []
+        for number in self.clusters:
+            most = self._max_angle(row, number, stop=self.theta)
+            if most <= self.theta:
+                fits.append((number, most))
+                if self.choice == "first":
+                    break
+        if not fits:
+            return self._open(vector, row, (0.0, 0.0))
+        if self.choice == "largest":
+            number, most = max(fits, key=lambda f: (len(self.clusters[f[0]].members), -f[0]))
+        else:
+            number, most = min(fits, key=lambda f: (f[1], f[0])) if self.choice == "nearest" else fits[0]
+        self._join(vector, row, number, (0.0, 0.0))
+        return number, "fallback", most
+
+    def _by_references(self, vector, row: int) -> tuple[int, str, float]:
+        polar = self._polar(row)
+        search = Search(self, row, polar)
+        while True:
+            found = search.settle()
+            if found is not None or not search.more():
+                break
+        if found is None:
+            return self._open(vector, row, polar)
+        number, via, angle, reach = found
+        self.counters["hits" if via == "reference" else "fallbacks"] += 1
+        self._admit(vector, row, number, polar, search.known, reach)
+        return number, via, angle
+
+    def _join(self, vector, row: int, number: int, polar) -> None:
+        cluster = self.clusters[number]
+        cell = self._cell(*self._own_polar(row, cluster, polar)) if self.method != "exhaustive" else (0, 0)
+        cluster.members[vector] = row
+        cluster.cell_of[row] = cell
+        cluster.cells.put(cell, row)
+        self.of[vector] = number
+        self.changed.add(number)
+
+    def _open(self, vector, row: int, polar) -> tuple[int, str, float]:
+        number, self.opened = self.opened, self.opened + 1
+        self.clusters[number] = Cluster()
+        self._join(vector, row, number, polar)
         self.counters["new_clusters"] += 1
         if self.method != "exhaustive":
-            self.refs.append(Reference(row, cluster, 0.0, vector, cell=self.cell(*polar)))
-        return cluster, "new", 0.0
+            self._refer(vector, row, number, 0.0, polar)
+        return number, "new", 0.0
 
-    def _admit(self, vector, row: int, cluster: int, via: str, angle: float, polar) -> tuple[int, str, float]:
-        own = [r for r in self.refs if r.cluster == cluster]
-        to_refs = self.matrix.angles(row, [r.row for r in own])
+    def _admit(self, vector, row: int, number: int, polar, known: dict, reach: float | None) -> None:
+        """Grows the reaches of the cluster's references and promotes the vector if that is worth it."""
+        cluster, refs = self.clusters[number], self.refs
+        own = np.array(cluster.refs, np.int64)
+        to = np.array([known.get(i, math.nan) for i in cluster.refs])
+        promoted = False
         if self.method.startswith("multi_ref"):
-            reach = self.max_angle(row, cluster)
-            slack = self.theta - reach
-            total, inside = 0.0, False
-            for r, a in zip(own, to_refs, strict=True):
-                s = self.theta - r.reach
-                if s < 0:
-                    continue
-                if a <= s - slack:
-                    inside = True
-                elif a < s + slack and a > slack - s:
-                    total += s + slack - float(a)
-            if slack >= 0 and not inside and total <= slack:
-                self.refs.append(Reference(row, cluster, reach + G.EPS, vector, cell=self.cell(*polar)))
-        for r, a in zip(own, to_refs, strict=True):
-            r.reach = max(r.reach, float(a) + G.EPS)
-        self._join(vector, row, cluster)
-        return cluster, via, angle
-
-    def refresh(self) -> None:
-        """At a slide: one reference per cluster again, of least mean angle (refreshed_ref) or least largest angle (optimal_ref)."""
-        if self.method not in ("refreshed_ref", "optimal_ref"):
+            floor = 0.0 if reach is None else reach
+
+            def refused(most: float) -> bool:
+                has = np.flatnonzero(~np.isnan(to))
+                s = self.theta - np.maximum(refs.reach[own[has]], to[has] + G.EPS)
+                slack = self.theta - most
+                return slack < 0 or bool(((to[has] < s - 1e-9) & (slack < s + to[has] - 1e-9)).any())
+
+            live = refs.live[own] & ~np.isnan(to)
+            floor = max(floor, float(to[live].max())) if live.any() else floor
+            if refused(floor):
+                self._compare(row, polar, cluster, own, to, only_growing=True)
+            else:
+                self._compare(row, polar, cluster, own, to)
+                floor = max(floor, float(to[refs.live[own]].max(initial=0.0)))
+                if reach is None and not refused(floor):
+                    reach = self._max_angle(row, number, polar, refused=lambda most: refused(max(floor, most)))
+                if reach is not None and reach >= 0:
+                    promoted = worth(self.theta - reach, list(zip(to.tolist(), (self.theta - np.maximum(refs.reach[own], to + G.EPS)).tolist(), strict=True)))
+        else:
+            self._compare(row, polar, cluster, own, to)
+        self._join(vector, row, number, polar)
+        refs.reach[own] = np.fmax(refs.reach[own], to + G.EPS)
+        if promoted:
+            self._refer(vector, row, number, reach + G.EPS, polar, to)
+
+    def _compare(self, row: int, polar, cluster: Cluster, own: np.ndarray, to: np.ndarray, only_growing: bool = False) -> None:
+        """Fills in the angles to a cluster's references that are not known; only_growing: where the reach might grow."""
+        lacking = np.flatnonzero(np.isnan(to))
+        if not len(lacking):
             return
-        self.refs = []
-        for cluster, members in self.members.items():
-            rows = list(members.values())
-            table = np.array([self.matrix.angles(r, rows) for r in rows])
+        if only_growing:
+            has = np.flatnonzero(~np.isnan(to))
+            high = (to[has][:, None] + cluster.between[np.ix_(has, lacking)]).min(0) if len(has) else np.full(len(lacking), math.pi)
+            if self.bounds != "none":
+                high = np.minimum(high, G.np_upper(polar[0], polar[1], self.refs.ring[own[lacking]], self.refs.sector[own[lacking]], *self.tau, self.span))
+            lacking = lacking[high + G.ROUNDING > self.refs.reach[own[lacking]]]
+        self.counters["ref_comparisons"] += len(lacking)
+        to[lacking] = self.rows.angles(row, self.refs.row[own[lacking]])
+
+    # ---- slides
+    def _rechoose(self) -> None:
+        """One reference per cluster again, of least mean angle (refreshed_ref) or least largest angle (optimal_ref); unchanged clusters keep theirs."""
+        for number in sorted(self.changed & self.clusters.keys()):
+            cluster = self.clusters[number]
+            if not cluster.members:
+                continue
+            rows = np.fromiter(cluster.members.values(), np.int64)
+            table = np.array([self.rows.angles(r, rows) for r in rows.tolist()])
             self.counters["member_comparisons"] += len(rows) * (len(rows) - 1) // 2
-            best = int(np.argmin(table.mean(1) if self.method == "refreshed_ref" else table.max(1)))
-            cell = self.cell(*self.polar(rows[best])) if self.bounds != "none" else (0, 0)
-            self.refs.append(Reference(rows[best], cluster, float(table[best].max()) + G.EPS, list(members)[best], cell=cell))
+            best = int(np.argmin((table.mean(1) if self.method == "refreshed_ref" else table.max(1)).round(9)))
+            for r in list(cluster.refs):
+                self._forget(r)
+            self._refer(list(cluster.members)[best], int(rows[best]), number, float(table[best].max()) + G.EPS, self._polar(int(rows[best])))
+
+    def _shrink(self) -> None:
+        """Reaches over the members that are left, for clusters that changed."""
+        for number in sorted(self.changed & self.clusters.keys()):
+            for i in self.clusters[number].refs:
+                row = int(self.refs.row[i])
+                self.refs.reach[i] = min(self.refs.reach[i], self._max_angle(row, number, self._polar(row)) + G.EPS)
 
     def slide(self, window: dict) -> list[tuple]:
         """window: vector -> (order, names, values). Removes what is gone or changed, inserts in order; rows (vector, cluster, via, angle)."""
-        kept = getattr(self, "_held", {})
         for v in list(self.of):
-            if v not in window or kept.get(v) != (tuple(window[v][1]), tuple(window[v][2])):
+            if v not in window or self.kept.get(v) != (window[v][1], window[v][2]):
                 self.remove(v)
-        self._held = {v: (tuple(x[1]), tuple(x[2])) for v, x in window.items()}
-        self.refresh()
+        self.kept = {v: (x[1], x[2]) for v, x in window.items()}
+        if self.method in ("refreshed_ref", "optimal_ref"):
+            self._rechoose()
+        elif self.refresh:
+            self._shrink()
+        self.changed = set()
         out = {}
         for v in sorted(window, key=lambda v: (window[v][0], v)):
             if v not in self.of:
                 out[v] = self.insert(v, window[v][1], window[v][2])
         self.counters["refs"] = len(self.refs)
-        return [(v, self.of[v][0], *(out[v][1:] if v in out else ("kept", 0.0))) for v in window]
+        return [(v, self.of[v], *(out[v][1:] if v in out else ("kept", 0.0))) for v in window]
+
+
+class Search:
+    """The clusters that may take a vector, nearest reference first, found while as few references as possible are compared."""
+
+    def __init__(self, state: State, row: int, polar):
+        self.state, self.row, self.polar, self.known = state, row, polar, {}
+        refs = state.refs
+        numbers = refs.numbers()
+        numbers = numbers[np.argsort(refs.born[numbers])]
+        #: a reference may be that far away without ruling its cluster out
+        self.limit = state.theta + np.where(refs.live[: refs.count], 0.0, refs.reach[: refs.count])
+        self.barred = np.zeros(state.opened + 1, bool)
+        self.open: dict[int, float] = {}  # clusters that were not tried yet, with the (rounded) angle of the nearest reference
+        self.covering: dict[int, float] = {}
+        self.tried: set[int] = set()
+        self.want, self.focus = 8, None
+        if state.bounds == "none":
+            self.low = np.zeros(refs.count)
+            self.left = numbers
+        else:
+            self.low = G.np_lower(polar[0], polar[1], refs.ring[: refs.count], refs.sector[: refs.count], *state.tau, state.span)
+            far = numbers[self.low[numbers] > self.limit[numbers]]
+            self.barred[refs.cluster[far]] = True
+            self.left = numbers[np.argsort(self.low[numbers], kind="stable")]
+            self._drop_barred()
+
+    def _drop_barred(self) -> None:
+        before = len(self.left)
+        self.left = self.left[~self.barred[self.state.refs.cluster[self.left]]]
+        self.state.counters["cells_skipped"] += before - len(self.left)
+
+    def more(self) -> bool:
+        """Compares some more references; False if none is left."""
+        if not len(self.left):
+            return False
+        state, refs = self.state, self.state.refs
+        if state.bounds == "none":
+            batch, self.left = self.left, self.left[:0]
+        else:
+            at = np.arange(min(self.want, len(self.left))) if self.focus is None else self.focus.nonzero()[0][: self.want]
+            batch = self.left[at]
+            low = self.low[batch]
+            if low[-1] > low[0] + 0.05:
+                at = at[low <= low[0] + 0.05]
+                batch = self.left[at]
+            state.counters["cells_visited"] += len(set((refs.ring[batch] * state.tau[1] + refs.sector[batch]).tolist()))
+            rest = np.ones(len(self.left), bool)
+            rest[at] = False
+            self.left = self.left[rest]
+            self.want = min(64, 2 * self.want)
+        state.counters["ref_comparisons"] += len(batch)
+        angles = state.rows.angles(self.row, refs.row[batch])
+        for i, c, a, reach in zip(batch.tolist(), refs.cluster[batch].tolist(), angles.tolist(), refs.reach[batch].tolist(), strict=True):
+            self.known[i] = a
+            a9 = round(a, 9)
+            if c not in self.tried and a9 < self.open.get(c, math.inf):
+                self.open[c] = a9
+            if reach <= state.theta and a <= state.theta - reach - G.EPS:
+                self.covering[c] = min(self.covering.get(c, math.inf), a - state.theta + reach)
+        over = angles > self.limit[batch]
+        if over.any():
+            self.barred[refs.cluster[batch[over]]] = True
+            self._drop_barred()
+        return True
+
+    def settle(self):
+        """(cluster, via, angle, largest angle or None) if what is known decides; else which unopened references matter is noted."""
+        state, refs = self.state, self.state.refs
+        self.focus = None
+        if state.admit == "any_cover":
+            if len(self.left) and self.low[self.left[0]] <= state.theta:
+                return None
+            if self.covering:
+                c = min(self.covering, key=lambda c: (round(self.covering[c], 9), c))
+                return c, "reference", self.open.get(c, 0.0), None
+        while self.open:
+            c = min(self.open, key=lambda c: (self.open[c], c))
+            if state.fallback == "nearest_only" and self.tried and c not in self.covering:
+                del self.open[c]
+                continue
+            nearest = self.open[c]
+            if len(self.left):
+                other = refs.cluster[self.left] != c
+                first = int(other.argmax())
+                if other[first] and self.low[self.left[first]] <= nearest + 1e-8:
+                    self.focus = other  # another cluster may be nearer
+                    return None
+                if c not in self.covering and not self.barred[c]:
+                    may_cover = ~other & (self.low[self.left] <= state.theta - refs.reach[self.left])
+                    if may_cover.any():
+                        self.focus = may_cover
+                        return None
+            del self.open[c]
+            self.tried.add(c)
+            if c in self.covering:
+                return c, "reference", nearest, None
+            if self.barred[c] or not state.clusters[c].members:
+                continue
+            most = state._max_angle(self.row, c, self.polar, state.theta)
+            if most <= state.theta:
+                return c, "fallback", nearest, most
+        return None
+
+
+def worth(slack: float, to: list[tuple[float, float]]) -> bool:
+    """Whether a newcomer of this slack becomes a reference; to: (angle, slack) of its cluster's references."""
+    total = 0.0
+    for a, s in to:
+        if s < 0:
+            continue
+        if a <= s - slack:
+            return False
+        if slack - s < a < s + slack:
+            total += s + slack - a
+    return slack >= 0 and total <= slack

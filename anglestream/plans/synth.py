@@ -7,7 +7,9 @@ from __future__ import annotations
 import math
 
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+
+KINDS = ("value", "vector", "dimension", "none")
 
 
 def uniform(*keys) -> F.Column:
@@ -18,16 +20,36 @@ def normal(*keys) -> F.Column:
     return F.sqrt(-2 * F.log(uniform(*keys, F.lit("r")))) * F.cos(2 * math.pi * uniform(*keys, F.lit("t")))
 
 
-def generate(spark: SparkSession, centres: int = 10, n: int = 200, dims: int = 16, perturb_deg: float = 6.0, windows: int = 2, updates: int = 20, kind: str = "value", seed: int = 7, drift_deg: float = 0.0) -> DataFrame:
-    """(window_id, vec_id, label, dim_id, x), non-negative. kind: value (updates vectors change a value), vector (updates vectors are
-    replaced), dimension (updates dimensions are replaced) per window; drift_deg turns the centres from window to window."""
+def generate(spark: SparkSession, centres: int = 10, n: int = 200, dims: int = 16, perturb_deg: float = 6.0, windows: int = 2, updates: int = 20, kind: str = "value", seed: int = 7, drift_deg: float = 0.0, signed: bool = False, detail: bool = False) -> DataFrame:
+    """(window_id, vec_id, label, dim_id, x); with detail also centre and tilt.
+
+    A vector lies at an angle, its tilt (up to perturb_deg, drawn evenly), from its centre, in a random direction at a right angle to it; unless signed, values
+    are made positive, which can only bring it nearer. kind: value (so many vectors change a value), vector (so many are replaced) or
+    dimension (so many dimensions are replaced by new ones) from window to window, or none. drift_deg turns the centres from window to window."""
+    if kind not in KINDS:
+        raise ValueError(f"kind is one of {KINDS}")
+    w = F.col("window_id")
     rows = spark.range(windows).withColumnRenamed("id", "window_id").crossJoin(spark.range(n).withColumnRenamed("id", "slot"))
-    replaced = F.col("window_id") * updates
-    vec = F.when((F.lit(kind) == "vector") & (F.pmod(F.col("slot"), F.lit(n)) < F.least(replaced, F.lit(n))), F.col("slot") + n * F.ceil((replaced - F.col("slot")) / n)).otherwise(F.col("slot"))
-    rows = rows.select("window_id", "slot", vec.cast("long").alias("vec_id")).withColumn("label", F.pmod(F.xxhash64(F.lit(seed), "vec_id"), F.lit(centres)))
+    replaced = w * updates
+    # slot s is replaced once for each whole round of n replacements before it, and once more if the current round has reached it
+    turns = F.floor((replaced - F.col("slot") + n - 1) / n) if kind == "vector" else F.lit(0)
+    rows = rows.select("window_id", "slot", (F.col("slot") + n * F.greatest(turns, F.lit(0))).cast("long").alias("vec_id"))
+    rows = rows.withColumn("label", F.pmod(F.xxhash64(F.lit(seed), "vec_id"), F.lit(centres))).withColumn("tilt", F.lit(math.radians(perturb_deg)) * uniform(F.lit(seed + 3), F.col("vec_id")))
     wide = rows.crossJoin(spark.range(dims).withColumnRenamed("id", "d"))
-    dim = F.when((F.lit(kind) == "dimension") & (F.col("d") < F.least(replaced, F.lit(dims))), F.col("d") + dims * F.ceil((replaced - F.col("d")) / dims)).otherwise(F.col("d"))
-    centre = F.abs(normal(F.lit(seed), F.col("label"), F.col("d")) + F.col("window_id") * math.radians(drift_deg) * normal(F.lit(seed + 1), F.col("label"), F.col("d")))
-    noise = normal(F.lit(seed + 2), F.col("vec_id"), F.col("d")) * math.tan(math.radians(perturb_deg))
-    bump = F.when((F.lit(kind) == "value") & (F.pmod(F.col("slot") + F.col("window_id") * updates, F.lit(n)) < updates) & (F.col("d") == F.pmod(F.col("slot"), F.lit(dims))) & (F.col("window_id") > 0), 0.5).otherwise(0.0)
-    return wide.select("window_id", "vec_id", "label", dim.cast("string").alias("dim_id"), F.abs(centre + noise * F.greatest(centre, F.lit(0.1)) + bump).alias("x")).where("x > 0")
+    born = F.greatest(F.floor((replaced - F.col("d") + dims - 1) / dims), F.lit(0)) if kind == "dimension" else F.lit(0)
+    dim = (F.col("d") + dims * born).cast("long")
+    axis = normal(F.lit(seed), F.col("label"), F.col("d"))
+    turned = axis + w * F.lit(math.radians(drift_deg)) * normal(F.lit(seed + 1), F.col("label"), F.col("d"))
+    wide = wide.select("window_id", "slot", "vec_id", "label", "tilt", dim.alias("dim"), (turned if signed else F.abs(turned)).alias("c"), normal(F.lit(seed + 2), F.col("vec_id"), F.col("d")).alias("z"), "d")
+    own = Window.partitionBy("window_id", "vec_id")
+    total = lambda e: F.sum(e).over(own)
+    wide = wide.withColumns({"cc": total(F.col("c") * F.col("c")), "cz": total(F.col("c") * F.col("z")), "zz": total(F.col("z") * F.col("z"))})
+    across = F.col("z") - F.col("cz") / F.col("cc") * F.col("c")
+    height = F.sqrt(F.greatest(F.col("zz") - F.col("cz") * F.col("cz") / F.col("cc"), F.lit(1e-300)))
+    x = F.col("c") / F.sqrt("cc") * F.cos("tilt") + across / height * F.sin("tilt")
+    x = x if signed else F.abs(x)
+    if kind == "value":
+        hit = (F.pmod(F.col("slot") + w * updates, F.lit(n)) < updates) & (F.col("d") == F.pmod(F.col("slot"), F.lit(dims))) & (w > 0)
+        x = x + F.when(hit, 0.05).otherwise(0.0)
+    out = wide.select("window_id", "vec_id", "label", F.col("dim").cast("string").alias("dim_id"), x.alias("x"), (F.col("c") / F.sqrt("cc")).alias("centre"), "tilt")
+    return (out if detail else out.drop("centre", "tilt")).where("x <> 0")

@@ -1,4 +1,7 @@
-"""Queries on the given tables, by name, and the SQL that some of them can be held against."""
+"""Queries on the given tables, by name, and the SQL that they can be held against.
+
+``forum`` is the whole events table as user by event type, ``weekly`` and ``tumbled`` its windows; ``retail`` and ``routing`` are purchases and
+supply paths over all years. Experiments over methods and parameters are in ``experiments``."""
 
 from __future__ import annotations
 
@@ -7,14 +10,16 @@ import math
 import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, SparkSession, Window
 
+from anglestream import oracle as O
 from anglestream.functions import geometry as G
+from anglestream.functions import udfs
 from anglestream.operators import baselines, cone, cost, deltas, quality, regions, search, vectors, windows
-from anglestream.plans import engine, synth
+from anglestream.plans import engine
 from anglestream.sources import tables, vectorize
 
-THETA = math.radians(35)
-THETA_RETAIL = math.radians(30)
+THETA, THETA_RETAIL = O.THETA, O.THETA_RETAIL
 TAU = 50
+DAY = 86400
 QUERIES: dict = {}
 ORACLE_SQL: dict = {}
 
@@ -36,129 +41,170 @@ def events(spark: SparkSession, d: str, feature: str = "type") -> DataFrame:
 
 
 def forum(spark: SparkSession, d: str) -> DataFrame:
-    """User by event type, first three days."""
-    return windows.snapshot(events(spark, d), end="2024-01-04")
+    """User by event type, all events."""
+    return windows.snapshot(events(spark, d))
+
+
+def tumbled(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """(entries, order of arrival) of user by event type in windows of three days, one after the other."""
+    grid = ("3 days", "3 days", "1 day")
+    return windows.sliding(events(spark, d), *grid), windows.arrival(events(spark, d), *grid)
 
 
-def forum_next(spark: SparkSession, d: str) -> DataFrame:
-    return windows.snapshot(events(spark, d), start="2024-01-02", end="2024-01-05")
+def slid(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """The same in windows of three days that slide by one."""
+    return windows.sliding(events(spark, d), "3 days", "1 day"), windows.arrival(events(spark, d), "3 days", "1 day")
 
 
-def forum_windows(spark: SparkSession, d: str) -> DataFrame:
-    """User by event type in windows of three days that slide by one, over the whole table."""
-    return windows.sliding(events(spark, d), "3 days", "1 day")
+def weekly(spark: SparkSession, d: str, feature: str = "type") -> DataFrame:
+    """In windows of seven days that slide by one."""
+    return windows.sliding(events(spark, d, feature), "7 days", "1 day")
 
 
-def arrival(spark: SparkSession, d: str) -> DataFrame:
-    """Order of insertion: first event, then id. One window's ids are ranked in one task: for serial mode only."""
-    first = events(spark, d).where("ts < timestamp_ntz '2024-01-04'").groupBy("vec_id").agg(F.min("ts").alias("t"))
-    return first.select("vec_id", F.row_number().over(Window.orderBy("t", "vec_id")).alias("ord"))
+def daily_numbers(spark: SparkSession, d: str) -> DataFrame:
+    """User by the number in props, a window a day: dimensions come and go."""
+    return windows.sliding(events(spark, d, "k"), "1 day", "1 day")
+
+
+def purchases(spark: SparkSession, d: str, by: str = "p_type") -> DataFrame:
+    t = lambda n: tables.table(spark, d, n)
+    return vectorize.from_orders(t("orders"), t("lineitem"), t("part"), by)
 
 
 def retail(spark: SparkSession, d: str, by: str = "p_type") -> DataFrame:
+    return windows.snapshot(purchases(spark, d, by))
+
+
+def supply(spark: SparkSession, d: str, brand: bool = False) -> DataFrame:
     t = lambda n: tables.table(spark, d, n)
-    return windows.snapshot(vectorize.from_orders(t("orders"), t("lineitem"), t("part"), by), end="1996-01-01")
+    return vectorize.from_supply(t("lineitem"), t("orders"), t("customer"), t("part") if brand else None)
 
 
 def routing(spark: SparkSession, d: str, brand: bool = False) -> DataFrame:
-    t = lambda n: tables.table(spark, d, n)
-    return windows.snapshot(vectorize.from_supply(t("lineitem"), t("orders"), t("customer"), t("part") if brand else None), end="1996-01-01")
+    return windows.snapshot(supply(spark, d, brand))
 
 
 def documents(spark: SparkSession, d: str) -> DataFrame:
     return windows.snapshot(vectorize.from_text(tables.table(spark, d, "documents"), "doc_id"))
 
 
-E_SQL = "SELECT user_id AS v, event_type AS d, CAST(count(*) AS DOUBLE) AS x FROM events WHERE ts < TIMESTAMP '2024-01-04' GROUP BY 1, 2"
-E2_SQL = "SELECT user_id AS v, event_type AS d, CAST(count(*) AS DOUBLE) AS x FROM events WHERE ts >= TIMESTAMP '2024-01-02' AND ts < TIMESTAMP '2024-01-05' GROUP BY 1, 2"
-PAIRS_SQL = f"""e AS MATERIALIZED ({E_SQL}), n AS MATERIALIZED (SELECT v, sum(x * x) AS n2 FROM e GROUP BY v),
-dots AS MATERIALIZED (SELECT a.v AS a, b.v AS b, sum(a.x * b.x) AS dot FROM e a JOIN e b USING (d) GROUP BY 1, 2),
-pairs AS MATERIALIZED (SELECT p.v AS a, q.v AS b, coalesce(t.dot, 0) AS dot, p.n2 AS na, q.n2 AS nb,
-  CASE WHEN coalesce(t.dot, 0) * coalesce(t.dot, 0) = p.n2 * q.n2 THEN 0.0 ELSE acos(least(1.0, coalesce(t.dot, 0) / sqrt(p.n2 * q.n2))) END AS angle
-  FROM n p CROSS JOIN n q LEFT JOIN dots t ON t.a = p.v AND t.b = q.v)"""
-COS = repr(math.cos(THETA))
-
-
-def wide(df: DataFrame, *longs: str) -> DataFrame:
-    return df.withColumns({c: F.col(c).cast("long") for c in longs})
+def rounded(df: DataFrame, *columns: str, places: int = 6) -> DataFrame:
+    return df.withColumns({c: F.round(c, places) for c in columns})
 
 
 # ---- windows and deltas
 
-@query("snapshot_events_3d", f"SELECT v AS vec_id, d AS dim_id, x FROM ({E_SQL})")
-def snapshot_events_3d(spark, d):
+@query("snapshot_events", f"SELECT v AS vec_id, d AS dim_id, x FROM ({O.EVENTS})")
+def snapshot_events(spark, d):
     return forum(spark, d)
 
 
-@query("snapshot_sliding_7d", """
-WITH w AS (SELECT user_id, event_type, ts, unnest(generate_series(0, 6)) AS k FROM events)
-SELECT CAST(epoch(date_trunc('day', ts) + INTERVAL 1 DAY + k * INTERVAL 1 DAY) AS BIGINT) AS window_id, user_id AS vec_id, event_type AS dim_id, CAST(count(*) AS DOUBLE) AS x FROM w GROUP BY 1, 2, 3""")
+@query("snapshot_tumbling_3d", f"SELECT w AS window_id, v AS vec_id, d AS dim_id, x FROM ({O.FORUM})")
+def snapshot_tumbling_3d(spark, d):
+    return tumbled(spark, d)[0]
+
+
+@query("snapshot_sliding_7d", f"SELECT w AS window_id, v AS vec_id, d AS dim_id, x FROM ({O.WEEKS})")
 def snapshot_sliding_7d(spark, d):
-    return windows.sliding(events(spark, d), "7 days", "1 day")
+    return weekly(spark, d)
 
 
-@query("snapshot_count_window", """
-WITH e AS (SELECT user_id AS v, event_type AS d, CAST(count(*) AS DOUBLE) AS x FROM events GROUP BY 1, 2), r AS (SELECT v, (row_number() OVER (ORDER BY v) - 1) // 50 AS w FROM (SELECT DISTINCT v FROM e))
+@query("arrival_order", f"SELECT w AS window_id, v AS vec_id, CAST(epoch_us(o) AS BIGINT) AS ord FROM ({O.FORUM_ORDER})")
+def arrival_order(spark, d):
+    return tumbled(spark, d)[1]
+
+
+@query("snapshot_count_window", f"""
+WITH e AS ({O.EVENTS}), r AS (SELECT v, (row_number() OVER (ORDER BY v) - 1) // 50 AS w FROM (SELECT DISTINCT v FROM e))
 SELECT CAST(w AS BIGINT) AS window_id, v AS vec_id, d AS dim_id, x FROM e JOIN r USING (v)""")
 def snapshot_count_window(spark, d):
-    return windows.count_windows(windows.snapshot(events(spark, d)), 50)
+    return windows.count_windows(forum(spark, d), 50)
 
 
-@query("snapshot_slide", f"SELECT v AS vec_id, d AS dim_id, x FROM ({E2_SQL})")
+@query("snapshot_slide", "SELECT user_id AS vec_id, event_type AS dim_id, CAST(count(*) AS DOUBLE) AS x FROM events WHERE ts >= (SELECT date_trunc('day', min(ts)) + INTERVAL 1 DAY FROM events) GROUP BY 1, 2")
 def snapshot_slide(spark, d):
-    day = lambda a, b: windows.snapshot(events(spark, d), start=a, end=b)
-    return windows.slide(forum(spark, d), day("2024-01-04", "2024-01-05"), day(None, "2024-01-02"))
+    """The whole table less its first day: the window of all days slid by one, from the panes of a day."""
+    panes = windows.sliding(events(spark, d), "1 day", "1 day")
+    first = panes.agg(F.min("window_id").alias("window_id"))
+    pane = panes.join(F.broadcast(first), "window_id", "left_semi").drop("window_id")
+    return windows.slide(forum(spark, d), pane.limit(0), pane)
 
 
 @query("trailing_counts", "SELECT user_id AS vec_id, ts, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS recent FROM events")
 def trailing_counts(spark, d):
-    return windows.trailing(events(spark, d), 86400).select("vec_id", "ts", "recent")
-
-
-DELTA_SQL = f"p AS ({E_SQL}), c AS ({E2_SQL}), delta AS (SELECT coalesce(p.v, c.v) AS v, coalesce(p.d, c.d) AS d, p.x AS old_x, c.x AS new_x, CASE WHEN p.x IS NULL THEN 'add' WHEN c.x IS NULL THEN 'drop' ELSE 'change' END AS op FROM p FULL JOIN c ON p.v = c.v AND p.d = c.d WHERE p.x IS DISTINCT FROM c.x)"
+    return windows.trailing(events(spark, d), DAY).select("vec_id", "ts", "recent")
 
 
-@query("delta_values", f"WITH {DELTA_SQL} SELECT v AS vec_id, d AS dim_id, old_x, new_x, op FROM delta")
+@query("delta_values", f"WITH {O.deltas(O.WEEKS)} SELECT w AS window_id, v AS vec_id, d AS dim_id, old_x, new_x, op FROM delta")
 def delta_values(spark, d):
-    return deltas.value_updates(forum(spark, d), forum_next(spark, d))
+    e = weekly(spark, d)
+    return deltas.value_updates(deltas.before(e, DAY), e)
 
 
-@query("delta_vectors", f"WITH {DELTA_SQL} SELECT DISTINCT v AS vec_id, 'add' AS op FROM c WHERE v NOT IN (SELECT v FROM p) UNION ALL SELECT DISTINCT v, 'drop' FROM p WHERE v NOT IN (SELECT v FROM c)")
+@query("delta_vectors", f"WITH {O.deltas(O.WEEKS)} SELECT w AS window_id, v AS vec_id, op FROM ({O.changed('v')})")
 def delta_vectors(spark, d):
-    return deltas.vector_updates(forum(spark, d), forum_next(spark, d))
+    e = weekly(spark, d)
+    return deltas.vector_updates(deltas.before(e, DAY), e)
 
 
-K_SQL = "SELECT user_id AS v, json_extract_string(props, '$.k') AS d, CAST(count(*) AS DOUBLE) AS x FROM events WHERE ts >= TIMESTAMP '2024-01-0{}' AND ts < TIMESTAMP '2024-01-0{}' GROUP BY 1, 2"
+@query("delta_dimensions", f"WITH {O.deltas(O.NUMBERS)}, t AS ({O.changed('d')}), h AS (SELECT w, d, v, 'add' AS op FROM c UNION ALL SELECT w, d, v, 'drop' FROM p) SELECT w AS window_id, d AS dim_id, op, count(DISTINCT v) AS touched FROM t JOIN h USING (w, d, op) GROUP BY 1, 2, 3")
+def delta_dimensions(spark, d):
+    e = daily_numbers(spark, d)
+    return deltas.dimension_updates(deltas.before(e, DAY), e)
 
 
-@query("delta_dimensions", f"""WITH p AS ({K_SQL.format(1, 2)}), c AS ({K_SQL.format(2, 3)})
-SELECT d AS dim_id, 'add' AS op, count(DISTINCT v) AS touched FROM c WHERE d NOT IN (SELECT d FROM p) GROUP BY d UNION ALL SELECT d, 'drop', count(DISTINCT v) FROM p WHERE d NOT IN (SELECT d FROM c) GROUP BY d""")
-def delta_dimensions(spark, d):
-    k = events(spark, d, "k")
-    return deltas.dimension_updates(windows.snapshot(k, "2024-01-01", "2024-01-02"), windows.snapshot(k, "2024-01-02", "2024-01-03"))
+TALLY_SQL = f"""SELECT w AS window_id, 'value' AS kind, op, count(*) AS n FROM delta GROUP BY w, op
+UNION ALL SELECT w, 'vector', op, count(*) FROM ({O.changed('v')}) GROUP BY w, op UNION ALL SELECT w, 'dimension', op, count(*) FROM ({O.changed('d')}) GROUP BY w, op"""
 
 
-@query("delta_tally", f"""WITH {DELTA_SQL}, vec AS (SELECT DISTINCT v, 'add' AS op FROM c WHERE v NOT IN (SELECT v FROM p) UNION ALL SELECT DISTINCT v, 'drop' FROM p WHERE v NOT IN (SELECT v FROM c)),
-dim AS (SELECT DISTINCT d, 'add' AS op FROM c WHERE d NOT IN (SELECT d FROM p) UNION ALL SELECT DISTINCT d, 'drop' FROM p WHERE d NOT IN (SELECT d FROM c))
-SELECT 'value' AS kind, op, count(*) AS n FROM delta GROUP BY op UNION ALL SELECT 'vector', op, count(*) FROM vec GROUP BY op UNION ALL SELECT 'dimension', op, count(*) FROM dim GROUP BY op""")
+@query("delta_tally", f"WITH {O.deltas(O.NUMBERS)} {TALLY_SQL}")
 def delta_tally(spark, d):
-    return deltas.tally(forum(spark, d), forum_next(spark, d))
+    e = daily_numbers(spark, d)
+    return deltas.tally(deltas.before(e, DAY), e)
+
+
+@query("update_totals", f"WITH {O.deltas(O.WEEKS)} SELECT kind, op, CAST(sum(n) AS BIGINT) AS n FROM ({TALLY_SQL}) GROUP BY 1, 2")
+def update_totals(spark, d):
+    """Numbers of updates by kind over all windows: the first starts empty."""
+    e = weekly(spark, d)
+    return deltas.tally(deltas.before(e, DAY), e).groupBy("kind", "op").agg(F.sum("n").alias("n"))
 
 
-@query("delta_tally_cube", f"WITH {DELTA_SQL} SELECT d AS dim_id, op, count(*) AS n, CAST(grouping_id(d, op) AS BIGINT) AS level FROM delta GROUP BY CUBE (d, op)")
+@query("delta_tally_cube", f"WITH {O.deltas(O.WEEKS)} SELECT w AS window_id, d AS dim_id, op, count(*) AS n, CAST(grouping_id(w, d, op) AS BIGINT) AS level FROM delta GROUP BY CUBE (w, d, op)")
 def delta_tally_cube(spark, d):
-    return deltas.value_updates(forum(spark, d), forum_next(spark, d)).cube("dim_id", "op").agg(F.count("*").alias("n"), F.grouping_id().alias("level"))
+    e = weekly(spark, d)
+    return deltas.value_updates(deltas.before(e, DAY), e).cube("window_id", "dim_id", "op").agg(F.count("*").alias("n"), F.grouping_id().alias("level"))
 
 
-@query("ops_plan", f"WITH {DELTA_SQL}, t AS (SELECT DISTINCT v FROM delta) SELECT v AS vec_id, 'remove' AS op FROM t WHERE v IN (SELECT v FROM p) UNION ALL SELECT v, 'insert' FROM t WHERE v IN (SELECT v FROM c)")
+@query("ops_plan", f"""WITH {O.deltas(O.WEEKS)}, t AS (SELECT DISTINCT w, v FROM delta), f AS ({O.sliding(7, "user_id AS v, min(ts) AS o")} GROUP BY 1, 2),
+r AS (SELECT w, v, 'remove' AS op, 0 AS o FROM t SEMI JOIN p USING (w, v) UNION ALL SELECT w, v, 'insert', epoch_us(f.o) FROM (SELECT w, v FROM t SEMI JOIN c USING (w, v)) JOIN f USING (w, v))
+SELECT w AS window_id, v AS vec_id, op, row_number() OVER (PARTITION BY w ORDER BY op DESC, o, v) AS ord FROM r""")
 def ops_plan(spark, d):
-    return deltas.plan(forum(spark, d), forum_next(spark, d))
+    e = weekly(spark, d)
+    return deltas.plan(deltas.before(e, DAY), e, windows.arrival(events(spark, d), "7 days", "1 day"))
 
 
-@query("drop_dimensions", f"SELECT DISTINCT v AS vec_id FROM ({E_SQL}) WHERE d = (SELECT min(event_type) FROM events)")
+@query("drop_dimensions", f"SELECT DISTINCT v AS vec_id FROM ({O.EVENTS}) WHERE d = (SELECT min(event_type) FROM events)")
 def drop_dimensions(spark, d):
-    e = forum(spark, d)
-    return deltas.drop_dimensions(e, tables.table(spark, d, "events").agg(F.min("event_type").alias("dim_id")))[1]
+    return deltas.drop_dimensions(forum(spark, d), tables.table(spark, d, "events").agg(F.min("event_type").alias("dim_id")))[1]
+
+
+@query("live_counts", f"SELECT w AS window_id, count(DISTINCT v) AS vectors, count(DISTINCT d) AS dimensions, count(*) AS entries FROM ({O.NUMBERS}) GROUP BY 1")
+def live_counts(spark, d):
+    return deltas.live_counts(daily_numbers(spark, d))
+
+
+@query("live_counts_sketched", f"SELECT w AS window_id, TRUE AS close FROM ({O.NUMBERS}) GROUP BY 1")
+def live_counts_sketched(spark, d):
+    """Whether the sketches' counts are within five of their relative errors of the exact ones."""
+    e, near = daily_numbers(spark, d), lambda c: F.abs(F.col(f"a.{c}") - F.col(f"b.{c}")) <= 0.1 * F.col(f"b.{c}")
+    return deltas.live_counts(e, approx=True).alias("a").join(deltas.live_counts(e).alias("b"), "window_id").select("window_id", (near("vectors") & near("dimensions")).alias("close"))
+
+
+@query("windows_stayed", f"WITH c AS (SELECT DISTINCT w, v FROM ({O.WEEKS})), p AS (SELECT w + {DAY} AS w, v FROM c) SELECT w AS window_id, v AS vec_id, 'stays' AS state FROM c SEMI JOIN p USING (w, v) UNION ALL SELECT w, v, 'gone' FROM p ANTI JOIN c USING (w, v)")
+def windows_stayed(spark, d):
+    both, gone = quality.stayed(weekly(spark, d), DAY)
+    return both.withColumn("state", F.lit("stays")).unionByName(gone.withColumn("state", F.lit("gone")))
 
 
 # ---- vectorisers
@@ -168,27 +214,42 @@ def tokens_documents(spark, d):
     return documents(spark, d)
 
 
-R_SQL = "SELECT o_custkey AS v, p_type AS d, CAST(count(*) AS DOUBLE) AS x FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey WHERE o_orderdate < TIMESTAMP '1996-01-01' GROUP BY 1, 2"
-
-
-@query("purchases_ptype", f"SELECT v AS vec_id, d AS dim_id, x FROM ({R_SQL})")
+@query("purchases_ptype", f"SELECT v AS vec_id, d AS dim_id, x FROM ({O.RETAIL})")
 def purchases_ptype(spark, d):
     return retail(spark, d)
 
 
-@query("purchases_brand", f"SELECT v AS vec_id, d AS dim_id, x FROM ({R_SQL.replace('p_type', 'p_brand')})")
+@query("purchases_brand", f"SELECT v AS vec_id, d AS dim_id, x FROM ({O.RETAIL.replace('p_type', 'p_brand')})")
 def purchases_brand(spark, d):
     return retail(spark, d, "p_brand")
 
 
-@query("supply_paths", "SELECT l_suppkey AS vec_id, CAST(c_nationkey AS VARCHAR) AS dim_id, CAST(count(*) AS DOUBLE) AS x FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE l_shipdate < TIMESTAMP '1996-01-01' GROUP BY 1, 2")
+@query("purchases_part", f"SELECT v AS vec_id, CAST(d AS VARCHAR) AS dim_id, x FROM ({O.RETAIL.replace('p_type', 'p_partkey')})")
+def purchases_part(spark, d):
+    return retail(spark, d, "p_partkey")
+
+
+@query("supply_paths", f"SELECT v AS vec_id, d AS dim_id, x FROM ({O.SUPPLY})")
 def supply_paths(spark, d):
     return routing(spark, d)
 
 
-@query("page_links")
+@query("supply_brand_paths", "SELECT l_suppkey AS vec_id, p_brand || ':' || CAST(c_nationkey AS VARCHAR) AS dim_id, CAST(count(*) AS DOUBLE) AS x FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey GROUP BY 1, 2")
+def supply_brand_paths(spark, d):
+    return routing(spark, d, brand=True)
+
+
+@query("page_links", r"""SELECT host, dim_id, CAST(count(*) AS DOUBLE) AS x FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, unnest(regexp_extract_all(html, '<a href="([^"]*)"', 1)) AS dim_id FROM pages) GROUP BY 1, 2""")
 def page_links(spark, d):
-    return windows.snapshot(vectorize.from_pages(tables.table(spark, d, "pages")))
+    """Host by link target; vec_id is a hash of the host, which is shown instead."""
+    pages = tables.table(spark, d, "pages")
+    hosts = pages.select(F.parse_url("url", F.lit("HOST")).alias("host")).distinct().withColumn("vec_id", F.xxhash64("host"))
+    return windows.snapshot(vectorize.from_pages(pages)).join(hosts, "vec_id").select("host", "dim_id", "x")
+
+
+@query("conversation_words", r"SELECT conv_id AS vec_id, w AS dim_id, CAST(count(*) AS DOUBLE) AS x FROM (SELECT conv_id, unnest(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{L}]+')) AS w FROM conversations) WHERE w <> '' GROUP BY 1, 2")
+def conversation_words(spark, d):
+    return windows.snapshot(vectorize.from_text(tables.table(spark, d, "conversations"), "conv_id"))
 
 
 @query("embedding_entries", "SELECT vec_id, CAST(i AS VARCHAR) AS dim_id, CAST(embedding[i + 1] AS DOUBLE) AS x FROM (SELECT vec_id, embedding, unnest(range(0, len(embedding))) AS i FROM embeddings)")
@@ -196,342 +257,526 @@ def embedding_entries(spark, d):
     return vectorize.from_dense(tables.table(spark, d, "embeddings"), "vec_id", "embedding").select("vec_id", "dim_id", F.col("weight").alias("x"))
 
 
-@query("tfidf_weights", f"WITH e AS ({E_SQL}), n AS (SELECT count(DISTINCT v) AS n FROM e), f AS (SELECT d, count(DISTINCT v) AS df FROM e GROUP BY d) SELECT v AS vec_id, d AS dim_id, round(x * ln((1 + n) / (1 + df)), 9) AS x FROM e JOIN f USING (d) CROSS JOIN n")
+@query("tfidf_weights", f"WITH e AS ({O.RETAIL.replace('p_type', 'p_brand')}), n AS (SELECT count(DISTINCT v) AS n FROM e), f AS (SELECT d, count(DISTINCT v) AS df FROM e GROUP BY d) SELECT v AS vec_id, d AS dim_id, round(x * ln((1 + n) / (1 + df)), 9) AS x FROM e JOIN f USING (d) CROSS JOIN n")
 def tfidf_weights(spark, d):
-    return vectorize.weigh(forum(spark, d), "tfidf").select("vec_id", "dim_id", F.round("x", 9).alias("x"))
+    return rounded(vectorize.weigh(retail(spark, d, "p_brand"), "tfidf").select("vec_id", "dim_id", "x"), "x", places=9)
+
+
+@query("dimension_numbers", f"SELECT d AS dim_id, CAST(1 AS BIGINT) AS shared FROM ({O.NUMBERS}) GROUP BY 1")
+def dimension_numbers(spark, d):
+    return vectorize.encode_dimensions(daily_numbers(spark, d)).select("dim_id", "shared")
 
 
 # ---- angles
 
+PAIRS_SQL = O.angles(O.EVENTS)
+RETAIL_PAIRS_SQL = O.angles(O.RETAIL)
+COS = repr(math.cos(THETA_RETAIL))
+
+
 @query("pair_angles", f"WITH {PAIRS_SQL} SELECT a, b, round(angle, 6) AS angle FROM pairs WHERE a < b AND dot > 0")
 def pair_angles(spark, d):
-    return vectors.pair_angles(forum(spark, d)).select("a", "b", F.round("angle", 6).alias("angle"))
+    return rounded(vectors.pair_angles(forum(spark, d)).select("a", "b", "angle"), "angle")
 
 
-COMPATIBLE = f"WITH {PAIRS_SQL} SELECT a, b FROM pairs WHERE a < b AND dot >= {COS} * sqrt(na * nb)"
+COMPATIBLE = f"WITH {RETAIL_PAIRS_SQL} SELECT a, b FROM pairs WHERE a < b AND dot >= {COS} * sqrt(na * nb)"
 
 
 @query("compatible_pairs", COMPATIBLE)
 def compatible_pairs(spark, d):
-    return vectors.compatible_pairs(forum(spark, d), THETA)
+    return vectors.compatible_pairs(retail(spark, d), THETA_RETAIL)
 
 
 @query("cosine_join_prefix", COMPATIBLE)
 def cosine_join_prefix(spark, d):
-    return vectors.compatible_pairs_prefix(forum(spark, d), THETA)
+    return vectors.compatible_pairs_prefix(retail(spark, d), THETA_RETAIL)
 
 
-@query("angle_profile")
+@query("angle_profile", f"WITH {PAIRS_SQL} SELECT round(min(angle), 6) AS least, round(quantile_cont(angle, 0.5), 6) AS median, round(max(angle), 6) AS most FROM pairs WHERE a < b AND dot > 0")
 def angle_profile(spark, d):
-    return vectors.pair_angles(forum(spark, d)).agg(F.min("angle").alias("least"), F.percentile("angle", F.lit(0.5)).alias("median"), F.max("angle").alias("most"))
+    found = vectors.pair_angles(forum(spark, d)).agg(F.min("angle").alias("least"), F.percentile("angle", F.lit(0.5)).alias("median"), F.max("angle").alias("most"))
+    return rounded(found, "least", "median", "most")
+
 
+@query("angle_udf", f"WITH {PAIRS_SQL} SELECT a, b, round(angle, 6) AS angle FROM pairs WHERE a < b AND dot > 0")
+def angle_udf(spark, d):
+    """The same angles from packed vectors by the Arrow function."""
+    return rounded(udfs.angles_of(vectors.pair_angles(forum(spark, d)).select("a", "b"), vectors.pack(forum(spark, d))), "angle")
 
-# ---- clustering
 
-@query("exhaustive_first_fit", f"""WITH RECURSIVE {PAIRS_SQL},
-rank AS MATERIALIZED (SELECT user_id AS v, row_number() OVER (ORDER BY min(ts), user_id) AS i FROM events WHERE ts < TIMESTAMP '2024-01-04' GROUP BY user_id),
-bars AS MATERIALIZED (SELECT x.i, list(y.i) AS js FROM pairs p JOIN rank x ON x.v = p.a JOIN rank y ON y.v = p.b WHERE y.i < x.i AND p.dot < {COS} * sqrt(p.na * p.nb) GROUP BY x.i),
-each AS MATERIALIZED (SELECT r.i, r.v, coalesce(b.js, []) AS js FROM rank r LEFT JOIN bars b USING (i)),
-walk(i, labels) AS (SELECT CAST(0 AS BIGINT), CAST([] AS BIGINT[]) UNION ALL
-  SELECT e.i, list_append(w.labels, list_filter(range(1, e.i + 2), lambda c: NOT list_contains(list_transform(e.js, lambda j: w.labels[j]), c))[1]) FROM walk w JOIN each e ON e.i = w.i + 1),
-last AS (SELECT labels FROM walk ORDER BY i DESC LIMIT 1)
-SELECT e.v AS vec_id, CAST(labels[e.i] - 1 AS BIGINT) AS cluster_id FROM each e CROSS JOIN last""")
-def exhaustive_first_fit(spark, d):
-    return engine.cluster(forum(spark, d), THETA, "exhaustive", order=arrival(spark, d), choice="first").select("vec_id", "cluster_id")
+# ---- clustering: the paper's methods on each window for itself, and with what is carried from window to window
+
+def each_window(spark, d, method: str, theta: float = THETA, **options) -> DataFrame:
+    entries, order = tumbled(spark, d)
+    return engine.cluster(entries, theta, method, "windows", order, **options)
+
+
+for _name, _method, _options in (
+    ("exhaustive_first_fit", "exhaustive", {}),
+    ("fixed_ref_cluster", "fixed_ref", {}),
+    ("fixed_ref_indexed", "fixed_ref", {"bounds": "sound"}),
+    ("multi_ref_cluster", "multi_ref", {}),
+    ("multi_ref_no_index", "multi_ref", {"bounds": "none"}),
+    ("multi_ref_global_anchor", "multi_ref", {"anchor": "global"}),
+):
+    QUERIES[_name] = lambda spark, d, m=_method, k=_options: each_window(spark, d, m, **k).select("window_id", "vec_id", "cluster_id")
+    ORACLE_SQL[_name] = O.walk(_method, THETA, O.FORUM, O.FORUM_ORDER)
 
 
 def verdict(entries: DataFrame, found: DataFrame, theta: float) -> DataFrame:
-    """One row: vectors, assigned, assigned twice, pairs of one cluster over theta."""
-    found = found.select("vec_id", "cluster_id")
-    bad = quality.violations(entries, found, theta).agg(F.sum("pairs_over").alias("violating_pairs"))
-    n = found.agg(F.count_distinct("vec_id").alias("assigned"), (F.count("*") - F.count_distinct("vec_id")).alias("twice"))
-    return entries.agg(F.count_distinct("vec_id").alias("vectors")).crossJoin(n).crossJoin(bad)
+    """A row for each window: vectors, assigned, assigned twice, pairs of one cluster over theta."""
+    entries = engine.cut_lineage(quality._scoped(entries).select("window_id", "vec_id", "dim_id", "x"))
+    found = engine.cut_lineage(quality._scoped(found).select("window_id", "vec_id", "cluster_id"))
+    bad = quality.violations(entries, found, theta).groupBy("window_id").agg(F.sum("pairs_over").alias("violating_pairs"))
+    n = found.groupBy("window_id").agg(F.count_distinct("vec_id").alias("assigned"), (F.count("*") - F.count_distinct("vec_id")).alias("twice"), F.count_distinct("cluster_id").alias("clusters"))
+    have = entries.groupBy("window_id").agg(F.count_distinct("vec_id").alias("vectors"))
+    out = have.join(n, "window_id", "left").join(bad, "window_id", "left")
+    # all vectors alone would be valid too: the clusters must be fewer wherever some pair is compatible
+    return out.select("window_id", "vectors", "assigned", "twice", "violating_pairs", (F.col("clusters") < F.col("vectors")).alias("merged"))
 
 
-VERDICT_SQL = f"SELECT count(DISTINCT v) AS vectors, count(DISTINCT v) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs FROM ({E_SQL})"
+def verdict_sql(entries: str, theta: float) -> str:
+    """entries: (w, v, d, x)."""
+    return f"""WITH e AS MATERIALIZED ({entries}), n AS (SELECT w, v, sum(x * x) AS n2 FROM e GROUP BY w, v),
+dots AS (SELECT a.w, a.v AS p, b.v AS q, sum(a.x * b.x) AS dot FROM e a JOIN e b ON a.w = b.w AND a.d = b.d AND a.v < b.v GROUP BY 1, 2, 3),
+near AS (SELECT DISTINCT t.w FROM dots t JOIN n x ON x.w = t.w AND x.v = p JOIN n y ON y.w = t.w AND y.v = q WHERE dot >= {math.cos(theta)!r} * sqrt(x.n2 * y.n2))
+SELECT w AS window_id, count(DISTINCT v) AS vectors, count(DISTINCT v) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs, w IN (SELECT w FROM near) AS merged FROM e GROUP BY w"""
 
 
-def _assigned(spark, d, method, mode="serial", **options):
-    found = engine.cluster(forum(spark, d), THETA, method, mode, arrival(spark, d), **options)
-    return found.withColumn("cluster_id", F.col("shard") * 1_000_000 + F.col("cluster_id"))
+def named(found: DataFrame) -> DataFrame:
+    """Clusters of different shards apart."""
+    return found.withColumn("cluster_id", F.xxhash64("shard", "cluster_id"))
 
 
+SLID_SQL = O.sliding(3, "user_id AS v, event_type AS d, CAST(count(*) AS DOUBLE) AS x") + " GROUP BY 1, 2, 3"
 for _name, _method, _mode, _options in (
-    ("fixed_ref_cluster", "fixed_ref", "serial", {}),
-    ("refreshed_ref_cluster", "refreshed_ref", "serial", {}),
-    ("optimal_ref_cluster", "optimal_ref", "serial", {}),
-    ("multi_ref_cluster", "multi_ref", "serial", {}),
-    ("multi_ref_any_cover", "multi_ref", "serial", {"admit": "any_cover"}),
-    ("multi_ref_no_index", "multi_ref", "serial", {"bounds": "none"}),
-    ("multi_ref_expire_cluster", "multi_ref_expire", "serial", {}),
-    ("multi_ref_sharded", "multi_ref", "sharded", {}),
-    ("multi_ref_bulk", "multi_ref", "bulk", {}),
+    ("multi_ref_windows", "multi_ref", "serial", {}),
+    ("multi_ref_any_cover_windows", "multi_ref", "serial", {"admit": "any_cover"}),
+    ("multi_ref_refresh_windows", "multi_ref", "serial", {"refresh": True}),
+    ("multi_ref_keep_empty_windows", "multi_ref", "serial", {"keep_empty": True}),
+    ("multi_ref_nearest_only_windows", "multi_ref", "serial", {"fallback": "nearest_only"}),
+    ("multi_ref_seeded_windows", "multi_ref", "serial", {"order_seed": 5}),
+    ("multi_ref_sharded_windows", "multi_ref", "sharded", {"shard_size": 40}),
+    ("multi_ref_expire_windows", "multi_ref_expire", "serial", {}),
+    ("fixed_ref_windows", "fixed_ref", "serial", {}),
+    ("refreshed_ref_windows", "refreshed_ref", "serial", {}),
+    ("optimal_ref_windows", "optimal_ref", "serial", {}),
+    ("exhaustive_nearest_windows", "exhaustive", "serial", {"choice": "nearest"}),
+    ("exhaustive_largest_windows", "exhaustive", "serial", {"choice": "largest"}),
+    ("angular_grid_windows", "angular_grid", "serial", {}),
+    ("micro_cluster_windows", "micro_cluster", "serial", {}),
+    ("linked_subclusters_windows", "linked_subclusters", "serial", {}),
+    ("hierarchical_windows", "hierarchical_spherical", "serial", {}),
 ):
-    QUERIES[_name] = lambda spark, d, m=_method, o=_mode, k=_options: verdict(forum(spark, d), _assigned(spark, d, m, o, **k), THETA)
-    ORACLE_SQL[_name] = VERDICT_SQL
+    QUERIES[_name] = lambda spark, d, m=_method, o=_mode, k=_options: verdict(slid(spark, d)[0], named(engine.cluster(slid(spark, d)[0], THETA, m, o, slid(spark, d)[1], **k)), THETA)
+    ORACLE_SQL[_name] = verdict_sql(SLID_SQL, THETA)
+
+
+@query("multi_ref_bulk", verdict_sql(f"SELECT CAST(0 AS BIGINT) AS w, v, d, x FROM ({O.EVENTS})", THETA))
+def multi_ref_bulk(spark, d):
+    """Rounds of joins over the whole table as one window."""
+    return verdict(forum(spark, d), engine.cluster(forum(spark, d), THETA, "multi_ref", "bulk"), THETA)
 
 
-@query("multi_ref_windows")
-def multi_ref_windows(spark, d):
-    """Clusters over all sliding windows with carried state: removals, changes and inserts only."""
-    return engine.cluster(forum_windows(spark, d), THETA, "multi_ref").select("window_id", "vec_id", "cluster_id", "via", "angle")
+for _name, _f in (("angular_grid", baselines.angular_grid), ("micro_cluster", baselines.micro_cluster), ("linked_subclusters", baselines.linked_subclusters), ("hierarchical", baselines.hierarchical_spherical)):
+    QUERIES[f"{_name}_cluster"] = lambda spark, d, f=_f: verdict(retail(spark, d), f(retail(spark, d), THETA_RETAIL), THETA_RETAIL)
+    ORACLE_SQL[f"{_name}_cluster"] = verdict_sql(f"SELECT CAST(0 AS BIGINT) AS w, v, d, x FROM ({O.RETAIL})", THETA_RETAIL)
+    QUERIES[f"{_name}_original"] = lambda spark, d, f=_f: quality.scores(retail(spark, d), f(retail(spark, d), THETA_RETAIL, "original"))
+QUERIES["euclidean_grid_original"] = lambda spark, d: quality.scores(forum(spark, d), baselines.angular_grid(forum(spark, d), THETA, "original", metric="euclidean"))
+QUERIES["euclidean_micro_original"] = lambda spark, d: quality.scores(forum(spark, d), baselines.micro_cluster(forum(spark, d), THETA, "original", metric="euclidean", radius=4.0))
 
 
-def window_verdicts(entries: DataFrame, found: DataFrame, theta: float) -> DataFrame:
-    """``verdict`` of each window; vectors, dimensions and clusters of different windows have nothing in common."""
-    own = lambda c: F.concat_ws(":", F.col("window_id"), F.col(c)).alias(c)
-    bad = quality.violations(entries.select(own("vec_id"), own("dim_id"), "x"), found.select(own("vec_id"), own("cluster_id")), theta)
-    bad = bad.groupBy(F.substring_index("cluster_id", ":", 1).cast("long").alias("window_id")).agg(F.sum("pairs_over").alias("violating_pairs"))
-    n = found.groupBy("window_id").agg(F.count_distinct("vec_id").alias("assigned"), (F.count("*") - F.count_distinct("vec_id")).alias("twice"))
-    vectors_ = entries.groupBy("window_id").agg(F.count_distinct("vec_id").alias("vectors"))
-    return vectors_.join(n, "window_id", "left").join(bad, "window_id", "left").select("window_id", "vectors", "assigned", "twice", "violating_pairs")
+def _windowed(spark, d, what: DataFrame, size: str, slide: str, theta: float, method: str = "multi_ref") -> DataFrame:
+    e = windows.sliding(what, size, slide)
+    return verdict(e, engine.cluster(e, theta, method, "serial", windows.arrival(what, size, slide)), theta)
 
 
-WINDOW_VERDICT_SQL = """
-WITH w AS (SELECT user_id, ts, unnest(generate_series(0, 2)) AS k FROM events)
-SELECT CAST(epoch(date_trunc('day', ts) + INTERVAL 1 DAY + k * INTERVAL 1 DAY) AS BIGINT) AS window_id, count(DISTINCT user_id) AS vectors, count(DISTINCT user_id) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs FROM w GROUP BY 1"""
+def windowed_sql(inner: str, ts: str, v: str, dim: str, size: int, slide: int, theta: float) -> str:
+    """Windows of size days that slide by some days, on the grid of the epoch."""
+    day = f"CAST(epoch(date_trunc('day', {ts})) AS BIGINT) // {DAY}"
+    rows = f"SELECT (({day}) // {slide} * {slide} + {slide} + k * {slide}) AS last, ({day}) AS on_day, {v} AS v, {dim} AS d FROM {inner}, (SELECT unnest(generate_series(0, {-(-size // slide)})) AS k)"
+    return verdict_sql(f"SELECT last * {DAY} AS w, v, d, CAST(count(*) AS DOUBLE) AS x FROM ({rows}) WHERE on_day >= last - {size} GROUP BY 1, 2, 3", theta)
 
-for _method in ("refreshed_ref", "optimal_ref", "multi_ref_expire"):
-    QUERIES[f"{_method}_windows"] = lambda spark, d, m=_method: window_verdicts(forum_windows(spark, d), engine.cluster(forum_windows(spark, d), THETA, m), THETA)
-    ORACLE_SQL[f"{_method}_windows"] = WINDOW_VERDICT_SQL
 
+# windows whose size is a multiple of the slide, so a pane lies in a window whole
+@query("retail_windows", windowed_sql("lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey", "o_orderdate", "o_custkey", "p_type", 360, 90, THETA_RETAIL))
+def retail_windows(spark, d):
+    """Customer by part type over all years, windows of 360 days by 90."""
+    return _windowed(spark, d, purchases(spark, d), "360 days", "90 days", THETA_RETAIL)
 
-for _name, _f in (("angular_grid", baselines.angular_grid), ("micro_cluster", baselines.micro_cluster), ("linked_subclusters", baselines.linked_subclusters), ("hierarchical", baselines.hierarchical_spherical)):
-    QUERIES[f"{_name}_cluster"] = lambda spark, d, f=_f: verdict(forum(spark, d), f(forum(spark, d), THETA, order=arrival(spark, d)), THETA)
-    ORACLE_SQL[f"{_name}_cluster"] = VERDICT_SQL
-    QUERIES[f"{_name}_original"] = lambda spark, d, f=_f: quality.scores(forum(spark, d), f(forum(spark, d), THETA, "original"))
-QUERIES["euclidean_grid_original"] = lambda spark, d: quality.scores(forum(spark, d), baselines.angular_grid(forum(spark, d), THETA, "original", metric="euclidean"))
+
+@query("routing_windows", windowed_sql("lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey", "l_shipdate", "l_suppkey", "CAST(c_nationkey AS VARCHAR)", 90, 30, THETA_RETAIL))
+def routing_windows(spark, d):
+    """Supplier by customer nation over all years, windows of 90 days by 30."""
+    return _windowed(spark, d, supply(spark, d), "90 days", "30 days", THETA_RETAIL)
+
+
+def _text_sql(table: str, key: str) -> str:
+    return rf"SELECT CAST(0 AS BIGINT) AS w, {key} AS v, t AS d, CAST(count(*) AS DOUBLE) AS x FROM (SELECT {key}, unnest(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{{L}}]+')) AS t FROM {table}) WHERE t <> '' GROUP BY 1, 2, 3"
+
+
+@query("document_cluster", verdict_sql(_text_sql("documents", "doc_id"), THETA))
+def document_cluster(spark, d):
+    e = documents(spark, d)
+    return verdict(e, named(engine.cluster(e, THETA, "multi_ref", "sharded", shard_size=200)), THETA)
+
+
+@query("conversation_cluster", verdict_sql(_text_sql("conversations", "conv_id"), THETA))
+def conversation_cluster(spark, d):
+    e = conversation_words(spark, d)
+    return verdict(e, engine.cluster(e, THETA, "multi_ref"), THETA)
+
+
+@query("host_cluster")
+def host_cluster(spark, d):
+    e = windows.snapshot(vectorize.from_pages(tables.table(spark, d, "pages")))
+    return verdict(e, engine.cluster(e, THETA_RETAIL, "multi_ref"), THETA_RETAIL)
+
+
+@query("embedding_cluster", "SELECT CAST(0 AS BIGINT) AS window_id, count(*) AS vectors, count(*) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs, TRUE AS merged FROM embeddings")
+def embedding_cluster(spark, d):
+    """Signed vectors, obtuse angles: rings span pi."""
+    e = embedding_entries(spark, d)
+    return verdict(e, named(engine.cluster(e, math.radians(75), "multi_ref", "sharded", shard_size=500, span=math.pi)), math.radians(75))
 
 
 # ---- safe regions, tables and searches
 
-def _first_members(spark, d):
+def _groups(spark, d):
     """A deterministic clustering for measures: by strongest dimension (largest count, then name)."""
-    return forum(spark, d).groupBy("vec_id").agg(F.max_by("dim_id", F.struct("x", "dim_id")).alias("t")).select("vec_id", F.dense_rank().over(Window.orderBy("t")).cast("long").alias("cluster_id"))
+    strongest = retail(spark, d).groupBy("vec_id").agg(F.max_by("dim_id", F.struct("x", "dim_id")).alias("t"))
+    numbers = strongest.select("t").distinct().withColumn("cluster_id", F.dense_rank().over(Window.orderBy("t")).cast("long"))  # one row per dimension
+    return strongest.join(numbers, "t").select("vec_id", "cluster_id")
 
 
 GROUPS_SQL = "g AS MATERIALIZED (SELECT v, dense_rank() OVER (ORDER BY t) AS c FROM (SELECT v, first(d ORDER BY x DESC, d DESC) AS t FROM e GROUP BY v))"
-REFS_SQL = f"WITH {PAIRS_SQL}, {GROUPS_SQL}, refs AS (SELECT c, min(v) AS r FROM g GROUP BY c), reach AS (SELECT r AS ref_id, refs.c AS cluster_id, max(angle) AS reach FROM refs JOIN g ON g.c = refs.c JOIN pairs ON pairs.a = r AND pairs.b = g.v GROUP BY 1, 2)"
-T = repr(THETA)
+RIGHT = repr(math.pi / 2)
+REFS_SQL = f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, refs AS (SELECT c, min(v) AS r FROM g GROUP BY c), reach AS (SELECT r AS ref_id, refs.c AS cluster_id, max(angle) AS reach FROM refs JOIN g ON g.c = refs.c JOIN pairs ON pairs.a = r AND pairs.b = g.v GROUP BY 1, 2)"
 
 
 def _refs(spark, d):
-    g = _first_members(spark, d)
-    return regions.reach_table(forum(spark, d), g.groupBy("cluster_id").agg(F.min("vec_id").alias("ref_id")), g, math.pi / 2), g
+    g = _groups(spark, d)
+    return regions.reach_table(retail(spark, d), g.groupBy("cluster_id").agg(F.min("vec_id").alias("ref_id")), g, math.pi / 2), g
 
 
-@query("slack_table", f"{REFS_SQL} SELECT ref_id, cluster_id, round(reach, 6) AS reach, round(greatest(0, {math.pi / 2!r} - reach), 6) AS slack FROM reach")
+@query("slack_table", f"{REFS_SQL} SELECT ref_id, cluster_id, round(reach, 6) AS reach, round(greatest(0, {RIGHT} - reach), 6) AS slack FROM reach")
 def slack_table(spark, d):
-    return _refs(spark, d)[0].select("ref_id", "cluster_id", F.round("reach", 6).alias("reach"), F.round("slack", 6).alias("slack"))
+    return rounded(_refs(spark, d)[0].select("ref_id", "cluster_id", "reach", "slack"), "reach", "slack")
 
 
-@query("safe_region_hits", f"{REFS_SQL} SELECT b AS vec_id, ref_id FROM reach JOIN pairs ON a = ref_id WHERE angle <= greatest(0, {math.pi / 2!r} - reach) - 1e-12")
+@query("update_reach", f"{REFS_SQL}, old AS (SELECT r AS ref_id, max(angle) AS old FROM refs JOIN g ON g.c = refs.c JOIN pairs ON pairs.a = r AND pairs.b = g.v WHERE g.v % 2 = 0 OR g.v = r GROUP BY 1) SELECT ref_id, round(old, 6) AS before, round(reach, 6) AS reach FROM reach JOIN old USING (ref_id)")
+def update_reach(spark, d):
+    """Reaches over half of the members (those admitted first) and after the others are admitted."""
+    refs, g = _refs(spark, d)
+    first = g.join(refs.select(F.col("ref_id").alias("vec_id"), F.lit(True).alias("is_ref")), "vec_id", "left").where("vec_id % 2 = 0 or is_ref").drop("is_ref")
+    early = regions.reach_table(retail(spark, d), refs.select("ref_id", "cluster_id"), first, math.pi / 2).drop("slack").withColumn("before", F.col("reach"))
+    return rounded(regions.update_reach(early, g.join(first, ["vec_id", "cluster_id"], "left_anti"), retail(spark, d)).select("ref_id", "before", "reach"), "before", "reach")
+
+
+@query("safe_region_hits", f"{REFS_SQL} SELECT b AS vec_id, ref_id FROM reach JOIN pairs ON a = ref_id WHERE angle <= greatest(0, {RIGHT} - reach) - 1e-12")
 def safe_region_hits(spark, d):
-    return regions.hits(forum(spark, d), _refs(spark, d)[0].select("ref_id", "slack")).select("vec_id", "ref_id")
+    return regions.hits(retail(spark, d), _refs(spark, d)[0].select("ref_id", "slack")).select("vec_id", "ref_id")
 
 
-@query("acceptance_model", f"{REFS_SQL} SELECT count(*) AS refs, round(avg(least(1.0, 2 * greatest(0, {math.pi / 2!r} - reach) / {math.pi!r})), 9) AS modelled FROM reach")
+@query("acceptance_model", f"""{REFS_SQL}, acc AS (SELECT count(*) AS k FROM reach JOIN pairs ON a = ref_id AND b <> a WHERE angle <= greatest(0, {RIGHT} - reach) - 1e-12)
+SELECT count(*) AS refs, round(avg(least(1.0, 2 * greatest(0, {RIGHT} - reach) / {math.pi!r})), 9) AS modelled, round(any_value(acc.k) / (count(*) * (any_value(n.k) - 1)), 9) AS measured FROM reach, acc, (SELECT count(*) AS k FROM n) n""")
 def acceptance_model(spark, d):
-    return regions.acceptance_model(_refs(spark, d)[0]).select("refs", F.round("modelled", 9).alias("modelled"))
+    refs, g = _refs(spark, d)
+    return rounded(regions.acceptance_model(refs, retail(spark, d)), "modelled", "measured", places=9)
 
 
-@query("promotion_cases", f"""{REFS_SQL}, cand AS (SELECT g.v, g.c, greatest(0, {math.pi / 2!r} - max(angle)) AS s FROM g JOIN g h ON h.c = g.c JOIN pairs ON a = g.v AND b = h.v GROUP BY g.v, g.c),
-cases AS (SELECT cand.v, cand.s, p.angle, r.rs FROM cand JOIN (SELECT ref_id, cluster_id, greatest(0, {math.pi / 2!r} - reach) AS rs FROM reach) r ON r.cluster_id = cand.c AND r.ref_id <> cand.v JOIN pairs p ON p.a = cand.v AND p.b = r.ref_id),
+@query("promotion_cases", f"""{REFS_SQL}, cand AS (SELECT g.v, g.c, greatest(0, {RIGHT} - max(angle)) AS s FROM g JOIN g h ON h.c = g.c JOIN pairs ON a = g.v AND b = h.v GROUP BY g.v, g.c),
+cases AS (SELECT cand.v, cand.s, p.angle, r.rs FROM cand JOIN (SELECT ref_id, cluster_id, greatest(0, {RIGHT} - reach) AS rs FROM reach) r ON r.cluster_id = cand.c AND r.ref_id <> cand.v JOIN pairs p ON p.a = cand.v AND p.b = r.ref_id),
 sums AS (SELECT v, s, count(*) FILTER (angle < rs + s AND angle <= rs - s) AS n_inside, coalesce(sum(rs + s - angle) FILTER (angle < rs + s AND angle > rs - s AND angle > s - rs), 0) AS overlap FROM cases GROUP BY v, s)
 SELECT v AS vec_id, n_inside, round(overlap, 6) AS overlap, n_inside = 0 AND overlap <= s AS promoted FROM sums""")
 def promotion_cases(spark, d):
     refs, g = _refs(spark, d)
-    own = regions.reach_table(forum(spark, d), g.select(F.col("vec_id").alias("ref_id"), "cluster_id"), g, math.pi / 2).select(F.col("ref_id").alias("vec_id"), "cluster_id", F.col("slack").alias("slack_new"))
-    return regions.promotion(forum(spark, d), own, refs).select("vec_id", "n_inside", F.round("overlap", 6).alias("overlap"), "promoted")
+    own = regions.reach_table(retail(spark, d), g.select(F.col("vec_id").alias("ref_id"), "cluster_id"), g, math.pi / 2).select(F.col("ref_id").alias("vec_id"), "cluster_id", F.col("slack").alias("slack_new"))
+    return rounded(regions.promotion(retail(spark, d), own, refs).select("vec_id", "n_inside", "overlap", "promoted"), "overlap")
 
 
-@query("best_member_reference", f"WITH {PAIRS_SQL}, {GROUPS_SQL}, far AS (SELECT g.c, g.v, max(angle) AS f FROM g JOIN g h ON h.c = g.c JOIN pairs ON a = g.v AND b = h.v GROUP BY 1, 2) SELECT c AS cluster_id, first(v ORDER BY round(f, 9), v) AS ref_id, round(min(f), 6) AS radius FROM far GROUP BY c")
+@query("best_member_reference", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, far AS (SELECT g.c, g.v, max(angle) AS f FROM g JOIN g h ON h.c = g.c JOIN pairs ON a = g.v AND b = h.v GROUP BY 1, 2) SELECT c AS cluster_id, first(v ORDER BY round(f, 9), v) AS ref_id, round(min(f), 6) AS radius FROM far GROUP BY c")
 def best_member_reference(spark, d):
-    return cone.best_member_reference(forum(spark, d), _first_members(spark, d)).select("cluster_id", "ref_id", F.round("radius", 6).alias("radius"))
+    return rounded(cone.best_member_reference(retail(spark, d), _groups(spark, d)), "radius")
 
 
 @query("enclosing_cone")
 def enclosing_cone(spark, d):
-    return cone.enclosing_cone(forum(spark, d), _first_members(spark, d))
+    return cone.enclosing_cone(retail(spark, d), _groups(spark, d))
 
 
-def _indexed(spark, d, tau=TAU):
+def _indexed(entries: DataFrame, tau=TAU, span=math.pi / 2):
     """Anchored at the two vectors with the smallest ids."""
-    e = forum(spark, d)
-    first = [r[0] for r in e.select("vec_id").distinct().orderBy("vec_id").limit(2).collect()]
-    return vectors.index(e, *vectors.anchors(e, *first), tau, tau)
+    first = [r[0] for r in entries.select("vec_id").distinct().orderBy("vec_id").limit(2).collect()]
+    return vectors.index(entries, *vectors.anchors(entries, *first), tau, tau, span)
 
 
-INDEX_SQL = f"""WITH {PAIRS_SQL}, u AS (SELECT e.v, e.d, e.x / sqrt(n.n2) AS x FROM e JOIN n USING (v)),
+INDEX_SQL = f"""WITH {RETAIL_PAIRS_SQL}, u AS (SELECT e.v, e.d, e.x / sqrt(n.n2) AS x FROM e JOIN n USING (v)),
 ids AS (SELECT v, row_number() OVER (ORDER BY v) AS k FROM n), base AS (SELECT d, x FROM u JOIN ids USING (v) WHERE k = 1), two AS (SELECT d, x FROM u JOIN ids USING (v) WHERE k = 2),
 ab AS (SELECT coalesce(base.d, two.d) AS d, coalesce(base.x, 0) AS xa, coalesce(two.x, 0) AS xb FROM base FULL JOIN two ON base.d = two.d),
 rest AS (SELECT d, xb - (SELECT sum(xa * xb) FROM ab) * xa AS r FROM ab), direction AS (SELECT d, r / (SELECT sqrt(sum(r * r)) FROM rest) AS x FROM rest),
 polar AS (SELECT u.v, acos(least(1.0, sum(u.x * coalesce(base.x, 0)))) AS alpha, sum(u.x * coalesce(direction.x, 0)) AS g FROM u LEFT JOIN base ON base.d = u.d LEFT JOIN direction ON direction.d = u.d GROUP BY u.v),
 coded AS (SELECT v, alpha, CASE WHEN sin(alpha) < 1e-6 THEN 0 ELSE acos(least(1.0, greatest(-1.0, g / sin(alpha)))) END AS gamma FROM polar)"""
+CODES_SQL = f"CAST(least(floor(round(alpha, 9) / {math.pi / 2 / TAU!r}), {TAU - 1}) AS INTEGER) AS ring, CAST(least(floor(round(gamma, 6) / {math.pi / TAU!r}), {TAU - 1}) AS INTEGER) AS sector"
 
 
-@query("ring_sector_codes", f"{INDEX_SQL} SELECT v AS vec_id, round(alpha, 5) AS alpha, CAST(least(floor(round(alpha, 9) / {math.pi / 2 / TAU!r}), {TAU - 1}) AS INTEGER) AS ring FROM coded WHERE alpha > 1e-6")
-def ring_sector_codes(spark, d):
-    return _indexed(spark, d).where("alpha > 1e-6").select("vec_id", F.round("alpha", 5).alias("alpha"), G.ring(F.round("alpha", 9), TAU).alias("ring"))
+def _codes(spark, d):
+    return _indexed(retail(spark, d)).where("alpha > 1e-6").select("vec_id", "alpha", "gamma", G.ring(F.round("alpha", 9), TAU).alias("ring"), G.sector(F.round("gamma", 6), TAU).alias("sector"))
 
 
-@query("sector_angles", f"{INDEX_SQL} SELECT v AS vec_id, round(gamma, 4) AS gamma FROM coded WHERE alpha > 1e-6")
-def sector_angles(spark, d):
-    return _indexed(spark, d).where("alpha > 1e-6").select("vec_id", F.round("gamma", 4).alias("gamma"))
+@query("ring_sector_codes", f"{INDEX_SQL} SELECT v AS vec_id, round(alpha, 5) AS alpha, round(gamma, 4) AS gamma, {CODES_SQL} FROM coded WHERE alpha > 1e-6")
+def ring_sector_codes(spark, d):
+    return _codes(spark, d).withColumns({"alpha": F.round("alpha", 5), "gamma": F.round("gamma", 4)})
 
 
-@query("cell_directory")
+@query("cell_directory", f"{INDEX_SQL} SELECT ring, sector, count(*) AS n FROM (SELECT {CODES_SQL} FROM coded WHERE alpha > 1e-6) GROUP BY 1, 2")
 def cell_directory(spark, d):
-    return search.cell_directory(_indexed(spark, d))
+    return search.cell_directory(_codes(spark, d))
+
+
+@query("polar_identity", f"{INDEX_SQL} SELECT count(*) AS pairs, CAST(0 AS BIGINT) AS off FROM pairs WHERE a < b AND dot > 0")
+def polar_identity(spark, d):
+    """Pairs for which alpha, beta and the angle of their projections do not give back the angle (0)."""
+    entries = retail(spark, d)
+    polar = _indexed(entries).select("vec_id", "alpha")
+    base = entries.agg(F.min("vec_id")).first()[0]
+    u = vectors.unit(entries)
+    first = u.where(F.col("vec_id") == base).select("dim_id", F.col("x").alias("b"))
+    # projections onto the complement of the base: cos(phi) = (cos(angle) - cos a cos b) / (sin a sin b), from the projections' own dot product
+    apart = u.join(polar, "vec_id").join(F.broadcast(first), "dim_id", "full_outer")
+    rest = apart.where("vec_id is not null").select("vec_id", "dim_id", (F.col("x") - F.cos("alpha") * F.coalesce("b", F.lit(0.0))).alias("x"))
+    lacking = polar.crossJoin(F.broadcast(first)).join(u.select("vec_id", "dim_id"), ["vec_id", "dim_id"], "left_anti").select("vec_id", "dim_id", (-F.cos("alpha") * F.col("b")).alias("x"))
+    whole = rest.unionByName(lacking)
+    dots = vectors.dots(whole, whole, less=True).withColumnRenamed("dot", "between")
+    exact = vectors.pair_angles(entries).select("a", "b", "angle")
+    side = lambda c, n: polar.select(F.col("vec_id").alias(c), F.col("alpha").alias(n))
+    both = exact.join(dots, ["a", "b"]).join(side("a", "one"), "a").join(side("b", "two"), "b")
+    phi = F.acos(F.least(F.lit(1.0), F.greatest(F.lit(-1.0), F.col("between") / F.greatest(F.sin("one") * F.sin("two"), F.lit(1e-12)))))
+    return both.agg(F.count("*").alias("pairs"), F.count_if(F.abs(G.angle_from_polar(F.col("one"), F.col("two"), phi) - F.col("angle")) > 1e-6).alias("off"))
+
+
+NEAREST = "refs AS (SELECT v AS r FROM (SELECT v, row_number() OVER (PARTITION BY c ORDER BY v) AS k FROM g) WHERE k <= 5)"
 
 
-@query("nearest_reference", f"WITH {PAIRS_SQL}, {GROUPS_SQL}, refs AS (SELECT v AS r FROM (SELECT v, row_number() OVER (PARTITION BY c ORDER BY v) AS k FROM g) WHERE k <= 5) SELECT a AS vec_id, first(b ORDER BY round(angle, 9), b) AS ref_id, round(min(angle), 6) AS angle FROM pairs JOIN refs ON r = b GROUP BY a")
+def _five(spark, d):
+    """The five members with the smallest ids of each group, as references."""
+    g = _groups(spark, d).withColumn("k", F.row_number().over(Window.partitionBy("cluster_id").orderBy("vec_id"))).where("k <= 5")
+    return g.select(F.col("vec_id").alias("ref_id"))
+
+
+@query("nearest_reference", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, {NEAREST} SELECT a AS vec_id, first(b ORDER BY round(angle, 9), b) AS ref_id, round(min(angle), 6) AS angle FROM pairs JOIN refs ON r = b GROUP BY a")
 def nearest_reference(spark, d):
-    g = _first_members(spark, d).withColumn("k", F.row_number().over(Window.partitionBy("cluster_id").orderBy("vec_id"))).where("k <= 5")
-    return search.nearest_reference(forum(spark, d), _indexed(spark, d), g.select(F.col("vec_id").alias("ref_id")), TAU).select("vec_id", "ref_id", F.round("angle", 6).alias("angle"))
+    e = engine.cut_lineage(retail(spark, d))
+    return rounded(search.nearest_reference(e, _indexed(e), _five(spark, d), TAU), "angle")
+
+
+@query("nearest_references_k", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, {NEAREST}, z AS (SELECT a, b, angle, row_number() OVER (PARTITION BY a ORDER BY round(angle, 9), b) AS place FROM pairs JOIN refs ON r = b) SELECT a AS vec_id, b AS ref_id, round(angle, 6) AS angle, CAST(place AS INTEGER) AS place FROM z WHERE place <= 3")
+def nearest_references_k(spark, d):
+    e = engine.cut_lineage(retail(spark, d))
+    return rounded(search.nearest_reference(e, _indexed(e), _five(spark, d), TAU, k=3), "angle")
 
 
-@query("max_angle", f"WITH {PAIRS_SQL}, {GROUPS_SQL} SELECT a AS vec_id, round(max(angle), 6) AS reach FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND y.c = x.c GROUP BY a")
+@query("nearest_reference_signed", """WITH u AS (SELECT vec_id AS v, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS x FROM embeddings), refs AS (SELECT v, x FROM u WHERE v % 10 = 0),
+z AS (SELECT u.v AS a, refs.v AS b, acos(least(1.0, greatest(-1.0, list_dot_product(u.x, refs.x) / sqrt(list_dot_product(u.x, u.x) * list_dot_product(refs.x, refs.x))))) AS angle FROM u CROSS JOIN refs)
+SELECT a AS vec_id, round(min(angle), 5) AS angle FROM z GROUP BY a""")
+def nearest_reference_signed(spark, d):
+    """Signed vectors: rings span pi. References are every tenth vector."""
+    e = embedding_entries(spark, d)
+    refs = e.select(F.col("vec_id").alias("ref_id")).where("ref_id % 10 = 0").distinct()
+    return rounded(search.nearest_reference(e, _indexed(e, span=math.pi), refs, TAU, span=math.pi).select("vec_id", "angle"), "angle", places=5)
+
+
+@query("nearest_reference_scan", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, {NEAREST} SELECT a AS vec_id, round(min(angle), 6) AS angle FROM pairs JOIN refs ON r = b GROUP BY a")
+def nearest_reference_scan(spark, d):
+    """The same by a scan of Arrow batches against one block of references, where those are few."""
+    e = retail(spark, d)
+    return rounded(udfs.scan_refs(vectors.pack(e), vectors.pack(e.join(_five(spark, d).withColumnRenamed("ref_id", "vec_id"), "vec_id", "left_semi"))).select("vec_id", "angle"), "angle")
+
+
+@query("search_work")
+def search_work(spark, d):
+    """Cells and comparisons that each kind of lower bound leaves."""
+    e = engine.cut_lineage(retail(spark, d))
+    return search.work(e, _indexed(e), _five(spark, d), TAU)
+
+
+@query("max_angle", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL} SELECT a AS vec_id, round(max(angle), 6) AS reach FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND y.c = x.c GROUP BY a")
 def max_angle(spark, d):
-    return search.max_angle(forum(spark, d), _indexed(spark, d), _first_members(spark, d), TAU).select("vec_id", F.round("reach", 6).alias("reach"))
+    e = engine.cut_lineage(retail(spark, d))
+    return rounded(search.max_angle(e, _indexed(e), _groups(spark, d), TAU), "reach")
 
 
-@query("max_angle_ceiling", f"WITH {PAIRS_SQL} SELECT count(DISTINCT a) AS vectors, CAST(0 AS BIGINT) AS too_small FROM pairs")
+@query("max_angle_ceiling", f"WITH {RETAIL_PAIRS_SQL} SELECT count(DISTINCT a) AS vectors, CAST(0 AS BIGINT) AS too_small FROM pairs")
 def max_angle_ceiling(spark, d):
-    i, g = _indexed(spark, d), _first_members(spark, d)
-    exact, high = search.max_angle(forum(spark, d), i, g, TAU), search.max_angle(forum(spark, d), i, g, TAU, "ceiling").withColumnRenamed("reach", "ceiling")
+    e = engine.cut_lineage(retail(spark, d))
+    i, g = _indexed(e), engine.cut_lineage(_groups(spark, d))
+    exact, high = search.max_angle(e, i, g, TAU), search.max_angle(e, i, g, TAU, "ceiling").withColumnRenamed("reach", "ceiling")
     return exact.join(high, "vec_id").agg(F.count("*").alias("vectors"), F.count_if(F.col("ceiling") < F.col("reach") - 1e-9).alias("too_small"))
 
 
+@query("max_angle_printed")
+def max_angle_printed(spark, d):
+    """How often the printed bound misses the largest angle."""
+    e = engine.cut_lineage(retail(spark, d))
+    i, g = _indexed(e), engine.cut_lineage(_groups(spark, d))
+    exact, printed = search.max_angle(e, i, g, TAU), search.max_angle(e, i, g, TAU, "printed", theta=THETA_RETAIL).withColumnRenamed("reach", "printed")
+    return exact.join(printed, "vec_id").agg(F.count("*").alias("vectors"), F.count_if(F.col("printed") < F.col("reach") - 1e-9).alias("too_small"))
+
+
 @query("bound_audit", f"WITH {PAIRS_SQL} SELECT count(*) AS pairs, CAST(0 AS BIGINT) AS lower_violations, CAST(0 AS BIGINT) AS upper_violations FROM pairs WHERE a <> b")
 def bound_audit(spark, d):
-    return cost.bound_audit(forum(spark, d), _indexed(spark, d), TAU)
+    return cost.bound_audit(forum(spark, d), _indexed(forum(spark, d)), TAU)
+
+
+@query("bound_audit_printed")
+def bound_audit_printed(spark, d):
+    return cost.bound_audit(forum(spark, d), _indexed(forum(spark, d)), TAU, "printed", theta=THETA)
 
 
-@query("tau_recommendation", f"SELECT count(DISTINCT v) AS vectors, CAST(greatest(1, round(count(DISTINCT v) / 100)) AS BIGINT) AS tau FROM ({E_SQL})")
+@query("cells_below", f"""{INDEX_SQL}, held AS (SELECT DISTINCT ring FROM (SELECT {CODES_SQL} FROM coded WHERE alpha > 1e-6))
+SELECT v AS vec_id, count(*) AS rings FROM coded CROSS JOIN held WHERE alpha > 1e-6 AND greatest(0, ring * {math.pi / 2 / TAU!r} - alpha, alpha - (ring + 1) * {math.pi / 2 / TAU!r}) <= 0.2 GROUP BY v""")
+def cells_below(spark, d):
+    """Rings that hold vectors and lie within 0.2 of each vector, by the table function."""
+    codes = _codes(spark, d)
+    held = codes.select("ring").distinct()
+    return udfs.rings_below(codes.select("vec_id", "alpha"), 0.2, TAU).join(F.broadcast(held), "ring").groupBy("vec_id").agg(F.count("*").alias("rings"))
+
+
+@query("tau_recommendation", f"SELECT count(DISTINCT v) AS vectors, CAST(greatest(1, round(count(DISTINCT v) / 100)) AS BIGINT) AS tau FROM ({O.RETAIL})")
 def tau_recommendation(spark, d):
-    return forum(spark, d).agg(F.count_distinct("vec_id").alias("vectors")).withColumn("tau", F.greatest(F.lit(1), F.round(F.col("vectors") / 100)).cast("long"))
+    n = retail(spark, d).agg(F.count_distinct("vec_id").alias("vectors"))
+    return n.withColumn("tau", G.recommended_tau(F.col("vectors")))
+
+
+@query("sql_functions", f"{REFS_SQL} SELECT ref_id, round(greatest(0, {RIGHT} - reach), 6) AS slack, CAST(least(floor(round(reach, 9) / {math.pi / 2 / TAU!r}), {TAU - 1}) AS INTEGER) AS ring FROM reach")
+def sql_functions(spark, d):
+    """The registered functions from SQL."""
+    G.register_all(spark)
+    refs = _refs(spark, d)[0]
+    return spark.sql(f"SELECT ref_id, round(slack_of(reach, {RIGHT}), 6) AS slack, ring_of(round(reach, 9), {TAU}) AS ring FROM {{refs}}", refs=refs)
 
 
 # ---- quality and cost
 
-@query("validity_report", f"WITH {PAIRS_SQL}, {GROUPS_SQL} SELECT x.c AS cluster_id, count(*) FILTER (a < b AND dot < {math.cos(THETA + 1e-9)!r} * sqrt(na * nb)) AS pairs_over, round(max(angle), 6) AS diameter FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND y.c = x.c WHERE a < b GROUP BY x.c")
+@query("validity_report", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL} SELECT x.c AS cluster_id, count(*) FILTER (a < b AND dot < {math.cos(THETA + 1e-9)!r} * sqrt(na * nb)) AS pairs_over, round(max(angle), 6) AS diameter FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND y.c = x.c WHERE a < b GROUP BY x.c")
 def validity_report(spark, d):
-    e, g = forum(spark, d), _first_members(spark, d)
-    return quality.violations(e, g, THETA).join(quality.diameter(e, g), "cluster_id").select("cluster_id", "pairs_over", F.round("diameter", 6).alias("diameter"))
+    e, g = retail(spark, d), _groups(spark, d)
+    return rounded(quality.violations(e, g, THETA).join(quality.diameter(e, g), "cluster_id").select("cluster_id", "pairs_over", "diameter"), "diameter")
 
 
-@query("intra_inter_sim", f"""WITH {PAIRS_SQL}, {GROUPS_SQL}, s AS (SELECT x.c AS cx, y.c AS cy, dot / sqrt(na * nb) AS cosine FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b WHERE a <> b)
+@query("intra_inter_sim", f"""WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, s AS (SELECT x.c AS cx, y.c AS cy, dot / sqrt(na * nb) AS cosine FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b WHERE a <> b)
 SELECT (SELECT round(avg(m), 6) FROM (SELECT cx, avg(cosine) AS m FROM s WHERE cx = cy GROUP BY cx)) AS intra_sim, (SELECT round(avg(cosine), 6) FROM s WHERE cx <> cy) AS inter_sim""")
 def intra_inter_sim(spark, d):
-    return quality.scores(forum(spark, d), _first_members(spark, d)).select(F.round("intra_sim", 6).alias("intra_sim"), F.round("inter_sim", 6).alias("inter_sim"))
+    return rounded(quality.scores(retail(spark, d), _groups(spark, d)).select("intra_sim", "inter_sim"), "intra_sim", "inter_sim")
 
 
-@query("silhouette", f"""WITH {PAIRS_SQL}, {GROUPS_SQL}, s AS (SELECT a, x.c AS cx, y.c AS cy, avg(1 - dot / sqrt(na * nb)) AS dist FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b WHERE a <> b GROUP BY 1, 2, 3),
+@query("inter_sim_centroids", f"""WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, u AS (SELECT g.c, e.d, sum(e.x / sqrt(n.n2)) AS s FROM e JOIN n USING (v) JOIN g USING (v) GROUP BY 1, 2), l AS (SELECT c, sqrt(sum(s * s)) AS l FROM u GROUP BY c),
+z AS (SELECT x.c AS p, y.c AS q, sum(x.s * y.s) / any_value(lx.l * ly.l) AS cosine FROM u x JOIN u y ON x.d = y.d AND x.c <> y.c JOIN l lx ON lx.c = x.c JOIN l ly ON ly.c = y.c GROUP BY 1, 2) SELECT round(sum(cosine) / (SELECT count(*) * (count(*) - 1) FROM l), 6) AS inter_sim FROM z""")
+def inter_sim_centroids(spark, d):
+    return rounded(quality.scores(retail(spark, d), _groups(spark, d), "centroids").select("inter_sim"), "inter_sim")
+
+
+@query("silhouette", f"""WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, s AS (SELECT a, x.c AS cx, y.c AS cy, avg(1 - dot / sqrt(na * nb)) AS dist FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b WHERE a <> b GROUP BY 1, 2, 3),
 t AS (SELECT a, max(dist) FILTER (cx = cy) AS own, min(dist) FILTER (cx <> cy) AS other FROM s GROUP BY a)
 SELECT a AS vec_id, round(CASE WHEN own IS NULL THEN 0 ELSE (other - own) / greatest(own, other) END, 6) AS silhouette FROM t""")
 def silhouette(spark, d):
-    return quality.silhouette(forum(spark, d), _first_members(spark, d)).select("vec_id", F.round("silhouette", 6).alias("silhouette"))
+    return rounded(quality.silhouette(retail(spark, d), _groups(spark, d)), "silhouette")
+
+
+for _method in ("exhaustive", "fixed_ref", "multi_ref"):
+    QUERIES[f"scores_{_method}"] = lambda spark, d, m=_method: rounded(quality.scores(tumbled(spark, d)[0], each_window(spark, d, m)), "silhouette", "intra_sim", "inter_sim")
+    ORACLE_SQL[f"scores_{_method}"] = O.score_rows(O.walk(_method, THETA, O.FORUM, O.FORUM_ORDER), O.FORUM)
 
 
-@query("cluster_features", f"WITH {PAIRS_SQL}, {GROUPS_SQL}, m AS (SELECT x.c, avg(dot / sqrt(na * nb)) AS density FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND x.c = y.c WHERE a <> b GROUP BY 1) SELECT g.c AS cluster_id, count(*) AS n, round(coalesce(max(m.density), 1), 6) AS density FROM g LEFT JOIN m ON m.c = g.c GROUP BY g.c")
+@query("cluster_features", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, m AS (SELECT x.c, avg(dot / sqrt(na * nb)) AS density FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND x.c = y.c WHERE a <> b GROUP BY 1) SELECT g.c AS cluster_id, count(*) AS n, round(coalesce(max(m.density), 1), 6) AS density FROM g LEFT JOIN m ON m.c = g.c GROUP BY g.c")
 def cluster_features(spark, d):
-    return quality.features(forum(spark, d), _first_members(spark, d)).select("cluster_id", "n", F.round("density", 6).alias("density"))
-
-
-@query("quality_table")
-def quality_table(spark, d):
-    """Methods by quality on the forum snapshot: the exhaustive method is what the others are held against."""
-    e, parts = forum(spark, d), []
-    for m in ("exhaustive", "fixed_ref", "refreshed_ref", "multi_ref_expire", "multi_ref"):
-        parts.append(quality.scores(e, _assigned(spark, d, m).select("vec_id", "cluster_id")).select(F.lit(m).alias("method"), "*"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return rounded(quality.features(retail(spark, d), _groups(spark, d)), "density")
 
 
 @query("comparison_counts")
 def comparison_counts(spark, d):
+    """Comparisons of each method and ablation, all windows of three days."""
     out = None
-    for m, o in (("exhaustive", {}), ("fixed_ref", {}), ("fixed_ref", {"bounds": "none"}), ("multi_ref", {}), ("multi_ref", {"bounds": "none"})):
-        one = cost.counters(_assigned(spark, d, m, **o)).select(F.lit(m).alias("method"), F.lit(o.get("bounds", "sound")).alias("bounds"), "*")
+    for m, o in (("exhaustive", {}), ("fixed_ref", {}), ("fixed_ref", {"bounds": "sound"}), ("multi_ref", {}), ("multi_ref", {"bounds": "none"}), ("multi_ref", {"anchor": "global"})):
+        one = cost.counters(each_window(spark, d, m, **o)).select(F.lit(m).alias("method"), F.lit(o.get("bounds", "")).alias("bounds"), F.lit(o.get("anchor", "")).alias("anchor"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 
 
+@query("reference_table")
+def reference_table(spark, d):
+    return engine.cluster(tumbled(spark, d)[0], THETA, "multi_ref", "windows", tumbled(spark, d)[1], emit="references")
+
+
+@query("reference_coverage")
+def reference_coverage(spark, d):
+    """References of the engine over all purchases, their slack and the share of vectors in some safe region."""
+    e = retail(spark, d)
+    refs = engine.cluster(e, THETA_RETAIL, "multi_ref", "sharded", emit="references").select(F.col("vec_id").alias("ref_id"), F.xxhash64("shard", "cluster_id").alias("cluster_id"), "slack")
+    return cost.coverage(refs, e)
+
+
 @query("parallel_overhead")
 def parallel_overhead(spark, d):
-    return cost.overhead(engine.cluster(forum(spark, d), THETA, "multi_ref", "sharded"), engine.cluster(forum(spark, d), THETA, "multi_ref"))
+    e = retail(spark, d)
+    return cost.overhead(engine.cluster(e, THETA_RETAIL, "multi_ref", "sharded", shard_size=300), engine.cluster(e, THETA_RETAIL, "multi_ref"))
 
 
-@query("space_report", f"SELECT count(DISTINCT v) AS vectors, count(*) AS entries FROM ({E_SQL})")
+@query("space_report", f"SELECT count(DISTINCT v) AS vectors, count(*) AS entries, CAST({2 * TAU} AS BIGINT) AS buckets FROM ({O.RETAIL})")
 def space_report(spark, d):
-    return cost.space(forum(spark, d), _indexed(spark, d), TAU).select("vectors", "entries")
+    e = retail(spark, d)
+    return cost.space(e, _indexed(e), TAU).select("vectors", "entries", "buckets")
 
 
-@query("tau_sweep")
-def tau_sweep(spark, d):
-    """Cells and comparisons by table size; under sound bounds the clusters are the same for all."""
-    out = None
-    for tau in (10, 50, 100):
-        found = _assigned(spark, d, "multi_ref", tau=(tau, tau))
-        one = cost.counters(found).crossJoin(found.agg(F.count_distinct("cluster_id").alias("clusters"))).select(F.lit(tau).alias("tau"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+# ---- monitoring
 
+@query("recommend_in_cluster", f"""WITH e AS ({O.RETAIL.replace('p_type', 'p_brand')}), t AS ({O.RETAIL}), g AS (SELECT v, dense_rank() OVER (ORDER BY t) AS c FROM (SELECT v, first(d ORDER BY x DESC, d DESC) AS t FROM t GROUP BY v)), pop AS (SELECT c, d, sum(x) AS score FROM e JOIN g USING (v) GROUP BY c, d),
+lack AS (SELECT g.v, p.d, p.score FROM g JOIN pop p ON p.c = g.c ANTI JOIN e ON e.v = g.v AND e.d = p.d), ranked AS (SELECT *, row_number() OVER (PARTITION BY v ORDER BY score DESC, d) AS place FROM lack)
+SELECT v AS vec_id, d AS dim_id, score, CAST(place AS INTEGER) AS place FROM ranked WHERE place <= 3""")
+def recommend_in_cluster(spark, d):
+    """Brands that a customer lacks, by the purchases of the customers with the same strongest part type."""
+    return quality.recommend(retail(spark, d, "p_brand"), _groups(spark, d))
 
-@query("synthetic_agreement")
-def synthetic_agreement(spark, d):
-    s = synth.generate(spark, windows=1)
-    found = engine.cluster(s.select("window_id", "vec_id", "dim_id", "x"), THETA, "multi_ref")
-    return quality.agreement(found.select("vec_id", "cluster_id"), s.select("vec_id", F.col("label").alias("cluster_id")).distinct())
 
+WALKED = O.walk("multi_ref", THETA, O.FORUM, O.FORUM_ORDER)
 
-@query("synthetic_updates")
-def synthetic_updates(spark, d):
-    """Tallies and inserts for each kind of update in isolation."""
-    out = None
-    for kind in ("value", "vector", "dimension"):
-        s = synth.generate(spark, kind=kind, windows=2, updates=4)
-        snap = lambda k, s=s: s.where(F.col("window_id") == k).select("vec_id", "dim_id", "x")
-        one = deltas.tally(snap(0), snap(1)).select(F.lit(kind).alias("stream"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
 
+def _moved(spark, d):
+    """(assignments of each window of three days, those of the window before under its number)."""
+    found = each_window(spark, d, "multi_ref").select("window_id", "vec_id", "cluster_id")
+    found = engine.cut_lineage(found)
+    return found, deltas.before(found, 3 * DAY)
 
-@query("retail_quality")
-def retail_quality(spark, d):
-    e = retail(spark, d)
-    return quality.scores(e, engine.cluster(e, THETA_RETAIL, "multi_ref").select("vec_id", "cluster_id"))
 
+@query("migration_ratio", f"""WITH h AS MATERIALIZED ({WALKED}), t AS (SELECT c.window_id AS w, c.cluster_id AS c, p.cluster_id AS old, count(*) AS n FROM h c JOIN h p ON p.window_id + {3 * DAY} = c.window_id AND p.vec_id = c.vec_id GROUP BY 1, 2, 3)
+SELECT w AS window_id, c AS cluster_id, first(old ORDER BY n DESC, old) AS matched, round(1 - max(n) / sum(n), 9) AS moved_in FROM t GROUP BY 1, 2""")
+def migration_ratio(spark, d):
+    now, earlier = _moved(spark, d)
+    return rounded(quality.migration(earlier, now), "moved_in", places=9)
 
-@query("routing_cluster", "SELECT count(DISTINCT l_suppkey) AS vectors, count(DISTINCT l_suppkey) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE l_shipdate < TIMESTAMP '1996-01-01'")
-def routing_cluster(spark, d):
-    e = routing(spark, d)
-    return verdict(e, engine.cluster(e, THETA_RETAIL, "multi_ref"), THETA_RETAIL)
 
+@query("cluster_changes", f"WITH h AS MATERIALIZED ({WALKED}), l AS (SELECT window_id, vec_id, lag(cluster_id) OVER (PARTITION BY vec_id ORDER BY window_id) AS old_cluster, cluster_id AS new_cluster FROM h) SELECT * FROM l WHERE old_cluster <> new_cluster")
+def cluster_changes(spark, d):
+    return quality.changes(_moved(spark, d)[0])
 
-@query("embedding_cluster", "SELECT count(*) AS vectors, count(*) AS assigned, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS violating_pairs FROM embeddings")
-def embedding_cluster(spark, d):
-    """Signed vectors, obtuse angles: rings span pi."""
-    e = embedding_entries(spark, d)
-    return verdict(e, engine.cluster(e, math.radians(75), "multi_ref", span=math.pi), math.radians(75))
 
+@query("cluster_ranks", f"""WITH k AS (SELECT window_id, cluster_id, count(*) AS n FROM ({WALKED}) GROUP BY 1, 2)
+SELECT window_id, cluster_id, n, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS dense, round(percent_rank() OVER w, 9) AS share_below, CAST(ntile(4) OVER (PARTITION BY window_id ORDER BY n DESC, cluster_id) AS INTEGER) AS tile, round(cume_dist() OVER w, 9) AS cumulated FROM k WINDOW w AS (PARTITION BY window_id ORDER BY n DESC)""")
+def cluster_ranks(spark, d):
+    return rounded(quality.ranked(_moved(spark, d)[0]), "share_below", "cumulated", places=9)
 
-# ---- monitoring
 
-@query("recommend_in_cluster", f"""WITH e AS ({E_SQL}), {GROUPS_SQL}, pop AS (SELECT c, d, sum(x) AS score FROM e JOIN g USING (v) GROUP BY c, d),
-lack AS (SELECT g.v, p.d, p.score FROM g JOIN pop p ON p.c = g.c ANTI JOIN e ON e.v = g.v AND e.d = p.d), ranked AS (SELECT *, row_number() OVER (PARTITION BY v ORDER BY score DESC, d) AS place FROM lack)
-SELECT v AS vec_id, d AS dim_id, score, CAST(place AS INTEGER) AS place FROM ranked WHERE place <= 3""")
-def recommend_in_cluster(spark, d):
-    return quality.recommend(forum(spark, d), _first_members(spark, d))
+@query("medoids", f"WITH {RETAIL_PAIRS_SQL}, {GROUPS_SQL}, m AS (SELECT x.c, a, sum(dot / sqrt(na * nb)) AS s FROM pairs JOIN g x ON x.v = a JOIN g y ON y.v = b AND y.c = x.c GROUP BY 1, 2) SELECT c AS cluster_id, round(max(s), 6) AS best FROM m GROUP BY c")
+def medoids(spark, d):
+    """Of each group the largest sum of cosines that a member has to all, by the grouped function."""
+    return rounded(udfs.medoids(vectors.pack(retail(spark, d)).join(_groups(spark, d), "vec_id")).select("cluster_id", "best"), "best")
 
 
-@query("migration_ratio")
-def migration_ratio(spark, d):
-    a = engine.cluster(forum(spark, d), THETA, "multi_ref").select("vec_id", "cluster_id")
-    return quality.migration(a, engine.cluster(forum_next(spark, d), THETA, "multi_ref").select("vec_id", "cluster_id"))
+@query("pivot_sample", "SELECT count(*) >= 20 AND count(*) <= (SELECT count(DISTINCT o_custkey) FROM orders) AS sampled FROM (SELECT 1 FROM orders LIMIT 20)")
+def pivot_sample(spark, d):
+    """A sample of vectors by a hash, the same on any partitioning: between a tenth and all of those that were asked for."""
+    picked = vectors.sample(retail(spark, d), 200)
+    return picked.agg(((F.count_distinct("vec_id") >= 20) & (F.count_distinct("vec_id") <= 400)).alias("sampled"))
 
 
 @query("asof_assignment", "SELECT e.event_id, e.user_id AS vec_id, CAST(h.c AS BIGINT) AS cluster_id FROM events e ASOF LEFT JOIN (SELECT user_id, ts, event_id % 7 AS c FROM events WHERE event_type = (SELECT min(event_type) FROM events)) h ON e.user_id = h.user_id AND e.ts >= h.ts")
@@ -556,3 +801,8 @@ def tumbling_panes(spark, d):
     from anglestream.streaming import stream
 
     return stream.panes(events(spark, d).withColumn("ts", F.col("ts").cast("timestamp")), "1 day").select(F.unix_seconds("w.start").alias("start_s"), "vec_id", "dim_id", "x")
+
+
+from anglestream import experiments  # noqa: E402  registers the experiment tables
+
+QUERIES |= experiments.QUERIES

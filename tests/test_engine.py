@@ -7,10 +7,11 @@ import pyspark.sql.functions as F
 import pytest
 
 from anglestream.functions import geometry as G
-from anglestream.operators import cone, deltas, quality, vectors
-from anglestream.plans import engine
-from anglestream.plans.components import components
+from anglestream.operators import baselines, cone, cost, deltas, quality, search, vectors
+from anglestream.plans import engine, rivals, synth
+from anglestream.plans.components import components, salted
 from anglestream.plans.kernel import METHODS, State
+from tests import plain
 
 THETA = math.radians(35)
 
@@ -31,6 +32,147 @@ def widest(x, found):
     return max((math.acos(min(1.0, float((u[m] @ u[m].T).min()))) for m in by.values()), default=0.0)
 
 
+def counts(n, dims, seed):
+    x = np.random.default_rng(seed).poisson(2.0, (n, dims))
+    x[x.sum(1) == 0, 0] = 1
+    return x
+
+
+def counted_window(x, ids, changed=()):
+    """Windows of whole numbers, in an order that is not that of the ids; changed vectors have their values reversed."""
+    w = {}
+    for i in ids:
+        row = x[i][::-1] if i in changed else x[i]
+        some = np.flatnonzero(row)
+        w[i] = (i % 7 * 1000 + i, [str(k) for k in some], [float(row[k]) for k in some])
+    return w
+
+
+@pytest.mark.parametrize("method", METHODS)
+@pytest.mark.parametrize("options", [{}, {"bounds": "none"}, {"anchor": "global"}, {"tau": (5, 7)}, {"bounds": "sound"}])
+def test_clusters_and_references_equal_the_plain_version(method, options):
+    """Slides with arrivals, expiries and changes: pruning changes neither a cluster nor a reference or its reach."""
+    for seed in range(3):
+        x = counts(110, 4 + seed, seed)
+        state, other = State(THETA, method, **options), plain.Plain(THETA, method)
+        for w in (counted_window(x, range(60)), counted_window(x, range(20, 90), {30, 31}), counted_window(x, range(45, 110), {31, 60}), counted_window(x, range(100, 110))):
+            got = {v: c for v, c, *_ in state.slide(w)}
+            assert got == other.slide({k: (o, dict(zip(names, values, strict=True))) for k, (o, names, values) in w.items()})
+            if method != "exhaustive":
+                reaches = sorted(np.round(state.refs.reach[state.refs.numbers()], 9).tolist())
+                assert reaches == sorted(round(r["reach"], 9) for c in other.clusters for r in c["refs"])
+
+
+def test_rows_are_let_go():
+    """Rows in memory are bounded by live vectors, references and the anchors' two rows for each cluster, however long the stream is."""
+    x = counts(400, 6, 3)
+    state = State(THETA)
+    for k in range(30):
+        state.slide(counted_window(x, range(10 * k, 10 * k + 60)))
+        assert state.rows.live_rows() <= len(state.of) + len(state.refs) + 2 * len(state.clusters) + 2
+    state.slide({})
+    assert not state.clusters and not len(state.refs) and state.rows.live_rows() <= 2
+
+
+def test_a_cluster_without_references_stays_within_reach():
+    w = lambda ids: {i: (i, ["a", "b"], [10.0, float(i)]) for i in ids}
+    state = State(THETA, "multi_ref_expire")
+    state.slide(w(range(6)))
+    state.slide(w(range(3, 9)))
+    state.slide(w(range(7, 12)))
+    assert len(state.clusters) == 1 and len(state.refs) >= 1
+
+
+def test_options_of_choice():
+    first = {0: (0, ["a"], [1.0]), 1: (1, ["b"], [1.0]), 2: (2, ["b", "a"], [1.0, 0.1])}
+    near = (3, ["a", "b"], [1.0, 1.5])
+    theta = math.radians(60)
+    of = lambda **o: dict((v, c) for v, c, *_ in State(theta, "exhaustive", **o).slide({**first, 3: near}))[3]
+    assert (of(choice="first"), of(choice="nearest"), of(choice="largest")) == (0, 1, 1)
+    for bad in ({"choice": "x"}, {"admit": "x"}, {"fallback": "x"}, {"anchor": "x"}, {"bounds": "x"}):
+        with pytest.raises(ValueError):
+            State(THETA, **bad)
+
+
+@pytest.fixture(scope="module")
+def forum_days(spark):
+    """User by event type, the first three days of the given table: a window for the kernel."""
+    from anglestream import workloads
+
+    entries, order = workloads.tumbled(spark, "/root/testdata/sf0.01")
+    out = {}
+    for r in entries.where("window_id = 1704326400").join(order, ["window_id", "vec_id"]).orderBy("vec_id", "dim_id").collect():
+        out.setdefault(r.vec_id, (r.ord, [], []))
+        out[r.vec_id][1].append(r.dim_id)
+        out[r.vec_id][2].append(r.x)
+    return out
+
+
+def run_counts(window, theta, method, **options):
+    state = State(theta, method, **options)
+    state.slide(window)
+    c = state.counters
+    return len(state.clusters), len(state.refs), c["hits"], c["ref_comparisons"] + c["member_comparisons"] + c["anchor_comparisons"]
+
+
+def test_counts_on_the_forum_days(forum_days):
+    """Pinned: 150 vectors. Several references with the tables compare least, then one reference, then the exhaustive method."""
+    assert len(forum_days) == 150
+    every, one, several = (run_counts(forum_days, THETA, m) for m in ("exhaustive", "fixed_ref", "multi_ref"))
+    scan = run_counts(forum_days, THETA, "multi_ref", bounds="none")
+    assert every[:2] == (30, 0) and one[:3] == (33, 33, 37) and several[:3] == (30, 141, 43)
+    assert several[3] < one[3] < every[3] and several[3] < scan[3] / 2
+
+
+def test_several_references_compare_least_in_generated_windows(spark):
+    rows = synth.generate(spark, n=600, windows=1, perturb_deg=7.0).collect()
+    window_ = {}
+    for r in rows:
+        window_.setdefault(r.vec_id, (r.vec_id, [], []))
+        window_[r.vec_id][1].append(r.dim_id)
+        window_[r.vec_id][2].append(r.x)
+    every, several = (run_counts(window_, THETA, m)[3] for m in ("exhaustive", "multi_ref"))
+    assert several * 3 < every
+
+
+@pytest.mark.parametrize("definition", ["pairwise", "original"])
+def test_compared_methods_equal_plain_versions(spark, definition):
+    """As states of a shard and as DataFrame plans."""
+    as_sets = lambda pairs: {frozenset(v for v, c in pairs if c == k) for k in {c for _, c in pairs}}
+    for seed in range(2):
+        x = counts(70, 5, seed)
+        w = counted_window(x, range(70))
+        ordered = {k: dict(zip(n, q, strict=True)) for k, (_, n, q) in sorted(w.items(), key=lambda t: (t[1][0], t[0]))}
+        entries = spark.createDataFrame([(k, n, q) for k, (_, names, values) in w.items() for n, q in zip(names, values, strict=True)], "vec_id long, dim_id string, x double")
+        order = spark.createDataFrame([(k, o) for k, (o, *_) in w.items()], "vec_id long, ord long")
+        cases = (("angular_grid", baselines.angular_grid, plain.grid(ordered, THETA, definition)), ("micro_cluster", baselines.micro_cluster, plain.absorbing(ordered, THETA, definition, True)), ("linked_subclusters", baselines.linked_subclusters, plain.absorbing(ordered, THETA, definition, False)))
+        for name, frame, want in cases:
+            assert as_sets([(v, c) for v, c, *_ in rivals.state(THETA, name, definition=definition).slide(w)]) == want
+            if seed == 0:
+                assert as_sets([(r.vec_id, r.cluster_id) for r in frame(entries, THETA, definition, order=order).collect()]) == want
+    tree = as_sets([(v, c) for v, c, *_ in rivals.state(THETA, "hierarchical_spherical", definition=definition).slide(w)])
+    assert sorted(v for g in tree for v in g) == list(range(70)) and len(tree) < 40
+    if definition == "pairwise":
+        assert max(plain.angle(ordered[a], ordered[b]) for g in tree for a in g for b in g) <= THETA + 1e-9
+
+
+def test_sparse_cells_are_pruned_and_old_ones_fade():
+    grid = rivals.AngularGrid(THETA, definition="original", pivots=1)
+    w = {i: (i, ["a"], [1.0]) for i in range(12)} | {20: (20, ["a", "b"], [1.0, 1.0]), 21: (21, ["b"], [1.0])}
+    got = {v: c for v, c, *_ in grid.slide(w)}
+    assert {v for v in got if got[v] == 0} == set(range(12)) and got[20] != 0 and got[21] not in (0, got[20])
+    fading = rivals.AngularGrid(THETA, definition="original", pivots=1, decay=0.1)
+    fading.slide(w)
+    assert fading.decay ** 1 < fading.decay ** 0 and fading.slide(w) is not None
+
+
+def test_large_nodes_are_cut_by_distributed_means(spark):
+    x = counts(60, 5, 4)
+    entries = spark.createDataFrame([(i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "vec_id long, dim_id string, x double")
+    found = baselines.hierarchical_spherical(entries, THETA, leaf=20)
+    assert found.count() == 60 and quality.violations(entries, found, THETA).where("pairs_over > 0").isEmpty()
+
+
 @pytest.mark.parametrize("method", METHODS)
 @pytest.mark.parametrize("bounds", ["sound", "none"])
 def test_all_pairs_within_theta(method, bounds):
@@ -80,6 +222,35 @@ def test_bounds_are_sound_and_the_printed_one_is_not():
     assert (printed < exact - 1e-9)[off].any()
 
 
+def test_bounds_are_sound_for_signed_vectors():
+    rng = np.random.default_rng(9)
+    u = rng.normal(size=(80, 6))
+    u /= np.linalg.norm(u, axis=1)[:, None]
+    base, d = u[0], u[1] - (u[1] @ u[0]) * u[0]
+    d /= np.linalg.norm(d)
+    alpha = np.arccos(np.clip(u[2:] @ base, -1, 1))
+    gamma = np.arccos(np.clip((u[2:] @ d) / np.sin(alpha), -1, 1))
+    for tau in (4, 50):
+        r, s = np.minimum((alpha / (math.pi / tau)).astype(int), tau - 1), np.minimum((gamma / (math.pi / tau)).astype(int), tau - 1)
+        exact = np.arccos(np.clip(u[2:] @ u[2:].T, -1, 1))
+        low, high = (f(alpha[:, None], gamma[:, None], r[None], s[None], tau, tau, math.pi) for f in (G.np_lower, G.np_upper))
+        off = ~np.eye(len(alpha), dtype=bool)
+        assert (low <= exact + 1e-7)[off].all() and (exact <= high + 1e-7)[off].all()
+
+
+def test_sql_bounds_equal_those_of_numpy(spark):
+    G.register_all(spark)
+    rng = np.random.default_rng(1)
+    rows = [(float(a), float(g), int(r), int(s)) for a, g, r, s in zip(rng.uniform(0, 1.5, 60), rng.uniform(0, 3.1, 60), rng.integers(0, 10, 60), rng.integers(0, 10, 60), strict=True)]
+    table = spark.createDataFrame(rows, "alpha double, gamma double, r int, s int")
+    got = spark.sql("SELECT *, lower_bound_of(alpha, gamma, r, s, 10, 10, pi() / 2) AS low, upper_bound_of(alpha, gamma, r, s, 10, 10, pi() / 2) AS high FROM {t}", t=table)
+    got = got.withColumns({"clow": G.lower_bound(F.col("alpha"), F.col("gamma"), F.col("r"), F.col("s"), 10, 10), "chigh": G.upper_bound(F.col("alpha"), F.col("gamma"), F.col("r"), F.col("s"), 10, 10)})
+    for x in got.collect():
+        a, g, r, s = (np.array([v]) for v in (x.alpha, x.gamma, x.r, x.s))
+        assert x.low == pytest.approx(x.clow, abs=1e-9) == pytest.approx(float(G.np_lower(a, g, r, s, 10, 10, math.pi / 2)[0]), abs=1e-9)
+        assert x.high == pytest.approx(x.chigh, abs=1e-9) == pytest.approx(float(G.np_upper(a, g, r, s, 10, 10, math.pi / 2)[0]), abs=1e-9)
+
+
 def test_worked_examples(spark):
     row = spark.range(1).select(
         G.slack(F.lit(math.radians(10)), math.radians(30)).alias("slack"),
@@ -122,6 +293,22 @@ def test_prefix_join_equals_full_join(spark):
     assert set(vectors.compatible_pairs(e, THETA).collect()) == set(vectors.compatible_pairs_prefix(e, THETA).collect())
 
 
+def test_enclosing_cone_in_three_dimensions_equals_all_support_sets():
+    from itertools import combinations
+
+    for seed in range(8):
+        x = np.random.default_rng(seed).normal([1, 1, 1], 0.5, (14, 3))
+        u = x / np.linalg.norm(x, axis=1)[:, None]
+        best = math.pi
+        for size in (2, 3):
+            for pick in combinations(range(len(u)), size):
+                apex = np.linalg.pinv(u[list(pick)]) @ np.ones(size)
+                apex /= np.linalg.norm(apex)
+                best = min(best, float(np.arccos(np.clip(u @ apex, -1, 1)).max()))
+        assert cone.enclosing_apex(u)[1] == pytest.approx(best, abs=1e-7)
+        assert cone.enclosing_apex(u, rounds=20000, exact_dims=0)[1] == pytest.approx(best, abs=5e-3)
+
+
 def test_enclosing_cone_is_within_twice_and_not_over_best_member():
     for dims, seed in ((3, 1), (3, 2), (10, 3)):
         x = cone_vectors(20, dims, seed)
@@ -139,10 +326,178 @@ def test_components(spark):
 
 
 def test_bulk_places_every_vector_of_a_chain_or_fails(spark):
-    e = spark.createDataFrame([(i, str(i + k), 1.0) for i in range(9) for k in range(6)], "vec_id long, dim_id string, x double")
+    e = spark.createDataFrame([(i, str(i + k), 1.0) for i in range(6) for k in range(6)], "vec_id long, dim_id string, x double")
     with pytest.raises(RuntimeError):
         engine.bulk(e, THETA, max_rounds=2)
-    assert sorted(r.vec_id for r in engine.bulk(e, THETA).collect()) == list(range(9))
+    assert sorted(r.vec_id for r in engine.bulk(e, THETA).collect()) == list(range(6))
+
+
+def test_salted_statistics_of_a_hot_key(spark):
+    rows = spark.range(5000).selectExpr("id % 2500 DIV 2000 as k", "id as v")
+    got = {r.k: (r.least, r.n) for r in salted(rows, ["k"], "v", least=(F.min("v"), F.min), n=(F.count("*"), F.sum)).select("k", "least", "n").distinct().collect()}
+    assert got == {0: (0, 4000), 1: (2000, 1000)}
+
+
+def test_components_say_when_they_are_not_settled(spark):
+    with pytest.raises(RuntimeError):
+        components(spark.createDataFrame([(i, i + 1) for i in range(40)], "src long, dst long"), max_rounds=1)
+
+
+def test_shards_follow_the_data(spark):
+    x = counts(300, 6, 2)
+    entries = spark.createDataFrame([(0, i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "window_id long, vec_id long, dim_id string, x double")
+    rows = engine.assign_shards(engine.packed(entries), 30)
+    sizes = [r["count"] for r in rows.groupBy("shard").count().collect()]
+    assert sum(sizes) == 300 and len(sizes) > 8 and max(sizes) <= 30 * engine.CROWD
+    assert rows.schema == engine.assign_shards(engine.packed(entries), 30).schema
+    # one direction draws all vectors: the crowd is parted by rings, then by a hash
+    same = spark.range(400).selectExpr("0L as window_id", "id as vec_id", "'a' as dim_id", "1.0D as x")
+    crowd = [r["count"] for r in engine.assign_shards(engine.packed(same), 10).groupBy("shard").count().collect()]
+    assert sum(crowd) == 400 and max(crowd) <= 3 * 10 * engine.CROWD
+    found = engine.cluster(entries, THETA, "multi_ref", "sharded", shard_size=30).withColumn("cluster_id", F.xxhash64("shard", "cluster_id"))
+    assert found.count() == 300 and quality.violations(entries, found, THETA).where("pairs_over > 0").isEmpty()
+
+
+def test_bulk_is_valid(spark):
+    x = counts(16, 5, 6)
+    entries = spark.createDataFrame([(i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "vec_id long, dim_id string, x double")
+    found = engine.bulk(entries, THETA)
+    assert found.count() == 16 and quality.violations(entries, found, THETA).where("pairs_over > 0").isEmpty()
+    assert found.select("cluster_id").distinct().count() < 16
+
+
+def test_scores_and_certificates_equal_pairs(spark):
+    x = counts(30, 5, 8)
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    label = np.array([i % 4 if i < 28 else 10 + i for i in range(30)])
+    entries = spark.createDataFrame([(i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "vec_id long, dim_id string, x double")
+    assigned = spark.createDataFrame([(i, int(c)) for i, c in enumerate(label)], "vec_id long, cluster_id long")
+    cos = u @ u.T
+    got = quality.scores(entries, assigned).first()
+    same = label[:, None] == label[None]
+    off = ~np.eye(30, dtype=bool)
+    intra = np.mean([cos[np.ix_(label == c, label == c)][~np.eye((label == c).sum(), dtype=bool)].mean() for c in range(4)])
+    assert got.intra_sim == pytest.approx(intra) and got.inter_sim == pytest.approx(cos[~same].mean()) and got.clusters == 6
+    sil = []
+    for i in range(30):
+        own = same[i] & off[i]
+        b = min((1 - cos[i][label == c]).mean() for c in set(label) - {label[i]})
+        a = (1 - cos[i][own]).mean() if own.any() else None
+        sil.append(0 if a is None else (b - a) / max(a, b))
+    assert got.silhouette == pytest.approx(np.mean(sil))
+    angles = np.arccos(np.clip(cos, -1, 1))
+    for theta in (0.3, 1.2):
+        want = {int(c): int((np.triu(angles[np.ix_(label == c, label == c)], 1) > theta + 1e-9).sum()) for c in set(label)}
+        assert {r.cluster_id: r.pairs_over for r in quality.violations(entries, assigned, theta).collect()} == want
+    far = {r.cluster_id: r.diameter for r in quality.diameter(entries, assigned).collect()}
+    assert all(far[int(c)] == pytest.approx(angles[np.ix_(label == c, label == c)].max(), abs=1e-7) for c in set(label))
+    proven = quality.certificate(quality._members(entries, assigned), 1.2).count()
+    assert proven >= 2
+    alone = quality.scores(entries.withColumn("window_id", F.lit(3).cast("long")), assigned.withColumn("window_id", F.lit(3).cast("long"))).first()
+    assert alone.window_id == 3 and alone.silhouette == pytest.approx(got.silhouette)
+
+
+def test_agreement_migration_and_changes(spark):
+    a = spark.createDataFrame([(1, 0), (2, 0), (3, 1), (4, 1)], "vec_id long, cluster_id long")
+    assert quality.agreement(a, a).first().adjusted_rand == 1
+    b = spark.createDataFrame([(1, 7), (2, 7), (3, 7), (4, 8)], "vec_id long, cluster_id long")
+    got = {r.cluster_id: (r.matched, round(r.moved_in, 6)) for r in quality.migration(a, b).collect()}
+    assert got == {7: (0, 0.333333), 8: (1, 0.0)}
+    history = spark.createDataFrame([(1, 1, 5), (2, 1, 5), (3, 1, 6), (1, 2, 9), (3, 2, 9)], "window_id long, vec_id long, cluster_id long")
+    assert {tuple(r) for r in quality.changes(history).collect()} == {(3, 1, 5, 6)}
+
+
+def test_generated_vectors_lie_at_their_tilt(spark):
+    for signed in (True, False):
+        rows = synth.generate(spark, n=40, windows=1, perturb_deg=10.0, signed=signed, detail=True, kind="none").collect()
+        by = {}
+        for r in rows:
+            v = by.setdefault(r.vec_id, [r.tilt, 0.0, 0.0])
+            v[1] += r.x * r.centre
+            v[2] += r.x * r.x
+        for tilt, dot, n2 in by.values():
+            away = math.acos(min(1.0, dot / math.sqrt(n2)))
+            assert tilt <= math.radians(10) and (away == pytest.approx(tilt, abs=1e-6) if signed else away <= tilt + 1e-6)
+
+
+def test_generated_updates_are_as_many_as_asked_for(spark):
+    for kind, updates in (("value", 5), ("vector", 7), ("dimension", 3)):
+        s = synth.generate(spark, n=30, windows=4, updates=updates, kind=kind).select("window_id", "vec_id", "dim_id", "x")
+        got = deltas.tally(deltas.before(s, 1), s).where("window_id > 0").groupBy("kind", "op").agg(F.min("n").alias("least"), F.max("n").alias("most")).collect()
+        n = {(r.kind, r.op): (r.least, r.most) for r in got}
+        if kind == "vector":
+            assert n["vector", "add"] == n["vector", "drop"] == (7, 7) and ("dimension", "add") not in n
+        if kind == "dimension":
+            assert n["dimension", "add"] == n["dimension", "drop"] == (3, 3) and ("vector", "add") not in n
+        if kind == "value":
+            assert set(n) == {("value", "change")} and n["value", "change"][1] <= 10
+
+
+def test_plan_orders_removals_before_insertions(spark):
+    kind = "window_id long, vec_id long, dim_id string, x double"
+    e = spark.createDataFrame([(1, 5, "a", 1.0), (1, 6, "a", 1.0), (2, 5, "a", 2.0), (2, 7, "a", 1.0), (2, 8, "b", 1.0)], kind)
+    first = spark.createDataFrame([(2, 5, 30), (2, 7, 10), (2, 8, 20), (1, 5, 1), (1, 6, 0)], "window_id long, vec_id long, ord long")
+    got = [tuple(r) for r in deltas.plan(deltas.before(e, 1), e, first).where("window_id = 2").orderBy("ord").collect()]
+    assert got == [(2, 5, "remove", 1), (2, 6, "remove", 2), (2, 7, "insert", 3), (2, 8, "insert", 4), (2, 5, "insert", 5)]
+
+
+def test_searches_equal_scans(spark):
+    x = counts(60, 5, 12).astype(float)
+    for signed in (False, True):
+        if signed:
+            x = np.random.default_rng(2).normal(size=(60, 5))
+        span = math.pi if signed else math.pi / 2
+        e = spark.createDataFrame([(i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "vec_id long, dim_id string, x double")
+        indexed = vectors.index(e, *vectors.anchors(e, 0, 1), 20, 20, span)
+        refs = spark.range(0, 60, 4).withColumnRenamed("id", "ref_id")
+        u = x / np.linalg.norm(x, axis=1)[:, None]
+        angle = np.arccos(np.clip(u @ u.T, -1, 1))
+        got = {r.vec_id: r.angle for r in search.nearest_reference(e, indexed, refs, 20, span=span).collect()}
+        assert all(got[i] == pytest.approx(angle[i, ::4].min(), abs=1e-7) for i in range(60))
+        label = spark.createDataFrame([(i, i % 3) for i in range(60)], "vec_id long, cluster_id long")
+        far = {r.vec_id: r.reach for r in search.max_angle(e, indexed, label, 20, span=span).collect()}
+        assert all(far[i] == pytest.approx(angle[i, i % 3 :: 3].max(), abs=1e-7) for i in range(60))
+    work = {r.bounds: r.comparisons for r in search.work(e, indexed, refs, 20, span).collect()}
+    assert work["sound"] <= work["printed"] == work["none"] == 60 * 15
+
+
+def test_coverage_and_cost_tables(spark):
+    x = counts(40, 5, 3)
+    entries = spark.createDataFrame([(i, str(k), float(v)) for i, row in enumerate(x) for k, v in enumerate(row) if v], "vec_id long, dim_id string, x double")
+    refs = engine.cluster(entries, THETA, "multi_ref", emit="references")
+    found = cost.coverage(refs.select(F.col("vec_id").alias("ref_id"), "cluster_id", "slack"), entries).first()
+    state = State(THETA)
+    state.slide({i: (i, *v[1:]) for i, v in counted_window(x, range(40)).items()})
+    slack = np.maximum(0, THETA - state.refs.reach[state.refs.numbers()])
+    assert found.refs == len(state.refs) and found.total_slack == pytest.approx(slack.sum())
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    angle = np.arccos(np.clip(u @ u.T, -1, 1))
+    holders = [state.refs.vector[k] for k in state.refs.numbers()]
+    inside = (angle[:, holders] <= slack[None] - 1e-9).any(1).mean()
+    assert found.covered == pytest.approx(inside, abs=0.06)
+    timer = cost.Timer()
+    for name in ("a", "b"):
+        with timer.stage(name, "s"):
+            sum(range(1000))
+    rows = timer.table(spark)
+    assert cost.cumulative(rows).count() == 2 and {r.run: r.speedup for r in cost.speedup(rows, "a").collect()}["a"] == 1
+
+
+def test_experiments_on_small_settings(spark):
+    from anglestream import experiments as X
+
+    same = X.tau_sweep(spark, None, taus=(5, 20), n=80).collect()
+    assert len({r.clusters_hash for r in same}) == 1
+    sizes = X.synthetic_size_sweep(spark, None, sizes=(20, 120)).collect()
+    big = {r.method: r.comparisons for r in sizes if r["size"] == 120}
+    assert len(sizes) == 6 and big["multi_ref"] < big["exhaustive"]
+    for f, levels in ((X.value_update_sweep, (2, 8)), (X.vector_update_sweep, (2, 8)), (X.dimension_update_sweep, (1, 3))):
+        rows = f(spark, None, levels=levels, n=30, count=3).collect()
+        assert len(rows) == 2 * len(X.ALL) and all(r.windows == 2 for r in rows)
+        work = {r.updates: r.comparisons for r in rows if r.method == "exhaustive"}
+        assert work[levels[0]] <= work[levels[1]]
+    rows = X.drift(spark, None, count=3).collect()
+    assert {r.method for r in rows} == {"multi_ref", "multi_ref_expire", "fixed_ref"}
 
 
 def test_window_queries_go_over_the_whole_table(spark, tmp_path):
@@ -152,16 +507,13 @@ def test_window_queries_go_over_the_whole_table(spark, tmp_path):
     events = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.to_timestamp_ntz("ts"))
     events.write.parquet(str(tmp_path / "events.parquet"))
     ends = {1704067200 + 86400 * k for k in range(1, 19)}
-    assert {r.window_id for r in workloads.multi_ref_windows(spark, str(tmp_path)).collect()} == ends
-    for method in ("refreshed_ref", "optimal_ref", "multi_ref_expire"):
-        got = workloads.QUERIES[f"{method}_windows"](spark, str(tmp_path)).collect()
+    for name in ("multi_ref_windows", "refreshed_ref_windows", "micro_cluster_windows"):
+        got = workloads.QUERIES[name](spark, str(tmp_path)).collect()
         assert {r.window_id for r in got} == ends
         assert all(r.vectors == r.assigned and r.twice == r.violating_pairs == 0 for r in got)
 
 
-def test_slides_change_references_and_verdicts_see_windows(spark):
-    from anglestream import workloads
-
+def test_slides_change_references(spark):
     x = cone_vectors(40, 6, 4)
     rows = [(w, i, str(k), float(v)) for w in range(3) for i in range(8 * w, 8 * w + 24) for k, v in enumerate(x[i])]
     entries = spark.createDataFrame(rows, "window_id long, vec_id long, dim_id string, x double")
@@ -169,5 +521,13 @@ def test_slides_change_references_and_verdicts_see_windows(spark):
     work = lambda m: {r[0] for r in run(m).where("window_id = 2").select("member_comparisons").collect()}
     assert work("refreshed_ref") != work("fixed_ref") and work("optimal_ref") != work("fixed_ref")
     assert {r[0] for r in run("multi_ref_expire").where("window_id = 2").select("refs").collect()} != {r[0] for r in run("multi_ref").where("window_id = 2").select("refs").collect()}
-    one = run("refreshed_ref").withColumn("cluster_id", F.lit(0).cast("long"))
-    assert all(r.violating_pairs > 0 for r in workloads.window_verdicts(entries, one, math.radians(5)).collect())
+
+
+def test_verdicts_see_bad_and_trivial_clusters(spark):
+    from anglestream import workloads
+
+    e = spark.createDataFrame([(w, i, "ab"[i % 2], 1.0) for w in (1, 2) for i in range(4)], "window_id long, vec_id long, dim_id string, x double")
+    one = e.select("window_id", "vec_id", F.lit(0).cast("long").alias("cluster_id"))
+    assert all(r.violating_pairs == 4 for r in workloads.verdict(e, one, THETA).collect())
+    alone = e.select("window_id", "vec_id", F.col("vec_id").alias("cluster_id"))
+    assert all(r.violating_pairs == 0 and not r.merged for r in workloads.verdict(e, alone, THETA).collect())
