@@ -30,7 +30,7 @@ each level has no keys. Null ids are left out. Rows that repeat an id are one im
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import cache
+from functools import cache, reduce
 
 import numpy as np
 import pyarrow as pa
@@ -397,7 +397,26 @@ def _agree(key: tuple, pairs: pa.Table, images: pa.Table) -> pa.Table:
     corners = [_corners(x) for x in images.column("corners").to_pylist()]
     find = lambda c: order[np.searchsorted(ids, c, sorter=order)] if len(c) else np.empty(0, np.int64)
     good = agreeing([p for p, _ in corners], [d for _, d in corners], find(a), find(b)) >= INLIERS
-    return pa.table({"a": pa.array(a[good], pa.int64()), "b": pa.array(b[good], pa.int64())})
+    a, b = a[good], b[good]
+    return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64()), "tree": pa.array(forest(a, b), pa.bool_())})
+
+
+def forest(a: np.ndarray, b: np.ndarray) -> list[bool]:
+    """Flags of links that join two parts not joined by those before: a group of copies has many links, but a tree of them says the same classes."""
+    root: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        while root.setdefault(x, x) != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    out = []
+    for x, y in zip(a.tolist(), b.tolist(), strict=True):
+        x, y = top(x), top(y)
+        out.append(x != y)
+        root[max(x, y)] = min(x, y)
+    return out
 
 
 def _ids_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -409,9 +428,9 @@ def _ids_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _verified(pairs: DataFrame, described: DataFrame) -> DataFrame:
-    """Links (a, b) among the pairs (cell, a, b) of which INLIERS descriptors agree. Images go once to each cell in which they have pairs, not once a pair."""
+    """Links (a, b, tree) among the pairs (cell, a, b) of which INLIERS descriptors agree. Images go once to each cell in which they have pairs, not once a pair."""
     images = pairs.mapInArrow(_ids_of, "to long, id long").distinct().join(described, "id").select("to", "id", "corners")
-    return persist_checkpoint(pairs.groupBy("cell").cogroup(images.groupBy("to")).applyInArrow(_agree, "a long, b long"))
+    return persist_checkpoint(pairs.groupBy("cell").cogroup(images.groupBy("to")).applyInArrow(_agree, "a long, b long, tree boolean"))
 
 
 def _across(runs: DataFrame, linked: DataFrame, groups: int) -> DataFrame:
@@ -478,12 +497,13 @@ def copies(images: DataFrame) -> DataFrame:
     parts = partitions(images.sparkSession)
     dealt = described.mapInArrow(_dealt(parts), "part int, keys binary, ids binary").repartition(parts, "part").sortWithinPartitions("part")
     met = persist_checkpoint(dealt.mapInArrow(_meet(groups), MET))
-    as_edges = lambda pairs: pairs.select(F.col("b").alias("src"), F.col("a").alias("dst"))
-    near = as_edges(_verified(met.where("cell is not null").select("cell", "a", "b"), described))
-    more = _verified(_across(met.where("run is not null").select("run", "id"), near, groups), described)
-    edges = persist_checkpoint(near.unionByName(as_edges(more)).distinct().unionByName(same))
-    found = components(edges)
-    links = edges.select(F.col("src").alias("id")).unionByName(edges.select(F.col("dst").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
+    tree = lambda links: links.where("tree").select(F.col("b").alias("src"), F.col("a").alias("dst"))
+    near = _verified(met.where("cell is not null").select("cell", "a", "b"), described)
+    more = _verified(_across(met.where("run is not null").select("run", "id"), tree(near), groups), described)
+    found = components(tree(near).unionByName(tree(more)).unionByName(same))
+    # the second step pairs images of different components only, so no link comes twice; equal copies count as links too
+    ends = [df.select(F.col(c).alias("id")) for df, both in ((near, "ab"), (more, "ab"), (same, ("src", "dst"))) for c in both]
+    links = reduce(DataFrame.unionByName, ends).groupBy("id").agg(F.count("*").alias("n_links"))
     return hashed.select("id").join(found, F.col("id") == F.col("node"), "left").join(links, "id", "left").select(F.col("id").alias("image_id"), F.coalesce("root", "id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
 
 
