@@ -6,9 +6,10 @@ item to put in a bin of ``CAPACITY`` tokens. A piece as long as a bin is a seque
 reached its lower bound of bins is evolved on several islands:
 
 * a chromosome is a list of bins (groups), fewer are fitter, then the larger sum of squared fills;
-* crossover injects whole well-filled bins of one parent into the other, removes the bins that now hold
-  duplicates, and puts the displaced items back by best fit, longest first;
-* mutation empties some of the worst-filled bins and puts their items back;
+* the first population holds best-fit decreasing, mutants of it, and packings of items in more or less random orders;
+* crossover injects whole well-filled bins of one parent into the other, removes the bins that now hold duplicates, and puts the displaced
+  items back: first they are traded for shorter items of bins that they fill better, then what is loose goes in by best fit, longest first;
+* mutation empties some of the worst-filled bins and puts their items back the same way;
 * after each epoch an island's best solution migrates to the others of its block.
 
 Each block's least-filled bin is then opened, and the items of all of them form new, fewer blocks, until
@@ -37,7 +38,7 @@ from anglestream.llm.shared import documents, persist_checkpoint
 CAPACITY = 1024
 CLOSING = 2
 BLOCK = 4096
-ISLANDS, EPOCHS, GENERATIONS, POPULATION, STALE = 3, 2, 24, 6, 8
+ISLANDS, EPOCHS, GENERATIONS, POPULATION, STALE = 3, 2, 30, 8, 8
 
 _lexicons: dict[str, tuple] = {}
 
@@ -178,15 +179,67 @@ class Genetic:
         return self.rebuild([], range(len(self.lengths)))
 
     def rebuild(self, kept: list, loose) -> list[tuple[int, list[int]]]:
-        """Full bins stay as they are; loose items go to the others by best fit."""
+        """Full bins stay as they are; others first trade items with the loose ones, then take those that are left by best fit."""
         full = [b for b in kept if b[0] == self.capacity]
+        open_, loose = self.trade([b for b in kept if b[0] < self.capacity], loose)
         out = Bins(self.lengths, self.capacity)
-        for fill, items in kept:
-            if fill < self.capacity:
-                out.add_bin(list(items), fill)
+        for fill, items in open_:
+            if fill == self.capacity:
+                full.append((fill, items))
+            else:
+                out.add_bin(items, fill)
         out.best_fit(loose)
         return full + list(zip(out.fills, out.bins, strict=True))
 
+    def trade(self, bins: list, loose) -> tuple[list, list[int]]:
+        """Replaces an item of a bin by a longer loose one that still fits, the one that fills most, as long as there is one. Shorter items come out, which
+        are easier to place, and room gathers in fewer places. One bit for each length that a loose item has finds the longest that fits."""
+        held: dict[int, list[int]] = {}
+        mask = 0
+        for i in loose:
+            held.setdefault(self.lengths[i], []).append(i)
+            mask |= 1 << self.lengths[i]
+        order = list(range(len(bins)))
+        self.random.shuffle(order)
+        out = [(fill, list(items)) for fill, items in bins]
+        for k in order if mask else ():
+            fill, items = out[k]
+            room = self.capacity - fill
+            while room:
+                best = (0, -1, 0)
+                for at, i in enumerate(items):
+                    n = self.lengths[i]
+                    longest = (mask & ((1 << (n + room + 1)) - 1)).bit_length() - 1
+                    if longest - n > best[0]:
+                        best = (longest - n, at, longest)
+                        if best[0] == room:
+                            break
+                gain, at, length = best
+                if not gain:
+                    break
+                old, stack = items[at], held[length]
+                items[at] = stack.pop()
+                if not stack:
+                    mask &= ~(1 << length)
+                held.setdefault(self.lengths[old], []).append(old)
+                mask |= 1 << self.lengths[old]
+                room -= gain
+            out[k] = (self.capacity - room, items)
+        return out, [i for stack in held.values() for i in stack]
+
+    def varied(self) -> list[tuple[int, list[int]]]:
+        """Another start: items in an order between random and longest first, each where it fits best or first."""
+        jitter = self.random.choice([0.1, 0.3, 1.0]) * self.capacity
+        order = sorted(range(len(self.lengths)), key=lambda i: -self.lengths[i] + self.random.uniform(0, jitter))
+        cut = self.random.choice([0.5, 0.8, 1.0])
+        out = Bins(self.lengths, self.capacity)
+        # the first of them one by one, the others longest first
+        head = order[: int(len(order) * cut)]
+        for i in head:
+            out.best_fit([i])
+        out.best_fit(order[len(head) :])
+        return list(zip(out.fills, out.bins, strict=True))
+
     def cross(self, one: list, other: list) -> list:
         """Some of the best-filled bins of one go into the other as they are."""
         ranked = sorted(one, key=lambda b: b[0], reverse=True)
@@ -209,11 +262,11 @@ class Genetic:
         return self.rebuild([b for k, b in enumerate(solution) if k not in gone], [i for k in sorted(gone) for i in solution[k][1]])
 
     def evolve(self, elites: list[list], generations: int, size: int) -> list:
-        """The best solution that starts from the elites and mutants of them, after some generations or ``STALE`` of them without a better one."""
+        """The best solution that starts from the elites, mutants of them and varied starts, after some generations or ``STALE`` of them without a better one."""
         people = [(self.rank(x), x) for x in elites]
         add = lambda x: people.append((self.rank(x), x))
-        while len(people) < size:
-            add(self.mutate(self.random.choice(elites)))
+        while len(people) < size and min(r for r, _ in people)[0] > self.bound:
+            add(self.mutate(self.random.choice(elites)) if len(people) % 2 else self.varied())
         order = lambda x: x[0]
         people.sort(key=order)
         stale = 0
@@ -221,10 +274,11 @@ class Genetic:
             if people[0][0][0] <= self.bound or stale >= STALE:
                 break
             before = people[0][0]
-            a, b = (x for _, x in (self.random.sample(people, 2) if len(people) > 1 else people * 2))
-            add(self.cross(a, b))
-            add(self.cross(b, a))
-            add(self.mutate(people[0][1]))
+            pick = lambda: min(self.random.sample(people, min(2, len(people))), key=order)[1]  # noqa: E731  a tournament of two
+            for _ in range(max(1, size // 4)):
+                a, b = pick(), pick()
+                add(self.cross(a, b))
+                add(self.mutate(pick()))
             people.sort(key=order)
             del people[size:]
             stale = 0 if people[0][0] < before else stale + 1
