@@ -1,19 +1,19 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine.
 
-Features are hashed runs of ``ORDERS`` letters inside lower-cased words, so inflected and joined words share
-them. A bounded sample of labelled documents (``EXAMPLES`` of each label, by hash of doc_id; never a held-out one)
-gives the ``FEATURES`` runs most tied to the label; their document frequencies are counted over all
-documents. Examples become unit TF-IDF vectors in an inverted index whose postings are cut into
-blocks of ``BLOCK`` examples with the largest weight of each. For a document the sums of block
-maxima bound every block's cosines; blocks are scored from the highest bound on, until the bound cannot
-beat the worst of the ``NEAREST`` found: the nearest are exact, most postings are not read.
-
-Neighbours vote with their cosine. A logistic curve, fitted on leave-one-out votes of the examples,
-turns vote and closeness into a probability. The neighbours are the evidence.
-
-Defined results: texts without features (null and empty ones too) have no neighbours and the score of
-no support. Without labelled examples of both kinds, the score is the share of toxic labels, or 0. Rows are scored each by their
-text alone.
+Features are hashed runs of ``ORDERS`` letters inside lower-cased words, so inflected and joined words share them, and whole words that are shorter. A
+bounded sample of labelled documents (``EXAMPLES`` of each label, by hash of doc_id; never a held-out one) tells which of them have to do with the label at
+all: those whose document frequency among toxic examples is ``ERRORS`` standard errors, and ``TIMES`` times, above the others'. All of these are kept.
+Over the whole vocabulary the nearest examples are those of the same topic, whatever their label (README gives the figures), so the cosine is over the
+chosen features. Their document frequencies are counted over all documents. Examples become unit TF-IDF vectors in an inverted index whose
+postings are cut into blocks of ``BLOCK`` examples with the largest weight of each. For a document the sums of block maxima bound every block's cosines;
+blocks are scored from the highest bound on, until the bound cannot beat the worst of the ``NEAREST`` found: the nearest are exact, most postings are not read.
+
+Neighbours vote with their cosine. A logistic curve, fitted on leave-one-out votes of the examples, turns vote and closeness into a probability. The
+nearest ones are the evidence, with their cosines and labels.
+
+Defined results: texts without features (null and empty ones too) have no neighbours and the score of no support. Without labelled examples of both
+kinds, or without a feature, the score is the share of toxic labels, or 0. Rows are scored each by their text alone, whatever their id; rows that repeat an id
+among the labelled count once.
 """
 
 from __future__ import annotations
@@ -33,7 +33,8 @@ from anglestream.llm.shared import documents, partitions, persist_checkpoint
 ORDERS = (4, 5, 6, 7)
 #: labelled documents used at most, of each label
 EXAMPLES = 2000
-FEATURES = 1024
+#: neighbours that are given as evidence, of those that vote
+EVIDENCE = 5
 #: a feature has to occur in that many toxic examples
 SUPPORT = 4
 #: and its document frequency there must be so many standard errors, and so many times, above the other label's
@@ -49,7 +50,7 @@ def held_out(column: str = "doc_id") -> F.Column:
 
 
 def runs(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """For each order: (text, hash) of all letter runs."""
+    """For each order: (text, hash) of all letter runs; first the words that are shorter than any, whole."""
     joined = "".join(texts)
     points = np.frombuffer(joined.encode("utf-32-le"), np.uint32)
     row = np.repeat(np.arange(len(texts)), [len(x) for x in texts])
@@ -62,6 +63,10 @@ def runs(texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     places = np.arange(len(points))
     left = np.where(letter, after[np.searchsorted(after, places, "right")] - places, 0)
     sums = kernel.prefix(kernel.mix(points.astype(kernel.U) + kernel.U(1)))
+    first = letter.copy()
+    first[1:] &= ~letter[:-1] | cut[1:]
+    at = np.flatnonzero(first & (left < min(ORDERS)))
+    yield row[at], kernel.spans(sums, at, at + left[at])
     for n in ORDERS:
         at = np.flatnonzero(left >= n)
         yield row[at], kernel.spans(sums, at, at + n)
@@ -119,7 +124,7 @@ def select_features(chosen: DataFrame, pos: int, neg: int) -> np.ndarray:
     """Hashes of the runs most tied to toxic examples, by the signed chi-square of their document frequencies.
 
     Examples (text, toxic) are counted where they lie. A table of counts by hash range tells which runs can have
-    the support; only those are counted one by one, and ``FEATURES`` hashes come to the driver."""
+    the support; only those are counted one by one, and the chosen hashes come to the driver: the sample of examples bounds them."""
     shift = kernel.U(64 - SKETCH_BITS)
 
     def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -150,7 +155,7 @@ def select_features(chosen: DataFrame, pos: int, neg: int) -> np.ndarray:
     pooled = (F.col("a") + F.col("b")) / F.lit(float(pos + neg))
     error = F.sqrt(F.greatest(pooled * (1 - pooled), F.lit(1e-12)) * (1 / pos + 1 / neg))
     rates = runs_of.withColumn("rate_a", F.col("a") / F.lit(float(pos))).withColumn("rate_b", F.col("b") / F.lit(float(neg))).withColumn("z", (F.col("rate_a") - F.col("rate_b")) / error)
-    best = rates.where((F.col("z") >= ERRORS) & (F.col("rate_a") >= TIMES * F.col("rate_b"))).orderBy(F.desc("z"), "h").select("h").limit(FEATURES)
+    best = rates.where((F.col("z") >= ERRORS) & (F.col("rate_a") >= TIMES * F.col("rate_b"))).select("h")
     return np.sort(best.toPandas()["h"].to_numpy(np.int64).view(kernel.U))
 
 
@@ -209,13 +214,14 @@ class Model:
         vote = float((what * (2 * self.index.labels[where] - 1)).sum()) / (total + 0.5)
         return 1.0, vote, total / NEAREST
 
-    def score(self, feature: np.ndarray, weight: np.ndarray) -> tuple[float, int | None]:
-        """(probability, doc_id of the nearest example)."""
+    def score(self, feature: np.ndarray, weight: np.ndarray) -> tuple[float, list[dict]]:
+        """(probability, evidence: the nearest examples)."""
         if self.index is None:
-            return self.prior, None
+            return self.prior, []
         where, what = self.index.nearest(feature, weight, NEAREST) if len(feature) else (np.empty(0, np.int64), np.empty(0))
         p = 1 / (1 + np.exp(-float(np.dot(self.curve, self.features(where, what)))))
-        return p, int(self.index.ids[where[0]]) if len(where) else None
+        best = where[:EVIDENCE]
+        return p, [{"doc_id": int(i), "cosine": float(c), "toxic": int(y)} for i, c, y in zip(self.index.ids[best], what[:EVIDENCE], self.index.labels[best], strict=True)]
 
 
 def _logistic(x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -247,7 +253,7 @@ def examples(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame | None, floa
 
 
 def _example_counts(chosen: DataFrame, plain: Vocabulary) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(ids, toxic, row, feature, count) of the examples by id: no text, at most ``FEATURES`` counts of each."""
+    """(ids, toxic, row, feature, count) of the examples by id: no text, only counts of the chosen features."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -299,7 +305,8 @@ def fit(docs: DataFrame, labels: DataFrame) -> Model:
 
 
 def scored(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, held_out, score, predicted and the doc_id of the nearest example (null: none has anything in common)."""
+    """doc_id, held_out, score, predicted and evidence (doc_id, cosine, toxic of the nearest examples, nearest first; empty: none has anything in common)."""
+    kind = pa.list_(pa.struct([("doc_id", pa.int64()), ("cosine", pa.float64()), ("toxic", pa.int32())]))
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -308,10 +315,17 @@ def scored(docs: DataFrame, model: Model) -> DataFrame:
                 cuts, feature, weight = model.vocabulary.vectors(some)
                 out += [model.score(feature[cuts[i] : cuts[i + 1]], weight[cuts[i] : cuts[i + 1]]) for i in range(len(some))]
             score = np.array([p for p, _ in out], float)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(score), pa.array((score >= THRESHOLD).astype(np.int32)), pa.array([x for _, x in out], pa.int64())], ["doc_id", "score", "predicted", "nearest"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), pa.array(score), pa.array((score >= THRESHOLD).astype(np.int32)), pa.array([x for _, x in out], kind)], ["doc_id", "score", "predicted", "evidence"])
 
-    found = docs.select("doc_id", "text").mapInArrow(rows, "doc_id long, score double, predicted int, nearest long")
-    return found.select("doc_id", held_out().alias("held_out"), "score", "predicted", "nearest")
+    found = docs.select("doc_id", "text").mapInArrow(rows, "doc_id long, score double, predicted int, evidence array<struct<doc_id:bigint,cosine:double,toxic:int>>")
+    return found.select("doc_id", held_out().alias("held_out"), "score", "predicted", "evidence")
+
+
+def calibration(found: DataFrame, labels: DataFrame, bins: int = 10) -> DataFrame:
+    """(bin, n, mean_score, share_toxic) of labelled held-out documents: scores are calibrated where the last two agree."""
+    known = labels.where("toxic is not null").select("doc_id", "toxic").distinct()
+    both = found.where("held_out").join(known, "doc_id")
+    return both.groupBy(F.least(F.floor(F.col("score") * bins), F.lit(bins - 1)).cast("int").alias("bin")).agg(F.count("*").alias("n"), F.avg("score").alias("mean_score"), F.avg("toxic").alias("share_toxic"))
 
 
 def crc_of(doc_id: int) -> int:
