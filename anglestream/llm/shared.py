@@ -7,7 +7,9 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
+
+from anglestream.plans.components import salted
 
 
 def partitions(spark: SparkSession) -> int:
@@ -32,20 +34,21 @@ def persist_checkpoint(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
-#: parts into which the rows of one key are dealt before they are brought together
-SALTS = 64
-
-
 def salted_first(rows: DataFrame, key, value: str, name: str) -> DataFrame:
-    """rows with ``name``: the least ``value`` of each key (a column or several).
-
-    A key's rows are dealt into ``SALTS`` parts by their value; each part's least is found where the rows are, and only the parts' rows, at most
-    ``SALTS`` a key, meet in one place. The answer goes back to the parts, so no task holds all rows of a hot key."""
-    keys = [key] if isinstance(key, str) else list(key)
-    dealt = rows.withColumn("_salt", F.pmod(F.xxhash64(value), F.lit(SALTS)).cast("int"))
-    parts = dealt.groupBy(*keys, "_salt").agg(F.min(value).alias("_least"))
-    best = parts.withColumn(name, F.min("_least").over(Window.partitionBy(*keys))).drop("_least")
-    return dealt.join(best, [*keys, "_salt"]).drop("_salt")
+    """rows with ``name``: the least ``value`` of each key (a column or several), however many rows a key has."""
+    return salted(rows, [key] if isinstance(key, str) else list(key), value, **{name: (F.min(value), F.min)})
+
+
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """Names like these that the table has not."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = "_" + name
+        out.append(name)
+        taken.add(name.lower())
+    return out
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:

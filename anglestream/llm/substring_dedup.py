@@ -38,7 +38,7 @@ import pyspark.sql.functions as F
 from pyspark.sql import DataFrame, SparkSession
 
 from anglestream.llm import kernel
-from anglestream.llm.shared import documents, packed_rows, partitions, unpacked
+from anglestream.llm.shared import documents, packed_rows, partitions, salted_first, unpacked, unused
 
 WINDOW = 20
 #: Perfect difference set: each non-zero residue modulo 13 is a difference of two of these.
@@ -268,8 +268,9 @@ def later_windows(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     n = partitions(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc"), "text").where("doc is not null and text is not null")
     by_text = texts.select("doc", F.unhex(F.sha2("text", 256)).alias("h"))
-    firsts = by_text.groupBy("h").agg(F.min("doc").alias("first"), F.max("doc").alias("last")).where("first < last")
-    copies = by_text.join(firsts, "h").where("doc > first").select("doc").distinct()
+    # whole copies, by salted parts of a text's hash; an id that has other texts too goes through the windows
+    copied = salted_first(by_text, "h", "doc", "first").select("doc", (F.col("doc") > F.col("first")).alias("copy"), F.xxhash64("h").alias("k"))
+    copies = copied.groupBy("doc").agg(F.min("copy").alias("copy"), F.min("k").alias("k"), F.max("k").alias("most")).where("copy and k = most").select("doc")
     anchors = texts.mapInArrow(_anchor_rows(window, FINE * n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
     repeated = anchors.mapInArrow(_repeated(n), ROWS).repartition(n, "bucket").sortWithinPartitions("bucket")
     repeated = repeated.mapInArrow(_places_by_document, "doc long, places binary").select("doc", F.array("places").alias("blobs"))
@@ -296,9 +297,10 @@ def _gone(chunk: kernel.Chunk, i: int, whole: bool, blobs, window: int) -> np.nd
 
 
 def _with_removals(rows: DataFrame, docs: DataFrame, window: int) -> DataFrame:
-    """The rows with _whole and _blobs of what is found in docs."""
-    found = later_windows(docs, window).withColumnRenamed("doc", "_doc").withColumnRenamed("whole", "_whole").withColumnRenamed("blobs", "_blobs")
-    return rows.join(found, rows["doc_id"].cast("long") == found["_doc"], "left").drop("_doc")
+    """The rows with whole and blobs of what is found in docs as two more columns, the last ones, by names that the rows have not."""
+    doc, whole, blobs = unused(rows, "_doc", "_whole", "_blobs")
+    found = later_windows(docs, window).withColumnsRenamed({"doc": doc, "whole": whole, "blobs": blobs})
+    return rows.join(found, rows["doc_id"].cast("long") == found[doc], "left").select(*(rows[c] for c in rows.columns), whole, blobs)
 
 
 def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -306,7 +308,7 @@ def digests(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            whole, blobs = batch.column("_whole").to_pylist(), batch.column("_blobs").to_pylist()
+            whole, blobs = batch.column(batch.num_columns - 2).to_pylist(), batch.column(batch.num_columns - 1).to_pylist()
             words, removed, sha = [], [], []
             for chunk in kernel.chunks(unpacked(batch.column("z"))):
                 for i in range(chunk.n):
@@ -326,7 +328,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            whole, blobs = batch.column("_whole").to_pylist(), batch.column("_blobs").to_pylist()
+            whole, blobs = batch.column(batch.num_columns - 2).to_pylist(), batch.column(batch.num_columns - 1).to_pylist()
             text = batch.column("text")
             changed: dict[int, str] = {}
             for chunk in kernel.chunks(text):
@@ -340,7 +342,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                 mask = np.zeros(len(text), bool)
                 mask[at] = True
                 text = pa.compute.replace_with_mask(text.cast(pa.string()), pa.array(mask), pa.array([changed[i] for i in at], pa.string()))
-            names = [x for x in batch.schema.names if x not in ("_whole", "_blobs")]
+            names = batch.schema.names[:-2]
             yield pa.RecordBatch.from_arrays([text if x == "text" else batch.column(x) for x in names], names)
 
     import pyarrow.compute  # noqa: F401  registers pa.compute
