@@ -187,9 +187,11 @@ def encode_texts(texts: list[str], path: str) -> Iterator[tuple[np.ndarray, str]
 
 
 def tokenised(docs: DataFrame, path: str) -> DataFrame:
-    """The rows with ids (array of int) and decoded."""
+    """The rows with ids (array of int) and decoded; columns of the table by these names are replaced."""
     from pyspark.sql import types as T
 
+    docs = docs.drop("ids", "decoded")
+
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             both = list(encode_texts(batch.column("text").fill_null("").to_pylist(), path))

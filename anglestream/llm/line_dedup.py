@@ -23,7 +23,7 @@ from __future__ import annotations
 import pyspark.sql.functions as F
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 
-from anglestream.llm.shared import ascii_lower, documents, partitions
+from anglestream.llm.shared import ascii_lower, documents, partitions, unused
 
 MIN_CHARS = 10
 BITS = 62
@@ -77,25 +77,26 @@ def kept_text(text, bitmap) -> Column:
     return F.when(bitmap.isNull(), text).otherwise(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "\n"))
 
 
-def apply_bitmaps(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """docs with _dropped and _bitmap (null: nothing dropped)."""
-    found = found.select(F.col("doc").alias("_doc"), F.col("dropped").alias("_dropped"), F.col("bitmap").alias("_bitmap"))
-    return docs.join(found, docs["doc_id"].cast("long") == found["_doc"], "left").drop("_doc")
+def apply_bitmaps(docs: DataFrame, found: DataFrame) -> tuple[DataFrame, str, str]:
+    """docs with the dropped lines' number and bitmap (null: nothing dropped) as columns, and their names, which the table has not."""
+    doc, dropped, bitmap = unused(docs, "_doc", "_dropped", "_bitmap")
+    found = found.select(F.col("doc").alias(doc), F.col("dropped").alias(dropped), F.col("bitmap").alias(bitmap))
+    return docs.join(found, docs["doc_id"].cast("long") == found[doc], "left").select(*(docs[c] for c in docs.columns), dropped, bitmap), dropped, bitmap
 
 
 def remove_lines(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     """The rows with all their columns and the text that is left."""
-    both = apply_bitmaps(docs, bitmaps(docs, min_chars))
-    return both.withColumn("text", kept_text(F.col("text"), F.col("_bitmap"))).select(*docs.columns)
+    both, _, bitmap = apply_bitmaps(docs, bitmaps(docs, min_chars))
+    return both.withColumn("text", kept_text(F.col("text"), F.col(bitmap))).select(*docs.columns)
 
 
 def digests(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
-    both = apply_bitmaps(docs.select("doc_id", "text"), bitmaps(docs, min_chars))
+    both, dropped, bitmap = apply_bitmaps(docs.select("doc_id", "text"), bitmaps(docs, min_chars))
     return both.select(
         F.col("doc_id").cast("long").alias("doc_id"),
         F.size(_lines(F.col("text"))).cast("long").alias("n_lines"),
-        F.coalesce("_dropped", F.lit(0)).cast("long").alias("n_dropped"),
-        F.sha2(F.coalesce(kept_text(F.col("text"), F.col("_bitmap")), F.lit("")).cast("binary"), 256).alias("kept_sha256"),
+        F.coalesce(dropped, F.lit(0)).cast("long").alias("n_dropped"),
+        F.sha2(F.coalesce(kept_text(F.col("text"), F.col(bitmap)), F.lit("")).cast("binary"), 256).alias("kept_sha256"),
     )
 
 

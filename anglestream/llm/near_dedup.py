@@ -37,11 +37,11 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 import pyspark.sql.functions as F
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 
 from anglestream.llm import kernel
-from anglestream.llm.shared import documents, packed_rows, partitions, persist_checkpoint, unpacked
-from anglestream.plans.components import components
+from anglestream.llm.shared import documents, packed_rows, partitions, persist_checkpoint, salted_first, unpacked, unused
+from anglestream.plans.components import components, salted
 
 SHINGLE = 5
 PERCENT = 75
@@ -53,6 +53,8 @@ MISS = 1e-6
 #: longs of a set's bitmap, which has 2 ** WORD_BITS bits
 WORD_BITS = 11
 WORDS = 2**WORD_BITS // 64
+#: members of a bucket that meet in one task
+BLOCK = 1024
 
 _rng = np.random.Generator(np.random.PCG64(20240229))
 _MULTIPLY = (_rng.integers(0, 1 << 32, HASHES, dtype=np.uint64) | np.uint64(1)).astype(np.uint32)
@@ -231,14 +233,12 @@ def near_components(docs: DataFrame) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
     profiles = persist_checkpoint(texts.mapInArrow(_profile, "doc_id long, size long, f1 long, f2 long, sig binary"))
     full = profiles.where("size > 0")
-    by_set = full.groupBy("f1", "f2", "size").agg(F.min("doc_id").alias("rep"))
-    member = full.select("doc_id", "f1", "f2", "size").join(by_set, ["f1", "f2", "size"]).select("doc_id", "rep")
+    member = persist_checkpoint(salted_first(full.select("doc_id", "f1", "f2", "size"), ("f1", "f2", "size"), "doc_id", "rep").select("doc_id", "rep"))
     copies = member.where("doc_id <> rep").select(F.col("doc_id").alias("src"), F.col("rep").alias("dst"))
-    firsts = by_set.select(F.col("rep").alias("doc_id")).distinct()
+    firsts = member.where("doc_id = rep").select("doc_id").distinct()
     reps = full.select("doc_id", "size", "sig").join(firsts, "doc_id", "left_semi").dropDuplicates(["doc_id"])
     banded = reps.select("doc_id", "sig").mapInArrow(_bands, "bucket long, doc long")
-    crowd = Window.partitionBy("bucket")
-    shared = persist_checkpoint(banded.withColumn("n", F.count("*").over(crowd)).where("n > 1").select("bucket", "doc"))
+    shared = persist_checkpoint(salted(banded, ["bucket"], "doc", n=(F.count("*"), F.sum)).where("n > 1").select("bucket", "doc"))
     wanted = shared.select("doc").distinct()
     packed = texts.select(F.col("doc_id").alias("doc"), "text").mapInArrow(packed_rows, "doc long, z binary")
     sets = persist_checkpoint(packed.join(wanted, "doc", "left_semi").dropDuplicates(["doc"]).mapInArrow(_sets, "doc long, size long, set binary, bits array<long>"))
@@ -246,7 +246,7 @@ def near_components(docs: DataFrame) -> DataFrame:
     met = elements.mapInArrow(_met, "doc long, met long").groupBy("doc").agg(F.sum("met").alias("met"))
     live = met.join(sets.select("doc", "size"), "doc").where(100 * F.col("met") >= PERCENT * F.col("size"))
     live = shared.join(live, "doc").select("bucket", "doc", "size", "met")
-    live = persist_checkpoint(live.withColumn("head", F.min(F.struct("doc", "size", "met")).over(crowd)))
+    live = persist_checkpoint(salted(live, ["bucket"], "doc", head=(F.min(F.struct("doc", "size", "met")), F.min)))
     head = live.where("doc > head.doc").where(_possible("size", "met", "head.size", "head.met"))
     best = head.groupBy(F.col("doc").alias("b"), F.col("head.doc").alias("a")).count().groupBy("b").agg(F.max_by("a", F.struct("count", -F.col("a"))).alias("a"))
     links = _verify(best.select("a", "b"), reps, sets)
@@ -265,19 +265,24 @@ def _possible(size, met, other_size, other_met):
 def _across(live: DataFrame, links: DataFrame, sets: DataFrame) -> DataFrame:
     """Possible pairs of a bucket that lie in different components of what is linked so far.
 
-    Buckets are cut down to their components first; members are only paired across components, and only
+    Buckets are cut down to their components first, and dealt into blocks of about ``BLOCK`` members: a task holds two blocks, and every two members
+    meet in one. Members are only paired across components, and only
     if their bitmaps differ in no more bits than the sets of a link can differ in elements: 100 - PERCENT of the union,
     which is (100 - PERCENT) / (100 + PERCENT) of the sum of the sizes. No link is lost."""
     found = components(links.select(F.col("b").alias("src"), F.col("a").alias("dst")))
     labelled = live.join(found, live["doc"] == found["node"], "left").select("bucket", "doc", "size", "met", F.coalesce("root", "doc").alias("part"))
-    crowd = Window.partitionBy("bucket")
-    kept = labelled.withColumn("least", F.min("part").over(crowd)).withColumn("most", F.max("part").over(crowd)).where("least < most").drop("least", "most")
-    kept = persist_checkpoint(kept.join(sets.select("doc", "bits"), "doc"))
-    x, y = (kept.select("bucket", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "size", "met", "part", "bits"))) for s in "xy")
+    spans = salted(labelled, ["bucket"], "doc", least=(F.min("part"), F.min), most=(F.max("part"), F.max), n=(F.count("*"), F.sum)).where("least < most")
+    blocked = spans.withColumn("blocks", F.ceil(F.col("n") / BLOCK).cast("int")).withColumn("block", F.pmod(F.xxhash64("doc"), "blocks").cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
+    celled = blocked.select("bucket", "doc", "size", "met", "part", "block", other)
+    celled = celled.select("bucket", "doc", "size", "met", "part", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
+    kept = persist_checkpoint(celled.join(sets.select("doc", "bits"), "doc"))
+    x, y = (kept.select("bucket", "lo", "hi", *(F.col(c).alias(f"{c}_{s}") for c in ("doc", "size", "met", "part", "bits", "block"))) for s in "xy")
     # not unrolled: the join's generated method would be too long for the JVM to compile
     differ = F.aggregate(F.zip_with("bits_x", "bits_y", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda s, n: s + n)
     near = (100 + PERCENT) * differ <= (100 - PERCENT) * (F.col("size_x") + F.col("size_y"))
-    pairs = x.join(y, "bucket").where((F.col("part_x") < F.col("part_y")) & _possible("size_x", "met_x", "size_y", "met_y") & near)
+    apart = (F.col("lo") == F.col("hi")) | (F.col("block_x") != F.col("block_y"))
+    pairs = x.join(y, ["bucket", "lo", "hi"]).where(apart & (F.col("part_x") < F.col("part_y")) & _possible("size_x", "met_x", "size_y", "met_y") & near)
     return pairs.select(F.least("doc_x", "doc_y").alias("a"), F.greatest("doc_x", "doc_y").alias("b")).distinct()
 
 
@@ -289,8 +294,9 @@ def result(docs: DataFrame) -> DataFrame:
 
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of documents that represent their component, with all their columns."""
-    gone = near_components(docs).where("doc_id <> component_id").select(F.col("doc_id").alias("_doc"))
-    return docs.join(gone, docs["doc_id"].cast("long") == gone["_doc"], "left_anti")
+    (name,) = unused(docs, "_doc")
+    gone = near_components(docs).where("doc_id <> component_id").select(F.col("doc_id").alias(name))
+    return docs.join(gone, docs["doc_id"].cast("long") == gone[name], "left_anti")
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:
