@@ -196,14 +196,34 @@ def test_packing(docs):
     assert len(bins) <= -(-total // 1024) + 1
 
 
-def test_genetic_beats_its_start():
-    rng = random.Random(3)
-    lengths = [rng.choice([342, 343, 341, 400, 310, 620, 404]) for _ in range(120)]
+@pytest.mark.parametrize("seed", range(4))
+def test_genetic_beats_its_start(seed):
+    """Triplets that fill a bin exactly, where best fit decreasing wastes bins: the generations find fewer."""
+    rng = random.Random(seed)
+    lengths = []
+    for _ in range(40):
+        a, b = rng.randint(260, 400), rng.randint(260, 360)
+        lengths += [a, b, 1024 - a - b]
     island = packing.Genetic(lengths, 1024, 1)
     first = island.first()
-    best = island.evolve([first], 20, 6)
+    best = island.evolve([first], 30, 8)
     assert sorted(i for _, b in best for i in b) == list(range(120)) and all(fill == sum(lengths[i] for i in b) <= 1024 for fill, b in best)
-    assert len(best) <= len(first)
+    assert packing.least_bins(lengths, 1024) <= len(best) < len(first)
+
+
+def test_blocks_with_fewer_bins_than_best_fit(spark):
+    """The whole operator on several blocks: islands find fewer sequences than best fit decreasing alone."""
+    rng = random.Random(7)
+    rows = []
+    for _ in range(200):
+        a, b = rng.randint(260, 400), rng.randint(260, 360)
+        rows += [a, b, 1024 - a - b]
+    rng.shuffle(rows)
+    pieces = spark.createDataFrame([(i, 0, 0, n, 0) for i, n in enumerate(rows)], packing.PIECE)
+    found = packing.pack(pieces, 1024, 300).collect()
+    alone = packing.Bins(rows, 1024)
+    alone.best_fit(range(len(rows)))
+    assert len(found) == 600 and len({r.sequence_id for r in found}) < len(alone.bins)
 
 
 def test_chat(spark):
@@ -252,6 +272,52 @@ def test_toxicity(spark):
     assert {r.score for r in empty.collect()} == {0.0}
 
 
+def test_whole_toxicity_score_equals_plain_neighbours(spark):
+    """Features, weights, neighbours, votes and curve by plain loops; evidence is the nearest examples."""
+    import math as m
+
+    rng = random.Random(3)
+    clean, bad = [f"kind{i}" for i in "abcdefghijkl"], ["vex", "dreadful", "nasties"]
+    rows = [(i, " ".join(rng.choices(clean, k=20) + (rng.choices(bad, k=2) if i % 3 == 0 else [])), int(i % 3 == 0)) for i in range(240)]
+    docs = spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, y) for i, _, y in rows], "doc_id long, toxic int")
+    model = toxicity.fit(docs, labels)
+    terms = lambda t: [w for w in t.split() if len(w) < 4] + [w[k : k + n] for w in t.split() for n in toxicity.ORDERS for k in range(len(w) - n + 1)]
+    known = [(i, t, y) for i, t, y in rows if toxicity.crc_of(i) % 3 != 1]
+    pos, neg = sum(y for *_, y in known), sum(1 - y for *_, y in known)
+    chosen = []
+    for w in sorted({w for _, t, _ in known for w in terms(t)}):
+        a, b = sum(y for _, t, y in known if w in terms(t)), sum(1 - y for _, t, y in known if w in terms(t))
+        pool = (a + b) / (pos + neg)
+        z = (a / pos - b / neg) / m.sqrt(max(pool * (1 - pool), 1e-12) * (1 / pos + 1 / neg))
+        if a >= toxicity.SUPPORT and z >= toxicity.ERRORS and a / pos >= toxicity.TIMES * b / neg:
+            chosen.append(w)
+    assert "vex" in chosen and len(chosen) == len(model.vocabulary.hashes)
+    df = {w: sum(w in terms(t) for _, t, _ in rows) for w in chosen}
+
+    def vector(t):
+        n = {w: terms(t).count(w) for w in chosen}
+        v = {w: (1 + m.log(c)) * (m.log((1 + len(rows)) / (1 + df[w])) + 1) for w, c in n.items() if c}
+        norm = m.sqrt(sum(x * x for x in v.values())) or 1.0
+        return {w: x / norm for w, x in v.items()}
+
+    held = [(i, y, vector(t)) for i, t, y in known]
+    got = {r.doc_id: r for r in toxicity.scored(docs, model).collect()}
+    for i, t, _ in rows:
+        v = vector(t)
+        cosines = sorted(((sum(x * u.get(w, 0.0) for w, x in v.items()), j, y) for j, y, u in held), key=lambda q: -q[0])
+        near = [q for q in cosines if q[0] > 1e-12][: toxicity.NEAREST]
+        total = sum(c for c, *_ in near)
+        # equal cosines may be any of the equal examples; here they are of one label
+        vote = sum(c * (2 * y - 1) for c, _, y in near) / (total + 0.5)
+        want = 1 / (1 + m.exp(-sum(a * b for a, b in zip(model.curve, (1.0, vote, total / toxicity.NEAREST), strict=True))))
+        assert got[i].score == pytest.approx(want, abs=1e-9)
+        assert [e.cosine for e in got[i].evidence] == pytest.approx([c for c, *_ in near[: toxicity.EVIDENCE]], abs=1e-9)
+        assert all(e.toxic == dict((j, y) for j, y, _ in held)[e.doc_id] for e in got[i].evidence)
+    bins = toxicity.calibration(toxicity.scored(docs, model), labels).collect()
+    assert sum(b.n for b in bins) == sum(toxicity.crc_of(i) % 3 == 1 for i, *_ in rows)
+
+
 def test_block_max_is_exact():
     rng = np.random.default_rng(2)
     dense = np.where(rng.random((500, 40)) < 0.15, rng.random((500, 40)), 0)
