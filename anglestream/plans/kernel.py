@@ -38,21 +38,23 @@ class Anchor:
     """Base row and a second row that is not parallel to it; angles to the base, and of projections to the second's, come from two dots."""
 
     def __init__(self, rows: Rows, base: int):
-        self.rows, self.base, self.second, self.between = rows, rows.hold(base), None, 0.0
+        self.rows, self.base, self.second, self.between, self.height = rows, rows.hold(base), None, 0.0, 1.0
+        self.places = np.array([base])
 
     def polar(self, row: int) -> tuple[float, float]:
         """(alpha, gamma); gamma is 0 for a row parallel to the base."""
-        c = float(self.rows.cosines(row, np.array([self.base]))[0])
+        both = self.rows.cosines(row, self.places)
+        c = float(both[0])
         alpha = math.acos(c)
         s = math.sqrt(max(0.0, 1 - c * c))
         if s < 1e-9:
             return alpha, 0.0
         if self.second is None:
             self.second, self.between = self.rows.hold(row), c
+            self.places = np.array([self.base, row])
+            self.height = math.sqrt(1 - c * c)
             return alpha, 0.0
-        d = float(self.rows.cosines(row, np.array([self.second]))[0])
-        g = (d - self.between * c) / (s * math.sqrt(1 - self.between * self.between))
-        return alpha, math.acos(max(-1.0, min(1.0, g)))
+        return alpha, math.acos(max(-1.0, min(1.0, (float(both[1]) - self.between * c) / (s * self.height))))
 
     def close(self) -> None:
         self.rows.drop(self.base)

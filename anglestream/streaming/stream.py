@@ -130,5 +130,7 @@ def run_slides(assigned: DataFrame, out: str, checkpoint: str) -> None:
     query.awaitTermination()
 
 
-def inspect(spark: SparkSession, checkpoint: str) -> DataFrame:
-    return spark.read.format("statestore").load(checkpoint)
+def inspect(spark: SparkSession, checkpoint: str, variable: str | None = None, operator: int = 0) -> DataFrame:
+    """Rows of a stateful operator's state; variable: name of the value to show, for the operator of ``cluster`` (``clusters``)."""
+    reader = spark.read.format("statestore").option("operatorId", operator)
+    return (reader.option("stateVarName", variable) if variable else reader).load(checkpoint)

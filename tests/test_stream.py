@@ -64,7 +64,7 @@ def test_clusters_of_a_stream_equal_those_of_the_batch(spark, events, tmp_path,
     # a second run over the same checkpoint has nothing to do and changes nothing
     stream.run_slides(found, out, str(tmp_path / "cp"))
     assert {(r.shard, r.window_id, r.vec_id): r.cluster_id for r in spark.read.parquet(out).collect()} == got
-    assert stream.inspect(spark, str(tmp_path / "cp")).count() >= 0
+    assert {r.key.shard for r in stream.inspect(spark, str(tmp_path / "cp"), "clusters").collect()} == set(range(shards))
 
 
 def test_sessions_repeats_and_late_rows(spark, events, tmp_path):
