@@ -38,7 +38,7 @@ from anglestream.llm.shared import documents, persist_checkpoint
 CAPACITY = 1024
 CLOSING = 2
 BLOCK = 4096
-ISLANDS, EPOCHS, GENERATIONS, POPULATION, STALE = 3, 2, 30, 8, 8
+ISLANDS, EPOCHS, GENERATIONS, POPULATION, STALE = 3, 2, 20, 6, 4
 
 _lexicons: dict[str, tuple] = {}
 
