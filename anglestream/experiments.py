@@ -135,13 +135,13 @@ def replay(entries: DataFrame, step: int, kind: str) -> DataFrame:
 
 @experiment
 def update_type_split(spark, d, methods=("exhaustive", "fixed_ref", "multi_ref_expire", "multi_ref")) -> DataFrame:
-    """The retail stream (windows of 360 days by 90), its updates of each kind replayed for themselves: time of the slides that hold them."""
+    """The retail stream (windows of 360 days by 180), its updates of each kind replayed for themselves: time of the slides that hold them."""
     from anglestream import workloads as W
 
-    e = cut_lineage(windows.sliding(W.purchases(spark, d, "p_brand"), "360 days", "90 days"))
+    e = cut_lineage(windows.sliding(W.purchases(spark, d), "360 days", "180 days"))
     out = []
     for kind in ("value", "vector", "dimension"):
-        slides = per_window(runs(cut_lineage(replay(e, 90 * DAY, kind)), THETA_RETAIL, methods)).where("window_id = 1").withColumn("kind", F.lit(kind))
+        slides = per_window(runs(cut_lineage(replay(e, 180 * DAY, kind)), THETA_RETAIL, methods)).where("window_id = 1").withColumn("kind", F.lit(kind))
         out.append(slides)
     return compared(union(out), ["kind"])
 

@@ -387,8 +387,8 @@ QUERIES["euclidean_micro_original"] = lambda spark, d: quality.scores(forum(spar
 
 
 def _windowed(spark, d, what: DataFrame, size: str, slide: str, theta: float, method: str = "multi_ref") -> DataFrame:
-    e = windows.sliding(what, size, slide)
-    return verdict(e, engine.cluster(e, theta, method, "serial", windows.arrival(what, size, slide)), theta)
+    e = engine.cut_lineage(windows.sliding(what, size, slide))
+    return verdict(e, named(engine.cluster(e, theta, method, "sharded", windows.arrival(what, size, slide), shard_size=400)), theta)
 
 
 def windowed_sql(inner: str, ts: str, v: str, dim: str, size: int, slide: int, theta: float) -> str:
