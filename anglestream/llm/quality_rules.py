@@ -113,16 +113,15 @@ def base_counts(chunk: kernel.Chunk) -> dict[str, np.ndarray]:
     data, inside = chunk.data, chunk.inside
     out = {"n_words": chunk.counts(), "word_chars": chunk.row_sums(inside & ((data & 0xC0) != 0x80)), "n_symbols": chunk.row_sums(SYMBOLS[data])}
     # lines: from a row's start or after \n, up to \n or the row's end
-    ends = np.union1d(np.flatnonzero(data == 0x0A), chunk.offsets[1:])
     breaks = np.flatnonzero(data == 0x0A)
     begins = np.union1d(breaks + 1, chunk.offsets[:-1])
     begins = begins[begins < len(data)]
-    ends = ends[np.searchsorted(ends, begins)]
+    row = np.searchsorted(chunk.offsets, begins, "right") - 1
+    ends = np.minimum(np.append(breaks, len(data))[np.searchsorted(breaks, begins)], chunk.offsets[row + 1])
     sums = kernel.prefix(kernel.byte_table(2)[data])
     with_word = np.concatenate([[0], np.cumsum(inside)])
     full = with_word[ends] > with_word[begins]
-    begins, ends = begins[full], ends[full]
-    row = np.searchsorted(chunk.offsets, begins, "right") - 1
+    begins, ends, row = begins[full], ends[full], row[full]
     key = kernel.mix(kernel.spans(sums, begins, ends) ^ kernel.mix(row.astype(kernel.U)))
     order = np.argsort(key, kind="stable")
     again = row[order[1:]][key[order][1:] == key[order][:-1]]

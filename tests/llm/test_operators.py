@@ -6,10 +6,11 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import types as T
 
-from anglestream.llm import bpe_trie, chat_format, image_copies, importance_resampling, line_dedup, near_dedup, packing, pretokens, quality_rules, substring_dedup, toxicity
+from anglestream.llm import bpe_trie, chat_format, image_copies, importance_resampling, kernel, line_dedup, near_dedup, packing, pretokens, quality_rules, substring_dedup, toxicity
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, doc long, size string"
@@ -145,6 +146,22 @@ def test_quality_counts(spark, docs):
     assert quality_rules.keep_good(docs, labels).columns == docs.columns
 
 
+def test_quality_counts_of_odd_rows():
+    """First lines of any row that repeat; empty rows, breaks at both ends and rows without a break between others."""
+    rng = random.Random(8)
+    parts = ["a b", "a b", "a", " ", "", "\n", "\n\n", "ü #", "\t", "x\r", "y\x0b z"]
+    texts = ["one", "a\na", "b\nc\nb", "", None, "\n", "a\n", "\na\na", "a\na\n", *("".join(rng.choice(parts) + rng.choice(["", "\n", " "]) for _ in range(rng.randint(0, 40))) for _ in range(800))]
+    for limit in (1 << 20, 64, 1):
+        for chunk in kernel.chunks(pa.array(texts, pa.string()), limit=limit):
+            got = quality_rules.base_counts(chunk)
+            for i, text in enumerate(texts[chunk.row : chunk.row + chunk.n]):
+                w, lines = words(text), [x for x in (text or "").split("\n") if words(x)]
+                runs = [tuple(w[k : k + 8]) for k in range(len(w) - 7)]
+                cover = {k + j for k, x in enumerate(runs) if runs.count(x) > 1 for j in range(8)}
+                want = (len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in text or ""), len(lines) - len(set(lines)), len(cover))
+                assert tuple(int(got[x][i]) for x in quality_rules.OUT) == want, text
+
+
 def test_tokens(docs):
     from anglestream import _tokenizer_assets
     from tokenizers import Tokenizer
