@@ -425,6 +425,36 @@ def test_quality_scores_and_verdicts(spark, docs):
     assert got[long[0]].n_repeat_words == len({k + j for k, x in enumerate(runs) if x in seen for j in range(8)})
 
 
+def test_quality_model_and_threshold_take_all_labels(spark):
+    """More labelled documents than any bound on a sample: counts and cut equal those of plain loops over all of them."""
+    n = 90_000
+    rng = random.Random(12)
+    rows = [(i, "".join(rng.choice("abc" if i % 2 else "bcd") for _ in range(5 + i % 4))) for i in range(n)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(n)], "doc_id long, quality int, toxic int")
+    ratio, threshold = quality_rules.fit(docs, labels)
+    chunks = list(kernel.chunks(pa.array([t for _, t in rows])))
+    ids = np.arange(n)
+    model = (ids % 2 == 1) & ~quality_rules.left_out(ids)
+    raw, trusted = np.ones(quality_rules.BUCKETS), np.ones(quality_rules.BUCKETS)
+    for chunk in chunks:
+        use = np.repeat(model[chunk.row : chunk.row + chunk.n], np.diff(chunk.offsets))
+        for at, bucket in quality_rules.hashed(chunk):
+            np.add.at(raw, bucket, 1)
+            np.add.at(trusted, bucket[use[at]], 1)
+    assert (ratio == np.rint((np.log(trusted / trusted.sum()) - np.log(raw / raw.sum())) * quality_rules.UNIT)).all()
+    score = np.concatenate([quality_rules.means(*quality_rules.ratio_sums(c, ratio)) for c in chunks])
+    used = (ids % 2 == 0) | quality_rules.left_out(ids)
+    score, bad = score[used], (ids % 2 == 0)[used]
+    best, cut = 0, -np.inf
+    for at in np.unique(score):
+        lost, caught = int((score[~bad] <= at).sum()), int((score[bad] <= at).sum())
+        gain = caught * int((~bad).sum()) - lost * int(bad.sum())
+        if lost <= quality_rules.MAX_LOSS * (~bad).sum() and gain > best:
+            best, cut = gain, (at + min(score[score > at], default=at)) / 2
+    assert threshold == cut and best > 0
+
+
 def test_images(spark):
     rng = np.random.default_rng(5)
     base = [image_copies.drawn(rng.normal(0, 0.2, 64)) for _ in range(6)]
