@@ -531,3 +531,21 @@ def test_verdicts_see_bad_and_trivial_clusters(spark):
     assert all(r.violating_pairs == 4 for r in workloads.verdict(e, one, THETA).collect())
     alone = e.select("window_id", "vec_id", F.col("vec_id").alias("cluster_id"))
     assert all(r.violating_pairs == 0 and not r.merged for r in workloads.verdict(e, alone, THETA).collect())
+
+
+def test_angles_of_copies_are_counted_once(spark):
+    """Twenty copies of each of six vectors: rows for pairs of classes only, as many pairs as all vectors have."""
+    from anglestream.operators import vectors as V
+
+    rows = [(v + 6 * k, d, float(1 + (v * 7 + d * 3) % 5)) for k in range(20) for v in range(6) for d in range(3) if (v + d) % 3]
+    e = spark.createDataFrame(rows, "vec_id long, dim_id long, x double")
+    spread = lambda found: sorted((round(r.angle, 6), r.n) for r in found.groupBy("angle").agg(F.sum("n").alias("n")).collect())
+    merged = {}
+    for angle, n in spread(V.pair_angles(e).withColumn("n", F.lit(1))):
+        merged[angle] = merged.get(angle, 0) + n
+    found = V.counted_angles(e)
+    got = {}
+    for angle, n in spread(found):
+        got[angle] = got.get(angle, 0) + n
+    assert got == merged
+    assert found.count() <= 6 * 5 / 2 + 6
