@@ -549,3 +549,32 @@ def test_angles_of_copies_are_counted_once(spark):
         got[angle] = got.get(angle, 0) + n
     assert got == merged
     assert found.count() <= 6 * 5 / 2 + 6
+
+
+def _copies(spark):
+    rows = [(v + 6 * k, str(d), float(1 + (v * 7 + d * 3) % 5)) for k in range(20) for v in range(6) for d in range(3)]
+    return spark.createDataFrame(rows, "vec_id long, dim_id string, x double")
+
+
+def test_audit_of_copies_meets_classes_only(spark, monkeypatch):
+    e, met = _copies(spark), []
+    exact = search.exact_angles
+    monkeypatch.setattr(search, "exact_angles", lambda pairs, entries: met.append(pairs.count()) or exact(pairs, entries))
+    r = cost.bound_audit(e, vectors.index(e, *vectors.anchors(e, 0, 1), 10, 10), 10).first()
+    assert (r.pairs, r.lower_violations, r.upper_violations) == (120 * 119, 0, 0)
+    assert met[0] <= 36
+
+
+def test_best_member_of_copies_meets_classes_only(spark, monkeypatch):
+    e, met = _copies(spark), []
+    groups = e.select("vec_id", (F.col("vec_id") % 2).alias("cluster_id")).distinct()
+    every = quality.diameter(e, groups).count()
+    pairs = vectors.pair_angles
+    monkeypatch.setattr(vectors, "pair_angles", lambda entries, scope=(): met.append(entries.select("vec_id").distinct().count()) or pairs(entries, scope))
+    got = {r.cluster_id: r for r in cone.best_member_reference(e, groups).collect()}
+    far = pairs(e.where("vec_id < 6")).where("a % 2 = b % 2").collect()
+    for c in range(every):
+        reach = {v: max(r.angle for r in far if v in (r.a, r.b)) for v in range(6) if v % 2 == c}
+        best = min(reach, key=lambda v: (round(reach[v], 9), v))
+        assert got[c].ref_id == best and abs(got[c].radius - reach[best]) < 1e-9
+    assert met[0] <= 6
