@@ -15,8 +15,8 @@ from anglestream.operators.quality import CLUSTER, _members
 
 def best_member_reference(entries: DataFrame, assignment: DataFrame) -> DataFrame:
     """(cluster_id, ref_id, radius): the member whose largest angle to the others is least; ties to the smaller id. Pairs are formed inside clusters only;
-    a member that shares no dimension with some other is at a right angle to it."""
-    members = _members(entries, assignment)
+    a member that shares no dimension with some other is at a right angle to it. Members alike are as far from the others, so the first of them stands for all."""
+    members = V.classes(_members(entries, assignment), CLUSTER)[0]
     pairs = V.pair_angles(members, CLUSTER).select(*CLUSTER, "a", "b", "angle")
     both = pairs.unionByName(pairs.select(*CLUSTER, F.col("b").alias("a"), F.col("a").alias("b"), "angle"))
     far = both.groupBy(*CLUSTER, F.col("a").alias("vec_id")).agg(F.max("angle").alias("far"), F.count("*").alias("met"))
