@@ -1,6 +1,8 @@
 """Worked examples and invariants of the clustering engine."""
 
+import json
 import math
+import random
 
 import numpy as np
 import pyspark.sql.functions as F
@@ -483,23 +485,73 @@ def test_coverage_and_cost_tables(spark):
     assert cost.cumulative(rows).count() == 2 and {r.run: r.speedup for r in cost.speedup(rows, "a").collect()}["a"] == 1
 
 
-def test_experiments_on_small_settings(spark):
+def events_table(spark, folder, n: int, seed: int = 2) -> str:
+    rng = random.Random(seed)
+    rows = [(i, f"2024-01-{1 + i * 12 // n:02d} {i % 24:02d}:{rng.randrange(60):02d}:00", rng.randrange(9), rng.choice("abcde"), 1.0, json.dumps({"k": rng.randrange(100)})) for i in range(n)]
+    df = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.to_timestamp_ntz("ts"))
+    df.write.parquet(f"{folder}/events.parquet")
+    return str(folder)
+
+
+def test_experiments_on_small_settings(spark, tmp_path):
     from anglestream import experiments as X
 
-    same = X.tau_sweep(spark, None, taus=(5, 20), n=80).collect()
+    d = events_table(spark, tmp_path, 4000)
+    same = X.tau_sweep(spark, d, taus=(5, 20), n=80).collect()
     assert len({r.clusters_hash for r in same}) == 1
-    sizes = X.synthetic_size_sweep(spark, None, sizes=(20, 120)).collect()
+    sizes = X.synthetic_size_sweep(spark, d, sizes=(20, 120)).collect()
     big = {r.method: r.comparisons for r in sizes if r["size"] == 120}
     assert len(sizes) == 6 and big["multi_ref"] < big["exhaustive"]
     for f, levels in ((X.value_update_sweep, (2, 8)), (X.vector_update_sweep, (2, 8)), (X.dimension_update_sweep, (1, 3))):
-        rows = f(spark, None, levels=levels, n=30, count=3).collect()
+        rows = f(spark, d, levels=levels, n=30, count=3).collect()
         assert len(rows) == 2 * len(X.ALL) and all(r.windows == 2 for r in rows)
         work = {r.updates: r.comparisons for r in rows if r.method == "exhaustive"}
         assert work[levels[0]] <= work[levels[1]]
-    rows = X.drift(spark, None, count=3).collect()
+    rows = X.drift(spark, d, count=3).collect()
     assert {r.method for r in rows} == {"multi_ref", "multi_ref_expire", "fixed_ref"}
 
 
+def test_replayed_table_counts_every_entry_and_updates_as_asked(spark, tmp_path):
+    """Stretches of time hold every row of the table once, also one without a time; updates of a kind come alone and as many as asked for."""
+    from anglestream import experiments as X
+    from anglestream import workloads as W
+
+    d = events_table(spark, tmp_path, 6000)
+    e = W.events(spark, d, "type_third")
+    odd = e.unionByName(e.limit(1).withColumn("ts", F.lit(None).cast("timestamp_ntz")))
+    cells = engine.cut_lineage(synth.moments(odd, 30))
+    assert cells.agg(F.sum("x")).first()[0] == 6001
+    assert (cells.agg(F.min("epoch"), F.max("epoch"), F.min("slot"), F.max("slot")).first()) == (0, synth.EPOCHS - 1, 0, 29)
+    for kind, updates in (("value", 5), ("vector", 7), ("dimension", 3)):
+        s = engine.cut_lineage(synth.replayed(cells, 30, 4, updates, kind))
+        first = {(r.vec_id, r.dim_id.split("#")[0], r.x) for r in s.where("window_id = 0").collect()}
+        assert first == {(r.slot, r.dim_id, r.x) for r in cells.where("epoch = 0").collect()}
+        got = deltas.tally(deltas.before(s, 1), s).where("window_id > 0").groupBy("kind", "op").agg(F.min("n").alias("least"), F.max("n").alias("most")).collect()
+        n = {(r.kind, r.op): (r.least, r.most) for r in got}
+        if kind == "value":
+            assert {k for k, _ in n} == {"value"} and sum(n.get(("value", op), (0, 0))[1] for op in ("add", "change")) >= 5
+        else:
+            assert n[kind, "add"] == n[kind, "drop"] == (updates, updates) and len({k for k, _ in n} - {"value", kind}) == 0
+    # another table gives other streams
+    (tmp_path / "other").mkdir()
+    other = events_table(spark, tmp_path / "other", 1500)
+    tallies = [{(r.stream, r.kind, r.op, r.window_id): r.n for r in X.synthetic_updates(spark, p, n=20).collect()} for p in (d, other)]
+    assert tallies[0]["value", "vector", "add", 0] == 20 and tallies[0] != tallies[1]
+
+
+def test_agreement_with_languages_of_documents(spark, tmp_path):
+    """Groups of documents by language: every word counts, and the languages' groups are told apart."""
+    from anglestream import experiments as X
+
+    words = {"en": "the and with house water", "de": "der und mit haus wasser", None: "els amb casa aigua vent"}
+    rows = [(i, None if i == 7 else words[lang] + " " + words[lang].split()[i % 5], lang) for i in range(120) for lang in (list(words)[i % 3],)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    s = X.language_groups(spark, str(tmp_path), 6)
+    assert s.agg(F.sum("x")).first()[0] == 119 * 6 and s.select("label").distinct().count() == 3
+    found = X.synthetic_agreement(spark, str(tmp_path), n=6).collect()
+    assert len(found) == len(X.ALL) and all(r.adjusted_rand == 1 for r in found if r.method in ("exhaustive", "multi_ref", "fixed_ref"))
+
+
 def test_window_queries_go_over_the_whole_table(spark, tmp_path):
     from anglestream import workloads
 
