@@ -585,6 +585,22 @@ def test_verdicts_see_bad_and_trivial_clusters(spark):
     assert all(r.violating_pairs == 0 and not r.merged for r in workloads.verdict(e, alone, THETA).collect())
 
 
+def test_angle_udf_pairs_classes_of_copies_and_names_their_members(spark, tmp_path):
+    """Many copies of few vectors: pairs of different classes with their angles, every copy once, and all pairs follow from both."""
+    from anglestream import workloads as W
+
+    shapes = [{"a": 1}, {"a": 1, "b": 1}, {"a": 2, "b": 2}, {"b": 1, "c": 3}, {"d": 1}]
+    have = {u: shapes[u % 5] for u in range(60)}
+    rows = [(u, t) for u, s in have.items() for t, n in s.items() for _ in range(n)]
+    events = spark.createDataFrame([(i, u, t, "{}") for i, (u, t) in enumerate(rows)], "event_id long, user_id long, event_type string, props string").withColumn("ts", F.expr("timestamp_ntz'2024-01-01 00:00:00'"))
+    events.write.parquet(str(tmp_path / "events.parquet"))
+    got = W.QUERIES["angle_udf"](spark, str(tmp_path)).collect()
+    assert {(r.a, r.b) for r in got if r.member} == {(u % 5, u) for u in range(5, 60)} and all(r.angle == 0 for r in got if r.member)
+    angle = lambda p, q: math.acos(min(1.0, sum(p[k] * q.get(k, 0) for k in p) / math.sqrt(sum(x * x for x in p.values()) * sum(x * x for x in q.values()))))
+    want = {(i, j): round(angle(shapes[i], shapes[j]), 6) for i in range(5) for j in range(i + 1, 5) if set(shapes[i]) & set(shapes[j])}
+    assert {(r.a, r.b): r.angle for r in got if not r.member} == pytest.approx(want) and len(got) == len(want) + 55
+
+
 def test_angles_of_copies_are_counted_once(spark):
     """Twenty copies of each of six vectors: rows for pairs of classes only, as many pairs as all vectors have."""
     from anglestream.operators import vectors as V
