@@ -585,6 +585,26 @@ def test_verdicts_see_bad_and_trivial_clusters(spark):
     assert all(r.violating_pairs == 0 and not r.merged for r in workloads.verdict(e, alone, THETA).collect())
 
 
+def test_links_equal_plain_counts_over_blocks(spark, monkeypatch):
+    """Links of vectors with copies, over one block and over many, as counted pair by pair; no row is formed for a pair."""
+    rng = random.Random(4)
+    shapes = [{c: rng.randint(1, 3) for c in "abcd" if rng.random() < 0.7} or {"a": 1} for _ in range(40)]
+    have = {100 + i: shapes[i % 40] for i in range(130)}
+    e = spark.createDataFrame([(v, c, float(x)) for v, s in have.items() for c, x in s.items()], "vec_id long, dim_id string, x double")
+    norm = lambda p: sum(x * x for x in p.values())
+    near = lambda p, q: sum(x * q.get(c, 0) for c, x in p.items()) >= math.cos(THETA) * math.sqrt(norm(p) * norm(q))
+    want = {(v, min(w for w in have if have[w] == s), sum(near(s, t) for w, t in have.items() if w != v)) for v, s in have.items()}
+    for size, strip in ((vectors.BLOCK, vectors.STRIP), (70, 50)):
+        monkeypatch.setattr(vectors, "BLOCK", size)
+        monkeypatch.setattr(vectors, "BLOCK_BYTES", 1 if size == 70 else 1 << 26)
+        monkeypatch.setattr(vectors, "STRIP", strip)
+        found = vectors.links(e, THETA)
+        assert {tuple(r) for r in found.collect()} == want
+    many = e.unionByName(e.withColumn("vec_id", F.col("vec_id") + 1000).withColumn("dim_id", F.concat("dim_id", F.lit("z")))).unionByName(spark.range(5000, 5200).select(F.col("id").alias("vec_id"), F.lit("q").alias("dim_id"), F.col("id").cast("double").alias("x")))
+    got = {r.vec_id: r.n_links for r in vectors.links(many, THETA).collect()}
+    assert all(got[v] == got[v + 1000] == n for v, _, n in want) and all(got[v] == 199 for v in range(5000, 5200))
+
+
 def test_angle_udf_pairs_classes_of_copies_and_names_their_members(spark, tmp_path):
     """Many copies of few vectors: pairs of different classes with their angles, every copy once, and all pairs follow from both."""
     from anglestream import workloads as W
