@@ -600,6 +600,11 @@ def test_links_equal_plain_counts_over_blocks(spark, monkeypatch):
         monkeypatch.setattr(vectors, "STRIP", strip)
         found = vectors.links(e, THETA)
         assert {tuple(r) for r in found.collect()} == want
+        assert {tuple(r) for r in vectors.links(e, THETA, prefix=True).collect()} == want
+    # prefixes leave entries out, and every pair within theta shares one that leads in both
+    lead = {(r.vec_id, r.dim_id) for r in vectors.prefixes(e, THETA).where("lead").collect()}
+    assert len(lead) < e.count()
+    assert all(any((v, c) in lead and (w, c) in lead for c in s) for v, s in have.items() for w, t in have.items() if near(s, t))
     many = e.unionByName(e.withColumn("vec_id", F.col("vec_id") + 1000).withColumn("dim_id", F.concat("dim_id", F.lit("z")))).unionByName(spark.range(5000, 5200).select(F.col("id").alias("vec_id"), F.lit("q").alias("dim_id"), F.col("id").cast("double").alias("x")))
     got = {r.vec_id: r.n_links for r in vectors.links(many, THETA).collect()}
     assert all(got[v] == got[v + 1000] == n for v, _, n in want) and all(got[v] == 199 for v in range(5000, 5200))
