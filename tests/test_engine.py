@@ -671,3 +671,33 @@ def test_best_member_of_copies_meets_classes_only(spark, monkeypatch):
         best = min(reach, key=lambda v: (round(reach[v], 9), v))
         assert got[c].ref_id == best and abs(got[c].radius - reach[best]) < 1e-9
     assert met[0] <= 6
+
+
+@pytest.mark.parametrize("method", METHODS)
+@pytest.mark.parametrize("options", [{}, {"bounds": "none"}, {"bounds": "sound"}, {"anchor": "global"}])
+def test_vectors_alike_share_rows_and_searches(method, options):
+    """Windows of mostly equal vectors, with arrivals, expiries and changes: clusters, references and reaches are those of the plain version."""
+    for seed in range(2):
+        x = counts(26, 4, seed)[np.random.default_rng(seed).integers(0, 26, 150)]
+        state, other = State(THETA, method, **options), plain.Plain(THETA, method)
+        for w in (counted_window(x, range(90)), counted_window(x, range(30, 120), {31, 32, 60}), counted_window(x, range(70, 150), {32, 80})):
+            got = {v: c for v, c, *_ in state.slide(w)}
+            assert got == other.slide({k: (o, dict(zip(names, values, strict=True))) for k, (o, names, values) in w.items()})
+            assert state.rows.live_rows() <= 26 * 2 + 2 * len(state.clusters) + 2
+            if method != "exhaustive":
+                reaches = sorted(np.round(state.refs.reach[state.refs.numbers()], 9).tolist())
+                assert reaches == sorted(round(r["reach"], 9) for c in other.clusters for r in c["refs"])
+
+
+@pytest.mark.parametrize("choice", ["first", "nearest", "largest"])
+def test_choices_for_vectors_alike_equal_those_without_memory(choice):
+    """early=True keeps no memory of vectors alike: the same rows come out, and comparisons of the other count every member of every cluster that is tried."""
+    x = counts(40, 4, 5)[np.random.default_rng(5).integers(0, 40, 300)]
+    one, two = State(THETA, "exhaustive", choice=choice), State(THETA, "exhaustive", choice=choice, early=True)
+    for w in (counted_window(x, range(200)), counted_window(x, range(60, 260), {61, 100}), counted_window(x, range(150, 300))):
+        before = one.counters["member_comparisons"]
+        kept = set(one.of) & {v for v in w if one.kept.get(v) == (w[v][1], w[v][2])}
+        assert one.slide(w) == two.slide(w)
+        if choice != "first":
+            n = len(w) - len(kept)
+            assert one.counters["member_comparisons"] - before == sum(len(kept) + k for k in range(n))
