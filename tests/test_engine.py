@@ -701,3 +701,17 @@ def test_choices_for_vectors_alike_equal_those_without_memory(choice):
         if choice != "first":
             n = len(w) - len(kept)
             assert one.counters["member_comparisons"] - before == sum(len(kept) + k for k in range(n))
+
+
+def test_pivots_of_texts_are_not_spread_over_all_words(spark):
+    """200 pivots of 300 words of their own each: a dense table of them would take 48 MB."""
+    import tracemalloc
+
+    entries = spark.range(200).select(F.col("id").alias("vec_id"), F.explode(F.sequence(F.lit(0), F.lit(299))).alias("k")).select("vec_id", F.concat_ws("-", "vec_id", "k").alias("dim_id"), F.lit(1.0).alias("x"))
+    rows = engine.packed(entries)
+    tracemalloc.start()
+    found = engine.assign_shards(rows, 1)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 30e6
+    assert found.select("shard").distinct().count() >= 100  # pivots by an approximate number of vectors; each draws itself at least
