@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 import pyspark.sql.functions as F
 from pyspark.sql import Column, DataFrame, Window
 
@@ -67,7 +70,9 @@ def opened_cells(entries: DataFrame, indexed: DataFrame, refs: DataFrame, tau: i
 def nearest_reference(entries: DataFrame, indexed: DataFrame, refs: DataFrame, tau: int, bounds: str = "sound", span: float = math.pi / 2, k: int = 1) -> DataFrame:
     """(vec_id, ref_id, angle) for every indexed vector, with ``place`` from 1 on if k > 1. refs: (ref_id), vectors of the same snapshot; span: that of the index.
 
-    For k over 1 the first distance is no bound on the k-th, so cells are opened up to the k-th of the references found so far, in two steps."""
+    Vectors of up to ``DENSE`` dimensions meet in blocks (``_nearest_by_blocks``), so neither cells nor pairs are rows. For k over 1 the first distance is no bound on the k-th, so cells are opened up to the k-th of the references found so far, in two steps."""
+    if k == 1 and bounds == "sound" and entries.agg(F.count_distinct("dim_id")).first()[0] <= DENSE:
+        return _nearest_by_blocks(entries, indexed, refs, tau, span)
     cells, at = opened_cells(entries, indexed, refs, tau, bounds if k == 1 else "none", span)
     found = exact_angles(cells.join(at, ["ring", "sector"]).select("a", F.col("ref_id").alias("b")), entries)
     order = (F.round("angle", 9), F.col("b"))
@@ -78,6 +83,53 @@ def nearest_reference(entries: DataFrame, indexed: DataFrame, refs: DataFrame, t
     return placed.select(F.col("a").alias("vec_id"), F.col("b").alias("ref_id"), "angle", "place")
 
 
+#: dimensions of vectors that are made dense, queries of a block, angles that a task has at a time
+DENSE, BLOCK, STRIP = 1024, 8000, 1 << 21
+
+
+def _nearest_by_blocks(entries: DataFrame, indexed: DataFrame, refs: DataFrame, tau: int, span: float) -> DataFrame:
+    """(vec_id, ref_id, angle). Queries of a ring are dealt into blocks; a reference goes to each block that has a query within whose first distance its ring lies. The
+    first distance is that to a reference of the query's cell or, where that is empty, of the nearest ring that has any."""
+    indexed = cut_lineage(indexed.select("vec_id", "alpha", "ring", "sector"))
+    at = cut_lineage(indexed.join(refs.select(F.col("ref_id").alias("vec_id")).distinct(), "vec_id").select(F.col("vec_id").alias("ref_id"), "ring", "sector"))
+    own = at.groupBy("ring", "sector").agg(F.min("ref_id").alias("own"))
+    sample = at.groupBy(F.col("ring").alias("held")).agg(F.min("ref_id").alias("b"))
+    every = entries.sparkSession.range(tau).select(F.col("id").cast("int").alias("ring"))
+    nearest = every.crossJoin(F.broadcast(sample)).groupBy("ring").agg(F.min_by("b", F.struct(F.abs(F.col("held") - F.col("ring")), "held")).alias("b"))
+    first = indexed.join(own, ["ring", "sector"], "left").join(F.broadcast(nearest), "ring").select(F.col("vec_id").alias("a"), F.coalesce("own", "b").alias("b"))
+    known = exact_angles(first, entries).select(F.col("a").alias("vec_id"), F.col("angle").alias("ub"))
+    parts = indexed.groupBy("ring").agg(F.ceil(F.count("*") / BLOCK).alias("parts"))
+    dealt = indexed.join(F.broadcast(parts), "ring").withColumn("part", F.pmod(F.xxhash64("vec_id"), "parts").cast("int")).join(known, "vec_id")
+    dealt = cut_lineage(dealt.select("ring", "part", "vec_id", "alpha", "ub"))
+    width = F.lit(span / tau)
+    reach = dealt.groupBy("ring", "part").agg((F.floor(F.min(F.col("alpha") - F.col("ub")) / width) - 1).alias("low"), (F.floor(F.max(F.col("alpha") + F.col("ub")) / width) + 1).alias("high"))
+    packed = cut_lineage(V.pack(entries).select("vec_id", F.col("feats.dim_id").cast("array<string>").alias("dims"), F.col("feats.x").cast("array<double>").alias("xs")))
+    queries = dealt.select("ring", "part", "vec_id").join(packed, "vec_id")
+    # a block is some thousand queries: a bounded side
+    sent = at.select("ref_id", F.col("ring").alias("own_ring")).join(F.broadcast(reach), F.col("own_ring").between(F.col("low"), F.col("high")))
+    sent = sent.select("ring", "part", F.col("ref_id").alias("vec_id")).join(packed, "vec_id")
+
+    def met(left: pa.Table, right: pa.Table) -> pa.Table:
+        both = pa.concat_tables([left.select(["vec_id", "dims", "xs"]), right.select(["vec_id", "dims", "xs"])])
+        ids, names = both.column("vec_id").to_numpy(), both.column("dims").combine_chunks().flatten().dictionary_encode()
+        wide = np.zeros((len(ids), len(names.dictionary)))
+        wide[np.repeat(np.arange(len(ids)), pc.list_value_length(both.column("dims")).to_numpy()), names.indices.to_numpy()] = both.column("xs").combine_chunks().flatten().to_numpy()
+        n, norm2 = left.num_rows, (wide * wide).sum(1)
+        order = n + np.argsort(ids[n:], kind="stable")
+        place, least = np.zeros(n, np.int64), np.zeros(n)
+        step = max(1, STRIP // max(1, len(order)))
+        for k in range(0, n if len(order) else 0, step):
+            dot = wide[k : min(n, k + step)] @ wide[order].T
+            square = norm2[k : k + len(dot), None] * norm2[None, order]
+            angle = np.where((dot > 0) & (dot * dot == square), 0.0, np.arccos(np.clip(dot / np.sqrt(square), -1.0, 1.0)))
+            best = np.argmin(np.round(angle, 9), axis=1)
+            place[k : k + len(dot)], least[k : k + len(dot)] = order[best], angle[np.arange(len(dot)), best]
+        some = n if len(order) else 0
+        return pa.table({"vec_id": ids[:some], "ref_id": ids[place[:some]], "angle": least[:some]})
+
+    return queries.groupBy("ring", "part").cogroup(sent.groupBy("ring", "part")).applyInArrow(met, "vec_id long, ref_id long, angle double")
+
+
 def work(entries: DataFrame, indexed: DataFrame, refs: DataFrame, tau: int, span: float = math.pi / 2) -> DataFrame:
     """(bounds, queries, cells, comparisons): what each kind of bound leaves to be opened and compared."""
     out = None

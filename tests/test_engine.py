@@ -715,3 +715,18 @@ def test_pivots_of_texts_are_not_spread_over_all_words(spark):
     tracemalloc.stop()
     assert most < 30e6
     assert found.select("shard").distinct().count() >= 100  # pivots by an approximate number of vectors; each draws itself at least
+
+
+def test_nearest_of_signed_vectors_forms_no_pairs(spark, monkeypatch):
+    """Blocks of some queries: one pair for each query at most is a row, and results equal a scan."""
+    x = np.random.default_rng(8).normal(size=(120, 6))
+    entries = spark.createDataFrame([(i, str(k), float(x[i, k])) for i in range(120) for k in range(6)], "vec_id long, dim_id string, x double")
+    indexed = vectors.index(entries, *vectors.anchors(entries, 0, 1), 10, 10, math.pi)
+    pairs, plain_angles = [], search.exact_angles
+    monkeypatch.setattr(search, "exact_angles", lambda p, e: pairs.append(p.count()) or plain_angles(p, e))
+    monkeypatch.setattr(search, "BLOCK", 16)
+    got = {r.vec_id: (r.ref_id, r.angle) for r in search.nearest_reference(entries, indexed, entries.where("vec_id % 2 = 0").select(F.col("vec_id").alias("ref_id")).distinct(), 10, span=math.pi).collect()}
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    angle = np.arccos(np.clip(u @ u[::2].T, -1, 1)).round(9)
+    assert sum(pairs) <= 120 and {k: r for k, (r, _) in got.items()} == {i: 2 * int(angle[i].argmin()) for i in range(120)}
+    assert all(abs(a - angle[k].min()) < 1e-6 for k, (_, a) in got.items())
