@@ -730,3 +730,18 @@ def test_nearest_of_signed_vectors_forms_no_pairs(spark, monkeypatch):
     angle = np.arccos(np.clip(u @ u[::2].T, -1, 1)).round(9)
     assert sum(pairs) <= 120 and {k: r for k, (r, _) in got.items()} == {i: 2 * int(angle[i].argmin()) for i in range(120)}
     assert all(abs(a - angle[k].min()) < 1e-6 for k, (_, a) in got.items())
+
+
+def test_scores_take_the_assignment_once_and_copies_once(spark):
+    rows = [(i, d, float(1 + (i % 3) * k)) for i in range(30) for k, d in enumerate("ab")]
+    entries = spark.createDataFrame(rows, "vec_id long, dim_id string, x double")
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    assigned = spark.range(30).selectExpr("id as vec_id", "id % 3 as cluster_id").mapInArrow(count, "vec_id long, cluster_id long")
+    got = quality.scores(entries, assigned).first()
+    assert seen.value == 30 and got.vectors == 30 and got.clusters == 3 and abs(got.silhouette - 1) < 1e-9 and abs(got.intra_sim - 1) < 1e-9
