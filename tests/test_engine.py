@@ -745,3 +745,14 @@ def test_scores_take_the_assignment_once_and_copies_once(spark):
     assigned = spark.range(30).selectExpr("id as vec_id", "id % 3 as cluster_id").mapInArrow(count, "vec_id long, cluster_id long")
     got = quality.scores(entries, assigned).first()
     assert seen.value == 30 and got.vectors == 30 and got.clusters == 3 and abs(got.silhouette - 1) < 1e-9 and abs(got.intra_sim - 1) < 1e-9
+
+
+def test_groups_of_copies_are_split_by_different_rows(monkeypatch):
+    """Of 400 vectors of 5 kinds each kind is held against the others once."""
+    state = rivals.state(THETA, "angular_grid")
+    calls, plain_cosines = [], state.rows.cosines
+    monkeypatch.setattr(state.rows, "cosines", lambda r, o: calls.append(len(o)) or plain_cosines(r, o))
+    kinds = [[1.0, 0.0], [0.9, 0.3], [0.5, 0.9], [0.1, 1.0], [1.0, 0.1]]
+    found = state.slide({i: (i, ["a", "b"], kinds[i % 5]) for i in range(400)})
+    assert len(found) == 400 and sum(calls) <= 5 * 4 + 5 * 5
+    assert len({(i % 5, c) for i, c, *_ in found}) == 5
