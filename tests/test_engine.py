@@ -756,3 +756,53 @@ def test_groups_of_copies_are_split_by_different_rows(monkeypatch):
     found = state.slide({i: (i, ["a", "b"], kinds[i % 5]) for i in range(400)})
     assert len(found) == 400 and sum(calls) <= 5 * 4 + 5 * 5
     assert len({(i % 5, c) for i, c, *_ in found}) == 5
+
+
+def test_parts_of_a_large_group_are_named_once():
+    seen = [0]
+
+    class Id(int):
+        def __lt__(self, other):
+            seen[0] += 1
+            return int(self) < int(other)
+
+        __hash__ = int.__hash__
+
+    n = 2000
+    window = {Id(v): (v, ["a", "b"], [1.0, 2.0]) for v in range(n)}
+    found = rivals.state(THETA, "angular_grid").slide(window)
+    assert {c for _, c, *_ in found} == {0} and len(found) == n
+    assert seen[0] < 100 * n
+
+
+def test_lists_of_a_column_equal_to_pylist():
+    import pyarrow as pa
+
+    for rows in ([["b", "a"], [], ["a"], ["é", "a", "b"]], [[1.5], [], [2.0, -3.0]], [[]]):
+        column = pa.array(rows, pa.list_(pa.string() if any(isinstance(x, str) for r in rows for x in r) else pa.float64()))
+        assert engine.listed(column) == rows and engine.listed(column.slice(1)) == rows[1:]
+
+
+def test_compatible_counts_equal_pairs_over_blocks(spark, monkeypatch):
+    monkeypatch.setattr(vectors, "SIDE", 7)
+    monkeypatch.setattr(vectors, "COLUMNS", 3)
+    x, times = counts(40, 8, 3), np.arange(40) % 3 + 1
+    rows = [(v % 2, v, int(times[v]), [str(k) for k in range(8) if x[v, k]], [float(y) for y in x[v] if y]) for v in range(40)]
+    classes = spark.createDataFrame(rows, "cluster_id long, vec_id long, times long, dims array<string>, xs array<double>")
+    got = {r.cluster_id: r.good for r in vectors.compatible_counts(classes, 0.6, ("cluster_id",)).collect()}
+    want = {}
+    for c in (0, 1):
+        ids = np.repeat(np.arange(c, 40, 2), times[c::2])
+        u = x[ids] / np.linalg.norm(x[ids], axis=1)[:, None]
+        want[c] = int(np.triu(u @ u.T >= math.cos(0.6), 1).sum())
+    assert got == want
+
+
+def test_members_alike_are_one_class_of_a_cluster(spark):
+    x = np.repeat(counts(6, 4, 5), 5, axis=0)
+    entries = spark.createDataFrame([(v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "vec_id long, dim_id string, x double")
+    assigned = spark.createDataFrame([(v, v % 2) for v in range(30)], "vec_id long, cluster_id long")
+    held = quality._classes(entries, assigned)
+    assert held.count() <= 12 and held.agg(F.sum("times")).first()[0] == 30
+    each, whole = quality.silhouette(entries, assigned).agg(F.avg("silhouette"), F.count("*")).first(), quality.scores(entries, assigned).first()
+    assert abs(whole.silhouette - each[0]) < 1e-9 and whole.vectors == each[1] == 30
