@@ -806,3 +806,12 @@ def test_members_alike_are_one_class_of_a_cluster(spark):
     assert held.count() <= 12 and held.agg(F.sum("times")).first()[0] == 30
     each, whole = quality.silhouette(entries, assigned).agg(F.avg("silhouette"), F.count("*")).first(), quality.scores(entries, assigned).first()
     assert abs(whole.silhouette - each[0]) < 1e-9 and whole.vectors == each[1] == 30
+
+
+def test_counters_alone_are_a_row_for_each_window(spark):
+    x = counts(30, 5, 9)
+    entries = spark.createDataFrame([(v % 3, v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "window_id long, vec_id long, dim_id string, x double")
+    for method in ("exhaustive", "multi_ref"):
+        whole = engine.cluster(entries, THETA, method, "windows")
+        alone = engine.cluster(entries, THETA, method, "windows", emit="counters")
+        assert alone.count() == 3 and cost.counters(alone).first() == cost.counters(whole).first()
