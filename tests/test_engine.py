@@ -815,3 +815,20 @@ def test_counters_alone_are_a_row_for_each_window(spark):
         whole = engine.cluster(entries, THETA, method, "windows")
         alone = engine.cluster(entries, THETA, method, "windows", emit="counters")
         assert alone.count() == 3 and cost.counters(alone).first() == cost.counters(whole).first()
+
+
+def test_window_scores_compute_entries_and_order_once(spark):
+    from anglestream import workloads as W
+
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    entries = spark.range(20).selectExpr("0L as window_id", "id as vec_id", "string(id % 2) as dim_id", "1.0D as x").mapInArrow(count, "window_id long, vec_id long, dim_id string, x double")
+    order = spark.range(20).selectExpr("0L as window_id", "id as vec_id", "id as ord").mapInArrow(count, "window_id long, vec_id long, ord long")
+    got = W.window_scores(entries, order, "exhaustive", "multi_ref").collect()
+    assert seen.value == 40
+    assert sorted((r.method, r.clusters, r.vectors, r.silhouette) for r in got) == [("exhaustive", 2, 20, 1.0), ("multi_ref", 2, 20, 1.0)]
