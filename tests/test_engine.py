@@ -832,3 +832,20 @@ def test_window_scores_compute_entries_and_order_once(spark):
     got = W.window_scores(entries, order, "exhaustive", "multi_ref").collect()
     assert seen.value == 40
     assert sorted((r.method, r.clusters, r.vectors, r.silhouette) for r in got) == [("exhaustive", 2, 20, 1.0), ("multi_ref", 2, 20, 1.0)]
+
+
+def test_hierarchical_tree_holds_one_vector_for_those_alike(spark):
+    kinds = [[1.0, 0.0], [0.9, 0.3], [0.5, 0.9], [0.1, 1.0], [1.0, 0.1]]
+    entries = spark.createDataFrame([(i, d, x) for i in range(200) for d, x in zip("ab", kinds[i % 5], strict=True) if x], "vec_id long, dim_id string, x double")
+    found = baselines.hierarchical_spherical(entries, THETA, leaf=20, max_levels=1).collect()
+    assert len(found) == len({r.vec_id for r in found}) == 200
+    assert len({(r.vec_id % 5, r.cluster_id) for r in found}) == 5
+    assert quality.violations(entries, spark.createDataFrame(found), THETA).where("pairs_over > 0").isEmpty()
+
+
+def test_mean_directions_count_vectors_as_often_as_they_are():
+    x = counts(12, 4, 2).astype(float)
+    unit, times = x / np.linalg.norm(x, axis=1)[:, None], np.arange(12) % 3 + 1
+    near = rivals.spherical_means(unit, np.array([0, 5]), 4, times)
+    many = rivals.spherical_means(np.repeat(unit, times, axis=0), np.array([0, int(times[:5].sum())]), 4)
+    assert np.repeat(near, times).tolist() == many.tolist()
