@@ -849,3 +849,18 @@ def test_mean_directions_count_vectors_as_often_as_they_are():
     near = rivals.spherical_means(unit, np.array([0, 5]), 4, times)
     many = rivals.spherical_means(np.repeat(unit, times, axis=0), np.array([0, int(times[:5].sum())]), 4)
     assert np.repeat(near, times).tolist() == many.tolist()
+
+
+def test_verdict_and_method_read_the_same_checkpoint(spark):
+    from anglestream import workloads as W
+
+    seen = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    entries = spark.range(40).selectExpr("id div 2 as vec_id", "string(id % 2) as dim_id", "1.0D + (id div 2) % 5 as x").mapInArrow(count, "vec_id long, dim_id string, x double")
+    got = W.cut_verdict(entries, baselines.angular_grid, THETA).first()
+    assert seen.value == 40 and got.vectors == got.assigned == 20 and got.violating_pairs == 0 and got.merged
