@@ -864,3 +864,26 @@ def test_verdict_and_method_read_the_same_checkpoint(spark):
     entries = spark.range(40).selectExpr("id div 2 as vec_id", "string(id % 2) as dim_id", "1.0D + (id div 2) % 5 as x").mapInArrow(count, "vec_id long, dim_id string, x double")
     got = W.cut_verdict(entries, baselines.angular_grid, THETA).first()
     assert seen.value == 40 and got.vectors == got.assigned == 20 and got.violating_pairs == 0 and got.merged
+
+
+def test_groups_of_any_size_are_fitted_whole(spark, monkeypatch):
+    """One group, however large a group may be elsewhere: the clusters are those of one first fit, copies included."""
+    monkeypatch.setattr(baselines, "CROWD", 1, raising=False)
+    monkeypatch.setattr(baselines, "SHARD", 8)
+    x = np.concatenate([counts(60, 5, 4), counts(60, 5, 4)[::-1]])
+    entries = spark.createDataFrame([(v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "vec_id long, dim_id string, x double")
+    got = baselines.repair(entries, entries.select("vec_id", F.lit(1).cast("long").alias("grp")).distinct(), THETA, "pairwise").collect()
+    found = rivals.state(THETA, "exhaustive").slide({v: (v, [str(k) for k in np.flatnonzero(row)], [float(y) for y in row if y]) for v, row in enumerate(x)})
+    as_sets = lambda pairs: {frozenset(v for v, c in pairs if c == k) for k in {c for _, c in pairs}}
+    assert as_sets([(r.vec_id, r.cluster_id) for r in got]) == as_sets([(v, c) for v, c, *_ in found]) and len(got) == 120
+    assert all(min(s) == c for s in as_sets([(r.vec_id, r.cluster_id) for r in got]) for c in {r.cluster_id for r in got if r.vec_id in s})
+
+
+def test_first_fit_of_wide_vectors_equals_that_of_dense_ones(monkeypatch):
+    x = counts(90, 6, 8)
+    size, column, value = (x > 0).sum(1), np.concatenate([np.flatnonzero(r) for r in x]), np.concatenate([r[r > 0] for r in x]).astype(float)
+    want = rivals.first_fit(size, column, value, 6, THETA)
+    monkeypatch.setattr(rivals, "FIT_VALUES", 20)
+    assert rivals.first_fit(size, column, value, 6, THETA).tolist() == want.tolist()
+    state = rivals.state(THETA, "exhaustive").slide({v: (v, [str(k) for k in np.flatnonzero(r)], [float(y) for y in r if y]) for v, r in enumerate(x)})
+    assert want.tolist() == [c - min(c for _, c, *_ in state) for _, c, *_ in sorted(state)]
