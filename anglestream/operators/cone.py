@@ -11,20 +11,29 @@ from pyspark.sql import DataFrame
 
 from anglestream.operators import vectors as V
 from anglestream.operators.quality import CLUSTER, _members
+from anglestream.plans.components import cut_lineage
+
+
+#: how much rounding can change an angle of ``farthest``, so members that near to the best are told apart by their exact angles
+NEAR = 1e-7
 
 
 def best_member_reference(entries: DataFrame, assignment: DataFrame) -> DataFrame:
-    """(cluster_id, ref_id, radius): the member whose largest angle to the others is least; ties to the smaller id. Pairs are formed inside clusters only;
-    a member that shares no dimension with some other is at a right angle to it. Members alike are as far from the others, so the first of them stands for all."""
-    members = V.classes(_members(entries, assignment), CLUSTER)[0]
-    pairs = V.pair_angles(members, CLUSTER).select(*CLUSTER, "a", "b", "angle")
-    both = pairs.unionByName(pairs.select(*CLUSTER, F.col("b").alias("a"), F.col("a").alias("b"), "angle"))
-    far = both.groupBy(*CLUSTER, F.col("a").alias("vec_id")).agg(F.max("angle").alias("far"), F.count("*").alias("met"))
+    """(cluster_id, ref_id, radius): the member whose largest angle to the others is least; ties to the smaller id. A member that shares no dimension with
+    some other is at a right angle to it. Members alike are as far from the others, so the first of them stands for all.
+
+    Members meet inside clusters only, as dense blocks that keep the farthest one of each. The exact angles of those that may be the best decide."""
+    members = cut_lineage(V.classes(_members(entries, assignment), CLUSTER)[0])
     ids = members.select(*CLUSTER, "vec_id").distinct()
-    n = ids.groupBy(*CLUSTER).agg(F.count("*").alias("n"))
-    every = ids.join(n, list(CLUSTER)).join(far, [*CLUSTER, "vec_id"], "left")
-    apart = F.when(F.coalesce("met", F.lit(0)) < F.col("n") - 1, F.lit(math.pi / 2)).otherwise(F.lit(0.0))
-    every = every.withColumn("far", F.greatest(apart, F.coalesce("far", F.lit(0.0))))
+    far = cut_lineage(V.farthest(members, CLUSTER).withColumn("about", F.acos("cosine")))
+    best = far.groupBy(*CLUSTER).agg(F.min("about").alias("least"))
+    # of members as far the one with the smallest id can win
+    tied = far.join(best, list(CLUSTER)).where(F.col("about") <= F.col("least") + NEAR).groupBy(*CLUSTER, "cosine").agg(F.min(F.struct("vec_id", "other")).alias("m"))
+    tied = cut_lineage(tied.select(*CLUSTER, "m.vec_id", "m.other"))
+    both = tied.select(*CLUSTER, "vec_id").unionByName(tied.select(*CLUSTER, F.col("other").alias("vec_id"))).distinct()
+    pairs = V.pair_angles(members.join(both, [*CLUSTER, "vec_id"], "left_semi"), CLUSTER).select(*CLUSTER, "a", "b", "angle")
+    met = tied.withColumns({"a": F.least("vec_id", "other"), "b": F.greatest("vec_id", "other")}).join(pairs, [*CLUSTER, "a", "b"], "left")
+    every = ids.join(best, list(CLUSTER), "left_anti").withColumn("far", F.lit(0.0)).unionByName(met.select(*CLUSTER, "vec_id", F.coalesce("angle", F.lit(math.pi / 2)).alias("far")))
     return every.groupBy(*CLUSTER).agg(F.min_by(F.struct("vec_id", "far"), F.struct(F.round("far", 9), "vec_id")).alias("m")).select("cluster_id", F.col("m.vec_id").alias("ref_id"), F.col("m.far").alias("radius"))
 
 

@@ -887,3 +887,24 @@ def test_first_fit_of_wide_vectors_equals_that_of_dense_ones(monkeypatch):
     assert rivals.first_fit(size, column, value, 6, THETA).tolist() == want.tolist()
     state = rivals.state(THETA, "exhaustive").slide({v: (v, [str(k) for k in np.flatnonzero(r)], [float(y) for y in r if y]) for v, r in enumerate(x)})
     assert want.tolist() == [c - min(c for _, c, *_ in state) for _, c, *_ in sorted(state)]
+
+
+def test_best_members_equal_plain_ones_over_blocks(spark, monkeypatch):
+    """Blocks of seven vectors, clusters of one, members without a common dimension; only members that may be the best are paired."""
+    monkeypatch.setattr(vectors, "MEET", 7)
+    monkeypatch.setattr(vectors, "STRIP", 16)
+    monkeypatch.setattr(vectors, "COLUMNS", 2)
+    met, pairs = [], vectors.pair_angles
+    monkeypatch.setattr(vectors, "pair_angles", lambda entries, scope=(): met.append(entries.select("vec_id").distinct().count()) or pairs(entries, scope))
+    x = np.concatenate([counts(45, 5, 6) + 1, np.eye(5, dtype=int)])
+    cluster = [v % 2 for v in range(45)] + [2, 3, 3, 4, 4]
+    entries = spark.createDataFrame([(v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "vec_id long, dim_id string, x double")
+    groups = spark.createDataFrame(list(enumerate(cluster)), "vec_id long, cluster_id long")
+    got = {r.cluster_id: r for r in cone.best_member_reference(entries, groups).collect()}
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    for c in range(5):
+        ids = [v for v in range(50) if cluster[v] == c]
+        far = {v: max((math.acos(min(1.0, float(u[v] @ u[w]))) for w in ids if w != v), default=0.0) for v in ids}
+        best = min(far, key=lambda v: (round(far[v], 9), v))
+        assert got[c].ref_id == best and abs(got[c].radius - far[best]) < 1e-7
+    assert len(got) == 5 and met[0] <= 12
