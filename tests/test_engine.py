@@ -908,3 +908,24 @@ def test_best_members_equal_plain_ones_over_blocks(spark, monkeypatch):
         best = min(far, key=lambda v: (round(far[v], 9), v))
         assert got[c].ref_id == best and abs(got[c].radius - far[best]) < 1e-7
     assert len(got) == 5 and met[0] <= 12
+
+
+def test_silhouettes_meet_clusters_as_blocks(spark, monkeypatch):
+    """Many clusters of few members: the scores are those of all pairs, and no class and cluster are a row."""
+    monkeypatch.setattr(vectors, "MEET", 7)
+    monkeypatch.setattr(vectors, "STRIP", 16)
+    x = counts(60, 4, 12) * (np.arange(4) != np.arange(60)[:, None] % 5)
+    x[x.sum(1) == 0, 0] = 1
+    cluster = np.concatenate([np.arange(20), np.arange(20), np.arange(20) % 3])
+    entries = spark.createDataFrame([(v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "vec_id long, dim_id string, x double")
+    assigned = spark.createDataFrame([(v, int(c)) for v, c in enumerate(cluster)], "vec_id long, cluster_id long")
+    found = quality.silhouette(entries, assigned)
+    u = x / np.linalg.norm(x, axis=1)[:, None]
+    away = 1 - u @ u.T
+    for r in found.collect():
+        own = [w for w in range(60) if cluster[w] == cluster[r.vec_id] and w != r.vec_id]
+        a, b = away[r.vec_id, own].mean(), min(away[r.vec_id, cluster == c].mean() for c in set(cluster) - {cluster[r.vec_id]})
+        assert abs(r.silhouette - (b - a) / max(a, b)) < 1e-9
+    assert found.count() == 60
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan
