@@ -929,3 +929,30 @@ def test_silhouettes_meet_clusters_as_blocks(spark, monkeypatch):
     assert found.count() == 60
     plan = found._jdf.queryExecution().executedPlan().toString()
     assert "MapInArrow" in plan
+
+
+@pytest.mark.parametrize("mode", ["sound", "printed"])
+def test_audit_makes_rows_of_doubtful_pairs_only(spark, monkeypatch, mode):
+    """Different vectors, some with copies, in blocks of seven: counts are those of all pairs, exact angles are asked for hardly any."""
+    monkeypatch.setattr(vectors, "MEET", 7)
+    monkeypatch.setattr(vectors, "CACHED", 16)
+    met, exact = [], search.exact_angles
+    monkeypatch.setattr(search, "exact_angles", lambda pairs, entries: met.append(pairs.count()) or exact(pairs, entries))
+    x = counts(40, 5, 3)
+    x = np.concatenate([x, x[:6]])
+    e = spark.createDataFrame([(v, str(k), float(y)) for v, row in enumerate(x) for k, y in enumerate(row) if y], "vec_id long, dim_id string, x double")
+    indexed = vectors.index(e, *vectors.anchors(e, 0, 1), 10, 10).cache()
+    got = cost.bound_audit(e, indexed, 10, mode, theta=THETA).first()
+    at, u = {r.vec_id: r for r in indexed.collect()}, x / np.linalg.norm(x, axis=1)[:, None]
+    low = high = 0
+    for a in range(46):
+        for b in range(46):
+            if a != b and not at[b].flat:
+                p, q, angle = at[a], at[b], math.acos(min(1.0, float(u[a] @ u[b])))
+                if mode == "sound":
+                    low += G.np_lower(p.alpha, p.gamma, q.ring, q.sector, 10, 10, math.pi / 2) > angle + 1e-7
+                    high += G.np_upper(p.alpha, p.gamma, q.ring, q.sector, 10, 10, math.pi / 2) < angle - 1e-7
+                else:
+                    high += G.np_printed_upper(p.alpha, p.gamma, q.ring, q.sector, p.ring, p.sector, 10, 10, THETA) < angle - 1e-7
+    assert (got.pairs, got.lower_violations, got.upper_violations) == (46 * 45, low, high) and (mode == "sound" or high > 0)
+    assert met[0] <= 20
